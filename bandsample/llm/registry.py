@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from bandsample.llm import matroska, url_rules
+from bandsample.llm import matroska, mixing, url_rules
 from bandsample.llm.common import parquet
 
 
@@ -18,8 +18,9 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_matroska": op1,
         "op10_url_filter": url_rules.op10,
+        "op8_mixing": mixing.op8,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op10_url_filter": url_rules.oracle()}
+    return {"op10_url_filter": url_rules.oracle(), "op8_mixing": mixing.oracle()}
