@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from bandsample.llm import matroska, mixing, url_rules
+from bandsample.llm import matroska, mixing, sharding, url_rules
 from bandsample.llm.common import parquet
 
 
@@ -19,6 +19,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op1_matroska": op1,
         "op10_url_filter": url_rules.op10,
         "op8_mixing": mixing.op8,
+        "op5_sharding": sharding.op5,
     }
 
 
