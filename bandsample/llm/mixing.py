@@ -101,6 +101,8 @@ def pareto_select(units: DataFrame, strata: list[str], ratio: str, n: str, ties:
     units = units.withColumn("_bucket", bucket)
     counts = units.groupBy(*strata, "_bucket").agg(F.count("*").alias("_rows"), F.min(n).alias("_n"))
     upto = F.sum("_rows").over(Window.partitionBy(*strata).orderBy("_bucket"))
+    # a stratum of fewer rows than n is picked whole
+    counts = counts.withColumn("_n", F.least("_n", F.sum("_rows").over(Window.partitionBy(*strata))))
     edge = counts.withColumn("_upto", upto).filter((F.col("_upto") >= F.col("_n")) & (F.col("_upto") - F.col("_rows") < F.col("_n")))
     edge = edge.select(*strata, F.col("_bucket").alias("_edge"), (F.col("_n") - F.col("_upto") + F.col("_rows")).alias("_need"))
     placed = units.join(edge, strata, "left")
