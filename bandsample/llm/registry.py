@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from bandsample.llm import matroska, mixing, sharding, url_rules
+from bandsample.llm import matroska, mixing, sharding, substring_dedup, url_rules
 from bandsample.llm.common import parquet
 
 
@@ -20,8 +20,9 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op10_url_filter": url_rules.op10,
         "op8_mixing": mixing.op8,
         "op5_sharding": sharding.op5,
+        "op6_substring_dedup": substring_dedup.op6,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op10_url_filter": url_rules.oracle(), "op8_mixing": mixing.oracle()}
+    return {"op10_url_filter": url_rules.oracle(), "op8_mixing": mixing.oracle(), "op6_substring_dedup": substring_dedup.oracle()}
