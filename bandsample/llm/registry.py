@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from bandsample.llm import matroska, mixing, sharding, substring_dedup, url_rules
+from bandsample.llm import matroska, mixing, near_join, sharding, substring_dedup, url_rules
 from bandsample.llm.common import parquet
 
 
@@ -21,8 +21,9 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op8_mixing": mixing.op8,
         "op5_sharding": sharding.op5,
         "op6_substring_dedup": substring_dedup.op6,
+        "op2_near_join": near_join.op2,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op10_url_filter": url_rules.oracle(), "op8_mixing": mixing.oracle(), "op6_substring_dedup": substring_dedup.oracle()}
+    return {"op10_url_filter": url_rules.oracle(), "op8_mixing": mixing.oracle(), "op6_substring_dedup": substring_dedup.oracle(), "op2_near_join": near_join.oracle()}
