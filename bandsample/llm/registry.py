@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from bandsample.llm import matroska, mixing, near_join, sharding, substring_dedup, url_rules
+from bandsample.llm import language_id, matroska, mixing, near_join, sharding, substring_dedup, toxicity, url_rules
 from bandsample.llm.common import parquet
 
 
@@ -22,6 +22,8 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op5_sharding": sharding.op5,
         "op6_substring_dedup": substring_dedup.op6,
         "op2_near_join": near_join.op2,
+        "op4_langid": language_id.op4,
+        "op7_toxicity": toxicity.op7,
     }
 
 
