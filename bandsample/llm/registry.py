@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from bandsample.llm import language_id, line_quality, matroska, mixing, near_join, sharding, substring_dedup, toxicity, url_rules
+from bandsample.llm import language_id, line_quality, matroska, mixing, near_join, piece_sampling, sharding, substring_dedup, toxicity, url_rules
 from bandsample.llm.common import parquet
 
 
@@ -25,6 +25,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op4_langid": language_id.op4,
         "op7_toxicity": toxicity.op7,
         "op9_line_quality": line_quality.op9,
+        "op3_sentencepiece": piece_sampling.op3,
     }
 
 
