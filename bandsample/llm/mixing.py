@@ -21,7 +21,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from bandsample.llm.common import Staged, parquet
+from bandsample.llm.common import Staged, maybe_broadcast, parquet
 
 SEED = "mix-1"
 WEIGHTS = (5, 2, 1)
@@ -105,7 +105,8 @@ def pareto_select(units: DataFrame, strata: list[str], ratio: str, n: str, ties:
     counts = counts.withColumn("_n", F.least("_n", F.sum("_rows").over(Window.partitionBy(*strata))))
     edge = counts.withColumn("_upto", upto).filter((F.col("_upto") >= F.col("_n")) & (F.col("_upto") - F.col("_rows") < F.col("_n")))
     edge = edge.select(*strata, F.col("_bucket").alias("_edge"), (F.col("_n") - F.col("_upto") + F.col("_rows")).alias("_need"))
-    placed = units.join(edge, strata, "left")
+    edge = Staged(edge, "edges").df
+    placed = units.join(maybe_broadcast(edge, edge.count(), 64), strata, "left")
     on_edge = F.coalesce(F.col("_bucket") == F.col("_edge"), F.lit(False))
     rank = F.row_number().over(Window.partitionBy(*strata, "_bucket").orderBy(ratio, *ties))
     ranked = placed.filter(on_edge).withColumn("picked", rank <= F.col("_need"))
@@ -114,10 +115,10 @@ def pareto_select(units: DataFrame, strata: list[str], ratio: str, n: str, ties:
 
 
 def mix(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, cap: int = CAP) -> DataFrame:
-    """doc_id, source, size, source_size, target, copies, taken for every row of `docs`."""
+    """doc_id, source, row_key, size, source_size, target, copies, taken for every row of `docs`."""
     skey = F.coalesce(F.concat(F.lit("s"), F.col("source")), F.lit("n"))
     size_class = F.when(F.col("size") > 0, F.floor(F.log2(F.col("size").cast("double")) * CLASSES_PER_DOUBLING + F.lit(1e-9)))
-    sizes = Staged(docs.select("doc_id", "source", word_count(docs["text"]).alias("size")), "sizes").df
+    sizes = Staged(docs.select("doc_id", "source", word_count(docs["text"]).alias("size"), F.xxhash64("doc_id", "text").alias("row_key")), "sizes").df
     sizes = sizes.withColumn("skey", skey).withColumn("class", size_class)
     goal = targets(sizes, weights, cap)
     rate = F.coalesce(F.col("target") / F.nullif(F.col("source_size"), F.lit(0)), F.lit(0.0))
@@ -130,14 +131,28 @@ def mix(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, cap: int = CAP) ->
     sure = (F.col("n") == 0) | (F.col("n") == F.col("docs"))
     open_units = units.filter(~sure).withColumn("ratio", pareto_ratio(F.col("u"), F.col("n") / F.col("docs")))
     picked = pareto_select(open_units, ["skey", "class"], "ratio", "n", ["size", "doc_id"])
-    columns = ["doc_id", "source", "skey", "size", "picked"]
+    columns = ["doc_id", "source", "row_key", "skey", "size", "picked"]
     every = (
         picked.select(*columns)
         .unionByName(units.filter(sure).withColumn("picked", F.col("n") > 0).select(*columns))
         .unionByName(sizes.filter("size = 0").withColumn("picked", F.lit(False)).select(*columns))
     )
     copies = (F.col("whole") + F.col("picked").cast("long")).alias("copies")
-    return every.join(goal, "skey").select("doc_id", "source", "size", "source_size", "target", F.when(F.col("size") > 0, copies).otherwise(F.lit(0)).cast("long").alias("copies")).withColumn("taken", F.col("copies") * F.col("size"))
+    return every.join(goal, "skey").select("doc_id", "source", "row_key", "size", "source_size", "target", F.when(F.col("size") > 0, copies).otherwise(F.lit(0)).cast("long").alias("copies")).withColumn("taken", F.col("copies") * F.col("size"))
+
+
+def mixed(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, cap: int = CAP) -> DataFrame:
+    """The mix itself: every row of `docs` as often as it is taken, all columns as they are.
+
+    Rows equal in doc_id and text are interchangeable and take their copies together.
+    """
+    copies = mix(docs, weights, cap).groupBy("row_key").agg(F.sum("copies").alias("_copies"), F.count("*").alias("_rows")).filter("_copies > 0")
+    copies = Staged(copies, "copies").df
+    counted = maybe_broadcast(copies, copies.count(), 40)
+    rows = docs.withColumn("_key", F.xxhash64("doc_id", "text")).join(counted.withColumnRenamed("row_key", "_key"), "_key")
+    alike = rows.filter("_rows > 1").dropDuplicates(["_key"])
+    out = rows.filter("_rows = 1").unionByName(alike)
+    return out.withColumn("_turn", F.explode(F.sequence(F.lit(1), F.col("_copies")))).select(*docs.columns)
 
 
 def op8(spark: SparkSession, sf_dir: str) -> DataFrame:

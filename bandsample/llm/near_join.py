@@ -271,6 +271,24 @@ def near_join(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int =
     return rows.join(info, ["d1", "d2"], "left").select("doc_id", F.coalesce("root", "doc_id").alias("class_id"), F.coalesce("first", "doc_id").alias("copy_of"), F.coalesce("n", F.lit(0)).alias("n_links"))
 
 
+def distinct_documents(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = N, threshold: float = THRESHOLD) -> DataFrame:
+    """`docs` with one document of each class, the smallest doc_id; rows that repeat its id go too.
+
+    Rows without a doc_id link to nothing and stay.
+    """
+    joined = Staged(near_join(docs, key, text, n, threshold).filter("doc_id is not null"), "classes").df
+    gone = joined.filter("class_id <> doc_id").select("doc_id").distinct()
+    again = joined.groupBy("doc_id").agg(F.count("*").alias("rows")).filter("rows > 1").select("doc_id")
+    out = docs.withColumn("_id", docs[key].cast("long"))
+    gone, again = (t.withColumnRenamed("doc_id", "_id") for t in (gone, again))
+    n_gone, n_again = gone.count(), again.count()
+    out = out.join(maybe_broadcast(gone, n_gone, 24), "_id", "left_anti")
+    if n_again:
+        again = maybe_broadcast(again, n_again, 24)
+        out = out.join(again, "_id", "left_anti").unionByName(out.join(again, "_id", "left_semi").dropDuplicates(["_id"]))
+    return out.select(*docs.columns)
+
+
 def op2(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_join(parquet(spark, sf_dir, "documents"))
 
