@@ -16,6 +16,7 @@ from functools import reduce
 from typing import Any
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -179,8 +180,6 @@ def gate(u: Column, low: Any, high: Any) -> Column:
 
 def udf_hi(risk: float = RISK):
     """hi as a vectorised UDF of (k, n), to compare with the column form."""
-    import pandas as pd
-
     @F.pandas_udf("double")
     def f(k: pd.Series, n: pd.Series) -> pd.Series:
         return pd.Series(hi(k.to_numpy(float), n.to_numpy(float), risk))

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import math
 
+import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -83,8 +84,6 @@ def needed_k(variance: float, error: float, n: int, z: float = 1.959963984540054
 
 def udf_variance():
     """Sample variance as a grouped-aggregate UDF, to compare with the built-in."""
-    import pandas as pd
-
     @F.pandas_udf("double")
     def f(v: pd.Series) -> float:
         return float(v.var(ddof=1))

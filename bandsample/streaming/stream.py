@@ -214,8 +214,12 @@ def collect_stream(df: DataFrame, path: str, mode: str = "append") -> DataFrame:
 
 
 def as_files(df: DataFrame, path: str, order: str, files: int) -> str:
-    """A table as files of rising `order`, one epoch each: input for replays."""
-    df.repartitionByRange(files, order).sortWithinPartitions(order).write.parquet(path)
+    """A table as files of rising `order`, written one after the other: input for replays."""
+    spark, parts = df.sparkSession, io.fresh_path(df.sparkSession, "parts")
+    df.repartitionByRange(files, order).sortWithinPartitions(order).write.parquet(parts)
+    for name in io.list_files(spark, parts):
+        spark.read.schema(df.schema).parquet(name).coalesce(1).write.mode("append").parquet(path)
+    io.delete(spark, parts)
     return path
 
 
