@@ -6,6 +6,8 @@ scanning is done on the Arrow buffers of a batch, so no Python object is made pe
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -144,7 +146,16 @@ def windows(hashes: np.ndarray, k: int, base: int = 0xD1342543DE82EF95) -> np.nd
     return _span_hash(hashes, at, at + k, base)
 
 
-def pieces(batch: pa.RecordBatch, column: str, limit: int = 1 << 21) -> Iterator[pa.RecordBatch]:
+def tidy() -> None:
+    """Give memory of a finished task back, so that the next task's worker starts small."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # where the C library has it
+    if trim:
+        trim(0)
+
+
+def pieces(batch: pa.RecordBatch, column: str | int, limit: int = 1 << 19) -> Iterator[pa.RecordBatch]:
     """Split a batch so that each part has about `limit` bytes of text, one row at least."""
     texts = batch.column(column)
     if not len(texts):

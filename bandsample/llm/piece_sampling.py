@@ -23,14 +23,13 @@ from __future__ import annotations
 
 import hashlib
 import re
-import sys
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from bandsample.llm.common import _span_hash, mix, parquet, pieces
+from bandsample.llm.common import _powers, mix, parquet, pieces, tidy
 
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 SEED = 7
@@ -39,7 +38,7 @@ MARK, LITERAL = "▁", "\ud800"  # a lone surrogate stands for U+2581 of the tex
 BYTE_WEIGHT = -12.0
 RAW = 1 << 21
 #: Distinct parts whose lattices a task keeps between batches.
-MEMORY = 250_000
+MEMORY = 300_000
 PARTS = re.compile("▁*[^▁\n]+|▁+|\n")
 
 
@@ -50,7 +49,6 @@ class Vocabulary:
         import sentencepiece
 
         model = sentencepiece.SentencePieceProcessor(model_file=path)
-        self.name = (path, alpha)
         self.ids: dict[str, int] = {}
         self.weight: dict[str, float] = {}
         self.byte_id, self.raw = [-1] * 256, []
@@ -84,7 +82,7 @@ class PieceTable:
         code, starts = code_points(names)
         ends = np.append(starts[1:], len(code))
         self.longest = vocabulary.longest
-        self.key = span_hashes(code, starts, ends)
+        self.key = Spans(code).hashes(starts, ends)
         self.id = np.array([vocabulary.ids[p] for p in names], np.int32)
         self.weight = np.array([vocabulary.weight[p] for p in names])
         self.single = np.zeros(0x110001, bool)
@@ -117,8 +115,18 @@ def code_points(parts: list[str]) -> tuple[np.ndarray, np.ndarray]:
     return code, np.concatenate(([0], np.cumsum([len(p) for p in parts])[:-1])).astype(np.int64)
 
 
-def span_hashes(code: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
-    return _span_hash(mix(code.astype(np.uint64) + np.uint64(1)), starts, ends, 0x9E3779B97F4A7C15)
+class Spans:
+    """Hashes of any spans of code points, from one prefix sum."""
+
+    def __init__(self, code: np.ndarray):
+        up, self.down = _powers(0x9E3779B97F4A7C15, len(code) + 1)
+        self.sums = np.zeros(len(code) + 1, np.uint64)
+        np.cumsum(mix(code.astype(np.uint64) + np.uint64(1)) * up[: len(code)], out=self.sums[1:])
+
+    def hashes(self, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+        h = (self.sums[ends] - self.sums[starts]) * self.down[starts] + (ends - starts).astype(np.uint64)
+        h *= np.uint64(0x9E3779B97F4A7C15)
+        return h ^ (h >> np.uint64(29))
 
 
 class Lattices:
@@ -137,11 +145,13 @@ class Lattices:
         left = size[owner] - place
         base = starts + np.arange(len(parts))  # one more node than characters in each part
         froms, tos, ids, weights = [], [], [], []
+        spans = Spans(code)
+        at = np.arange(len(code))
         for n in table.lengths:
-            at = np.flatnonzero(left >= n)
+            at = at[left[at] >= n]
             if not len(at):
                 break
-            found = table.find(span_hashes(code, at, at + n))
+            found = table.find(spans.hashes(at, at + n))
             hit = found >= 0
             froms.append(at[hit] + owner[at[hit]])
             tos.append(froms[-1] + n)
@@ -154,35 +164,57 @@ class Lattices:
         width = 1 + (code[raw] > 0x7F).astype(int) + (code[raw] > 0x7FF) + (code[raw] > 0xFFFF)
         weights.append(BYTE_WEIGHT * width)
         a, b, k, w = map(np.concatenate, (froms, tos, ids, weights))
-        position = b - base[np.searchsorted(base, b, "right") - 1]
-        order = np.lexsort((k, a, b, position))
-        a, b, k, w, position = a[order], b[order], k[order], w[order], position[order]
+        # edges by node (sorted runs, one for each length, merge fast), then nodes by position
+        order = np.argsort(b, kind="stable")
+        a, b, k, w = a[order], b[order], k[order], w[order]
+        first = np.flatnonzero(np.diff(b, prepend=-1))
+        count = np.diff(np.append(first, len(b)))
+        node = b[first]
+        position = node - np.repeat(base, size)
+        longest = int(size.max(initial=0))
+        turn = np.argsort(position.astype(np.uint16 if longest < 1 << 16 else np.int64), kind="stable")
+        cut = np.searchsorted(position[turn], np.arange(1, longest + 2))
         nodes = len(code) + len(parts)
         total = np.full(nodes, -np.inf)
         total[base] = 0.0
         mass = np.zeros(len(a))
-        cut = np.searchsorted(position, np.arange(1, (position[-1] if len(position) else 0) + 2))
         for lo, hi in zip(cut[:-1], cut[1:]):  # all nodes of one position at a time
-            v = total[a[lo:hi]] + w[lo:hi]
-            first = np.flatnonzero(np.diff(b[lo:hi], prepend=-1))
-            top = np.maximum.reduceat(v, first)
-            each = np.repeat(np.arange(len(first)), np.diff(np.append(first, hi - lo)))
-            e = np.exp(v - top[each])
-            sums = np.add.reduceat(e, first)
-            total[b[lo:hi][first]] = top + np.log(sums)
-            c = np.cumsum(e / sums[each])
-            mass[lo:hi] = c - np.concatenate(([0.0], c))[first][each]
-        order = np.argsort(b, kind="stable")
-        a, b, k, mass = a[order], b[order], k[order], mass[order]
-        last = np.diff(b, append=-1) != 0
+            here = turn[lo:hi]
+            n = count[here]
+            start = np.cumsum(n) - n
+            at = np.repeat(first[here] - start, n) + np.arange(int(n.sum()))
+            v = total[a[at]] + w[at]
+            top = np.maximum.reduceat(v, start)
+            e = np.exp(v - np.repeat(top, n))
+            sums = np.add.reduceat(e, start)
+            total[node[here]] = top + np.log(sums)
+            c = np.cumsum(e / np.repeat(sums, n))
+            mass[at] = c - np.repeat(np.concatenate(([0.0], c))[start], n)
+        last = np.zeros(len(b), bool)
+        last[first + count - 1] = True
+        begins = np.zeros(nodes, bool)
+        begins[base] = True
         self.upto = np.where(last, b + 1.0, b + np.minimum(mass, 1 - 1e-7)) + offset
-        self.before = np.where(np.isin(a, base), -1, a + offset)
+        self.before = np.where(begins[a], -1, a + offset).astype(np.int32)
         self.piece = k
         self.end = base + size + offset
         self.nodes = nodes
         self.total = total
 
 
+class Numbers(dict):
+    """Numbers for parts in the order they come; `new` are those since it was last emptied."""
+
+    def __init__(self):
+        super().__init__()
+        self.new: list[str] = []
+
+    def __missing__(self, part: str) -> int:
+        self.new.append(part)
+        n = self[part] = len(self)
+        return n
+
+
 class Sampler:
     """Lattices of the parts met so far, laid out so that a draw is one binary search."""
 
@@ -192,14 +224,13 @@ class Sampler:
         self.clear()
 
     def clear(self) -> None:
-        self.known: dict[str, int] = {}
-        self.room = {"end": np.zeros(0, np.int64), "upto": np.zeros(0), "before": np.zeros(0, np.int64), "piece": np.zeros(0, np.int32)}
+        self.known = Numbers()
+        self.room = {"end": np.zeros(0, np.int64), "upto": np.zeros(0), "before": np.zeros(0, np.int32), "piece": np.zeros(0, np.int32)}
         self.end, self.upto, self.before, self.piece = self.room.values()
         self.nodes = 0
 
     def add(self, parts: list[str]) -> None:
         made = Lattices(parts, self.table, self.nodes)
-        self.known.update(zip(parts, range(len(self.known), len(self.known) + len(parts))))
         for name in ("end", "upto", "before", "piece"):
             old, more = getattr(self, name), getattr(made, name)
             room, n = self.room[name], len(old) + len(more)
@@ -218,15 +249,13 @@ class Sampler:
             own = PARTS.findall(MARK + t.replace(MARK, LITERAL).replace(" ", MARK)) if t else []
             size.append(len(own))
             found += own
-        names = dict.fromkeys(found)
-        new = [p for p in names if p not in self.known]
-        if new and self.known and len(self.known) + len(new) > MEMORY:
+        if len(self.known) > MEMORY:
             self.clear()
-            new = list(names)
-        if new:
-            self.add(new)
         first = np.concatenate(([0], np.cumsum(np.array(size, np.int64))))
         part = np.fromiter(map(self.known.__getitem__, found), np.int64, len(found))
+        if self.known.new:
+            self.add(self.known.new)
+            self.known.new = []
         place = (np.arange(len(part)) - np.repeat(first[:-1], size)).astype(np.uint64)
         base = mix(np.repeat(mix(keys.astype(np.uint64) ^ self.seed), size) + place)
         # equal parts side by side: their searches stay in the same corner of the table
@@ -235,7 +264,7 @@ class Sampler:
         steps, drawn, turn = np.zeros(len(part), np.int64), [], 0
         while len(live):
             u = (mix(salt + np.uint64(turn)) >> np.uint64(24)).astype(np.float64) * 2.0**-40
-            e = np.searchsorted(self.upto, node + u * (1 - 1e-9), "right")
+            e = np.searchsorted(self.upto, node + u * (1 - 1e-9), "right")  # the edge whose range holds u
             drawn.append((live, self.piece[e]))
             node = self.before[e]
             go = node >= 0
@@ -277,16 +306,11 @@ def encode(docs: DataFrame, key: str = "doc_id", text: str = "text", vocabulary:
     schema = ", ".join(f"`{n}` {t}" for n, t in docs.select(*[docs[c] for c in kept]).dtypes) + ", piece_ids array<int>, n_pieces int, ids_sha256 string, lossless boolean"
 
     def run(batches):
-        # what one task has filtered serves the next in the same worker; draws do not depend on it
-        memory = sys.__dict__.setdefault("_piece_samplers", {})
-        if (vocabulary.name, seed) not in memory:
-            memory.clear()
-            memory[vocabulary.name, seed] = Sampler(vocabulary, seed)
-        sampler, raw = memory[vocabulary.name, seed], vocabulary.raw
+        sampler, raw = Sampler(vocabulary, seed), vocabulary.raw
         for whole in batches:
-            for batch in pieces(whole, "_text", 1 << 20):
-                texts = batch.column("_text").to_pylist()
-                ids, bounds = sampler.cut(texts, batch.column("_key").to_numpy())
+            for batch in pieces(whole, len(kept) + 1, 1 << 20):  # by place: other columns may have any name
+                texts = batch.column(len(kept) + 1).to_pylist()
+                ids, bounds = sampler.cut(texts, batch.column(len(kept)).to_numpy())
                 sha, same = [], []
                 for t, a, b in zip(texts, bounds[:-1], bounds[1:]):
                     own = ids[a:b]
@@ -294,6 +318,8 @@ def encode(docs: DataFrame, key: str = "doc_id", text: str = "text", vocabulary:
                     same.append(decode_ids(own.tolist(), raw) == t)
                 lists = pa.ListArray.from_arrays(pa.array(bounds.astype(np.int32)), pa.array(ids))
                 yield pa.RecordBatch.from_arrays([*(batch.column(i) for i in range(len(kept))), lists, pa.array(np.diff(bounds).astype(np.int32)), pa.array(sha, pa.string()), pa.array(same, pa.bool_())], names=[*kept, *added])
+        sampler.clear()
+        tidy()
 
     return rows.mapInArrow(run, schema)
 
