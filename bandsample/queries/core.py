@@ -196,21 +196,21 @@ def _(spark, sf):
 def _strata(table, by, p="0.1", columns=None, extra=None, **how):
     def run(spark, sf):
         df = t(spark, sf, table)
-        df = df.withColumns(extra) if extra else df
+        df = df.withColumns({c: F.expr(e) for c, e in extra.items()}) if extra else df
         return strata.sample(df, by, p=p, ids=IDS[table], **how).sample.select(*(columns or COLUMNS[table]))
 
     return run
 
 
 query("strata_event_type", strata_sql("events", "event_type", rounded_share("0.1")))(_strata("events", ["event_type"]))
-query("strata_weekday", strata_sql("events", "dayofweek(ts)", rounded_share("0.1")))(_strata("events", ["weekday"], extra={"weekday": F.dayofweek("ts")}))
+query("strata_weekday", strata_sql("events", "dayofweek(ts)", rounded_share("0.1")))(_strata("events", ["weekday"], extra={"weekday": "dayofweek(ts)"}))
 query("strata_priority", strata_sql("orders", "o_orderpriority", rounded_share("0.1")))(_strata("orders", ["o_orderpriority"]))
 query("strata_flagstatus", strata_sql("lineitem", "l_returnflag, l_linestatus", rounded_share("0.1")))(_strata("lineitem", ["l_returnflag", "l_linestatus"]))
 query("strata_lang", strata_sql("documents", "lang", rounded_share("0.1")))(_strata("documents", ["lang"]))
 query("strata_quality", strata_sql("labels", "quality", rounded_share("0.1")))(_strata("labels", ["quality"]))
 query("strata_brand", strata_sql("part", "p_brand", rounded_share("0.1")))(_strata("part", ["p_brand"]))
 query("strata_label", strata_sql("embeddings", "label", rounded_share("0.1")))(_strata("embeddings", ["label"]))
-query("strata_skew8", strata_sql("lineitem", SKEW, rounded_share("0.01")))(_strata("lineitem", ["skew"], p="0.01", extra={"skew": F.expr(SKEW)}))
+query("strata_skew8", strata_sql("lineitem", SKEW, rounded_share("0.01")))(_strata("lineitem", ["skew"], p="0.01", extra={"skew": SKEW}))
 query("strata_rate_online", strata_sql("events", "event_type", rounded_share("0.1")))(lambda spark, sf: strata.by_rate(t(spark, sf, "events").repartition(6), ["event_type"], "0.1", IDS["events"]).sample.select(*E_COLS))
 query("strata_rate_online_tightened", strata_sql("events", "event_type", rounded_share("0.1")))(lambda spark, sf: strata.by_rate(t(spark, sf, "events").repartition(6), ["event_type"], "0.1", IDS["events"], tighten=True).sample.select(*E_COLS))
 

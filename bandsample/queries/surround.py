@@ -109,12 +109,17 @@ def _(spark, sf):
 
 
 _FACT = f"SELECT o_orderkey, l_linenumber, l_quantity FROM {S('orders')} o JOIN lineitem ON l_orderkey = o_orderkey"
-_on = F.col("o_orderkey") == F.col("l_orderkey")
-query("join_j2_merge", _FACT)(lambda spark, sf: relops.join_merge(s(spark, sf, "orders"), t(spark, sf, "lineitem"), _on).select("o_orderkey", "l_linenumber", "l_quantity"))
-query("join_j3_hash", _FACT)(lambda spark, sf: relops.join_hash(s(spark, sf, "orders"), t(spark, sf, "lineitem"), _on).select("o_orderkey", "l_linenumber", "l_quantity"))
+
+
+def _on():
+    return F.col("o_orderkey") == F.col("l_orderkey")
+
+
+query("join_j2_merge", _FACT)(lambda spark, sf: relops.join_merge(s(spark, sf, "orders"), t(spark, sf, "lineitem"), _on()).select("o_orderkey", "l_linenumber", "l_quantity"))
+query("join_j3_hash", _FACT)(lambda spark, sf: relops.join_hash(s(spark, sf, "orders"), t(spark, sf, "lineitem"), _on()).select("o_orderkey", "l_linenumber", "l_quantity"))
 for _side in ("left", "right", "full"):
     query(f"join_j4_{_side}", f"SELECT coalesce(d.doc_id, l.doc_id) AS doc_id, lang, quality FROM {S('documents')} d {_side} JOIN labels l ON d.doc_id = l.doc_id")(lambda spark, sf, x=_side: relops.join_outer(s(spark, sf, "documents"), t(spark, sf, "labels"), ["doc_id"], x).select("doc_id", "lang", "quality"))
-query("join_j5_semi", f"SELECT l_orderkey, l_linenumber, l_partkey FROM lineitem WHERE l_orderkey IN (SELECT o_orderkey FROM {S('orders')})")(lambda spark, sf: relops.expand_cluster(s(spark, sf, "orders"), t(spark, sf, "lineitem"), _on).select("l_orderkey", "l_linenumber", "l_partkey"))
+query("join_j5_semi", f"SELECT l_orderkey, l_linenumber, l_partkey FROM lineitem WHERE l_orderkey IN (SELECT o_orderkey FROM {S('orders')})")(lambda spark, sf: relops.expand_cluster(s(spark, sf, "orders"), t(spark, sf, "lineitem"), _on()).select("l_orderkey", "l_linenumber", "l_partkey"))
 query("join_j6_anti", f"SELECT {', '.join(O)} FROM orders WHERE o_orderkey NOT IN (SELECT o_orderkey FROM {S('orders')})")(lambda spark, sf: relops.complement(t(spark, sf, "orders"), s(spark, sf, "orders"), ["o_orderkey"]).select(*O))
 
 
@@ -138,7 +143,7 @@ query("agg_g1_spread", f"SELECT l_returnflag, round(stddev_samp(l_quantity), 4)
 query("agg_g2_distinct", f"SELECT count(DISTINCT l_partkey) AS values FROM {S('lineitem')}".replace("AS values", 'AS "values"'))(lambda spark, sf: relops.agg_distinct(s(spark, sf, "lineitem"), "l_partkey"))
 query("agg_g3_approx", "SELECT true AS close")(lambda spark, sf: relops.agg_approx_distinct(s(spark, sf, "lineitem"), "l_partkey").select((F.abs(F.col("approx") - F.col("exact")) <= 0.1 * F.col("exact")).alias("close")))
 query("agg_g4_quantile", f"SELECT round(quantile_cont(o_totalprice, 0.25), 6) AS q25, round(quantile_cont(o_totalprice, 0.5), 6) AS q50, round(quantile_cont(o_totalprice, 0.9), 6) AS q90 FROM {S('orders')}")(lambda spark, sf: relops.agg_quantile(s(spark, sf, "orders"), "o_totalprice", [0.25, 0.5, 0.9]).select(*[F.round(c, 6).alias(c) for c in ("q25", "q50", "q90")]))
-query("agg_g4_approx", "SELECT true AS close")(lambda spark, sf: relops.agg_quantile(s(spark, sf, "orders"), "o_totalprice", [0.5], False).crossJoin(relops.agg_quantile(s(spark, sf, "orders"), "o_totalprice", [0.5]).select(F.col("q50").alias("x"))).select((F.abs(F.col("q50") / F.col("x") - 1) < 0.01).alias("close")))
+query("agg_g4_approx", f"SELECT quantile_disc(o_totalprice, 0.5) AS q50, quantile_disc(o_totalprice, 0.9) AS q90 FROM {S('orders')}")(lambda spark, sf: relops.agg_quantile(s(spark, sf, "orders"), "o_totalprice", [0.5, 0.9], False))
 query("agg_g5_sets", f"SELECT l_returnflag, l_linestatus, count(*) AS rows, sum(l_quantity::DECIMAL(18,4))::DOUBLE AS total, grouping_id(l_returnflag, l_linestatus)::BIGINT AS level FROM {S('lineitem', cols=L_ALL)} GROUP BY GROUPING SETS ((l_returnflag), (l_linestatus), ())")(lambda spark, sf: relops.agg_sets(s(spark, sf, "lineitem", cols=L_ALL), [["l_returnflag"], ["l_linestatus"], []], ["l_returnflag", "l_linestatus"], "l_quantity"))
 for _kind, _f in (("rollup", relops.agg_rollup), ("cube", relops.agg_cube)):
     query(f"agg_g5_{_kind}", f"SELECT l_returnflag, l_linestatus, count(*) AS rows, grouping_id(l_returnflag, l_linestatus)::BIGINT AS level FROM {S('lineitem', cols=L_ALL)} GROUP BY {_kind}(l_returnflag, l_linestatus)")(lambda spark, sf, f=_f: f(s(spark, sf, "lineitem", cols=L_ALL), ["l_returnflag", "l_linestatus"]))
@@ -194,10 +199,10 @@ query("fn_f9_decimal", "SELECT n, ceil(n * 0.07::DECIMAL(10,4))::BIGINT AS up, f
 
 
 def _est(sql_y: str, table: str, cols=None, scale: str = "1") -> str:
-    return f"SELECT round(avg({sql_y}) * {scale}, 4) AS estimate, round(var_samp({sql_y}) / count(*) * (1 - count(*) / n) * {scale} * {scale}, 2) AS variance, count(*) AS k, n FROM {S(table, cols=cols)}, (SELECT count(*) AS n FROM {table}) GROUP BY n"
+    return f"SELECT round(avg({sql_y}) * {scale}, 7) AS estimate, round(var_samp({sql_y}) / count(*) * (1 - count(*) / n) * {scale} * {scale}, 2) AS variance, count(*) AS k, n FROM {S(table, cols=cols)}, (SELECT count(*) AS n FROM {table}) GROUP BY n"
 
 
-def _round(df, places=4, vplaces=2):
+def _round(df, places=7, vplaces=2):
     return df.select(F.round("estimate", places).alias("estimate"), F.round("variance", vplaces).alias("variance"), "k", F.col("n").cast("long").alias("n"))
 
 
@@ -206,15 +211,15 @@ def _n(spark, sf, name):
 
 
 query("est_es1_mean", _est("l_extendedprice", "lineitem"))(lambda spark, sf: _round(estimate.mean(s(spark, sf, "lineitem"), F.col("l_extendedprice"), _n(spark, sf, "lineitem"))))
-query("est_es2_total", _est("o_totalprice", "orders", scale="n").replace(", 4) AS estimate", ", 0) AS estimate").replace(", 2) AS variance", ", -8) AS variance"))(lambda spark, sf: _round(estimate.total(s(spark, sf, "orders"), F.col("o_totalprice"), _n(spark, sf, "orders")), 0, -8))
-query("est_es3_proportion", _est("(event_type = 'click')::INT::DOUBLE", "events").replace(", 2) AS variance", ", 9) AS variance"))(lambda spark, sf: _round(estimate.proportion(s(spark, sf, "events"), F.col("event_type") == "click", _n(spark, sf, "events")), 4, 9))
+query("est_es2_total", _est("o_totalprice", "orders", scale="n").replace(", 7) AS estimate", ", 0) AS estimate").replace(", 2) AS variance", ", -8) AS variance"))(lambda spark, sf: _round(estimate.total(s(spark, sf, "orders"), F.col("o_totalprice"), _n(spark, sf, "orders")), 0, -8))
+query("est_es3_proportion", _est("(event_type = 'click')::INT::DOUBLE", "events").replace(", 2) AS variance", ", 9) AS variance"))(lambda spark, sf: _round(estimate.proportion(s(spark, sf, "events"), F.col("event_type") == "click", _n(spark, sf, "events")), 7, 9))
 query("est_es4_ratio", f"""WITH a AS (SELECT sum(l_discount) / sum(l_extendedprice) AS r FROM {S('lineitem', cols=L_ALL)}), m AS (SELECT count(*) AS n FROM lineitem)
 SELECT round(any_value(r), 10) AS estimate, round(sum((l_discount - r * l_extendedprice) * (l_discount - r * l_extendedprice)) / (count(*) - 1) / count(*) * (1 - count(*) / n) / (avg(l_extendedprice) * avg(l_extendedprice)), 16) AS variance, count(*) AS k, n FROM {S('lineitem', cols=L_ALL)}, a, m GROUP BY n""")(lambda spark, sf: _round(estimate.ratio(s(spark, sf, "lineitem", cols=L_ALL), F.col("l_discount"), F.col("l_extendedprice"), _n(spark, sf, "lineitem")), 10, 16))
-query("est_es5_domain", _est("CASE WHEN o_orderstatus = 'F' THEN o_totalprice ELSE 0 END", "orders", scale="n").replace(", 4) AS estimate", ", 0) AS estimate").replace(", 2) AS variance", ", -8) AS variance"))(lambda spark, sf: _round(estimate.domain_total(s(spark, sf, "orders"), F.col("o_totalprice"), F.col("o_orderstatus") == "F", _n(spark, sf, "orders")), 0, -8))
+query("est_es5_domain", _est("CASE WHEN o_orderstatus = 'F' THEN o_totalprice ELSE 0 END", "orders", scale="n").replace(", 7) AS estimate", ", 0) AS estimate").replace(", 2) AS variance", ", -8) AS variance"))(lambda spark, sf: _round(estimate.domain_total(s(spark, sf, "orders"), F.col("o_totalprice"), F.col("o_orderstatus") == "F", _n(spark, sf, "orders")), 0, -8))
 _STRAT = f"""WITH z AS (SELECT event_type, count(*) AS n FROM events GROUP BY 1),
 x AS ({strata_sql("events", "event_type", rounded_share("0.1"))}),
 h AS (SELECT x.event_type, any_value(n) AS n, avg(value) AS m, var_samp(value) AS s2, count(*) AS k FROM x JOIN z USING (event_type) GROUP BY 1)
-SELECT round(sum(n * m) / sum(n), 4) AS estimate, round(sum(n * n * s2 / k * (1 - k / n)) / sum(n) / sum(n), 6) AS variance, sum(k)::BIGINT AS k, sum(n)::BIGINT AS n FROM h"""
+SELECT round(sum(n * m) / sum(n), 7) AS estimate, round(sum(n * n * s2 / k * (1 - k / n)) / sum(n) / sum(n), 6) AS variance, sum(k)::BIGINT AS k, sum(n)::BIGINT AS n FROM h"""
 
 
 def _strat(spark, sf):
@@ -222,8 +227,8 @@ def _strat(spark, sf):
     return strata.sample(df, ["event_type"], p="0.1", ids=IDS["events"]).sample, sizes.strata(df, ["event_type"])
 
 
-query("est_es6_strat", _STRAT)(lambda spark, sf: _round(estimate.strat_mean(_strat(spark, sf)[0], F.col("value"), ["event_type"], _strat(spark, sf)[1]), 4, 6))
-query("est_es6_total", _STRAT.replace("round(sum(n * m) / sum(n), 4)", "round(sum(n * m), 2)").replace("/ sum(n) / sum(n), 6)", ", 0)"))(lambda spark, sf: _round(estimate.strat_total(_strat(spark, sf)[0], F.col("value"), ["event_type"], _strat(spark, sf)[1]), 2, 0))
+query("est_es6_strat", _STRAT)(lambda spark, sf: _round(estimate.strat_mean(_strat(spark, sf)[0], F.col("value"), ["event_type"], _strat(spark, sf)[1]), 7, 6))
+query("est_es6_total", _STRAT.replace("round(sum(n * m) / sum(n), 7)", "round(sum(n * m), 2)").replace("/ sum(n) / sum(n), 6)", ", 0)"))(lambda spark, sf: _round(estimate.strat_total(_strat(spark, sf)[0], F.col("value"), ["event_type"], _strat(spark, sf)[1]), 2, 0))
 
 
 @query("est_es7_design")
