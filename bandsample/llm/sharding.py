@@ -77,14 +77,14 @@ def propagate(linked: DataFrame, capacity: dict[int, int]) -> tuple[DataFrame, i
     held = {r["shard"]: r["n"] for r in linked.groupBy("shard").agg(F.count("*").alias("n")).collect()}  # a row per shard
     free = spark.createDataFrame([(s, c - held.get(s, 0)) for s, c in capacity.items()], "goal int, room long")
     aims = targets(linked, max(1, min(capacity.values())))
-    spread = F.pmod(F.xxhash64("doc_id", "row_hash"), F.size("goals").cast("long")).cast("int") + 1
+    spread = F.pmod(F.xxhash64("id_key", "row_hash"), F.size("goals").cast("long")).cast("int") + 1
     rows = linked.join(aims, ["g1", "g2", "shard"]).withColumn("aim", F.element_at("goals", F.when(F.col("wanted") > 1, spread).otherwise(1)))
     rows = rows.withColumn("goal", F.when(F.col("place") > F.col("wanted"), F.col("aim.shard")))
     gain = F.greatest(F.col("aim.n") - F.col("n") + 1, F.lit(0))
     u = F.pmod(F.xxhash64("row_hash"), F.lit(1 << 20)) / F.lit(float(1 << 20))
     movers = rows.filter("goal is not null").withColumn("ratio", 1 / (2 + gain + u)).join(F.broadcast(free), "goal")
-    columns = ["doc_id", "row_hash", "g1", "g2"]
-    chosen = pareto_select(movers, ["goal"], "ratio", "room", ["row_hash", "doc_id"])
+    columns = ["id_key", "row_hash", "g1", "g2"]
+    chosen = pareto_select(movers, ["goal"], "ratio", "room", ["row_hash", "id_key"])
     moved = chosen.select(*columns, F.when(F.col("picked"), F.col("goal")).otherwise(F.col("shard")).alias("shard"), "picked")
     stay = rows.filter("goal is null").select(*columns, "shard", F.lit(False).alias("picked"))
     table = Staged(stay.unionByName(moved), "labels").df
@@ -100,20 +100,20 @@ def shards(docs: DataFrame, n: int = SHARDS, rounds: int = ROUNDS) -> DataFrame:
         F.crc32(raw).alias("text_crc32"),
         F.xxhash64(raw).alias("g1"),
         F.xxhash64(F.lit("second"), raw).alias("g2"),
-    ).withColumn("row_hash", F.xxhash64("doc_id", "g1", "g2"))
+    ).withColumns({"row_hash": F.xxhash64("doc_id", "g1", "g2"), "id_key": F.coalesce("doc_id", F.lit(-(1 << 63)))})
     base = Staged(base, "base").df
     total = base.count()
     capacity = {s: total // n + (s < total % n) for s in range(n)}
     placed = dense_position(base, "position", "row_hash", ["doc_id"]).withColumn("shard", (F.col("position") % n).cast("int"))
     size = base.groupBy("g1", "g2").agg(F.count("*").alias("copies"))
     placed = Staged(placed.join(size, ["g1", "g2"]).drop("position"), "placed").df
-    linked = placed.filter("copies > 1").select("doc_id", "row_hash", "g1", "g2", "shard")
+    linked = placed.filter("copies > 1").select("id_key", "row_hash", "g1", "g2", "shard")
     for _ in range(rounds):
         linked, moved = propagate(linked, capacity)
         if not moved:
             break
     # Rows that agree in everything stand for each other: they are numbered, then given the labels.
-    same = ["doc_id", "row_hash", "g1", "g2"]
+    same = ["id_key", "row_hash", "g1", "g2"]
     number = F.row_number().over(Window.partitionBy(*same).orderBy("shard"))
     labels = linked.withColumn("copy", number)
     known = placed.filter("copies > 1").withColumn("copy", number).drop("shard").join(labels, [*same, "copy"])
