@@ -25,7 +25,7 @@ import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from bandsample.llm.common import held_out, mix, parquet
+from bandsample.llm.common import by_batches, held_out, mix, parquet
 
 TRAIN_ROWS = 5000
 BUCKETS = 1 << 18
@@ -136,15 +136,19 @@ def fit(ids: np.ndarray, bounds: np.ndarray, y: np.ndarray, prior: float) -> Mod
     """Weights per bucket: log-count ratio times the coefficient of the scaled feature."""
     if not len(y) or y.min() == y.max():
         return Model(np.zeros(BUCKETS), float(np.log(prior / (1 - prior))))
-    row = np.repeat(np.arange(len(y)), np.diff(bounds))
+    row = np.repeat(np.arange(len(y), dtype=np.int32), np.diff(bounds))
     seen = np.bincount(ids, minlength=BUCKETS)
-    keep = seen[ids] >= 3
-    names, column = np.unique(ids[keep], return_inverse=True)
-    row = row[keep]
+    names = np.flatnonzero(seen >= 3)
+    place = np.full(BUCKETS, -1, np.int32)
+    place[names] = np.arange(len(names), dtype=np.int32)
+    column = place[ids]
+    keep = column >= 0
+    row, column = row[keep], column[keep]
+    del keep
     toxic = np.bincount(column, y[row], len(names)) + 1
     other = np.bincount(column, 1 - y[row], len(names)) + 1
     ratio = np.log(toxic / toxic.sum()) - np.log(other / other.sum())
-    value = ratio[column]
+    value = ratio[column].astype(np.float32)
     sign = 2.0 * y - 1
 
     def loss(w):
@@ -170,7 +174,7 @@ def train(docs: DataFrame, labels: DataFrame, rows: int = TRAIN_ROWS) -> Model:
     rate = F.when(F.col("toxic") == 1, min(1.0, rows / 2 / max(n1, 1))).otherwise(min(1.0, rows / 2 / max(n0, 1)))
     sample = ours.filter(u < rate).dropDuplicates(["doc_id"]).limit(rows * 2)
     texts = docs.select("doc_id", "text").join(F.broadcast(sample), "doc_id").select("toxic", "text")
-    found = texts.mapInArrow(_features, "toxic int, ids array<int>").toArrow().combine_chunks()
+    found = by_batches(texts, _features, "toxic int, ids array<int>").toArrow().combine_chunks()
     lists = found.column("ids").combine_chunks()
     lists = lists if isinstance(lists, pa.Array) else pa.concat_arrays(lists.chunks)
     off = lists.offsets.to_numpy()
@@ -189,7 +193,7 @@ def score(docs: DataFrame, model: Model) -> DataFrame:
             s = 1 / (1 + np.exp(-np.clip(z, -500, 500)))
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("held_out"), pa.array(s, pa.float64()), pa.array((s >= 0.5).astype(np.int32))], names=["doc_id", "held_out", "score", "predicted"])
 
-    return docs.select("doc_id", held_out().alias("held_out"), "text").mapInArrow(run, f"doc_id {kind}, held_out boolean, score double, predicted int")
+    return by_batches(docs.select("doc_id", held_out().alias("held_out"), "text"), run, f"doc_id {kind}, held_out boolean, score double, predicted int")
 
 
 def op7(spark: SparkSession, sf_dir: str) -> DataFrame:
