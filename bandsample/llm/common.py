@@ -19,6 +19,8 @@ from pyspark.sql import functions as F
 
 #: Largest estimated size of a side that is broadcast; above it the join is shuffled.
 BROADCAST_BYTES = 32 << 20
+#: Bytes of an Arrow batch between Spark and Python.
+BATCH_BYTES = 4 << 20
 MAX_LONG = (1 << 63) - 1
 
 
@@ -68,6 +70,12 @@ def held_out(col: str = "doc_id"):
     return F.coalesce(F.crc32(F.col(col).cast("string").cast("binary")) % 5 == 0, F.lit(True))
 
 
+def by_batches(df: DataFrame, run, schema: str) -> DataFrame:
+    """df.mapInArrow with batches bounded in bytes too, so that long texts do not pile up in a task."""
+    df.sparkSession.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH_BYTES))
+    return df.mapInArrow(run, schema)
+
+
 # -- scanning -----------------------------------------------------------------------
 
 _SPACE = np.zeros(256, bool)

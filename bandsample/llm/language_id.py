@@ -24,7 +24,7 @@ import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from bandsample.llm.common import held_out, mix, parquet
+from bandsample.llm.common import by_batches, held_out, mix, parquet, tidy
 
 TRAIN_DOCS = 4000
 BUCKETS = 1 << 15
@@ -87,7 +87,7 @@ def train(docs: DataFrame, train_docs: int = TRAIN_DOCS) -> tuple[list[str], np.
     for r in sizes:
         keep = keep | ((F.col("lang") == r["lang"]) & (u < min(1.0, each / r["n"])))
     sample = rows.filter(keep).select("lang", "text").limit(train_docs * 2).repartition(16)
-    counts = sample.mapInArrow(_count_grams, "lang string, bucket long, n long").groupBy("lang", "bucket").agg(F.sum("n").alias("n")).toPandas()
+    counts = by_batches(sample, _count_grams, "lang string, bucket long, n long").groupBy("lang", "bucket").agg(F.sum("n").alias("n")).toPandas()
     langs = sorted(counts["lang"].unique())
     table = np.zeros((BUCKETS, len(langs)))
     table[counts["bucket"], counts["lang"].map({x: i for i, x in enumerate(langs)})] = counts["n"]
@@ -167,6 +167,8 @@ def _predict(langs: list[str], table: np.ndarray):
                 chosen.append([langs[i] for i in mixed])
                 shares.append([float(share[i]) for i in mixed])
             yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in batch.schema.names if c != "text"), pa.array(names, pa.string()), pa.array(np.clip(scores, 0, 1), pa.float64()), pa.array(chosen, pa.list_(pa.string())), pa.array(shares, pa.list_(pa.float64()))], names=[*(c for c in batch.schema.names if c != "text"), "lang_pred", "score", "languages", "shares"])
+        known.clear()
+        tidy()
 
     return run
 
@@ -178,7 +180,7 @@ def identify(docs: DataFrame, model: tuple[list[str], np.ndarray]) -> DataFrame:
     """doc_id, held_out, lang_pred, score, languages and shares of every row; only the text is used."""
     columns = docs.select("doc_id", held_out().alias("held_out"), "text")
     kind = dict(docs.dtypes)["doc_id"]
-    return columns.mapInArrow(_predict(*model), f"doc_id {kind}, held_out boolean, {RESULT}")
+    return by_batches(columns, _predict(*model), f"doc_id {kind}, held_out boolean, {RESULT}")
 
 
 def accepted(docs: DataFrame, model: tuple[list[str], np.ndarray], least_share: float = 0.4) -> DataFrame:
@@ -197,8 +199,9 @@ def accepted(docs: DataFrame, model: tuple[list[str], np.ndarray], least_share:
                 best = np.array([max(s, default=0.0) for s in out.column("shares").to_pylist()])
                 ok = pa.array((best >= least_share).astype(bool))
                 yield batch.filter(ok).select(names)
+        tidy()
 
-    return docs.mapInArrow(run, schema)
+    return by_batches(docs, run, schema)
 
 
 def op4(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from bandsample.llm.common import _BYTE, Words, _span_hash, held_out, parquet, pieces, windows
+from bandsample.llm.common import _BYTE, _span_hash, by_batches, held_out, parquet, pieces, windows, Words
 from bandsample.llm.toxicity import minimise
 
 TRAIN_DOCS = 3000
@@ -220,7 +220,7 @@ def train(docs: DataFrame, labels: DataFrame, rows: int = TRAIN_DOCS) -> Model:
     rate = F.when(F.col("quality") == 1, min(1.0, rows / 2 / max(sizes.get(1, 0), 1))).otherwise(min(1.0, rows / 2 / max(sizes.get(0, 0), 1)))
     sample = ours.filter(u < rate).dropDuplicates(["doc_id"]).limit(rows * 2)
     texts = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).join(F.broadcast(sample), "doc_id").select("quality", "text")
-    found = texts.mapInArrow(_line_rows, "quality int, x array<double>").toArrow()
+    found = by_batches(texts, _line_rows, "quality int, x array<double>").toArrow()
     return fit([(q.as_py(), np.array(x.as_py()).reshape(-1, len(FEATURES))) for q, x in zip(found.column("quality"), found.column("x"))])
 
 
@@ -249,7 +249,7 @@ def judge(docs: DataFrame, model: Model, least_share: float = LEAST_SHARE) -> Da
                 out["content_share"] = share
                 yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *(pa.array(out[n]) for n in names)], names=["doc_id", *names])
 
-    return docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).mapInArrow(run, f"doc_id {kind}, {SCHEMA}")
+    return by_batches(docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")), run, f"doc_id {kind}, {SCHEMA}")
 
 
 def op9(spark: SparkSession, sf_dir: str) -> DataFrame:

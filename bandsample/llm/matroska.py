@@ -22,6 +22,8 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
+from bandsample.llm.common import by_batches
+
 # Fixed values of the container format: element ids.
 EBML, SEGMENT = 0x1A45DFA3, 0x18538067
 SEEK_HEAD, SEEK, SEEK_ID, SEEK_POSITION = 0x114D9B74, 0x4DBB, 0x53AB, 0x53AC
@@ -322,7 +324,7 @@ def packet_table(df: DataFrame, key: str, media: str, track: int | None = None)
             columns = list(zip(*rows)) if rows else [()] * len(names)
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types)], names=names)
 
-    return df.select(key, media).mapInArrow(run, f"`{key}` {kind}, packet long, track long, timestamp_ns long, offset long, size long, keyframe boolean, lacing string, block_offset long, cluster_offset long")
+    return by_batches(df.select(key, media), run, f"`{key}` {kind}, packet long, track long, timestamp_ns long, offset long, size long, keyframe boolean, lacing string, block_offset long, cluster_offset long")
 
 
 def cue_table(df: DataFrame, key: str, media: str) -> DataFrame:
@@ -335,7 +337,7 @@ def cue_table(df: DataFrame, key: str, media: str) -> DataFrame:
             columns = list(zip(*rows)) if rows else [()] * 4
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, [batch.schema.types[0], pa.int64(), pa.int64(), pa.int64()])], names=[batch.schema.names[0], "time_ns", "track", "cluster_offset"])
 
-    return df.select(key, media).mapInArrow(run, f"`{key}` {kind}, time_ns long, track long, cluster_offset long")
+    return by_batches(df.select(key, media), run, f"`{key}` {kind}, time_ns long, track long, cluster_offset long")
 
 
 def payload_of(text: str | None) -> tuple[int, bytes]:
@@ -375,7 +377,7 @@ def media_digest(docs: DataFrame, key: str = "doc_id", text: str = "text") -> Da
             types = [pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string()]
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types)], names=[x.split()[0] for x in SCHEMA.split(", ")])
 
-    return docs.select(docs[key].cast("long").alias("doc_id"), docs[text].alias("text")).mapInArrow(run, SCHEMA)
+    return by_batches(docs.select(docs[key].cast("long").alias("doc_id"), docs[text].alias("text")), run, SCHEMA)
 
 
 def stored_media(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
@@ -386,4 +388,4 @@ def stored_media(docs: DataFrame, key: str = "doc_id", text: str = "text") -> Da
             media = [mux_pcm(payload_of(t.as_py())[1]) for t in batch.column(1)]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(media, pa.binary())], names=["doc_id", "media"])
 
-    return docs.select(docs[key].cast("long").alias("doc_id"), docs[text].alias("text")).mapInArrow(run, "doc_id long, media binary")
+    return by_batches(docs.select(docs[key].cast("long").alias("doc_id"), docs[text].alias("text")), run, "doc_id long, media binary")

@@ -149,10 +149,11 @@ def mixed(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, cap: int = CAP) -
     copies = mix(docs, weights, cap).groupBy("row_key").agg(F.sum("copies").alias("_copies"), F.count("*").alias("_rows")).filter("_copies > 0")
     copies = Staged(copies, "copies").df
     counted = maybe_broadcast(copies, copies.count(), 40)
-    rows = docs.withColumn("_key", F.xxhash64("doc_id", "text")).join(counted.withColumnRenamed("row_key", "_key"), "_key")
-    alike = rows.filter("_rows > 1").dropDuplicates(["_key"])
+    whole = docs.select(F.xxhash64("doc_id", "text").alias("row_key"), F.struct(*[docs[c] for c in docs.columns]).alias("row"))
+    rows = whole.join(counted, "row_key")
+    alike = rows.filter("_rows > 1").dropDuplicates(["row_key"])
     out = rows.filter("_rows = 1").unionByName(alike)
-    return out.withColumn("_turn", F.explode(F.sequence(F.lit(1), F.col("_copies")))).select(*docs.columns)
+    return out.select("row", F.explode(F.sequence(F.lit(1), F.col("_copies")))).select("row.*")
 
 
 def op8(spark: SparkSession, sf_dir: str) -> DataFrame:

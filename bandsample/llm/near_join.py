@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from bandsample.llm.common import Staged, Words, maybe_broadcast, mix, parquet, pieces, signed, windows
+from bandsample.llm.common import by_batches, maybe_broadcast, mix, parquet, pieces, signed, Staged, tidy, windows, Words
 from bandsample.llm.graph import components
 
 N = 5
@@ -100,6 +100,7 @@ def _signatures(n: int):
                 d1, d2 = (s[bounds[1:]] - s[bounds[:-1]] for s in sums)
                 tree = pa.ListArray.from_arrays(pa.array(np.arange(len(bounds), dtype=np.int32) * TREES), pa.array(signed(labels.ravel())))
                 yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(signed(d1)), pa.array(signed(d2)), pa.array(np.diff(bounds)), tree], names=["doc_id", "d1", "d2", "grams", "labels"])
+        tidy()
 
     return run
 
@@ -112,6 +113,7 @@ def _sets(n: int):
                 sets = pa.ListArray.from_arrays(pa.array(bounds.astype(np.int32)), pa.array(signed(grams)))
                 keep = [c for c in batch.schema.names if c != "text"]
                 yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in keep), sets], names=[*keep, "set"])
+        tidy()
 
     return run
 
@@ -217,6 +219,8 @@ def _compare(threshold: float, depth: int):
             flush()
         if out:
             yield emit()
+        held.clear()
+        tidy()
 
     return run
 
@@ -237,18 +241,18 @@ def _verified(docs: DataFrame, classes: DataFrame, depth: int, n: int, threshold
     texts = docs.join(ids, "doc_id", "left_semi").select(F.col("doc_id").alias("id"), "text").dropDuplicates()
     sets = texts.join(cand, F.col("id") == F.col("node")).select("node", "d1", "d2", "docs", "part", "blocks", "block", "text")
     schema = "node long, d1 long, d2 long, docs long, part long, blocks int, block int, set array<long>"
-    sets = sets.mapInArrow(_sets(n), schema)
+    sets = by_batches(sets, _sets(n), schema)
     other = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other")
     paired = sets.select("node", "docs", "part", "block", "set", other).select("node", "docs", "part", "block", "set", F.least("block", "other").alias("x"), F.greatest("block", "other").alias("y"))
     ordered = paired.repartition("part", "x", "y").sortWithinPartitions("part", "x", "y", "node")
-    return Staged(ordered.mapInArrow(_compare(threshold, depth), "node long, partners long, low long, classes long, weight double"), "links")
+    return Staged(by_batches(ordered, _compare(threshold, depth), "node long, partners long, low long, classes long, weight double"), "links")
 
 
 def near_join(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = N, threshold: float = THRESHOLD, target: float = RECALL) -> DataFrame:
     """doc_id, class_id (smallest doc_id linked through any chain), copy_of (smallest of equal sets),
     n_links (other documents of similarity >= threshold) for every row of `docs`."""
     own = docs.select(docs[key].cast("long").alias("doc_id"), F.coalesce(docs[text], F.lit("")).alias("text"))
-    signed_docs = Staged(own.mapInArrow(_signatures(n), "doc_id long, d1 long, d2 long, grams long, labels array<long>"), "signatures").df
+    signed_docs = Staged(by_batches(own, _signatures(n), "doc_id long, d1 long, d2 long, grams long, labels array<long>"), "signatures").df
     linkable = signed_docs.filter("doc_id is not null and grams > 0")
     plain = linkable.groupBy("d1", "d2").agg(F.min("doc_id").alias("node"), F.count("*").alias("docs"))
     classes = linkable.join(plain, ["d1", "d2"]).filter("doc_id = node").dropDuplicates(["d1", "d2"]).select("node", "d1", "d2", "docs", "grams", "labels")
@@ -279,14 +283,13 @@ def distinct_documents(docs: DataFrame, key: str = "doc_id", text: str = "text",
     joined = Staged(near_join(docs, key, text, n, threshold).filter("doc_id is not null"), "classes").df
     gone = joined.filter("class_id <> doc_id").select("doc_id").distinct()
     again = joined.groupBy("doc_id").agg(F.count("*").alias("rows")).filter("rows > 1").select("doc_id")
-    out = docs.withColumn("_id", docs[key].cast("long"))
-    gone, again = (t.withColumnRenamed("doc_id", "_id") for t in (gone, again))
+    out = docs.select(docs[key].cast("long").alias("doc_id"), F.struct(*[docs[c] for c in docs.columns]).alias("row"))
     n_gone, n_again = gone.count(), again.count()
-    out = out.join(maybe_broadcast(gone, n_gone, 24), "_id", "left_anti")
+    out = out.join(maybe_broadcast(gone, n_gone, 24), "doc_id", "left_anti")
     if n_again:
         again = maybe_broadcast(again, n_again, 24)
-        out = out.join(again, "_id", "left_anti").unionByName(out.join(again, "_id", "left_semi").dropDuplicates(["_id"]))
-    return out.select(*docs.columns)
+        out = out.join(again, "doc_id", "left_anti").unionByName(out.join(again, "doc_id", "left_semi").dropDuplicates(["doc_id"]))
+    return out.select("row.*")
 
 
 def op2(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from bandsample.llm.common import _powers, mix, parquet, pieces, tidy
+from bandsample.llm.common import _powers, by_batches, mix, parquet, pieces, tidy
 
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 SEED = 7
@@ -38,7 +38,7 @@ MARK, LITERAL = "▁", "\ud800"  # a lone surrogate stands for U+2581 of the tex
 BYTE_WEIGHT = -12.0
 RAW = 1 << 21
 #: Distinct parts whose lattices a task keeps between batches.
-MEMORY = 300_000
+MEMORY = 120_000
 PARTS = re.compile("▁*[^▁\n]+|▁+|\n")
 
 
@@ -302,14 +302,18 @@ def encode(docs: DataFrame, key: str = "doc_id", text: str = "text", vocabulary:
     vocabulary = vocabulary or Vocabulary()
     added = ("piece_ids", "n_pieces", "ids_sha256", "lossless")
     kept = [c for c in docs.columns if c not in added]
-    rows = docs.select(*[docs[c] for c in kept], F.xxhash64(docs[key]).alias("_key"), F.coalesce(docs[text], F.lit("")).alias("_text"))
+    at = kept.index(text)
+    free = "_key"
+    while free.lower() in {c.lower() for c in kept}:
+        free += "_"
+    rows = docs.select(*[docs[c] for c in kept], F.xxhash64(docs[key]).alias(free))
     schema = ", ".join(f"`{n}` {t}" for n, t in docs.select(*[docs[c] for c in kept]).dtypes) + ", piece_ids array<int>, n_pieces int, ids_sha256 string, lossless boolean"
 
     def run(batches):
         sampler, raw = Sampler(vocabulary, seed), vocabulary.raw
         for whole in batches:
-            for batch in pieces(whole, len(kept) + 1, 1 << 20):  # by place: other columns may have any name
-                texts = batch.column(len(kept) + 1).to_pylist()
+            for batch in pieces(whole, at, 1 << 19):  # by place: other columns may have any name
+                texts = [t or "" for t in batch.column(at).to_pylist()]
                 ids, bounds = sampler.cut(texts, batch.column(len(kept)).to_numpy())
                 sha, same = [], []
                 for t, a, b in zip(texts, bounds[:-1], bounds[1:]):
@@ -321,7 +325,7 @@ def encode(docs: DataFrame, key: str = "doc_id", text: str = "text", vocabulary:
         sampler.clear()
         tidy()
 
-    return rows.mapInArrow(run, schema)
+    return by_batches(rows, run, schema)
 
 
 def decode(encoded: DataFrame, ids: str = "piece_ids", vocabulary: Vocabulary | None = None) -> DataFrame:
@@ -336,7 +340,7 @@ def decode(encoded: DataFrame, ids: str = "piece_ids", vocabulary: Vocabulary |
             texts = [None if x is None else decode_ids(x, raw) for x in batch.column(at).to_pylist()]
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(texts, pa.string())], names=[*kept, "decoded"])
 
-    return encoded.select(*kept).mapInArrow(run, schema)
+    return by_batches(encoded.select(*kept), run, schema)
 
 
 def op3(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from bandsample.llm.common import MAX_LONG, Staged, Words, maybe_broadcast, parquet, pieces, signed, windows
+from bandsample.llm.common import by_batches, MAX_LONG, maybe_broadcast, parquet, pieces, signed, Staged, tidy, windows, Words
 
 WINDOW = 50
 EMPTY = hashlib.sha256(b"").digest()
@@ -93,6 +93,7 @@ def _anchor_rows(k: int):
                 d = np.searchsorted(words.first, at, "right") - 1
                 key, order = (batch.column(c).to_numpy()[d] for c in ("row_key", "ord"))
                 yield pa.RecordBatch.from_arrays([pa.array(signed(h)), pa.array(order), pa.array(key), pa.array((at - words.first[d]).astype(np.int32))], names=["h", "ord", "row_key", "at"])
+        tidy()
 
     return run
 
@@ -113,6 +114,7 @@ def _window_rows(k: int):
                 d = np.searchsorted(words.first, start, "right") - 1
                 key, order = (batch.column(c).to_numpy()[d] for c in ("row_key", "ord"))
                 yield pa.RecordBatch.from_arrays([pa.array(signed(h1)), pa.array(signed(h2)), pa.array(order), pa.array(key), pa.array((start - words.first[d]).astype(np.int32))], names=["h1", "h2", "ord", "row_key", "at"])
+        tidy()
 
     return run
 
@@ -147,6 +149,7 @@ def _cut(k: int):
                         parts.append(raw[begin_at:stop])
                     kept.append(b"".join(parts).decode())
                 yield pa.RecordBatch.from_arrays([batch.column("ord"), batch.column("row_key"), pa.array(n_removed, pa.int64()), pa.array(sha, pa.binary()), pa.array(kept, pa.string())], names=["ord", "row_key", "n_removed", "sha", "kept"])
+        tidy()
 
     return run
 
@@ -166,11 +169,11 @@ def repeated(docs: DataFrame, k: int = WINDOW) -> tuple[DataFrame, DataFrame]:
 
     `docs` has the columns of `_identify`.
     """
-    digest = Staged(docs.mapInArrow(_digest, "doc_id long, ord long, row_key long, n_words long, sha binary"), "digest").df
+    digest = Staged(by_batches(docs, _digest, "doc_id long, ord long, row_key long, n_words long, sha binary"), "digest").df
     same = digest.groupBy("sha").agg(F.min("ord").alias("low"), F.max("ord").alias("high")).filter("low < high")
     copies = Staged(digest.filter(F.col("n_words") >= k).join(same, "sha").filter("ord > low").select("ord", "row_key").distinct(), "copies").df
     n_copies = copies.count()
-    found = docs.select("ord", "row_key", "text").mapInArrow(_anchor_rows(k), "h long, ord long, row_key long, at int")
+    found = by_batches(docs.select("ord", "row_key", "text"), _anchor_rows(k), "h long, ord long, row_key long, at int")
     found = found.join(maybe_broadcast(copies, n_copies, 48), ["ord", "row_key"], "left_anti")
     found = Staged(found, "anchors")
     shared = found.df.groupBy("h").agg(F.min("ord").alias("low"), F.max("ord").alias("high")).filter("low < high").select("h")
@@ -178,7 +181,7 @@ def repeated(docs: DataFrame, k: int = WINDOW) -> tuple[DataFrame, DataFrame]:
     places = Staged(places, "places")
     found.drop()
     n_places = places.df.count()
-    level = _with_places(docs.select("ord", "row_key", "text"), places.df, n_places).mapInArrow(_window_rows(k), "h1 long, h2 long, ord long, row_key long, at int")
+    level = by_batches(_with_places(docs.select("ord", "row_key", "text"), places.df, n_places), _window_rows(k), "h1 long, h2 long, ord long, row_key long, at int")
     level = Staged(level, "windows")
     first = level.df.groupBy("h1", "h2").agg(F.min("ord").alias("low"), F.max("ord").alias("high")).filter("low < high").select("h1", "h2", "low")
     bad = level.df.join(first, ["h1", "h2"]).filter("ord > low").groupBy("ord", "row_key").agg(F.collect_set("at").alias("at"))
@@ -194,7 +197,7 @@ def dedup(docs: DataFrame, key: str = "doc_id", text: str = "text", k: int = WIN
     own = _identify(docs, key, text)
     marked, bad = repeated(own, k)
     n_bad = bad.count()
-    cut = _with_places(own.select("ord", "row_key", "text"), bad, n_bad).mapInArrow(_cut(k), "ord long, row_key long, n_removed long, sha binary, kept string")
+    cut = by_batches(_with_places(own.select("ord", "row_key", "text"), bad, n_bad), _cut(k), "ord long, row_key long, n_removed long, sha binary, kept string")
     cut = cut.select("ord", "row_key", F.col("n_removed").alias("cut_words"), F.col("sha").alias("cut_sha"), "kept")
     out = marked.join(cut, ["ord", "row_key"], "left")
     copy = F.col("copy").isNotNull()
@@ -211,11 +214,12 @@ def dedup(docs: DataFrame, key: str = "doc_id", text: str = "text", k: int = WIN
 
 def deduped_text(docs: DataFrame, key: str = "doc_id", text: str = "text", k: int = WINDOW) -> DataFrame:
     """`docs` with the repeated passages cut from `text` (other columns as they are) and n_removed."""
-    cut = dedup(docs, key, text, k).filter("n_removed > 0").select(F.col("ord").alias("_ord"), F.col("row_key").alias("_key"), F.col("kept").alias("_kept"), F.col("n_removed").alias("_n")).dropDuplicates(["_ord", "_key"])
+    cut = dedup(docs, key, text, k).filter("n_removed > 0").select("ord", "row_key", "kept", "n_removed").dropDuplicates(["ord", "row_key"])
     doc = docs[key].cast("long")
-    left = docs.withColumn("_o", F.coalesce(doc, F.lit(MAX_LONG))).withColumn("_k", F.xxhash64(doc, docs[text]))
-    joined = left.join(cut, (F.col("_o") == F.col("_ord")) & (F.col("_k") == F.col("_key")), "left")
-    return joined.withColumn(text, F.coalesce("_kept", text)).withColumn("n_removed", F.coalesce("_n", F.lit(0))).drop("_o", "_k", "_ord", "_key", "_kept", "_n")
+    rows = docs.select(F.coalesce(doc, F.lit(MAX_LONG)).alias("ord"), F.xxhash64(doc, docs[text]).alias("row_key"), F.struct(*[docs[c] for c in docs.columns]).alias("row"))
+    joined = rows.join(cut, ["ord", "row_key"], "left")
+    own = [F.coalesce("kept", f"row.{c}").alias(c) if c == text else F.col(f"row.`{c}`") for c in docs.columns if c != "n_removed"]
+    return joined.select(*own, F.coalesce("n_removed", F.lit(0)).alias("n_removed"))
 
 
 def longest_repeats(docs: DataFrame, key: str = "doc_id", text: str = "text", k: int = WINDOW, limit: int = 1 << 20) -> list[tuple[int, int]]:
