@@ -70,9 +70,9 @@ def sample(df: DataFrame, by: list[str], p: float | str | Decimal | None = None,
     ranking of held rows does all the work.
     """
     columns = df.columns
-    counted = io.write_once(sizes.strata(df, by) if sizes_ is None else sizes_, "sizes")
-    m = counted.count()
-    goal = sizes.allocate(counted, by, how, k=k, p=p, rounding=rounding, **allocation)
+    known = io.write_once(sizes.strata(df, by) if sizes_ is None else sizes_, "sizes")
+    m = known.count()
+    goal = sizes.allocate(known, by, how, k=k, p=p, rounding=rounding, **allocation)
     goal = io.write_once(goal.select(*by, "n", "k_i"), "goal")
     risk = risk if risk is not None else cuts.risk_for("strata", total_risk, max(m, 1))
     rate, n = F.col("k_i") / F.col("n"), F.col("n").cast("double")
@@ -111,18 +111,46 @@ def with_counts(df: DataFrame, by: list[str]) -> DataFrame:
     return df.mapInArrow(run, schema)
 
 
-def by_rate(df: DataFrame, by: list[str], p: float | str | Decimal, ids: list | None = None, risk: float = cuts.RISK, seed: int = keys.SEED, keyer: str = "portable", rounding: str = "nearest", tighten: bool = False) -> Run:
+def counted(df: DataFrame, by: list[str], counter: str = "local", wave: int = 8) -> DataFrame:
+    """`with_counts` by the kind of counter: local (own task), global (one task) or lagged.
+
+    lagged: tasks run in waves of `wave`; a wave also knows all earlier waves' counts, a small
+    table of waves times strata.
+    """
+    if counter == "global":
+        return with_counts(df.coalesce(1), by)
+    if counter == "local":
+        return with_counts(df, by)
+    if counter != "lagged":
+        raise ValueError(counter)
+    at = F.floor(F.spark_partition_id() / wave).cast("int")
+    here = df.select(*by, at.alias("_wave")).groupBy("_wave", *by).agg(F.count("*").alias("n"))
+    here = io.write_once(here, "waves")
+    waves = here.select("_wave").distinct()
+    known = F.sum(F.coalesce("n", F.lit(0)))
+    before = Window.partitionBy(*by).orderBy("_wave").rowsBetween(Window.unboundedPreceding, -1)
+    grid = here.select(*by).distinct().crossJoin(F.broadcast(waves))
+    same = [F.col(f"g.{c}").eqNullSafe(F.col(f"h.{c}")) for c in [*by, "_wave"]]
+    filled = grid.alias("g").join(F.broadcast(here.alias("h")), same, "left").select(*[F.col(f"g.{c}") for c in [*by, "_wave"]], F.col("h.n"))
+    own = filled.withColumn("_here", F.coalesce(known.over(before), F.lit(0)))
+    every = own.withColumn("_all", F.sum("_here").over(Window.partitionBy("_wave")))
+    marked = with_counts(df.withColumn("_wave", at), by)
+    joined = attach(marked, every.select(*by, "_wave", "_here", "_all"), [*by, "_wave"], 0)
+    return joined.withColumns({"seen": F.col("seen") + F.col("_all"), "seen_here": F.col("seen_here") + F.col("_here")}).drop("_wave", "_here", "_all")
+
+
+def by_rate(df: DataFrame, by: list[str], p: float | str | Decimal, ids: list | None = None, risk: float = cuts.RISK, seed: int = keys.SEED, keyer: str = "portable", rounding: str = "nearest", tighten: bool = False, counter: str = "local", wave: int = 8) -> Run:
     """round(p * n_i) rows of every stratum when no size is known before the scan."""
     columns = df.columns
     keyed = keys.draw(df, ids, seed, keyer)
     rate_hi, rate_lo = cuts.rate_with_slack(F.lit(float(p)), F.col("seen_here"), rounding)
     u, here = F.col("u"), F.col("seen_here")
-    passed = with_counts(keyed, by).withColumn("accepted", u < cuts.lo_rate(rate_lo, here, risk))
+    passed = counted(keyed, by, counter, wave).withColumn("accepted", u < cuts.lo_rate(rate_lo, here, risk))
     passed = passed.filter(F.col("accepted") | (u < cuts.hi_rate(rate_hi, here, risk))).drop("seen", "seen_here")
     survivors = io.write_once(passed, "strata-rate")
-    counted = io.write_once(sizes.strata(df, by), "sizes")
-    goal = sizes.allocate(counted, by, p=p, rounding=rounding).select(*by, "n", "k_i")
-    m = counted.count()
+    known = io.write_once(sizes.strata(df, by), "sizes")
+    goal = sizes.allocate(known, by, p=p, rounding=rounding).select(*by, "n", "k_i")
+    m = known.count()
     if tighten:
         survivors = _tighten(survivors, goal, by, m, risk)
     return finish(survivors, keyed, goal, by, columns, m)
@@ -135,7 +163,7 @@ def _tighten(survivors: DataFrame, goal: DataFrame, by: list[str], m: int, risk:
     return attach(survivors, limits, by, m).withColumn("accepted", F.col("accepted") | (u < F.col("lo"))).filter(F.col("accepted") | (u < F.col("hi"))).drop("hi", "lo")
 
 
-def by_size(df: DataFrame, by: list[str], k: int | None = None, k_by: DataFrame | None = None, ids: list | None = None, risk: float = cuts.RISK, seed: int = keys.SEED, keyer: str = "portable", tighten: bool = True) -> Run:
+def by_size(df: DataFrame, by: list[str], k: int | None = None, k_by: DataFrame | None = None, ids: list | None = None, risk: float = cuts.RISK, seed: int = keys.SEED, keyer: str = "portable", tighten: bool = True, counter: str = "local", wave: int = 8) -> Run:
     """k rows shared by the strata in proportion (or k_i given per stratum), sizes unknown before.
 
     Without k_i, all rows of the task bound the rate and the stratum's own rows the slack;
@@ -145,17 +173,17 @@ def by_size(df: DataFrame, by: list[str], k: int | None = None, k_by: DataFrame
     columns = df.columns
     keyed = keys.draw(df, ids, seed, keyer)
     seen, here, u = F.col("seen"), F.col("seen_here"), F.col("u")
-    passed = with_counts(keyed, by)
+    passed = counted(keyed, by, counter, wave)
     if k_by is None:
         passed = passed.filter(u < cuts.hi_size_stratum(F.lit(float(k)), seen, here, risk))
     else:
         given = attach(passed, k_by.select(*by, F.col("k_i").alias("_k")), by, 0).filter(F.col("_k") > 0)
         passed = given.filter(u < cuts.hi_size(F.col("_k").cast("double"), here, risk)).drop("_k")
     survivors = io.write_once(passed.drop("seen", "seen_here").withColumn("accepted", F.lit(False)), "strata-size")
-    counted = io.write_once(sizes.strata(df, by), "sizes")
-    goal = sizes.allocate(counted, by, k=k) if k_by is None else sizes.allocate(counted, by, "custom", k_by=k_by)
+    known = io.write_once(sizes.strata(df, by), "sizes")
+    goal = sizes.allocate(known, by, k=k) if k_by is None else sizes.allocate(known, by, "custom", k_by=k_by)
     goal = goal.select(*by, "n", "k_i")
-    m = counted.count()
+    m = known.count()
     if tighten:
         survivors = _tighten(survivors, goal, by, m, risk)
     return finish(survivors, keyed, goal, by, columns, m)

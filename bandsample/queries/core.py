@@ -89,6 +89,13 @@ def _(spark, sf):
     return spark.createDataFrame(rows, "problem string, held double, held_rate double, root_k double, rate_bound double")
 
 
+@query("cut_illustration", f"SELECT 1e9 * {_hi_sql('0.001::DOUBLE', '1e9::DOUBLE')} - 1e9 * {_lo_sql('0.001::DOUBLE', '1e9::DOUBLE')} BETWEEN 8000 AND 9500 AS few_thousand")
+def _(spark, sf):
+    """A million of a billion rows: a few thousand are held."""
+    held = cuts.expected("band", k=10**6, n=10**9)["held"]
+    return spark.createDataFrame([(8000 <= held <= 9500,)], "few_thousand boolean")
+
+
 @query("cut_risk_table", f"SELECT variant, m, {RISK} * m * f AS total_risk, 1e-4 / (m * f) AS risk_for FROM (VALUES ('band', 2), ('rate', 2), ('size', 1), ('strata', 2), ('strata_size', 1)) v(variant, f), (VALUES (1), (8), (100)) w(m)")
 def _(spark, sf):
     rows = [(v, m, cuts.total_risk(v, m=m), cuts.risk_for(v, 1e-4, m)) for v in ("band", "rate", "size", "strata", "strata_size") for m in (1, 8, 100)]
@@ -214,6 +221,9 @@ query("strata_skew8", strata_sql("lineitem", SKEW, rounded_share("0.01")))(_stra
 query("strata_rate_online", strata_sql("events", "event_type", rounded_share("0.1")))(lambda spark, sf: strata.by_rate(t(spark, sf, "events").repartition(6), ["event_type"], "0.1", IDS["events"]).sample.select(*E_COLS))
 query("strata_rate_online_tightened", strata_sql("events", "event_type", rounded_share("0.1")))(lambda spark, sf: strata.by_rate(t(spark, sf, "events").repartition(6), ["event_type"], "0.1", IDS["events"], tighten=True).sample.select(*E_COLS))
 
+for _counter in ("global", "lagged"):
+    query(f"strata_rate_online_{_counter}", strata_sql("events", "event_type", rounded_share("0.1")))(lambda spark, sf, c=_counter: strata.by_rate(t(spark, sf, "events").repartition(6), ["event_type"], "0.1", IDS["events"], counter=c, wave=2).sample.select(*E_COLS))
+
 _REMAINDER = """
 WITH s AS (SELECT {by} AS g, count(*) AS n FROM {table} GROUP BY 1),
 a AS (SELECT g, n, ({k} * n // sum(n) OVER ())::BIGINT AS whole, ({k} * n % sum(n) OVER ())::BIGINT AS rest FROM s),
@@ -302,6 +312,7 @@ for _plan in ("topk", "naive", "select"):
 query("fullsort_strata", strata_sql("lineitem", "l_returnflag, l_linestatus", "100"))(lambda spark, sf: baselines.full_sort_strata(t(spark, sf, "lineitem"), ["l_returnflag", "l_linestatus"], 100, IDS["lineitem"]).select(*L_COLS))
 query("bernoulli")(lambda spark, sf: baselines.bernoulli(t(spark, sf, "lineitem"), 0.1).select(*L_COLS))
 query("bernoulli_by")(lambda spark, sf: baselines.bernoulli_by(t(spark, sf, "events"), "event_type", {"click": 0.5, "view": 0.1}).select(*E_COLS))
+query("tablesample")(lambda spark, sf: (t(spark, sf, "orders").createOrReplaceTempView("orders_all"), spark.sql("SELECT * FROM orders_all TABLESAMPLE (10 PERCENT) REPEATABLE (42)").select(*COLUMNS["orders"]))[1])
 query("random_split")(lambda spark, sf: t(spark, sf, "orders").randomSplit([0.8, 0.2], 42)[1].select(*COLUMNS["orders"]))
 
 
@@ -390,6 +401,33 @@ def _(spark, sf):
     return spark.createDataFrame([(same,)], "same boolean")
 
 
+@query("measure_intermediate")
+def _(spark, sf):
+    """Rows and bytes that leave the scan for an exchange: full sort, band with routed output, band."""
+    df = keys.portable(t(spark, sf, "lineitem"), IDS["lineitem"])
+    n = sizes.count(df)
+    k = sizes.target(n, p="0.1")
+    low, high = cuts.lo(k, n), cuts.hi(k, n)
+    parts = {"full sort": df, "band, routed": df.filter(F.col("u") < high), "band": df.filter((F.col("u") >= low) & (F.col("u") < high))}
+    rows = []
+    for name, part in parts.items():
+        path = io.fresh_path(spark, "moved")
+        part.write.parquet(path)
+        rows.append((name, spark.read.parquet(path).count(), io.size_of(spark, path)))
+    return spark.createDataFrame(rows, "plan string, rows long, bytes long")
+
+
+@query("measure_scaling")
+def _(spark, sf):
+    """Seconds and held rows of the band sampler as the population grows, at one rate."""
+    rows = []
+    for n in (10_000, 100_000, 1_000_000):
+        df = io.ids(spark, n)
+        held = cuts.expected("band", k=n // 100, n=n)["held"]
+        rows.append((n, audit.timed(lambda df=df, n=n: band.sample(df, k=n // 100, n=n, ids=["id"], keyer="fast")), held))
+    return spark.createDataFrame(rows, "n long, seconds double, held double")
+
+
 @query("measure_times")
 def _(spark, sf):
     """Seconds of the five methods on lineitem at two rates."""

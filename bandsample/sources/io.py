@@ -60,6 +60,12 @@ def list_files(spark: SparkSession, path: str, suffix: str = ".parquet") -> list
     return sorted(out)
 
 
+def size_of(spark: SparkSession, path: str) -> int:
+    """Bytes of all files under a path."""
+    p = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    return p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).getContentSummary(p).getLength()
+
+
 def write_once(df: DataFrame, name: str = "stage") -> DataFrame:
     """Write to the shared folder and read again: the lineage ends there."""
     spark = df.sparkSession
