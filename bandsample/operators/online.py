@@ -13,7 +13,7 @@ from __future__ import annotations
 from decimal import Decimal
 from typing import NamedTuple
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from bandsample.functions import cuts, keys
@@ -60,19 +60,30 @@ def seen_rows(df: DataFrame, counter: str, wave: int = 8) -> DataFrame:
     return joined.withColumn("seen", F.col("_own") + F.col("_base")).drop("_wave", "_base", "_own", "_task")
 
 
-def _end(survivors: DataFrame, accepted: Column, keyed: DataFrame, n: int, k: int, risk: float, tighten: bool, columns: list[str]) -> Run:
-    """Count, close the cuts with the final n, order what is held; repair from the same keys."""
-    taken = survivors.filter(accepted)
-    held = survivors.filter(~accepted)
-    if tighten and 0 < k < n:
-        low, high = cuts.lo(k, n, risk), cuts.hi(k, n, risk)
-        taken = survivors.filter(accepted | (F.col("u") < low))
-        held = survivors.filter(~accepted & (F.col("u") >= low) & (F.col("u") < high))
-    l, w = taken.count(), held.count()
-    if l > k or l + w < k:
-        return Run(k_smallest(keyed, k).select(*columns), n, k, l, w, True)
-    whole = taken.unionByName(k_smallest(held, k - l)) if k > l else taken
-    return Run(whole.select(*columns), n, k, l, w, False)
+def final_cuts(k: int, n: int, risk: float) -> tuple[float, float]:
+    """The cuts of the final count. Running cuts never were inside them."""
+    if 0 < k < n:
+        return cuts.lo(k, n, risk), cuts.hi(k, n, risk)
+    return (0.0, 0.0) if k == 0 else (1.0, 1.0)
+
+
+def _end(survivors: DataFrame, keyed: DataFrame, n: int, k: int, risk: float, tighten: bool, columns: list[str]) -> Run:
+    """Count, order what is held; with `tighten` the final cuts decide once more.
+
+    The run is right if at most k keys lie below the final accept cut and at least k below the
+    final reject cut, both counted among the survivors; otherwise the same keys are ordered.
+    """
+    low, high = final_cuts(k, n, risk)
+    u = F.col("u")
+    if tighten:
+        survivors = survivors.withColumn("accepted", F.col("accepted") | (u < low)).filter(F.col("accepted") | (u < high))
+    seen = survivors.agg(F.count_if("accepted").alias("l"), F.count("*").alias("all"), F.count_if(u < low).alias("z"), F.count_if(u < high).alias("y")).first()
+    held = seen["all"] - seen["l"]
+    if seen["z"] > k or seen["y"] < k or seen["l"] > k:
+        return Run(k_smallest(keyed, k).select(*columns), n, k, seen["l"], held, True)
+    taken = survivors.filter("accepted")
+    whole = taken.unionByName(k_smallest(survivors.filter(~F.col("accepted")), k - seen["l"])) if k > seen["l"] else taken
+    return Run(whole.select(*columns), n, k, seen["l"], held, False)
 
 
 def by_rate(df: DataFrame, p: float | str | Decimal, ids: list | None = None, counter: str = "local", risk: float = cuts.RISK, seed: int = keys.SEED, keyer: str = "portable", rounding: str = "nearest", tighten: bool = False, wave: int = 8) -> Run:
@@ -84,7 +95,7 @@ def by_rate(df: DataFrame, p: float | str | Decimal, ids: list | None = None, co
     passed = seen_rows(keyed, counter, wave).withColumn("accepted", u < low).filter(F.col("accepted") | (u < high)).drop("seen")
     survivors = io.write_once(passed, "rate")  # the gate depends on the place of rows: decided once
     n = sizes.count(df)
-    return _end(survivors, F.col("accepted"), keyed, n, sizes.target(n, p=p, mode=rounding), risk, tighten, columns)
+    return _end(survivors, keyed, n, sizes.target(n, p=p, mode=rounding), risk, tighten, columns)
 
 
 def by_size(df: DataFrame, k: int, ids: list | None = None, counter: str = "lagged", risk: float = cuts.RISK, seed: int = keys.SEED, keyer: str = "portable", tighten: bool = False, wave: int = 8) -> Run:
@@ -92,10 +103,10 @@ def by_size(df: DataFrame, k: int, ids: list | None = None, counter: str = "lagg
     columns = df.columns
     keyed = keys.draw(df, ids, seed, keyer)
     high = cuts.hi_size(F.lit(float(max(k, 1))), F.col("seen"), risk)
-    passed = seen_rows(keyed, counter, wave).filter(F.col("u") < high).drop("seen")
+    passed = seen_rows(keyed, counter, wave).filter(F.col("u") < high).drop("seen").withColumn("accepted", F.lit(False))
     survivors = io.write_once(passed, "size")
     n = sizes.count(df)
-    return _end(survivors, F.lit(False), keyed, n, min(k, n), risk, tighten, columns)
+    return _end(survivors, keyed, n, min(k, n), risk, tighten, columns)
 
 
 def compact(held: DataFrame, k: int) -> DataFrame:

@@ -41,15 +41,29 @@ def _rank(by: list[str]) -> Column:
     return F.row_number().over(Window.partitionBy(*by).orderBy("u", "tie"))
 
 
-def finish(survivors: DataFrame, keyed: DataFrame, goal: DataFrame, by: list[str], columns: list[str], m: int) -> Run:
+def limits_of(goal: DataFrame, by: list[str], risk: float) -> DataFrame:
+    """by columns, lo and hi of every stratum for its final size; whole or empty strata need no cut."""
+    n, k = F.col("n").cast("double"), F.col("k_i")
+    lo = F.when(k == F.col("n"), F.lit(2.0)).when(k == 0, F.lit(0.0)).otherwise(cuts.lo_rate(k / n, n, risk))
+    hi = F.when(k == F.col("n"), F.lit(2.0)).when(k == 0, F.lit(0.0)).otherwise(cuts.hi_rate(k / n, n, risk))
+    return goal.select(*by, lo.alias("lo"), hi.alias("hi"))
+
+
+def finish(survivors: DataFrame, keyed: DataFrame, goal: DataFrame, by: list[str], columns: list[str], m: int, risk: float = cuts.RISK) -> Run:
     """Fill every stratum up to its k_i from its held rows; strata whose cuts failed are ranked whole.
 
-    `survivors` has u, tie and `accepted`; `goal` has the strata with n and k_i.
+    `survivors` has u, tie and `accepted`; `goal` has the strata with n and k_i. A stratum is
+    right if at most k_i keys lie below its final accept cut and at least k_i below its final
+    reject cut, because running cuts never were inside these.
     """
-    seen = survivors.groupBy(*by).agg(F.count_if("accepted").alias("accepted_rows"), F.count_if(~F.col("accepted")).alias("held_rows"))
-    info = attach(goal, seen, by, m).select(*by, "n", "k_i", F.coalesce("accepted_rows", F.lit(0)).alias("l"), F.coalesce("held_rows", F.lit(0)).alias("w"))
+    u = F.col("u")
+    judged = attach(survivors.select(*by, "u", "accepted"), limits_of(goal, by, risk), by, m)
+    seen = judged.groupBy(*by).agg(F.count_if("accepted").alias("l"), F.count_if(~F.col("accepted")).alias("w"), F.count_if(u < F.col("lo")).alias("z"), F.count_if(u < F.col("hi")).alias("y"))
+    zero = lambda c: F.coalesce(c, F.lit(0)).alias(c)
+    info = attach(goal, seen, by, m).select(*by, "n", "k_i", *map(zero, ("l", "w", "z", "y")))
     info = io.write_once(info, "strata")
-    failed = (F.col("l") > F.col("k_i")) | (F.col("l") + F.col("w") < F.col("k_i"))
+    whole_taken = F.col("k_i") == F.col("n")
+    failed = (F.col("l") > F.col("k_i")) | (~whole_taken & (F.col("z") > F.col("k_i"))) | (F.col("y") < F.col("k_i"))
     bad = info.filter(failed).select(*by, "k_i")
     n_bad = bad.count()
     placed = attach(survivors, info.filter(~failed).select(*by, "k_i", "l"), by, m).filter(F.col("k_i").isNotNull())
@@ -75,12 +89,11 @@ def sample(df: DataFrame, by: list[str], p: float | str | Decimal | None = None,
     goal = sizes.allocate(known, by, how, k=k, p=p, rounding=rounding, **allocation)
     goal = io.write_once(goal.select(*by, "n", "k_i"), "goal")
     risk = risk if risk is not None else cuts.risk_for("strata", total_risk, max(m, 1))
-    rate, n = F.col("k_i") / F.col("n"), F.col("n").cast("double")
-    limits = goal.select(*by, cuts.hi_rate(rate, n, risk).alias("hi"), F.when(F.col("k_i") == F.col("n"), F.lit(2.0)).otherwise(cuts.lo_rate(rate, n, risk)).alias("lo"), F.col("k_i").alias("_want"))
+    limits = limits_of(goal, by, risk)
     keyed = keys.draw(df, ids, seed, keyer)
     u = F.col("u")
-    gated = attach(keyed, limits, by, m).filter((u < F.col("hi")) & (F.col("_want") > 0)).withColumn("accepted", u < F.col("lo")).drop("hi", "lo", "_want")
-    return finish(gated, keyed, goal, by, columns, m)
+    gated = attach(keyed, limits, by, m).filter(u < F.col("hi")).withColumn("accepted", u < F.col("lo")).drop("hi", "lo")
+    return finish(gated, keyed, goal, by, columns, m, risk)
 
 
 def with_counts(df: DataFrame, by: list[str]) -> DataFrame:
@@ -153,12 +166,11 @@ def by_rate(df: DataFrame, by: list[str], p: float | str | Decimal, ids: list |
     m = known.count()
     if tighten:
         survivors = _tighten(survivors, goal, by, m, risk)
-    return finish(survivors, keyed, goal, by, columns, m)
+    return finish(survivors, keyed, goal, by, columns, m, risk)
 
 
 def _tighten(survivors: DataFrame, goal: DataFrame, by: list[str], m: int, risk: float) -> DataFrame:
-    rate, n = F.col("k_i") / F.col("n"), F.col("n").cast("double")
-    limits = goal.select(*by, cuts.hi_rate(rate, n, risk).alias("hi"), cuts.lo_rate(rate, n, risk).alias("lo"))
+    limits = limits_of(goal, by, risk)
     u = F.col("u")
     return attach(survivors, limits, by, m).withColumn("accepted", F.col("accepted") | (u < F.col("lo"))).filter(F.col("accepted") | (u < F.col("hi"))).drop("hi", "lo")
 
@@ -186,7 +198,7 @@ def by_size(df: DataFrame, by: list[str], k: int | None = None, k_by: DataFrame
     m = known.count()
     if tighten:
         survivors = _tighten(survivors, goal, by, m, risk)
-    return finish(survivors, keyed, goal, by, columns, m)
+    return finish(survivors, keyed, goal, by, columns, m, risk)
 
 
 def small_groups(df: DataFrame, by: list[str], k: int, ids: list, seed: int = keys.SEED) -> DataFrame:

@@ -14,6 +14,7 @@ from pyspark.sql.types import LongType, StringType, StructField, StructType
 
 from bandsample.functions import cuts, keys
 from bandsample.operators import sizes, strata
+from bandsample.operators.online import final_cuts
 from bandsample.operators.select import k_smallest
 from bandsample.sources import io
 
@@ -92,15 +93,17 @@ def compact(spark: SparkSession, path: str, k: int) -> DataFrame:
     return held.filter(F.col("u") < cuts.hi_size(float(k), n)) if k < n else held
 
 
-def snapshot(spark: SparkSession, path: str, p: float | None = None, k: int | None = None, epoch: int | None = None) -> DataFrame:
+def snapshot(spark: SparkSession, path: str, p: float | None = None, k: int | None = None, epoch: int | None = None, risk: float = cuts.RISK) -> DataFrame:
     """The sample of all rows of the epochs up to `epoch` (all if None)."""
     done = [e for e in _before(spark, path, None) if epoch is None or e <= epoch]
     n = _read(spark, f"{path}/state", done[-1:]).first()["n"]
     goal = sizes.target(n, min(k, n) if k is not None else None, p)
     rows = _read(spark, f"{path}/rows", [e for e in _epochs(spark, f"{path}/rows") if e in done])
     taken, held = rows.filter("gate = 'accept'"), rows.filter("gate = 'hold'")
-    l = taken.count()
-    if l > goal or l + held.count() < goal:
+    low, high = final_cuts(goal, n, risk)
+    seen = rows.agg(F.count_if(F.col("gate") == "accept").alias("l"), F.count_if(F.col("u") < low).alias("z"), F.count_if(F.col("u") < high).alias("y")).first()
+    l = seen["l"]
+    if seen["z"] > goal or seen["y"] < goal or l > goal:
         raise RuntimeError("the cuts failed (chance 2 * risk); sample the stored input again with the same seed")
     whole = taken.unionByName(k_smallest(held, goal - l)) if goal > l else taken
     return whole.drop("u", "tie", "gate", "epoch")
