@@ -3,10 +3,10 @@
 The pieces of a model file span a lattice over the text (a space is U+2581, one is put in
 front; characters without a piece go through byte pieces). Forward filtering sums the weights
 of all segmentations up to each position; backward sampling draws the last piece, then the one
-before it, and so on, so a segmentation is drawn with its probability. No piece reaches over
-the border in front of a space mark that follows another character, so the lattice falls apart
-at these borders: each distinct part is filtered once and drawn wherever it occurs, all
-occurrences of a batch at a time.
+before it, and so on, so a segmentation is drawn with its probability (in steps of 2^-28). No
+piece reaches over the border in front of a space mark that follows another character, nor from
+a letter into certain marks, so the lattice falls apart at these borders: each distinct part is
+filtered once and drawn wherever it occurs, all occurrences of a batch at a time.
 
 Draws are hashed from seed, row key, part and step: a rerun or a retried task draws the same.
 
@@ -37,9 +37,11 @@ ALPHA = 1.0
 MARK, LITERAL = "▁", "\ud800"  # a lone surrogate stands for U+2581 of the text
 BYTE_WEIGHT = -12.0
 RAW = 1 << 21
+GRID = float(1 << 28)
+MOST_NODES = 1 << 23
 #: Distinct parts whose lattices a task keeps between batches.
 MEMORY = 120_000
-PARTS = re.compile("▁*[^▁\n]+|▁+|\n")
+LETTER = r"[^\W\d_]"
 
 
 class Vocabulary:
@@ -70,6 +72,13 @@ class Vocabulary:
         if any(re.search("[^▁]▁", p) for p in self.ids):
             raise ValueError("a piece reaches over a space mark")
         self.longest = max(map(len, self.ids))
+        # no piece goes from a letter into one of these marks, so parts may end there too
+        follows = re.compile(f"{LETTER}([!-/:-@\\[-`{{-~])")
+        seen = {m for p in self.ids for m in follows.findall(p)} | {"_", "\\"}
+        marks = [m for m in map(chr, range(33, 127)) if not m.isalnum() and m not in seen]
+        ends = "".join(map(re.escape, marks))
+        stop = f"▁*+[^▁\n{ends}]++(?<={LETTER})(?=[{ends}])|" if marks else ""
+        self.parts = re.compile(f"{stop}▁*[^▁\n]+|▁+|\n")
 
 
 class PieceTable:
@@ -194,7 +203,9 @@ class Lattices:
         last[first + count - 1] = True
         begins = np.zeros(nodes, bool)
         begins[base] = True
-        self.upto = np.where(last, b + 1.0, b + np.minimum(mass, 1 - 1e-7)) + offset
+        # on a grid that a double holds exactly beside any node number: a draw does not depend
+        # on what else is in the table
+        self.upto = np.where(last, 1.0, np.floor(np.minimum(mass, 1.0) * GRID) / GRID) + (b + offset)
         self.before = np.where(begins[a], -1, a + offset).astype(np.int32)
         self.piece = k
         self.end = base + size + offset
@@ -227,7 +238,32 @@ class Sampler:
         self.known = Numbers()
         self.room = {"end": np.zeros(0, np.int64), "upto": np.zeros(0), "before": np.zeros(0, np.int32), "piece": np.zeros(0, np.int32)}
         self.end, self.upto, self.before, self.piece = self.room.values()
-        self.nodes = 0
+        self.nodes, self.uses = 0, np.zeros(0, np.int64)
+
+    def forget(self) -> None:
+        """Keep the parts that came more than once; nothing if these are many too."""
+        keep = np.flatnonzero(self.uses > 1)
+        if not 0 < len(keep) < MEMORY // 2:
+            return self.clear()
+        names = list(self.known)
+        names = [names[i] for i in keep.tolist()]
+        size = np.fromiter(map(len, names), np.int64, len(names))
+        end = self.end[keep]
+        base = end - size
+        lo, hi = (np.searchsorted(self.upto, x, "right") for x in (base, end + 1))
+        n = hi - lo
+        if (size + 1).sum() > MOST_NODES // 2:
+            return self.clear()
+        at = np.repeat(lo - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
+        shift = base - (np.cumsum(size + 1) - (size + 1))
+        moved = np.repeat(shift, n)
+        kept = {"end": end - shift, "upto": self.upto[at] - moved, "before": np.where(self.before[at] < 0, -1, self.before[at] - moved).astype(np.int32), "piece": self.piece[at]}
+        self.clear()
+        self.known.update(zip(names, range(len(names))))
+        for name, values in kept.items():
+            self.room[name] = values
+            setattr(self, name, values)
+        self.nodes, self.uses = int((size + 1).sum()), np.ones(len(names), np.int64)
 
     def add(self, parts: list[str]) -> None:
         made = Lattices(parts, self.table, self.nodes)
@@ -244,18 +280,21 @@ class Sampler:
     def cut(self, texts: list[str], keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all texts one after the other, bounds of each text)."""
         found: list[str] = []
-        size = []
+        size, parts = [], self.vocabulary.parts.findall
         for t in texts:
-            own = PARTS.findall(MARK + t.replace(MARK, LITERAL).replace(" ", MARK)) if t else []
+            own = parts(MARK + t.replace(MARK, LITERAL).replace(" ", MARK)) if t else []
             size.append(len(own))
             found += own
-        if len(self.known) > MEMORY:
-            self.clear()
+        if len(self.known) > MEMORY or self.nodes > MOST_NODES:
+            self.forget()
         first = np.concatenate(([0], np.cumsum(np.array(size, np.int64))))
         part = np.fromiter(map(self.known.__getitem__, found), np.int64, len(found))
         if self.known.new:
             self.add(self.known.new)
             self.known.new = []
+        uses = np.bincount(part, minlength=len(self.known))
+        uses[: len(self.uses)] += self.uses
+        self.uses = uses
         place = (np.arange(len(part)) - np.repeat(first[:-1], size)).astype(np.uint64)
         base = mix(np.repeat(mix(keys.astype(np.uint64) ^ self.seed), size) + place)
         # equal parts side by side: their searches stay in the same corner of the table
@@ -263,8 +302,8 @@ class Sampler:
         node, salt = self.end[part[live]], base[live]
         steps, drawn, turn = np.zeros(len(part), np.int64), [], 0
         while len(live):
-            u = (mix(salt + np.uint64(turn)) >> np.uint64(24)).astype(np.float64) * 2.0**-40
-            e = np.searchsorted(self.upto, node + u * (1 - 1e-9), "right")  # the edge whose range holds u
+            u = ((mix(salt + np.uint64(turn)) >> np.uint64(36)).astype(np.float64) + 0.5) / GRID
+            e = np.searchsorted(self.upto, node + u, "right")  # the edge whose range holds u
             drawn.append((live, self.piece[e]))
             node = self.before[e]
             go = node >= 0
