@@ -52,7 +52,7 @@ def by_group(s: DataFrame, y: Column, by: list[str], n: int) -> DataFrame:
 
 def strat_mean(s: DataFrame, y: Column, by: list[str], sizes: DataFrame) -> DataFrame:
     """Mean of strata weighted by size; the variance is null if a stratum has one sampled row."""
-    per = attach(s.groupBy(*by).agg(*_moments(y)), sizes.select(*by, "n"), by, 0)
+    per = attach(s.groupBy(*by).agg(*_moments(y)), sizes.select(*by, "n"), by)
     n, k = F.col("n"), F.col("k")
     part = F.when(k == n, F.lit(0.0)).otherwise(n * n * F.col("s2") / k * (1 - k / n))
     open_ = F.max(part.isNull().cast("int"))

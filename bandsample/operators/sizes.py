@@ -62,6 +62,6 @@ def allocate(sizes: DataFrame, by: list[str], how: str = "proportional", k: int
         return sizes.withColumn("k_i", F.least(F.lit(cap).cast("long"), "n"))
     if how == "custom":
         same = [F.col(f"a.{b}").eqNullSafe(F.col(f"b.{b}")) for b in by]
-        joined = sizes.alias("a").join(F.broadcast(k_by.alias("b")), same, "left")
+        joined = sizes.alias("a").join(k_by.alias("b"), same, "left")
         return joined.select(*[F.col(f"a.{b}") for b in by], F.col("a.n"), F.least(F.coalesce("b.k_i", F.lit(0)).cast("long"), F.col("a.n")).alias("k_i"))
     raise ValueError(how)

@@ -29,8 +29,12 @@ class Run(NamedTuple):
     repaired: int
 
 
-def attach(df: DataFrame, table: DataFrame, by: list[str], rows: int) -> DataFrame:
-    """Join a table with one row per stratum; null strata match each other."""
+def attach(df: DataFrame, table: DataFrame, by: list[str], rows: int | None = None) -> DataFrame:
+    """Join a table with one row per stratum; null strata match each other.
+
+    `rows` is the table's number of rows, counted if not given: up to MANY it is broadcast.
+    """
+    rows = table.count() if rows is None else rows
     small = F.broadcast(table) if rows <= MANY else table
     renamed = small.select(*[F.col(b).alias(f"_{b}") for b in by], *[c for c in table.columns if c not in by])
     same = [F.col(b).eqNullSafe(F.col(f"_{b}")) for b in by]
@@ -144,11 +148,11 @@ def counted(df: DataFrame, by: list[str], counter: str = "local", wave: int = 8)
     before = Window.partitionBy(*by).orderBy("_wave").rowsBetween(Window.unboundedPreceding, -1)
     grid = here.select(*by).distinct().crossJoin(F.broadcast(waves))
     same = [F.col(f"g.{c}").eqNullSafe(F.col(f"h.{c}")) for c in [*by, "_wave"]]
-    filled = grid.alias("g").join(F.broadcast(here.alias("h")), same, "left").select(*[F.col(f"g.{c}") for c in [*by, "_wave"]], F.col("h.n"))
+    filled = grid.alias("g").join(here.alias("h"), same, "left").select(*[F.col(f"g.{c}") for c in [*by, "_wave"]], F.col("h.n"))
     own = filled.withColumn("_here", F.coalesce(known.over(before), F.lit(0)))
     every = own.withColumn("_all", F.sum("_here").over(Window.partitionBy("_wave")))
     marked = with_counts(df.withColumn("_wave", at), by)
-    joined = attach(marked, every.select(*by, "_wave", "_here", "_all"), [*by, "_wave"], 0)
+    joined = attach(marked, every.select(*by, "_wave", "_here", "_all"), [*by, "_wave"])
     return joined.withColumns({"seen": F.col("seen") + F.col("_all"), "seen_here": F.col("seen_here") + F.col("_here")}).drop("_wave", "_here", "_all")
 
 
@@ -189,7 +193,7 @@ def by_size(df: DataFrame, by: list[str], k: int | None = None, k_by: DataFrame
     if k_by is None:
         passed = passed.filter(u < cuts.hi_size_stratum(F.lit(float(k)), seen, here, risk))
     else:
-        given = attach(passed, k_by.select(*by, F.col("k_i").alias("_k")), by, 0).filter(F.col("_k") > 0)
+        given = attach(passed, k_by.select(*by, F.col("k_i").alias("_k")), by).filter(F.col("_k") > 0)
         passed = given.filter(u < cuts.hi_size(F.col("_k").cast("double"), here, risk)).drop("_k")
     survivors = io.write_once(passed.drop("seen", "seen_here").withColumn("accepted", F.lit(False)), "strata-size")
     known = io.write_once(sizes.strata(df, by), "sizes")
