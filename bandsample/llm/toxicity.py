@@ -1,6 +1,6 @@
 """Toxicity: a linear classifier on character n-grams scaled by naive Bayes log-count ratios.
 
-Features are the hashed character n-grams (lengths 3 to 5, with word borders) that occur in a
+Features are the hashed character n-grams (lengths 4, 6 and 8, with word borders) that occur in a
 text at all. Each is scaled by the log ratio of its smoothed frequency in toxic and in other
 training texts; a logistic regression with L2 penalty is fitted on the scaled features, and its
 intercept is moved from the balanced sample to the share of toxic rows among all labels.
@@ -28,11 +28,11 @@ from pyspark.sql import functions as F
 from bandsample.llm.common import by_batches, held_out, mix, parquet
 
 TRAIN_ROWS = 5000
-BUCKETS = 1 << 18
-LENGTHS = (3, 4, 5)
+BUCKETS = 1 << 20
+LENGTHS = (4, 6, 8)
 L2 = 0.02
 #: Distinct words whose features a task keeps between batches.
-MEMORY = 200_000
+MEMORY = 100_000
 
 
 class Model(NamedTuple):
