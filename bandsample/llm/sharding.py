@@ -1,14 +1,17 @@
 """Sharding by balanced label propagation.
 
-Documents start in shards by the dense rank of a hash, so counts are at most one apart. Rounds
-of Spark joins then move linked documents (here: those of equal text) to the shard where most
-of their neighbours are, as far as the shard's quota allows; ties between shards go by a hash
-of group and shard, so two halves of a group do not swap for ever. A group larger than a shard
-aims at as many shards as it needs. Documents without links fill what is left, so the law
-`rows` (counts at most one apart) holds exactly after every round.
-
-Neighbours are counted per (group, shard), never as pairs, and ranks are taken inside hash
-buckets with offsets, so a group that holds a third of all rows is never in one task.
+Documents start in shards by the dense rank of a hash, so counts are at most one apart. Linked
+documents (here: those of equal text) then take the label that most of them have. Groups move
+whole, largest first, into places of documents that move too or have no links; a group whose
+label is full takes that of the emptiest shard, and if none has room for it, groups of other
+sizes change shards to make room. All links lie inside groups, so after this one round no
+document would move again. Groups are split only if they are larger than a shard or no such
+change makes room for them, and never more groups than there are shards. Documents without
+links fill what is left, so the law `rows` (counts at most one apart) holds exactly.
+
+Labels are counted per (group, shard), never as pairs, and places per group size; ranks are
+taken inside hash buckets with offsets, so a group that holds a third of all rows is never in
+one task.
 
 Defined cases: a null text is the empty text and linked to other empty texts; repeated rows are
 linked documents like any others; fewer documents than shards leave shards empty; an empty table
@@ -17,14 +20,17 @@ gives an empty result; other columns are not read.
 
 from __future__ import annotations
 
+from bisect import bisect_left
+from typing import NamedTuple
+
+import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from bandsample.llm.common import Staged, parquet
+from bandsample.llm.common import Staged, maybe_broadcast, parquet
 
 SHARDS = 40
-ROUNDS = 4
 RANK_BUCKETS = 8192
 
 
@@ -54,44 +60,114 @@ def pick_by_bounds(position: Column, sizes: list[tuple[int, int]]) -> Column:
     return F.element_at(F.array(*[F.lit(label) for label, _ in sizes]), passed + 1)
 
 
-def targets(linked: DataFrame, quota: int) -> DataFrame:
-    """group columns, shard, n, and the shard where documents of the group in this shard want to go."""
-    seen = linked.groupBy("g1", "g2", "shard").agg(F.count("*").alias("n"))
-    liked = Window.partitionBy("g1", "g2").orderBy(F.desc("n"), F.xxhash64("g1", "g2", "shard"))
-    whole = Window.partitionBy("g1", "g2")
-    seen = seen.withColumn("place", F.row_number().over(liked)).withColumn("wanted", F.ceil(F.sum("n").over(whole) / quota))
-    goals = F.sort_array(F.collect_list(F.when(F.col("place") <= F.col("wanted"), F.struct("place", "shard", "n"))).over(whole))
-    seen = seen.withColumn("goals", goals)
-    return seen.select("g1", "g2", "shard", "n", "place", "wanted", "goals")
+def homes(dealt: DataFrame) -> DataFrame:
+    """g1, g2, copies and home of every group of linked documents: home is the shard that most of them start in."""
+    seen = dealt.groupBy("g1", "g2", "shard").agg(F.count("*").alias("n"))
+    most = F.max(F.struct("n", F.xxhash64("g1", "g2", "shard"), "shard"))["shard"]
+    return seen.groupBy("g1", "g2").agg(F.sum("n").alias("copies"), most.alias("home")).filter("copies > 1")
+
+
+class Plan(NamedTuple):
+    whole: dict[tuple[int, int], list[tuple[int, int]]]  # of each (copies, home): (label, groups) in a row
+    split: list[list[tuple[int, int]]]  # (shard, places) of the groups labelled -1, -2, ...
+    room: dict[int, int]  # places left
 
 
-def propagate(linked: DataFrame, capacity: dict[int, int]) -> tuple[DataFrame, int]:
-    """One round: the linked documents with new shards, and how many moved.
+def plan(classes: dict[tuple[int, int], int], capacity: dict[int, int]) -> Plan:
+    """Where the groups of each (copies, home) go, largest first.
 
-    A shard takes as many movers as it has places not held by linked documents; those of the
-    largest gain first, found by a histogram of the gain.
+    A group stays at home if it fits, or else moves whole to the emptiest shard. If no shard
+    has that many places, groups of other sizes change shards until one has. Where that fails
+    too the group is split over the emptiest shards, which fills one at least for good, so no
+    more groups are split than there are shards. Works on numbers of groups, not on groups.
     """
-    from bandsample.llm.mixing import pareto_select
-
-    spark = linked.sparkSession
-    held = {r["shard"]: r["n"] for r in linked.groupBy("shard").agg(F.count("*").alias("n")).collect()}  # a row per shard
-    free = spark.createDataFrame([(s, c - held.get(s, 0)) for s, c in capacity.items()], "goal int, room long")
-    aims = targets(linked, max(1, min(capacity.values())))
-    spread = F.pmod(F.xxhash64("id_key", "row_hash"), F.size("goals").cast("long")).cast("int") + 1
-    rows = linked.join(aims, ["g1", "g2", "shard"]).withColumn("aim", F.element_at("goals", F.when(F.col("wanted") > 1, spread).otherwise(1)))
-    rows = rows.withColumn("goal", F.when(F.col("place") > F.col("wanted"), F.col("aim.shard")))
-    gain = F.greatest(F.col("aim.n") - F.col("n") + 1, F.lit(0))
-    u = F.pmod(F.xxhash64("row_hash"), F.lit(1 << 20)) / F.lit(float(1 << 20))
-    movers = rows.filter("goal is not null").withColumn("ratio", 1 / (2 + gain + u)).join(F.broadcast(free), "goal")
-    columns = ["id_key", "row_hash", "g1", "g2"]
-    chosen = pareto_select(movers, ["goal"], "ratio", "room", ["row_hash", "id_key"])
-    moved = chosen.select(*columns, F.when(F.col("picked"), F.col("goal")).otherwise(F.col("shard")).alias("shard"), "picked")
-    stay = rows.filter("goal is null").select(*columns, "shard", F.lit(False).alias("picked"))
-    table = Staged(stay.unionByName(moved), "labels").df
-    return table.drop("picked"), table.filter("picked").count()
-
-
-def shards(docs: DataFrame, n: int = SHARDS, rounds: int = ROUNDS) -> DataFrame:
+    room = dict(capacity)
+    held: dict[int, dict[int, dict[int, int]]] = {s: {} for s in room}  # groups by shard, copies and home
+    split, labels = [], {c: [] for c in classes}
+    emptiest = lambda: sorted((s for s in room if room[s]), key=lambda s: (-room[s], s))
+
+    def put(copies: int, home: int, shard: int, n: int) -> None:
+        by_home = held[shard].setdefault(copies, {})
+        by_home[home] = by_home.get(home, 0) + n
+        room[shard] -= n * copies
+        if not by_home[home]:
+            del by_home[home]
+        if not by_home:
+            del held[shard][copies]
+
+    def take(copies: int, home: int, shard: int, most: int) -> int:
+        n = min(most, room[shard] // copies)
+        if n:
+            put(copies, home, shard, n)
+        return most - n
+
+    def swap(shard: int, other: int, most: int) -> bool:
+        """Up to `most` places of another shard come here: a group goes there, a smaller one or none comes back."""
+        sizes, best = [0, *sorted(held[other])], None
+        for x in held[shard]:
+            y = sizes[bisect_left(sizes, x - most)] if sizes[-1] >= x - most else x
+            if x > y and (best is None or x - y > best[0] - best[1]):
+                best = x, y
+        for copies, a, b in ((best[0], shard, other), (best[1], other, shard)) if best else ():
+            if copies:
+                home = min(held[a][copies])
+                put(copies, home, a, -1)
+                put(copies, home, b, 1)
+        return best is not None
+
+    def gathered(copies: int) -> int | None:
+        """A shard with room for `copies`, after swaps with the others if need be."""
+        for shard in emptiest():
+            for other in emptiest():
+                while other != shard and room[other] and room[shard] < copies:
+                    if not swap(shard, other, min(room[other], copies - room[shard])):
+                        break
+            if room[shard] >= copies:
+                return shard
+        return None
+
+    by_size: dict[int, list[tuple[int, int]]] = {}
+    for (copies, home), groups in sorted(classes.items()):
+        by_size.setdefault(copies, []).append((home, groups))
+    for copies in sorted(by_size, reverse=True):
+        left = [(home, take(copies, home, home, groups)) for home, groups in by_size[copies]]
+        for home, groups in left:
+            for shard in emptiest() if groups else []:
+                groups = take(copies, home, shard, groups)
+            for _ in range(groups):
+                shard = gathered(copies) if copies <= max(capacity.values()) else None
+                if shard is not None:
+                    take(copies, home, shard, 1)
+                    continue
+                parts, rest = [], copies
+                for shard in emptiest():
+                    n = min(rest, room[shard])
+                    if n:
+                        parts.append((shard, n))
+                        room[shard] -= n
+                        rest -= n
+                split.append(parts)
+                labels[copies, home].append((-len(split), 1))
+    for shard, sizes in held.items():
+        for copies, by_home in sizes.items():
+            for home, n in by_home.items():
+                labels[copies, home].append((shard, n))
+    return Plan(labels, split, room)
+
+
+def labelled(groups: DataFrame, whole: dict[tuple[int, int], list[tuple[int, int]]], n: int) -> DataFrame:
+    """g1, g2, label of every group: the groups of a class take its labels in the order of a hash."""
+    rows = []
+    for (copies, home), labels in whole.items():
+        ends = [int(e) for e in np.cumsum([m for _, m in labels])]
+        rows.append((copies * n + home, ends, [label for label, _ in labels]))
+    table = groups.sparkSession.createDataFrame(rows, "class long, ends array<long>, labels array<int>")
+    placed = dense_position(groups.withColumn("class", F.col("copies") * n + F.col("home")), "position", "g1", ["g2"], within="class", buckets=64)
+    passed = F.size(F.filter("ends", lambda e: e <= F.col("position")))
+    return placed.join(maybe_broadcast(table, sum(len(r[1]) for r in rows), 40), "class").select("g1", "g2", F.element_at("labels", passed + 1).alias("label"))
+
+
+def shards(docs: DataFrame, n: int = SHARDS) -> DataFrame:
     """doc_id, size, text_crc32, shard, slot of every document; equal texts end together."""
     raw = F.coalesce(docs["text"], F.lit("")).cast("binary")
     base = docs.select(
@@ -100,28 +176,27 @@ def shards(docs: DataFrame, n: int = SHARDS, rounds: int = ROUNDS) -> DataFrame:
         F.crc32(raw).alias("text_crc32"),
         F.xxhash64(raw).alias("g1"),
         F.xxhash64(F.lit("second"), raw).alias("g2"),
-    ).withColumns({"row_hash": F.xxhash64("doc_id", "g1", "g2"), "id_key": F.coalesce("doc_id", F.lit(-(1 << 63)))})
+    ).withColumn("row_hash", F.xxhash64("doc_id", "g1", "g2"))
     base = Staged(base, "base").df
     total = base.count()
     capacity = {s: total // n + (s < total % n) for s in range(n)}
-    placed = dense_position(base, "position", "row_hash", ["doc_id"]).withColumn("shard", (F.col("position") % n).cast("int"))
-    size = base.groupBy("g1", "g2").agg(F.count("*").alias("copies"))
-    placed = Staged(placed.join(size, ["g1", "g2"]).drop("position"), "placed").df
-    linked = placed.filter("copies > 1").select("id_key", "row_hash", "g1", "g2", "shard")
-    for _ in range(rounds):
-        linked, moved = propagate(linked, capacity)
-        if not moved:
-            break
-    # Rows that agree in everything stand for each other: they are numbered, then given the labels.
-    same = ["id_key", "row_hash", "g1", "g2"]
-    number = F.row_number().over(Window.partitionBy(*same).orderBy("shard"))
-    labels = linked.withColumn("copy", number)
-    known = placed.filter("copies > 1").withColumn("copy", number).drop("shard").join(labels, [*same, "copy"])
-    held = {r["shard"]: r["n"] for r in linked.groupBy("shard").agg(F.count("*").alias("n")).collect()}  # a row per shard
-    single = dense_position(placed.filter("copies = 1").drop("shard"), "position", "row_hash", ["doc_id"])
-    fill = pick_by_bounds(F.col("position"), [(s, c - held.get(s, 0)) for s, c in capacity.items()])
-    every = known.select("doc_id", "size", "text_crc32", "row_hash", "shard").unionByName(single.select("doc_id", "size", "text_crc32", "row_hash", fill.cast("int").alias("shard")))
-    every = Staged(every, "shards").df
+    dealt = dense_position(base, "position", "row_hash", ["doc_id"]).withColumn("shard", (F.col("position") % n).cast("int"))
+    groups = Staged(homes(dealt), "groups").df
+    classes = {(r["copies"], r["home"]): r["n"] for r in groups.groupBy("copies", "home").agg(F.count("*").alias("n")).collect()}  # a row per size and shard
+    goal = plan(classes, capacity)
+    labels = Staged(labelled(groups, goal.whole, n), "labels").df
+    placed = Staged(base.join(labels, ["g1", "g2"], "left").drop("g1", "g2"), "placed").df
+    columns = ["doc_id", "size", "text_crc32", "row_hash"]
+    every = placed.filter("label >= 0").select(*columns, F.col("label").alias("shard"))
+    if goal.split:
+        parts = F.lit(None).cast("int")
+        for i, places in enumerate(goal.split):
+            parts = F.when(F.col("label") == -1 - i, pick_by_bounds(F.col("position"), places)).otherwise(parts)
+        apart = dense_position(placed.filter("label < 0"), "position", "row_hash", ["doc_id"], within="label", buckets=512)
+        every = every.unionByName(apart.select(*columns, parts.cast("int").alias("shard")))
+    single = dense_position(placed.filter("label is null"), "position", "row_hash", ["doc_id"])
+    fill = pick_by_bounds(F.col("position"), list(goal.room.items()))
+    every = Staged(every.unionByName(single.select(*columns, fill.cast("int").alias("shard"))), "shards").df
     return dense_position(every, "slot", "row_hash", ["doc_id"], within="shard", buckets=512).select("doc_id", "size", "text_crc32", "shard", "slot")
 
 

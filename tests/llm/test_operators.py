@@ -253,6 +253,51 @@ def test_shards_are_even_and_keep_groups(spark, docs, empty):
     assert sharding.shards(empty).count() == 0
 
 
+def plain_cut(rows):
+    by = Counter(zip(rows.text_crc32, rows.shard))
+    whole = Counter(rows.text_crc32)
+    pairs = lambda n: n * (n - 1) // 2
+    return sum(map(pairs, whole.values())) - sum(map(pairs, by.values())), sum(map(pairs, whole.values()))
+
+
+@pytest.mark.parametrize("linked, copies, cut", [(0.9, 2, 0), (0.9, 10, 0), (1.0, 2, 0), (1.0, 10, 0)])
+def test_shards_keep_groups_where_most_rows_are_linked(spark, linked, copies, cut):
+    n = 4000
+    texts = [f"group {i // copies}" if i < n * linked else f"single {i}" for i in range(n)]
+    out = sharding.shards(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"))
+    rows = out.toPandas()
+    assert len(set(rows.doc_id)) == n and (rows.groupby("shard").size() == n // 40).all()
+    assert plain_cut(rows) == (cut, n * linked * (copies - 1) / 2)
+    assert sharding.cut_edges(out, ["text_crc32"]).first()["cut"] == cut
+
+
+def test_shards_split_only_what_no_shard_can_hold(spark):
+    sizes = [700, 100, 95, 95, 60, 60, 60, 40, 40, 40] + [7] * 200 + [3] * 230 + [2] * 310
+    texts = [f"group {g}" for g, m in enumerate(sizes) for _ in range(m)]
+    n = len(texts)
+    rows = sharding.shards(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).toPandas()
+    assert len(set(rows.doc_id)) == n and set(rows.groupby("shard").size()) <= {n // 40, n // 40 + 1}
+    spread = rows.assign(text=[texts[i] for i in rows.doc_id]).groupby("text").shard.nunique()
+    split = spread[spread > 1]
+    assert n == 4000 and dict(split) == {"group 0": 7}
+
+
+def test_shard_plan_splits_no_more_groups_than_shards():
+    rng = np.random.default_rng(6)
+    for _ in range(30):
+        classes = {(int(c), int(h)): int(g) for c, h, g in zip(rng.integers(2, 60, 40), rng.integers(0, 8, 40), rng.integers(1, 9, 40))}
+        total = sum(c * g for (c, _), g in classes.items()) + int(rng.integers(0, 50))
+        capacity = {s: total // 8 + (s < total % 8) for s in range(8)}
+        out = sharding.plan(classes, capacity)
+        used = Counter()
+        for (copies, home), labels in out.whole.items():
+            assert sum(m for _, m in labels) == classes[copies, home]
+            for label, m in labels:
+                for shard, places in [(label, m * copies)] if label >= 0 else out.split[-1 - label]:
+                    used[shard] += places
+        assert len(out.split) <= 8 and all(used[s] + out.room[s] == capacity[s] and out.room[s] >= 0 for s in capacity)
+
+
 # -- 6 substrings -------------------------------------------------------------------
 
 
