@@ -3,10 +3,10 @@
 A text is the set of its word n-grams (one gram of all words if it has fewer than n). Texts of
 equal sets form a class; classes take part once, with their number of documents. Every class
 has `TREES` labels of `DEPTH` min-hashes, packed so that the order of the label is the order of
-a prefix trie; classes under one trie node of prefix length d are candidates. The prefix is
-shortened from DEPTH until 1 - (1 - s^d)^TREES reaches the target recall for pairs of
-similarity s = threshold, and after verification once more while the recall estimated from the
-links found is below the target.
+a prefix trie; classes under one trie node of prefix length d are candidates. The prefix has to
+be so short that 1 - (1 - s^d)^TREES reaches the target recall for pairs of similarity
+s = threshold; verification starts one level above and goes on to shorter prefixes until a
+level finds hardly any link that the one before did not: at most 1 - target of its links.
 
 Candidates are linked through the smallest member of each node, never as all pairs. The
 members of a candidate component are compared exactly, block against block, inside tasks of
@@ -45,7 +45,9 @@ def recall(s: float, depth: int, trees: int = TREES) -> float:
 
 
 def prefix_length(threshold: float, target: float) -> int:
-    """The longest prefix that reaches the target recall at the threshold; 1 if none does."""
+    """The longest prefix that reaches the target recall at the threshold."""
+    if recall(threshold, 1) < target:
+        raise ValueError(f"{TREES} trees miss the recall {target} at the threshold {threshold} with any prefix")
     depth = DEPTH
     while depth > 1 and recall(threshold, depth) < target:
         depth -= 1
@@ -148,7 +150,7 @@ def overlaps(grams: np.ndarray, owner: np.ndarray, m: int) -> np.ndarray:
     return out
 
 
-def _compare(threshold: float, depth: int):
+def _compare(threshold: float):
     """Rows sorted by (part, x, y): compares the classes of block x with those of block y."""
 
     def links(node, docs, block, x, y, sets):
@@ -161,8 +163,6 @@ def _compare(threshold: float, depth: int):
         np.fill_diagonal(linked, False)
         if x != y:
             linked &= block[:, None] != block[None, :]
-        s = inter / np.maximum(union, 1)
-        chance = np.where(linked, 1 / np.maximum(recall_of(s), 1e-9), 0.0)
         root = np.arange(m)
         while True:  # smallest member that a link reaches
             via = np.where(linked, root[None, :], m).min(1)
@@ -173,12 +173,7 @@ def _compare(threshold: float, depth: int):
             root = after
         partners = (linked * docs[None, :]).sum(1)
         hit = np.flatnonzero(linked.any(1))
-        return node[hit], partners[hit], node[root[hit]], linked[hit].sum(1), chance[hit].sum(1)
-
-    trees = TREES
-
-    def recall_of(s):
-        return 1 - (1 - s**depth) ** trees
+        return node[hit], partners[hit], node[root[hit]], linked[hit].sum(1)
 
     def run(batches):
         held, name = [], None
@@ -197,7 +192,7 @@ def _compare(threshold: float, depth: int):
         def emit():
             parts = [np.concatenate(p) for p in zip(*out)]
             out.clear()
-            return pa.RecordBatch.from_arrays([pa.array(p) for p in parts], names=["node", "partners", "low", "classes", "weight"])
+            return pa.RecordBatch.from_arrays([pa.array(p) for p in parts], names=["node", "partners", "low", "classes"])
 
         for batch in batches:
             if not batch.num_rows:
@@ -226,7 +221,7 @@ def _compare(threshold: float, depth: int):
 
 
 def _verified(docs: DataFrame, classes: DataFrame, depth: int, n: int, threshold: float) -> Staged:
-    """(node, partners, low, classes, weight): links of classes under trie nodes of this depth."""
+    """(node, partners, low, classes): links of classes under trie nodes of this depth."""
     shift = BITS * (DEPTH - depth)
     member = classes.select("node", F.posexplode("labels").alias("tree", "label")).select("node", "tree", F.shiftrightunsigned("label", shift).alias("prefix"))
     heads = member.groupBy("tree", "prefix").agg(F.min("node").alias("b"), F.max("node").alias("top")).filter("b < top").select("tree", "prefix", "b")
@@ -245,7 +240,7 @@ def _verified(docs: DataFrame, classes: DataFrame, depth: int, n: int, threshold
     other = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other")
     paired = sets.select("node", "docs", "part", "block", "set", other).select("node", "docs", "part", "block", "set", F.least("block", "other").alias("x"), F.greatest("block", "other").alias("y"))
     ordered = paired.repartition("part", "x", "y").sortWithinPartitions("part", "x", "y", "node")
-    return Staged(by_batches(ordered, _compare(threshold, depth), "node long, partners long, low long, classes long, weight double"), "links")
+    return Staged(by_batches(ordered, _compare(threshold), "node long, partners long, low long, classes long"), "links")
 
 
 def near_join(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = N, threshold: float = THRESHOLD, target: float = RECALL) -> DataFrame:
@@ -257,13 +252,13 @@ def near_join(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int =
     plain = linkable.groupBy("d1", "d2").agg(F.min("doc_id").alias("node"), F.count("*").alias("docs"))
     classes = linkable.join(plain, ["d1", "d2"]).filter("doc_id = node").dropDuplicates(["d1", "d2"]).select("node", "d1", "d2", "docs", "grams", "labels")
     classes = Staged(classes, "classes").df
-    depth = prefix_length(threshold, target)
-    while True:
+    sure, before = prefix_length(threshold, target), None
+    for depth in range(min(DEPTH, sure + 1), 0, -1):
         links = _verified(own.filter("doc_id is not null"), classes, depth, n, threshold)
-        seen = links.df.agg(F.sum("classes").alias("found"), F.sum("weight").alias("all")).first()
-        if depth == 1 or not seen["found"] or seen["found"] / seen["all"] >= target:
+        found = links.df.agg(F.sum("classes").alias("found")).first()["found"] or 0
+        if depth == 1 or (depth <= sure and before is not None and before >= target * found):
             break
-        depth -= 1
+        before = found
         links.drop()
     total = links.df.groupBy("node").agg(F.sum("partners").alias("partners"))
     repeats = linkable.groupBy("doc_id").agg(F.min(F.struct("d1", "d2")).alias("lo"), F.max(F.struct("d1", "d2")).alias("hi")).filter("lo <> hi").select("doc_id")

@@ -157,6 +157,24 @@ def test_prefix_is_shortened_to_the_recall():
     assert near_join.recall(0.8, d) >= 0.9995 > near_join.recall(0.8, d + 1)
 
 
+def test_prefix_is_shortened_while_a_level_finds_new_links(spark, monkeypatch):
+    pairs = []
+    for i in range(60):
+        w = words(100, 700 + i)
+        pairs += [" ".join(w), " ".join([*w[:50], "other", *w[51:]])]
+    real, seen = near_join._verified, []
+
+    def blind(own, classes, depth, n, threshold):  # long prefixes miss links that short ones find
+        seen.append(depth)
+        return near_join.Staged(real(own, classes, depth, n, threshold).df.filter(F.pmod(F.floor(F.col("node") / 2), F.lit(6)) < 9 - depth), "test")
+
+    monkeypatch.setattr(near_join, "_verified", blind)
+    assert sum(r.n_links for r in near_join.near_join(table(spark, pairs)).collect()) == len(pairs)
+    assert seen == [6, 5, 4, 3, 2]
+    with pytest.raises(ValueError):
+        near_join.near_join(table(spark, pairs), threshold=0.2)
+
+
 # -- 3 pieces -----------------------------------------------------------------------
 
 
