@@ -27,7 +27,7 @@ from bandsample.llm.common import _BYTE, _span_hash, by_batches, held_out, parqu
 from bandsample.llm.toxicity import minimise
 
 TRAIN_DOCS = 3000
-TRAIN_LINES = 64  # lines of a document that training reads; decoding reads all
+PADDED = 64  # texts of up to this many lines are padded alike in training, then of up to 4, 16 ... times as many
 LEAST_SHARE = 0.5
 FEATURES = ("bias", "upper", "symbols", "bars", "digits", "bangs", "short", "long", "word_length", "no_end", "repeated", "first", "non_ascii", "quotes")
 _CLASS = {name: np.zeros(256, bool) for name in ("upper", "lower", "symbols", "bars", "digits", "bangs", "quotes")}
@@ -185,30 +185,56 @@ def _line_rows(batches):
             lines = Lines(words)
             x = lines.features(words)
             for i, q in enumerate(batch.column("quality").to_pylist()):
-                a, b = lines.first[i], min(lines.first[i + 1], lines.first[i] + TRAIN_LINES)
+                a, b = lines.first[i], lines.first[i + 1]
                 if b > a:
                     yield pa.RecordBatch.from_arrays([pa.array([q], pa.int32()), pa.array([x[a:b].ravel().tolist()], pa.list_(pa.float64()))], names=["quality", "x"])
 
 
+def summed_loss(parts: list[tuple[np.ndarray, np.ndarray, np.ndarray]], l2: float = 0.01):
+    """`sequence_loss` of all sequences, which are padded to the longest of their part only."""
+    values = [sequence_loss(x, y, mask, 0.0) for x, y, mask in parts]
+    share = np.array([mask.sum() for _, _, mask in parts], float)
+    share /= share.sum()
+
+    def value(theta):
+        loss, grad = l2 * theta @ theta / 2, l2 * theta
+        for s, f in zip(share, values):
+            a, b = f(theta)
+            loss, grad = loss + s * a, grad + s * b
+        return loss, grad
+
+    return value
+
+
 def fit(rows: list[tuple[int, np.ndarray]]) -> Model:
     d = len(FEATURES)
     good = np.array([q == 1 for q, _ in rows])
     if not len(rows) or good.all() or not good.any():
         return Model(np.eye(d)[0] * 10, np.zeros((2, 2)))
-    t = max(len(x) for _, x in rows)
-    x, mask = np.zeros((len(rows), t, d)), np.zeros((len(rows), t), bool)
+    by_length: dict[int, list[int]] = {}
     for i, (_, v) in enumerate(rows):
-        x[i, : len(v)], mask[i, : len(v)] = v, True
-    y = np.repeat(good[:, None], t, 1).astype(np.int64)
+        width = PADDED
+        while width < len(v):
+            width *= 4
+        by_length.setdefault(width, []).append(i)
+    parts = []
+    for members in by_length.values():
+        t = max(len(rows[i][1]) for i in members)
+        x, mask = np.zeros((len(members), t, d)), np.zeros((len(members), t), bool)
+        for j, i in enumerate(members):
+            v = rows[i][1]
+            x[j, : len(v)], mask[j, : len(v)] = v, True
+        parts.append((x, np.repeat(good[members][:, None], t, 1).astype(np.int64), mask))
     theta = np.zeros(d + 4)
     for turn in range(2):
-        theta = minimise(sequence_loss(x, y, mask), theta, steps=40)
+        theta = minimise(summed_loss(parts), theta, steps=40)
         model = Model(theta[:d], theta[d:].reshape(2, 2))
-        for i in np.flatnonzero(~good) if not turn else []:
-            n = int(mask[i].sum())
-            y[i, :n] = viterbi(x[i, :n] @ model.state, model.step)
-            if y[i, :n].all():  # a bad document has a bad line: its least likely content
-                y[i, (x[i, :n] @ model.state).argmin()] = 0
+        for (x, y, mask), members in zip(parts, by_length.values()) if not turn else []:
+            for i in np.flatnonzero(~good[members]):
+                n = int(mask[i].sum())
+                y[i, :n] = viterbi(x[i, :n] @ model.state, model.step)
+                if y[i, :n].all():  # a bad document has a bad line: its least likely content
+                    y[i, (x[i, :n] @ model.state).argmin()] = 0
     return model
 
 

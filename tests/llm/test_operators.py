@@ -462,6 +462,23 @@ def test_field_slope_is_the_difference_quotient():
         assert abs((f(theta + d)[0] - f(theta - d)[0]) / 2e-6 - slope[i]) < 1e-5
 
 
+def test_line_quality_learns_from_all_lines():
+    text = "\n".join([f"A plain sentence of some words, number {i}." for i in range(70)] + ["HOME | LOGIN | MENU"] * 90)
+    batch = pa.RecordBatch.from_arrays([pa.array([0], pa.int32()), pa.array([text])], names=["quality", "text"])
+    (out,) = line_quality._line_rows([batch])
+    assert len(out.column("x")[0]) == 160 * len(line_quality.FEATURES)
+
+
+def test_field_in_parts_is_the_field_of_all():
+    rng = np.random.default_rng(4)
+    x, y = rng.normal(size=(6, 9, 3)), rng.integers(0, 2, (6, 9))
+    mask = np.arange(9)[None, :] < np.array([9, 8, 3, 2, 1, 3])[:, None]
+    theta = rng.normal(size=7)
+    whole, slope = line_quality.sequence_loss(x, y, mask)(theta)
+    got, got_slope = line_quality.summed_loss([(x[:2], y[:2], mask[:2]), (x[2:, :3], y[2:, :3], mask[2:, :3])])(theta)
+    assert math.isclose(got, whole) and np.allclose(got_slope, slope)
+
+
 def test_line_quality_separates_labels(spark):
     docs, labels = (parquet(spark, "/root/testdata/sf0.1", n) for n in ("documents", "labels"))
     out = line_quality.judge(docs, line_quality.train(docs, labels)).join(labels, "doc_id").toPandas()
