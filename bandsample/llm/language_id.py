@@ -24,9 +24,11 @@ import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from bandsample.llm.common import by_batches, held_out, mix, parquet, tidy
+from bandsample.llm.common import by_batches, held_out, maybe_broadcast, mix, parquet, tidy
 
 TRAIN_DOCS = 4000
+#: Rows of a language that are learned from at least, if it has them.
+LEAST_DOCS = 10
 BUCKETS = 1 << 15
 PENALTY = 4.0
 STEPS = 25
@@ -71,22 +73,32 @@ def _count_grams(batches):
             yield pa.RecordBatch.from_arrays([pa.array([lang] * len(hit)), pa.array(hit), pa.array(counts[hit])], names=["lang", "bucket", "n"])
 
 
+def shares(sizes: dict[str, int], total: int, least: int = LEAST_DOCS) -> dict[str, float]:
+    """Rows to learn from for every language: small ones whole, what they leave is shared by the others."""
+    out, left = {}, float(total)
+    for i, (lang, n) in enumerate(sorted(sizes.items(), key=lambda x: x[1])):
+        even = min(n, left / (len(sizes) - i))
+        left -= even
+        out[lang] = max(even, min(n, least))
+    return out
+
+
 def train(docs: DataFrame, train_docs: int = TRAIN_DOCS) -> tuple[list[str], np.ndarray]:
-    """(languages, log-probabilities: buckets x languages) from at most train_docs labelled rows.
+    """(languages, log-probabilities: buckets x languages) from about train_docs labelled rows.
 
-    Languages share the sample as evenly as their rows allow. What reaches the driver is one
-    number per bucket and language.
+    Languages share the sample as evenly as their rows allow; it is larger only where there are
+    so many languages that LEAST_DOCS of each are more. What reaches the driver is one number
+    per bucket and language.
     """
     rows = docs.filter(F.col("lang").isNotNull() & F.col("text").isNotNull() & ~held_out())
     sizes = rows.groupBy("lang").agg(F.count("*").alias("n")).orderBy("lang").collect()  # a row per language
     if not sizes:
         return [], np.zeros((BUCKETS, 0))
-    each = train_docs // len(sizes)
+    each = shares({r["lang"]: r["n"] for r in sizes}, train_docs)
+    rates = docs.sparkSession.createDataFrame([(r["lang"], each[r["lang"]] / r["n"]) for r in sizes], "lang string, rate double")
     u = F.pmod(F.xxhash64(F.lit("langid"), "doc_id"), F.lit(1 << 30)) / F.lit(float(1 << 30))
-    keep = F.lit(False)
-    for r in sizes:
-        keep = keep | ((F.col("lang") == r["lang"]) & (u < min(1.0, each / r["n"])))
-    sample = rows.filter(keep).select("lang", "text").limit(train_docs * 2).repartition(16)
+    picked = rows.select("lang", "text", u.alias("u")).join(maybe_broadcast(rates, len(sizes), 64), "lang").filter("u < rate").select("lang", "text")
+    sample = picked.limit(2 * int(sum(each.values()) + 1)).repartition(16)
     counts = by_batches(sample, _count_grams, "lang string, bucket long, n long").groupBy("lang", "bucket").agg(F.sum("n").alias("n")).toPandas()
     langs = sorted(counts["lang"].unique())
     table = np.zeros((BUCKETS, len(langs)))

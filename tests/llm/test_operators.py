@@ -245,6 +245,16 @@ def test_language_cases(docs, empty):
     assert language_id.accepted(docs, model).columns == docs.columns
 
 
+def test_language_sample_is_shared_again(spark):
+    skewed = {"en": 5000, "de": 3000} | {f"x{i}": 1 for i in range(396)}
+    got = language_id.shares(skewed, 4000)
+    assert got["en"] == got["de"] == 1802 and all(got[f"x{i}"] == 1 for i in range(396))
+    assert language_id.shares({"a": 9000, "b": 9000}, 4) == {"a": 10, "b": 10}
+    rows = [(i, f"word{i} text", f"tag{i % 30}") for i in range(300)]
+    langs, _ = language_id.train(spark.createDataFrame(rows, "doc_id long, text string, lang string"), 20)
+    assert len(langs) == 30
+
+
 def test_mixture_finds_the_proportions():
     like = np.log(np.array([[0.9, 0.05, 0.05], [0.05, 0.9, 0.05]]))
     share, _ = language_id.infer(like, np.array([300.0, 100.0]))
