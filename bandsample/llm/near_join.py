@@ -271,19 +271,31 @@ def near_join(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int =
 
 
 def distinct_documents(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = N, threshold: float = THRESHOLD) -> DataFrame:
-    """`docs` with one document of each class, the smallest doc_id; rows that repeat its id go too.
+    """`docs` with one document of each class, the smallest doc_id.
 
-    Rows without a doc_id link to nothing and stay.
+    Rows that repeat a doc_id are documents of their own here, in the order of a hash of the
+    text. Rows without a doc_id or a word link to nothing and stay.
     """
-    joined = Staged(near_join(docs, key, text, n, threshold).filter("doc_id is not null"), "classes").df
-    gone = joined.filter("class_id <> doc_id").select("doc_id").distinct()
-    again = joined.groupBy("doc_id").agg(F.count("*").alias("rows")).filter("rows > 1").select("doc_id")
-    out = docs.select(docs[key].cast("long").alias("doc_id"), F.struct(*[docs[c] for c in docs.columns]).alias("row"))
-    n_gone, n_again = gone.count(), again.count()
-    out = out.join(maybe_broadcast(gone, n_gone, 24), "doc_id", "left_anti")
+    own = docs.select(docs[key].cast("long").alias("doc_id"), docs[text].alias("text"), F.struct(*[docs[c] for c in docs.columns]).alias("row"))
+    again = own.filter("doc_id is not null").groupBy("doc_id").agg(F.count("*").alias("rows")).filter("rows > 1").select("doc_id", F.lit(True).alias("again"))
+    again = Staged(again, "again").df
+    n_again = again.count()
+    own = own.withColumn("key", F.col("doc_id"))
     if n_again:
-        again = maybe_broadcast(again, n_again, 24)
-        out = out.join(again, "doc_id", "left_anti").unionByName(out.join(again, "doc_id", "left_semi").dropDuplicates(["doc_id"]))
+        own = own.drop("key").join(maybe_broadcast(again, n_again, 24), "doc_id", "left")
+        own = own.withColumn("key", F.when(F.col("again"), F.xxhash64("doc_id", "text")).otherwise(F.col("doc_id")))
+    joined = Staged(near_join(own, "key", "text", n, threshold).filter("doc_id is not null").select(F.col("doc_id").alias("key"), "class_id"), "classes").df
+    gone = joined.filter("class_id <> key").select("key").distinct()
+    if n_again:
+        ranked = joined.join(own.select("key", "doc_id").distinct(), "key")
+        first = ranked.groupBy("class_id").agg(F.min(F.struct("doc_id", "key"))["key"].alias("first"))
+        gone = joined.join(first, "class_id").filter("key <> first").select("key").distinct()
+    gone = Staged(gone, "gone").df
+    out = own.join(maybe_broadcast(gone, gone.count(), 24), "key", "left_anti")
+    if n_again:
+        alike = F.col("again").isNotNull() & F.coalesce(F.trim(F.translate("text", "\t\n\x0b\x0c\r", "     ")) != "", F.lit(False))
+        one = out.filter(alike).groupBy("key").agg(F.min_by("row", F.xxhash64(F.to_json("row"))).alias("row"))
+        out = out.filter(~alike).select("row").unionByName(one.select("row"))
     return out.select("row.*")
 
 

@@ -152,6 +152,17 @@ def test_near_join_repeated_and_null_ids(docs):
     assert kept.columns == docs.columns and len(ids) == len(set(ids)) and {0, 3, 4, 5, 6, 7}.issubset(ids) and not {1, 2, 8} & set(ids)
 
 
+def test_rows_of_one_id_go_only_as_near_copies(spark):
+    a, b, c = (" ".join(words(80, 800 + i)) for i in range(3))
+    near = " ".join(["other", *a.split()[1:]])
+    rows = [(3, a), (7, b), (7, near), (7, b), (7, b + " "), (9, b), (7, c), (5, c), (7, None), (1, near), (None, a)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    want = Counter([(1, near), (7, b), (5, c), (7, None), (None, a)])
+    for parts in (1, 5):
+        got = Counter((r.doc_id, r.text and r.text.strip()) for r in near_join.distinct_documents(docs.repartition(parts)).collect())
+        assert got == want
+
+
 def test_prefix_is_shortened_to_the_recall():
     d = near_join.prefix_length(0.8, 0.9995)
     assert near_join.recall(0.8, d) >= 0.9995 > near_join.recall(0.8, d + 1)
