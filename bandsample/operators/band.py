@@ -84,9 +84,16 @@ def sample(
     gated = keyed.filter(F.col("u") < high)
     accepted, held = (gated.filter(c) for c in (F.col("u") < low, F.col("u") >= low))
     if mode == "plan":
-        taken = accepted.agg(F.count("*").alias("_l"))
-        rank = F.row_number().over(Window.orderBy("u", "tie"))
-        fill = held.withColumn("_rank", rank).crossJoin(F.broadcast(taken)).filter(F.col("_rank") <= F.lit(k) - F.col("_l")).drop("_rank", "_l")
+        u, rank = F.col("u"), F.row_number().over(Window.orderBy("u", "tie"))
+        taken = F.broadcast(gated.agg(F.count_if(u < low).alias("_l"), F.count("*").alias("_y")))
+        # if a cut failed, all rows below it or the rejected ones are ranked; else none of them are
+        failed = keyed.crossJoin(taken).filter(((u < low) & (F.col("_l") > k)) | ((u >= high) & (F.col("_y") < k)))
+        fixed = failed.withColumn("_rank", rank).filter(F.col("_rank") <= F.when(F.col("_l") > k, k).otherwise(F.lit(k) - F.col("_y")))
+        fill = held.withColumn("_rank", rank).crossJoin(taken).filter(F.col("_rank") <= F.lit(k) - F.col("_l"))
+        accepted = accepted.crossJoin(taken).filter(F.col("_l") <= k)
+        parts = ((accepted, "accept"), (fill.drop("_rank"), "hold"), (fixed.drop("_rank"), "repair"))
+        one, two, three = (part.withColumn("gate", F.lit(gate)) for part, gate in parts)
+        return _finish(one.unionByName(two).unionByName(three), columns, keep)
     else:
         seen = count_gates(keyed, low, high, n)
         fixed = repair(keyed, k, low, high, seen)

@@ -163,3 +163,14 @@ def test_interval_covers(orders):
         r = estimate.interval(estimate.mean(band.sample(orders, k=150, n=1500, ids=IDS, seed=seed), F.col("o_totalprice"), 1500)).first()
         hit += r["low"] <= truth <= r["high"]
     assert hit >= 33
+
+
+def test_plan_mode_repairs_failed_cuts(spark):
+    rows = spark.range(3000)
+    gates = set()
+    for seed in range(5):
+        got = band.sample(rows, 300, ids=["id"], risk=0.45, seed=seed, mode="plan", keep=("gate",)).collect()
+        want = band.sample(rows, 300, ids=["id"], risk=0.45, seed=seed).collect()
+        assert len(got) == 300 and {r.id for r in got} == {r.id for r in want}
+        gates |= {r.gate for r in got}
+    assert "repair" in gates
