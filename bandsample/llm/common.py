@@ -6,6 +6,7 @@ scanning is done on the Arrow buffers of a batch, so no Python object is made pe
 
 from __future__ import annotations
 
+import contextlib
 import ctypes
 import gc
 import tempfile
@@ -28,39 +29,67 @@ MAX_LONG = (1 << 63) - 1
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder named in spark.checkpoint.dir; a fresh one only where it is unset."""
+    """The folder named in spark.checkpoint.dir; a fresh local one where it is unset and all is one process."""
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named
-    known = spark.sparkContext._jsc.sc().getCheckpointDir()
+    context = spark.sparkContext
+    known = context._jsc.sc().getCheckpointDir()
     if known.isDefined():
         return known.get()
-    own = "file://" + tempfile.mkdtemp(prefix="bandsample-")
-    spark.sparkContext.setCheckpointDir(own)
+    if not context._jsc.sc().isLocal():
+        raise RuntimeError("set spark.checkpoint.dir: executors of a cluster share no local folder")
+    own = _OWN.get(context.applicationId)
+    if own is None:
+        own = _OWN[context.applicationId] = "file://" + tempfile.mkdtemp(prefix="bandsample-")
     return own
 
 
+_OWN: dict[str, str] = {}
+
+
+def _staged_root(spark: SparkSession) -> str:
+    return f"{shared_dir(spark)}/staged/{spark.sparkContext.applicationId}"
+
+
+def _delete(spark: SparkSession, name: str) -> None:
+    path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(name)
+    path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+
+
 class Staged:
     """A table written to the shared folder: lineage ends here and any executor can reread it."""
 
+    scopes: list[list[Staged]] = []
+
     def __init__(self, df: DataFrame, name: str = "t"):
         spark = df.sparkSession
-        self.path = f"{shared_dir(spark)}/staged/{name}-{uuid.uuid4().hex}"
+        self.path = f"{_staged_root(spark)}/{name}-{uuid.uuid4().hex}"
         df.write.parquet(self.path)
         self.df = spark.read.schema(df.schema).parquet(self.path)
+        if Staged.scopes:
+            Staged.scopes[-1].append(self)
 
     def drop(self) -> None:
-        spark = self.df.sparkSession
-        jvm = spark.sparkContext._jvm
-        path = jvm.org.apache.hadoop.fs.Path(self.path)
-        path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+        _delete(self.df.sparkSession, self.path)
+
+
+@contextlib.contextmanager
+def scope():
+    """Drops at its end every table staged inside but the list that it yields may keep."""
+    keep: list[Staged] = []
+    Staged.scopes.append([])
+    try:
+        yield keep
+    finally:
+        for table in Staged.scopes.pop():
+            if table not in keep:
+                table.drop()
 
 
 def clear_staged(spark: SparkSession) -> None:
-    """Delete all staged tables of the shared folder, when results made from them are written."""
-    jvm = spark.sparkContext._jvm
-    path = jvm.org.apache.hadoop.fs.Path(f"{shared_dir(spark)}/staged")
-    path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+    """Delete this application's staged tables, when results made from them are written."""
+    _delete(spark, _staged_root(spark))
 
 
 def maybe_broadcast(df: DataFrame, rows: int, row_bytes: int) -> DataFrame:
@@ -68,6 +97,22 @@ def maybe_broadcast(df: DataFrame, rows: int, row_bytes: int) -> DataFrame:
     return F.broadcast(df) if rows * row_bytes <= BROADCAST_BYTES else df
 
 
+def keyed_join(big: DataFrame, small: DataFrame, on: list[str], rows: int, row_bytes: int, total: int, count: str = "n_of_key") -> DataFrame:
+    """Inner join of many rows with a few per key (mostly one), whatever share of them one key has.
+
+    `small` has `rows` rows and in the column `count` the number of big rows of its key, of
+    `total` in all. It is broadcast if it is small. Else the keys of over 1/1000 of the rows,
+    which are fewer than 1000, are joined by broadcast, and the others, of which none is hot, by
+    shuffle.
+    """
+    if rows * row_bytes <= BROADCAST_BYTES:
+        return big.join(F.broadcast(small.drop(count)), on)
+    hot = F.col(count) > total / 1000
+    hottest, others = small.filter(hot).drop(count), small.filter(~hot).drop(count)
+    names = F.broadcast(hottest.select(*on).distinct())
+    return big.join(maybe_broadcast(hottest, hottest.count(), row_bytes), on).unionByName(big.join(names, on, "left_anti").join(others, on))
+
+
 def parquet(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
@@ -77,6 +122,22 @@ def held_out(col: str = "doc_id"):
     return F.coalesce(F.crc32(F.col(col).cast("string").cast("binary")) % 5 == 0, F.lit(True))
 
 
+def labelled(labels: DataFrame, column: str) -> DataFrame:
+    """doc_id and `column` of the labels that may be learned from: one row a document, its highest label."""
+    ours = labels.filter(F.col(column).isNotNull() & F.col("doc_id").isNotNull() & ~held_out())
+    return ours.groupBy("doc_id").agg(F.max(column).cast("int").alias(column))
+
+
+def texts_of(docs: DataFrame, sample: DataFrame, column: str) -> DataFrame:
+    """doc_id, `column` and text of a sample of labelled ids, one row for each that has a document.
+
+    The sample is bounded by a parameter of the caller, hence the broadcast; of rows that
+    repeat an id the first text in order is taken.
+    """
+    found = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).join(F.broadcast(sample), "doc_id")
+    return found.groupBy("doc_id").agg(F.max(column).alias(column), F.min("text").alias("text"))
+
+
 def by_batches(df: DataFrame, run, schema: str) -> DataFrame:
     """df.mapInArrow with batches bounded in bytes too, so that long texts do not pile up in a task."""
     df.sparkSession.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH_BYTES))

@@ -15,6 +15,7 @@ from __future__ import annotations
 import hashlib
 import struct
 import zlib
+from collections import Counter
 from collections.abc import Iterator
 from typing import NamedTuple
 
@@ -183,7 +184,7 @@ def parse(data: bytes | None) -> Media:
     codecs: dict[int, str] = {}
     steps: dict[int, int] = {}
     scale, duration, root, stamp, cluster, track = 1_000_000, 0.0, 0, 0, 0, 0
-    group, cue_time, cue_track = -1, 0, 0
+    block, referenced, cue_time, cue_track = 0, False, 0, 0  # block: the first packet of the group
     error = None
     data = bytes(data or b"")
     try:
@@ -194,14 +195,15 @@ def parse(data: bytes | None) -> Media:
                     raise Broken("block header cut off")
                 when, flags = struct.unpack_from(">hB", data, p)
                 lace = flags >> 1 & 3
-                key = bool(flags & 0x80) if kind == SIMPLE_BLOCK else True
+                key = bool(flags & 0x80) if kind == SIMPLE_BLOCK else not referenced
                 base, step = (stamp + when) * scale, steps.get(number, 0)
                 for i, (start, size) in enumerate(unlace(data, p + 3, b, lace)):
                     packets.append(Packet(number, base + i * step, start, size, key, LACING[lace], at, cluster))
-                group = len(packets) if kind == BLOCK else -1
-            elif kind == REFERENCE_BLOCK and group == len(packets):
-                last = packets[-1].block_offset
-                packets[:] = [p._replace(keyframe=False) if p.block_offset == last else p for p in packets]
+            elif kind == BLOCK_GROUP:
+                block, referenced = len(packets), False
+            elif kind == REFERENCE_BLOCK and not referenced:
+                referenced = True
+                packets[block:] = [p._replace(keyframe=False) for p in packets[block:]]
             elif kind == SEGMENT:
                 root = a
             elif kind == CLUSTER:
@@ -348,10 +350,11 @@ def payload_of(text: str | None) -> tuple[int, bytes]:
 def features(media: Media, payload: bytes) -> str:
     """A description of the stored form: packets by lacing, index, length and sample statistics."""
     x = np.frombuffer(payload, np.uint8).astype(np.int64)
-    by = {k: sum(p.lacing == k for p in media.packets) for k in LACING}
-    found = sum(c[2] in set(media.clusters) for c in media.cues)
+    by = Counter(p.lacing for p in media.packets)
+    clusters = set(media.clusters)
+    found = sum(c[2] in clusters for c in media.cues)
     return ";".join((
-        media.codecs.get(1, "?"), f"packets={len(media.packets)}", *(f"{k}={v}" for k, v in by.items()), f"clusters={len(media.clusters)}", f"cues={found}",
+        media.codecs.get(1, "?"), f"packets={len(media.packets)}", *(f"{k}={by[k]}" for k in LACING), f"clusters={len(media.clusters)}", f"cues={found}",
         f"ms={media.duration_ns // 1_000_000}", f"sum={x.sum()}", f"steps={np.abs(np.diff(x)).sum()}", f"peak={x.max(initial=0)}",
     ))
 
