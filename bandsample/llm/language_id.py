@@ -33,13 +33,14 @@ BUCKETS = 1 << 15
 PENALTY = 4.0
 STEPS = 25
 RUN = 24
+_LETTERS = regex.compile(r"\p{L}[\p{L}\p{M}]{0,%d}" % (RUN - 1))
 #: Distinct runs whose likelihoods a task keeps between batches.
 MEMORY = 200_000
 
 
 def letters(text: str) -> list[str]:
-    """Runs of letters and marks, lower-cased, in parts of at most RUN."""
-    return regex.findall(r"[\p{L}\p{M}]{1,24}", text.lower())
+    """Runs of letters and their marks, lower-cased, in parts of at most RUN; marks alone are none."""
+    return _LETTERS.findall(text.lower())
 
 
 def run_grams(runs: list[str]) -> tuple[np.ndarray, np.ndarray]:
@@ -96,9 +97,11 @@ def train(docs: DataFrame, train_docs: int = TRAIN_DOCS) -> tuple[list[str], np.
         return [], np.zeros((BUCKETS, 0))
     each = shares({r["lang"]: r["n"] for r in sizes}, train_docs)
     rates = docs.sparkSession.createDataFrame([(r["lang"], each[r["lang"]] / r["n"]) for r in sizes], "lang string, rate double")
-    u = F.pmod(F.xxhash64(F.lit("langid"), "doc_id"), F.lit(1 << 30)) / F.lit(float(1 << 30))
-    picked = rows.select("lang", "text", u.alias("u")).join(maybe_broadcast(rates, len(sizes), 64), "lang").filter("u < rate").select("lang", "text")
-    sample = picked.limit(2 * int(sum(each.values()) + 1)).repartition(16)
+    # drawn by a hash of id and text, rows that repeat both once: no run draws others, none draws more
+    mark = F.xxhash64(F.lit("langid"), "doc_id", "text")
+    u = F.pmod("mark", F.lit(1 << 30)) / F.lit(float(1 << 30))
+    picked = rows.select("lang", "text", mark.alias("mark")).join(maybe_broadcast(rates, len(sizes), 64), "lang").filter(u < F.col("rate"))
+    sample = picked.dropDuplicates(["lang", "mark"]).select("lang", "text").repartition(16)
     counts = by_batches(sample, _count_grams, "lang string, bucket long, n long").groupBy("lang", "bucket").agg(F.sum("n").alias("n")).toPandas()
     langs = sorted(counts["lang"].unique())
     table = np.zeros((BUCKETS, len(langs)))
