@@ -1,17 +1,19 @@
 """Quality rules: a linear-chain conditional random field over the lines of a text.
 
-Every line gets a label, content or boilerplate, by Viterbi decoding; the share of characters
+Every line gets a label, content or boilerplate, by Viterbi decoding; the share of bytes
 in content lines decides whether the text is kept. The field has a weight per label and line
 feature and a weight per pair of neighbouring labels. It is trained by maximum likelihood on
 lines of a bounded sample of labelled documents: lines of good documents start as content,
 lines of bad ones as boilerplate, and bad documents' lines are decoded and learned again once.
+All lines of a sampled document are read.
 
 Base rules come first: a text of fewer than 10 words, or with over 20% of its words in 5-word
 windows that repeat, fails whatever its lines are.
 
 Defined cases: null and empty texts have no words, fail the base rules and have share 0; lines
-without a word have no label; without labelled documents every line is content; repeated rows
-get equal results; an empty table gives an empty result; other columns are not read.
+without a word have no label; without labelled documents every line is content; of several
+labels of a document the highest counts, of several texts the first in order; repeated rows get
+equal results; an empty table gives an empty result; other columns are not read.
 """
 
 from __future__ import annotations
@@ -23,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from bandsample.llm.common import _BYTE, _span_hash, by_batches, held_out, parquet, pieces, windows, Words
+from bandsample.llm.common import _BYTE, _span_hash, by_batches, labelled, parquet, pieces, texts_of, windows, Words
 from bandsample.llm.toxicity import minimise
 
 TRAIN_DOCS = 3000
@@ -240,12 +242,11 @@ def fit(rows: list[tuple[int, np.ndarray]]) -> Model:
 
 def train(docs: DataFrame, labels: DataFrame, rows: int = TRAIN_DOCS) -> Model:
     """Fit on at most about `rows` documents labelled for quality, outside the held-out fold."""
-    ours = labels.filter(F.col("quality").isNotNull() & F.col("doc_id").isNotNull() & ~held_out()).select("doc_id", "quality")
+    ours = labelled(labels, "quality")
     sizes = {r["quality"]: r["n"] for r in ours.groupBy("quality").agg(F.count("*").alias("n")).collect()}  # two rows
     u = F.pmod(F.xxhash64(F.lit("quality"), "doc_id"), F.lit(1 << 30)) / F.lit(float(1 << 30))
     rate = F.when(F.col("quality") == 1, min(1.0, rows / 2 / max(sizes.get(1, 0), 1))).otherwise(min(1.0, rows / 2 / max(sizes.get(0, 0), 1)))
-    sample = ours.filter(u < rate).dropDuplicates(["doc_id"]).limit(rows * 2)
-    texts = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).join(F.broadcast(sample), "doc_id").select("quality", "text")
+    texts = texts_of(docs, ours.filter(u < rate), "quality")
     found = by_batches(texts, _line_rows, "quality int, x array<double>").toArrow()
     return fit([(q.as_py(), np.array(x.as_py()).reshape(-1, len(FEATURES))) for q, x in zip(found.column("quality"), found.column("x"))])
 
