@@ -5,11 +5,13 @@ text at all. Each is scaled by the log ratio of its smoothed frequency in toxic
 training texts; a logistic regression with L2 penalty is fitted on the scaled features, and its
 intercept is moved from the balanced sample to the share of toxic rows among all labels.
 
-The fit reads at most `TRAIN_ROWS` labelled rows, half of them toxic where there are as many;
-scoring reads every whole text.
+The fit reads about `TRAIN_ROWS` labelled rows, half of them toxic where there are as many, and of
+these the first in the order of a hash whose features are `TRAIN_FEATURES` at most; it runs in
+one task. Scoring reads every whole text.
 
 Defined cases: null and empty texts get the intercept's score; labels of null doc_ids, of the
-held-out fold or without a document are not used; with labels of one kind only, or none, the
+held-out fold or without a document are not used; of several labels of a document the highest
+counts, of several texts the first in order; with labels of one kind only, or none, the
 score is the smoothed share of toxic labels; repeated rows get equal scores; words beyond 24
 letters are read in parts of 24; an empty table gives an empty result; other columns are not
 read.
@@ -25,9 +27,11 @@ import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from bandsample.llm.common import by_batches, held_out, mix, parquet
+from bandsample.llm.common import Staged, by_batches, held_out, labelled, mix, parquet, texts_of, tidy
 
 TRAIN_ROWS = 5000
+#: Features of all rows that are learned from, half of them of toxic rows.
+TRAIN_FEATURES = 12_000_000
 BUCKETS = 1 << 20
 LENGTHS = (4, 6, 8)
 L2 = 0.02
@@ -94,7 +98,8 @@ def _features(batches):
         ids = [take(t or "") for t in batch.column("text").to_pylist()]
         off = np.concatenate(([0], np.cumsum([len(i) for i in ids]))).astype(np.int32)
         flat = np.concatenate(ids) if ids else np.zeros(0, np.int32)
-        yield pa.RecordBatch.from_arrays([batch.column("toxic"), pa.ListArray.from_arrays(pa.array(off), pa.array(flat))], names=["toxic", "ids"])
+        lists = pa.ListArray.from_arrays(pa.array(off), pa.array(flat))
+        yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("toxic"), pa.array(np.diff(off)), lists], names=["doc_id", "toxic", "n", "ids"])
 
 
 def minimise(value_and_slope, x: np.ndarray, steps: int = 60, memory: int = 8) -> np.ndarray:
@@ -165,20 +170,59 @@ def fit(ids: np.ndarray, bounds: np.ndarray, y: np.ndarray, prior: float) -> Mod
     return Model(weights, float(w[-1] + np.log(prior / (1 - prior)) - np.log(share / (1 - share))))
 
 
-def train(docs: DataFrame, labels: DataFrame, rows: int = TRAIN_ROWS) -> Model:
-    """Fit on at most about `rows` labelled documents outside the held-out fold."""
-    ours = labels.filter(F.col("toxic").isNotNull() & F.col("doc_id").isNotNull() & ~held_out()).select("doc_id", "toxic")
+def _fit_task(prior: float):
+    """All rows of the sample in one task, its weights out: (bucket, weight), the intercept at -1."""
+
+    def run(batches):
+        parts = [(b.column("ids"), b.column("toxic").to_numpy()) for b in batches if b.num_rows]
+        ids = np.concatenate([p.flatten().to_numpy() for p, _ in parts]) if parts else np.zeros(0, np.int32)
+        sizes = np.concatenate([np.diff(p.offsets.to_numpy()) for p, _ in parts]) if parts else np.zeros(0, np.int64)
+        y = np.concatenate([t for _, t in parts]).astype(float) if parts else np.zeros(0)
+        parts.clear()
+        weights, intercept = fit(ids, np.concatenate(([0], np.cumsum(sizes))), y, prior)
+        used = np.flatnonzero(weights)
+        yield pa.RecordBatch.from_arrays([pa.array(np.append(used, -1)), pa.array(np.append(weights[used], intercept))], names=["bucket", "weight"])
+        tidy()
+
+    return run
+
+
+def within(sizes: list[tuple[int, int, int]], most: int) -> list[int]:
+    """The ids of (order, id, n) rows that come first in the order and have at most `most` together."""
+    sizes = sorted(sizes)
+    upto = np.cumsum([n for _, _, n in sizes])
+    return [i for (_, i, _), end in zip(sizes, upto) if end <= most]
+
+
+def train(docs: DataFrame, labels: DataFrame, rows: int = TRAIN_ROWS, most: int = TRAIN_FEATURES) -> Model:
+    """Fit on about `rows` labelled documents outside the held-out fold, with at most `most` features.
+
+    The fit is one task over the staged features; the driver gets a number per row of the
+    sample and the weights, at most BUCKETS.
+    """
+    ours = labelled(labels, "toxic")
     sizes = {r["toxic"]: r["n"] for r in ours.groupBy("toxic").agg(F.count("*").alias("n")).collect()}  # two rows
     n1, n0 = sizes.get(1, 0), sizes.get(0, 0)
-    u = F.pmod(F.xxhash64(F.lit("toxicity"), "doc_id"), F.lit(1 << 30)) / F.lit(float(1 << 30))
+    mark = F.pmod(F.xxhash64(F.lit("toxicity"), "doc_id"), F.lit(1 << 30))
+    u = mark / F.lit(float(1 << 30))
     rate = F.when(F.col("toxic") == 1, min(1.0, rows / 2 / max(n1, 1))).otherwise(min(1.0, rows / 2 / max(n0, 1)))
-    sample = ours.filter(u < rate).dropDuplicates(["doc_id"]).limit(rows * 2)
-    texts = docs.select("doc_id", "text").join(F.broadcast(sample), "doc_id").select("toxic", "text")
-    found = by_batches(texts, _features, "toxic int, ids array<int>").toArrow().combine_chunks()
-    lists = found.column("ids").combine_chunks()
-    lists = lists if isinstance(lists, pa.Array) else pa.concat_arrays(lists.chunks)
-    off = lists.offsets.to_numpy()
-    return fit(lists.flatten().to_numpy(), off - off[0], found.column("toxic").to_numpy().astype(float), (n1 + 0.5) / (n1 + n0 + 1))
+    found = texts_of(docs, ours.filter(u < rate), "toxic")
+    found = Staged(by_batches(found, _features, f"doc_id {dict(found.dtypes)['doc_id']}, toxic int, n int, ids array<int>"), "features")
+    listed = found.df.select("toxic", mark.alias("mark"), "doc_id", "n").collect()  # a row per sampled document
+    kept = found.df
+    if sum(r["n"] for r in listed) > most:
+        chosen = [i for label in (0, 1) for i in within([(r["mark"], r["doc_id"], r["n"]) for r in listed if r["toxic"] == label], most // 2)]
+        names = docs.sparkSession.createDataFrame([(i,) for i in chosen], f"doc_id {dict(found.df.dtypes)['doc_id']}")
+        kept = kept.join(F.broadcast(names), "doc_id", "left_semi")
+    prior = (n1 + 0.5) / (n1 + n0 + 1)
+    ordered = kept.select("doc_id", "toxic", "ids").coalesce(1).sortWithinPartitions("doc_id").select("toxic", "ids")
+    fitted = by_batches(ordered, _fit_task(prior), "bucket long, weight double").toArrow()
+    found.drop()
+    bucket, weight = fitted.column("bucket").to_numpy(), fitted.column("weight").to_numpy()
+    weights = np.zeros(BUCKETS)
+    weights[bucket[bucket >= 0]] = weight[bucket >= 0]
+    intercept = float(weight[bucket < 0][0]) if (bucket < 0).any() else float(np.log(prior / (1 - prior)))
+    return Model(weights, intercept)
 
 
 def score(docs: DataFrame, model: Model) -> DataFrame:
