@@ -250,6 +250,8 @@ def test_language_cases(docs, empty):
     model = language_id.train(docs)
     rows = {(r.doc_id, r.lang_pred): r for r in language_id.identify(docs, model).collect()}
     assert ("und" in {p for d, p in rows if d == 4}) and ("und" in {p for d, p in rows if d == 13})
+    marks = docs.limit(1).withColumn("text", F.lit("\u0301\u0301 12"))
+    assert [(r.lang_pred, r.score) for r in language_id.identify(marks, model).collect()] == [("und", 0.0)]
     assert language_id.identify(empty, language_id.train(empty)).count() == 0
     none = language_id.train(docs.withColumn("lang", F.lit(None).cast("string")))
     assert {r.lang_pred for r in language_id.identify(docs, none).collect()} == {"und"}
@@ -512,23 +514,71 @@ def test_line_quality_separates_labels(spark):
 URLS = ["http://a.Example.com/en/7?x", "https://example.com/en/8", "http://com/en/", "http://xcom/en/", "http://my.de.net/de/8", "https://www.example.net/de/81#t", "ftp://x.org/es/?q", "no scheme", None, "", "http://", "http://a.org", "http://b.net/x?utm_source=feed", "http://ads.shop.xyz/", "http://u.xyz/login", "http://e.com:80/en/", "http://q.xyz/a://b/en/", "http://x.xyz/CASINO", "http://x.xyz/casino/"]
 
 
-def test_url_rules_equal_every_rule_on_every_url(spark):
-    pages = spark.createDataFrame([(i, u, "h", "r") for i, u in enumerate(URLS)], "page_id long, url string, host string, rule string")
+LOWER = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
+
+
+def plain_verdict(url, path_rules, others):
+    """(host, path, rule, verdict) from every rule on the URL; `others` as (name, Python pattern)."""
+    m = re.match(r"(?s).*?://([^/?#]*)([^?#]*)((?:\?[^#]*)?)", url or "")
+    host, path, query = (m[1].translate(LOWER), m[2], m[3]) if m else ("", "", "")
+    fits = [(len(h + p), h + p, v) for h, p, v in path_rules if (host == h or host.endswith("." + h)) and path.startswith(p)]
+    if fits:
+        return host, path, *max(fits)[1:]
+    subject = (host + path + query).translate(LOWER)
+    return host, path, None, "block" if any(re.search(p, subject) for _, p in others) else "allow"
+
+
+def others_of(rules):
+    return [(r[0], r[2].replace("\\z", "\\Z")) for r in rules if not r[5]]
+
+
+def random_urls(n):
+    rng = np.random.default_rng(11)
+    hosts = ["a.example.com", "Xcasino.org", "shop.casino.net", "example.net", "ads1.b.org", "c.com", "CASINO.biz", "d.info"]
+    parts = ["en", "7", "EN", "Xcasino", "casino", "wp-login", "Login", "tag", "tags", "x", "page", "cart", "de", "8x", "search", "calendar", "week", "shopping-cart"]
+    out = ["http://a.com/Xcasino/", "http://a.info/xCASINO/", "http://a.info/CASINO"]
+    for _ in range(n):
+        path = "".join("/" + parts[i] for i in rng.integers(0, len(parts), int(rng.integers(0, 5))))
+        query = ["", "?q=1", "?UTM_source=feed", "?a=b&print=1", "?xprint=1", "#f", "?PHPSESSID=ab1"][int(rng.integers(7))]
+        out.append(["http://", "ftp://", ""][int(rng.integers(3)) if rng.random() < 0.2 else 0] + hosts[int(rng.integers(len(hosts)))] + path + query)
+    return out
+
+
+@pytest.mark.parametrize("most", [None, 1000])  # rules in a map, rules by joins
+def test_url_rules_equal_every_rule_on_every_url(spark, monkeypatch, most):
+    urls = URLS + random_urls(600)
+    if most:
+        monkeypatch.setattr(url_rules.common, "BROADCAST_BYTES", most)
+    pages = spark.createDataFrame([(i, u, "h", "r") for i, u in enumerate(urls)], "page_id long, url string, host string, rule string")
     got = {r.page_id: r for r in url_rules.judge(spark, pages).collect()}
-    lower = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
-    for i, u in enumerate(URLS):
-        m = re.match(r"(?s).*?://([^/?#]*)([^?#]*)((?:\?[^#]*)?)", u or "")
-        host, path, query = (m[1].translate(lower), m[2], m[3].translate(lower)) if m else ("", "", "")
-        fits = [(len(h + p), h + p, v) for h, p, v in url_rules.PATH_RULES if (host == h or host.endswith("." + h)) and path.startswith(p)]
-        rule, verdict = max(fits)[1:] if fits else (None, None)
-        if not fits:
-            verdict = "block" if any(re.search(p, host + path + query) for _, p, _ in url_rules.PATTERN_RULES) else "allow"
-        assert (got[i].host, got[i].path, got[i].rule, got[i].verdict) == (host, path, rule, verdict), u
+    others = others_of(url_rules.default_rules())
+    for i, u in enumerate(urls):
+        assert (got[i].host, got[i].path, got[i].rule, got[i].verdict) == plain_verdict(u, url_rules.PATH_RULES, others), u
     assert url_rules.judge(spark, pages.limit(0)).count() == 0
 
 
+def test_url_rules_from_a_table_of_many(spark, monkeypatch):
+    rules = [url_rules.path_rule(f"Host{i}.com", f"/P{i % 7}/x", "block") for i in range(300)] + [url_rules.path_rule("host5.com", "", "allow"), url_rules.wildcard_rule("w", "/a*b^")]
+    urls = [f"http://s.host{i}.com/P{i % 7}/xyz" for i in range(0, 300, 3)] + ["http://host5.com", "http://host5.computer/", "http://z.org/A--B", "http://z.org/ab2", "http://host8.com/p1/x"]
+    pages = spark.createDataFrame(list(enumerate(urls)), "page_id long, url string")
+    path_rules = [(f"host{i}.com", f"/P{i % 7}/x", "block") for i in range(300)] + [("host5.com", "", "allow")]
+    for most in (1 << 25, 2000):
+        monkeypatch.setattr(url_rules.common, "BROADCAST_BYTES", most)
+        got = {r.page_id: r for r in url_rules.judge(spark, pages, rules=spark.createDataFrame(rules, url_rules.RULE_SCHEMA)).collect()}
+        for i, u in enumerate(urls):
+            host, path, rule, verdict = plain_verdict(u, path_rules, others_of(rules))
+            assert (got[i].host, got[i].path, (got[i].rule or "").lower() or None, got[i].verdict) == (host, path, rule and rule.lower(), verdict), u
+    with pytest.raises(ValueError):
+        url_rules.path_rule("a.com", "en", "block")
+
+
+def test_wildcard_lines_have_sure_tokens_only():
+    sure = {line: url_rules.wildcard_rule("n", line)[4] for line in ("^casino^", "casino", "/tag/*/page/", "/a*b^", "x=1^y", "/search?q=")}
+    assert sure == {"^casino^": ["casino"], "casino": [], "/tag/*/page/": ["tag", "page"], "/a*b^": [], "x=1^y": ["1"], "/search?q=": ["search", "q"]}
+
+
 def test_url_index_uses_the_rarest_token(spark):
     pages = spark.createDataFrame([(i, f"http://common.xyz/{i}") for i in range(9)] + [(10, "http://common.xyz/rare/")], "page_id long, url string")
     rules = spark.createDataFrame([url_rules.path_rule("common.xyz", "/rare/", "block"), ("free", "block", "q", 0, [], False)], url_rules.RULE_SCHEMA)
     urls = pages.withColumn("tokens", url_rules.url_tokens(F.col("url")))
-    assert {r.rule: r.token for r in url_rules.rule_index(urls, rules).collect()} == {"common.xyz/rare/": "rare", "free": ""}
+    assert {r.rule: r.token for r in url_rules.rule_index(urls, rules, 2).collect()} == {"common.xyz/rare/": "rare", "free": ""}
