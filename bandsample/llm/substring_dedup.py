@@ -4,11 +4,14 @@ Level 1 hashes windows of half the target length. Of these only anchors enter th
 smallest hash among the half-windows inside each full window. A full window that repeats
 carries its anchor with it, so a full window whose anchor is in one document only cannot
 repeat and is not extended. Level 2 hashes the full windows over surviving anchors and keeps,
-for each, the smallest doc_id that has it; `longest_repeats` goes on doubling until no window
-survives. Words are removed where a window's content also starts in a smaller doc_id, judged
-on the input. Documents of equal words are folded to the one of smallest doc_id first.
+for each, the smallest doc_id that has it. Words are removed where a window's content also
+starts in a smaller doc_id, judged on the input; removal needs no longer windows, because they
+are covered by those of the target length. `longest_repeats` goes on: windows that survive are
+joined with their neighbours to windows of twice the length, until none survives. Documents of
+equal words are folded to the one of smallest doc_id first.
 
-Window identity is a pair of 64-bit hashes of the words' bytes.
+Window identity is a pair of 64-bit hashes of the words' bytes. A hash that many rows have is
+joined by broadcast, as are all hashes where they are few.
 
 Defined cases: a null or empty text has no words; texts shorter than a window lose nothing;
 rows that repeat a doc_id never remove each other's words; a null doc_id counts as larger than
@@ -24,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from bandsample.llm.common import by_batches, MAX_LONG, maybe_broadcast, parquet, pieces, signed, Staged, tidy, windows, Words
+from bandsample.llm.common import by_batches, keyed_join, MAX_LONG, maybe_broadcast, parquet, pieces, signed, Staged, tidy, windows, Words
 
 WINDOW = 50
 EMPTY = hashlib.sha256(b"").digest()
@@ -164,38 +167,59 @@ def _with_places(docs: DataFrame, places: DataFrame, rows: int) -> DataFrame:
     return docs.join(ids, ["ord", "row_key"], "left_semi").dropDuplicates(["ord", "row_key"]).join(places, ["ord", "row_key"])
 
 
+def repeating(rows: DataFrame, by: list[str]) -> DataFrame:
+    """by, low, n_of_key of the hashes that more than one document has, staged."""
+    seen = rows.groupBy(*by).agg(F.min("ord").alias("low"), F.max("ord").alias("high"), F.count("*").alias("n_of_key"))
+    return Staged(seen.filter("low < high").drop("high"), "repeating").df
+
+
+def surviving(rows: DataFrame, by: list[str]) -> DataFrame:
+    """The rows whose hash repeats, with the smallest document that has it (`low`)."""
+    again = repeating(rows, by)
+    return keyed_join(rows, again, by, again.count(), 64, rows.count())
+
+
 def repeated(docs: DataFrame, k: int = WINDOW) -> tuple[DataFrame, DataFrame]:
-    """(per document: words, digest, smallest doc of the same words), (ord, row_key, at: bad windows).
+    """(per document: words, digest, whether its words are a copy's), (h1, h2, ord, row_key, at, low: repeated windows).
 
     `docs` has the columns of `_identify`.
     """
     digest = Staged(by_batches(docs, _digest, "doc_id long, ord long, row_key long, n_words long, sha binary"), "digest").df
-    same = digest.groupBy("sha").agg(F.min("ord").alias("low"), F.max("ord").alias("high")).filter("low < high")
-    copies = Staged(digest.filter(F.col("n_words") >= k).join(same, "sha").filter("ord > low").select("ord", "row_key").distinct(), "copies").df
+    same = repeating(digest.filter(F.col("n_words") >= k), ["sha"])
+    copies = keyed_join(digest.filter(F.col("n_words") >= k), same, ["sha"], same.count(), 80, digest.count())
+    copies = Staged(copies.filter("ord > low").select("ord", "row_key").distinct(), "copies").df
     n_copies = copies.count()
     found = by_batches(docs.select("ord", "row_key", "text"), _anchor_rows(k), "h long, ord long, row_key long, at int")
     found = found.join(maybe_broadcast(copies, n_copies, 48), ["ord", "row_key"], "left_anti")
     found = Staged(found, "anchors")
-    shared = found.df.groupBy("h").agg(F.min("ord").alias("low"), F.max("ord").alias("high")).filter("low < high").select("h")
-    places = found.df.join(shared, "h").groupBy("ord", "row_key").agg(F.collect_set("at").alias("at"))
+    places = surviving(found.df, ["h"]).groupBy("ord", "row_key").agg(F.collect_set("at").alias("at"))
     places = Staged(places, "places")
     found.drop()
     n_places = places.df.count()
     level = by_batches(_with_places(docs.select("ord", "row_key", "text"), places.df, n_places), _window_rows(k), "h1 long, h2 long, ord long, row_key long, at int")
-    level = Staged(level, "windows")
-    first = level.df.groupBy("h1", "h2").agg(F.min("ord").alias("low"), F.max("ord").alias("high")).filter("low < high").select("h1", "h2", "low")
-    bad = level.df.join(first, ["h1", "h2"]).filter("ord > low").groupBy("ord", "row_key").agg(F.collect_set("at").alias("at"))
-    bad = Staged(bad, "bad").df
-    level.drop()
-    places.drop()
-    marked = digest.join(copies.withColumn("copy", F.lit(True)), ["ord", "row_key"], "left")
-    return marked, bad
+    level = Staged(level, "windows").df
+    marked = digest.join(maybe_broadcast(copies.withColumn("copy", F.lit(True)), n_copies, 48), ["ord", "row_key"], "left")
+    return marked, surviving(level, ["h1", "h2"])
+
+
+def doubled(survivors: DataFrame, k: int) -> DataFrame:
+    """The repeated windows of 2k words: two survivors of k words in a row, whose pair repeats.
+
+    Reads survivors alone. A window's hashes are those of its halves hashed together.
+    """
+    left = survivors.select("h1", "h2", "ord", "row_key", "at")
+    right = survivors.select(F.col("h1").alias("r1"), F.col("h2").alias("r2"), "ord", "row_key", (F.col("at") - k).alias("at"))
+    both = left.join(right, ["ord", "row_key", "at"])
+    pairs = both.select(F.xxhash64(F.lit(1), "h1", "r1").alias("h1"), F.xxhash64(F.lit(2), "h2", "r2").alias("h2"), "ord", "row_key", "at")
+    pairs = Staged(pairs, "pairs").df
+    return surviving(pairs, ["h1", "h2"])
 
 
 def dedup(docs: DataFrame, key: str = "doc_id", text: str = "text", k: int = WINDOW) -> DataFrame:
     """doc_id, ord, row_key, n_words, n_removed, sha (of the kept words), kept (null: text unchanged)."""
     own = _identify(docs, key, text)
-    marked, bad = repeated(own, k)
+    marked, survivors = repeated(own, k)
+    bad = Staged(survivors.filter("ord > low").groupBy("ord", "row_key").agg(F.collect_set("at").alias("at")), "bad").df
     n_bad = bad.count()
     cut = by_batches(_with_places(own.select("ord", "row_key", "text"), bad, n_bad), _cut(k), "ord long, row_key long, n_removed long, sha binary, kept string")
     cut = cut.select("ord", "row_key", F.col("n_removed").alias("cut_words"), F.col("sha").alias("cut_sha"), "kept")
@@ -222,17 +246,32 @@ def deduped_text(docs: DataFrame, key: str = "doc_id", text: str = "text", k: in
     return joined.select(*own, F.coalesce("n_removed", F.lit(0)).alias("n_removed"))
 
 
-def longest_repeats(docs: DataFrame, key: str = "doc_id", text: str = "text", k: int = WINDOW, limit: int = 1 << 20) -> list[tuple[int, int]]:
-    """(window length, documents with a repeated window) for k, 2k, 4k ... until none survives."""
-    own, out = _identify(docs, key, text), []
-    while k <= limit:
-        marked, bad = repeated(own, k)
-        n = bad.count() + marked.filter("copy").count()
-        if not n:
-            break
-        out.append((k, n))
-        k *= 2
-    return out
+def longest_repeats(docs: DataFrame, key: str = "doc_id", text: str = "text", k: int = WINDOW) -> DataFrame:
+    """doc_id, ord, row_key, longest: the greatest of k, 2k, 4k ... at which a window of the row's text
+    repeats in another document, 0 if none does. Doubles until no window survives.
+
+    Documents of equal words, which `repeated` folds, have windows of all lengths up to their own.
+    """
+    own = _identify(docs, key, text)
+    marked, survivors = repeated(own, k)
+    marked = Staged(marked, "marked").df
+    survivors, length, levels = Staged(survivors, "survivors"), k, None
+    while survivors.df.count():
+        here = survivors.df.select("ord", "row_key", F.lit(length).cast("long").alias("longest")).distinct()
+        here = Staged(here, "level").df
+        levels = here if levels is None else levels.unionByName(here)
+        after = Staged(doubled(survivors.df, length), "survivors")
+        survivors.drop()
+        survivors, length = after, 2 * length
+    same = repeating(marked.filter(F.col("n_words") >= k), ["sha"]).select("sha", F.lit(True).alias("whole"))
+    out = marked.join(same, "sha", "left")
+    if levels is not None:
+        out = out.join(levels.groupBy("ord", "row_key").agg(F.max("longest").alias("longest")), ["ord", "row_key"], "left")
+    else:
+        out = out.withColumn("longest", F.lit(0).cast("long"))
+    whole = F.lit(k) * F.pow(F.lit(2.0), F.floor(F.log2(F.col("n_words") / k) + F.lit(1e-9)))
+    longest = F.when(F.col("whole"), whole.cast("long")).otherwise(F.coalesce("longest", F.lit(0)))
+    return out.select("doc_id", "ord", "row_key", longest.alias("longest"))
 
 
 def op6(spark: SparkSession, sf_dir: str) -> DataFrame:
