@@ -383,7 +383,51 @@ def test_substring_dedup_random(spark):
     assert got == plain_dedup(list(enumerate(texts)))
     cut = {r.doc_id: r for r in substring_dedup.deduped_text(docs).collect()}
     assert Counter(hashlib.sha256(" ".join(WORD.findall(r.text)).encode()).hexdigest() for r in cut.values()) == Counter(x[2] for x in got.elements())
-    assert [k for k, _ in substring_dedup.longest_repeats(docs)][:1] == [50]
+    longest = {r.doc_id: r.longest for r in substring_dedup.longest_repeats(docs).collect()}
+    assert longest == plain_longest(texts) and {0, 50, 100} <= set(longest.values())
+
+
+def plain_longest(texts, k=50):
+    split, out = [WORD.findall(t or "") for t in texts], dict.fromkeys(range(len(texts)), 0)
+    while k <= max(map(len, split)):
+        has = {}
+        for i, w in enumerate(split):
+            for a in range(len(w) - k + 1):
+                has.setdefault(tuple(w[a : a + k]), set()).add(i)
+        for ids in has.values():
+            if len(ids) > 1:
+                out |= dict.fromkeys(ids, k)
+        k *= 2
+    return out
+
+
+def test_doubling_reads_survivors_only(spark, monkeypatch):
+    base, other = words(400, 61), words(130, 62)
+    texts = [" ".join(base), " ".join([*words(7, 63), *base[:230]]), " ".join(other), " ".join([*other[:120], "end"]), " ".join(words(300, 64))]
+    docs, seen, real = table(spark, texts), [], substring_dedup.doubled
+
+    def watched(survivors, k):
+        seen.append((k, {(r.ord, r.at) for r in survivors.collect()}))
+        return real(survivors, k)
+
+    monkeypatch.setattr(substring_dedup, "doubled", watched)
+    longest = {r.doc_id: r.longest for r in substring_dedup.longest_repeats(docs).collect()}
+    assert longest == {0: 200, 1: 200, 2: 100, 3: 100, 4: 0}
+    assert [k for k, _ in seen] == [50, 100, 200]
+    for k, rows in seen:  # exactly the windows of k words that two documents have
+        assert rows == {(0, a) for a in range(230 - k + 1)} | {(1, a + 7) for a in range(230 - k + 1)} | {(d, a) for d in (2, 3) for a in range(120 - k + 1)}
+
+
+@pytest.mark.parametrize("hot", [False, True])
+def test_substring_dedup_with_hot_windows(spark, monkeypatch, hot):
+    if hot:  # all joins by key, the hot keys apart
+        monkeypatch.setattr(substring_dedup.maybe_broadcast.__globals__["F"], "broadcast", lambda df: df)
+        monkeypatch.setitem(substring_dedup.maybe_broadcast.__globals__, "BROADCAST_BYTES", 100)
+    common_part = words(60, 71)
+    texts = [" ".join([*words(20 + i, 200 + i), *common_part, *words(9, 300 + i)]) for i in range(120)] + [" ".join(common_part)] * 30
+    docs = table(spark, texts)
+    got = Counter((r.n_words, r.n_removed, bytes(r.sha).hex()) for r in substring_dedup.dedup(docs).collect())
+    assert got == plain_dedup(list(enumerate(texts)))
 
 
 # -- 7 toxicity ---------------------------------------------------------------------
@@ -425,6 +469,36 @@ def test_mixing_hits_targets(spark, docs, empty):
     assert out.columns == docs.columns and out.count() == rows.copies.sum()
 
 
+def test_mixing_takes_larger_documents_more_often(spark):
+    rng = np.random.default_rng(9)
+    sizes = rng.integers(20, 91, 6000)
+    rows = [(i, " ".join(["w"] * int(n)), "b") for i, n in enumerate(sizes)] + [(6000 + i, " ".join(["w"] * 90), "a") for i in range(9000)]
+    out = mixing.mix(spark.createDataFrame(rows, "doc_id long, text string, source string")).toPandas()
+    mine = out[out.source == "b"]
+    assert abs(mine.taken.sum() / mine.target.iloc[0] - 1) < 0.001
+    extra = mine.copies - mine.copies.min()
+    wanted = (mine.target.iloc[0] - mine.copies.min() * mine["size"].sum()) / (mine["size"] ** 2).sum()
+    for lo, hi in ((20, 30), (30, 45), (45, 60), (60, 75), (75, 91)):  # shares of picks are in proportion to size
+        here = (mine["size"] >= lo) & (mine["size"] < hi)
+        want = min(1, wanted * mine["size"][here].mean())
+        assert abs(extra[here].mean() - want) < 4 * math.sqrt(want / here.sum()) + 0.02
+
+
+def test_pareto_ratio_decides_not_the_random_number_alone(spark):
+    units = spark.createDataFrame([("s", 1, 0.5, 0.9), ("s", 2, 0.3, 0.1), ("s", 3, 0.6, 0.8), ("s", 4, 0.1, 0.05)], "skey string, doc_id long, u double, inclusion double")
+    units = units.withColumn("ratio", mixing.pareto_ratio(F.col("u"), F.col("inclusion"))).withColumn("n", F.lit(2))
+    picked = mixing.pareto_select(units, ["skey"], "ratio", "n", ["doc_id"]).filter("picked").collect()
+    assert {r.doc_id for r in picked} == {1, 3}  # not 4 and 2, whose random numbers are smallest
+
+
+def test_targets_of_many_sources(spark, monkeypatch):
+    rows = [(i, " ".join(["w"] * (1 + i * 7 % 23)), f"s{i % 50:02d}" if i % 50 else None) for i in range(400)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    want = {r.doc_id: (r.target, r.taken) for r in mixing.mix(docs).collect()}
+    monkeypatch.setattr(mixing, "ONE_TASK", 3)
+    assert {r.doc_id: (r.target, r.taken) for r in mixing.mix(docs).collect()} == want
+
+
 def test_targets_equal_repeated_resharing(spark):
     rng = np.random.default_rng(3)
     sizes = {f"s{i:02d}": int(x) for i, x in enumerate(np.exp(rng.normal(5, 2, 25)))}
