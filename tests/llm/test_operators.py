@@ -472,7 +472,7 @@ def test_mixing_hits_targets(spark, docs, empty):
 def test_mixing_takes_larger_documents_more_often(spark):
     rng = np.random.default_rng(9)
     sizes = rng.integers(20, 91, 6000)
-    rows = [(i, " ".join(["w"] * int(n)), "b") for i, n in enumerate(sizes)] + [(6000 + i, " ".join(["w"] * 90), "a") for i in range(9000)]
+    rows = [(i, " ".join(["w"] * int(n)), "b") for i, n in enumerate(sizes)] + [(6000 + i, " ".join(["w"] * 90), "a") for i in range(1000)]
     out = mixing.mix(spark.createDataFrame(rows, "doc_id long, text string, source string")).toPandas()
     mine = out[out.source == "b"]
     assert abs(mine.taken.sum() / mine.target.iloc[0] - 1) < 0.001
