@@ -5,33 +5,45 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from bandsample.llm.common import Staged
+from bandsample.llm.common import BROADCAST_BYTES, Staged, keyed_join
 
+ROW_BYTES = 32
 
-def components(edges: DataFrame, rounds: int = 40) -> DataFrame:
+
+def _by_node(edges: DataFrame, table: DataFrame, n: int) -> DataFrame:
+    """Edges with the row of their node u; `table` has u, m and n_of_key, of n rows at most."""
+    if n * ROW_BYTES <= BROADCAST_BYTES:
+        return edges.join(F.broadcast(table.drop("n_of_key")), "u")
+    table = Staged(table, "nodes").df
+    return keyed_join(edges, table, ["u"], table.count(), ROW_BYTES, n)
+
+
+def components(edges: DataFrame) -> DataFrame:
     """(node, root): root is the smallest node of the component; nodes are longs.
 
     `edges` has columns a and b in any order, repeated or not. Each round links every node's
     larger neighbours to its smallest one, then its smaller neighbours likewise, until the
-    edges are stars around the roots. A hub's edges meet only in sums and in joins whose other
-    side has one row for a node. Each round ends in a written table.
+    edges are stars around the roots and a round changes nothing. A hub's edges meet only in
+    sums and in joins whose other side has one row for a node, the hub's by broadcast. Each
+    round ends in a written table.
     """
     now = Staged(edges.filter("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "edges")
-    mark = None
-    for _ in range(rounds):
+    n, mark = now.df.count(), None
+    smallest = lambda df: df.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("n_of_key"))
+    while n:
         both = now.df.select("u", "v").unionByName(now.df.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        low = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-        large = both.filter("v > u").join(low, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").distinct()
-        least = large.groupBy("u").agg(F.min("v").alias("m"))
-        small = large.join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").unionByName(least.select("u", F.col("m").alias("v")))
+        low = smallest(both).withColumn("m", F.least("u", "m"))
+        large = _by_node(both.filter("v > u"), low, 2 * n).select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").distinct()
+        if 2 * n * ROW_BYTES > BROADCAST_BYTES:
+            large = Staged(large, "large").df
+        least = smallest(large)
+        small = _by_node(large, least, n).select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").unionByName(least.select("u", F.col("m").alias("v")))
         after = Staged(small.distinct(), "edges")
         now.drop()
         now = after
         seen = now.df.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if tuple(seen) == mark:
             break
-        mark = tuple(seen)
-    else:
-        raise RuntimeError("the components did not settle")
+        n, mark = seen[0], tuple(seen)
     stars = now.df
     return stars.select(F.col("u").alias("node"), F.col("v").alias("root")).unionByName(stars.select(F.col("v").alias("node"), F.col("v").alias("root")).distinct())

@@ -2,20 +2,27 @@
 
 A text is the set of its word n-grams (one gram of all words if it has fewer than n). Texts of
 equal sets form a class; classes take part once, with their number of documents. Every class
-has `TREES` labels of `DEPTH` min-hashes, packed so that the order of the label is the order of
-a prefix trie; classes under one trie node of prefix length d are candidates. The prefix has to
-be so short that 1 - (1 - s^d)^TREES reaches the target recall for pairs of similarity
-s = threshold; verification starts one level above and goes on to shorter prefixes until a
-level finds hardly any link that the one before did not: at most 1 - target of its links.
-
-Candidates are linked through the smallest member of each node, never as all pairs. The
-members of a candidate component are compared exactly, block against block, inside tasks of
-bounded size; of these only sums per class and one edge per class leave the task.
+has a label in each of `TREES` trees: `DEPTH` min-hashes, packed so that the order of the labels
+is that of a prefix trie. Labels are sorted once per tree; the prefix that neighbours in this
+order share is the deepest trie node that holds both, so the sorted list gives the trie's
+links for every prefix length.
+
+Candidates are taken from the longest prefixes first. Shortening the prefixes by one level joins
+some components of candidates; only these are compared again, the others keep their links. The
+prefix is shortened at least until 1 - (1 - s^d)^TREES reaches the target recall for pairs of
+similarity s = threshold, and on while a level still finds more than 1 - target of its links
+that the level before did not have.
+
+The classes of a component are compared exactly, in blocks of bounded size cut in the order of
+the trie. Two blocks are compared only if a trie node has classes of both, so components that
+hang together by chains are not compared as a whole. Of a comparison only sums per class and one
+edge per class leave the task.
 
 Defined cases: null and empty texts have no grams and link to nothing (class_id is their own
 doc_id, no links); a null doc_id has a null class_id and no links; rows that repeat a doc_id
-are one document of several sets and get one class_id; an empty table gives an empty result;
-other columns are not read.
+have the links of their own text each and share one class_id; n_links counts a document once
+for each of its different sets that is linked; an empty table gives an empty result; other
+columns are not read.
 """
 
 from __future__ import annotations
@@ -24,8 +31,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
-from bandsample.llm.common import by_batches, maybe_broadcast, mix, parquet, pieces, signed, Staged, tidy, windows, Words
+from bandsample.llm.common import by_batches, keyed_join, maybe_broadcast, mix, parquet, pieces, signed, Staged, tidy, windows, Words
 from bandsample.llm.graph import components
 
 N = 5
@@ -39,17 +47,17 @@ _MUL = _RNG.integers(1, 1 << 31, TREES * DEPTH, dtype=np.uint32) * np.uint32(2)
 _XOR = _RNG.integers(0, 1 << 32, TREES * DEPTH, dtype=np.uint32)
 
 
-def recall(s: float, depth: int, trees: int = TREES) -> float:
+def recall(s: float, depth: int, trees: int) -> float:
     """Chance that two sets of similarity s share a prefix of this length in some tree."""
     return 1 - (1 - s**depth) ** trees
 
 
-def prefix_length(threshold: float, target: float) -> int:
+def prefix_length(threshold: float, target: float, trees: int = TREES) -> int:
     """The longest prefix that reaches the target recall at the threshold."""
-    if recall(threshold, 1) < target:
-        raise ValueError(f"{TREES} trees miss the recall {target} at the threshold {threshold} with any prefix")
+    if recall(threshold, 1, trees) < target:
+        raise ValueError(f"{trees} trees miss the recall {target} at the threshold {threshold} with any prefix")
     depth = DEPTH
-    while depth > 1 and recall(threshold, depth) < target:
+    while depth > 1 and recall(threshold, depth, trees) < target:
         depth -= 1
     return depth
 
@@ -74,34 +82,39 @@ def gram_sets(words: Words, n: int) -> tuple[np.ndarray, np.ndarray]:
     return grams, np.searchsorted(doc, np.arange(len(count) + 1))
 
 
-def forest_labels(grams: np.ndarray, bounds: np.ndarray) -> np.ndarray:
-    """A row of TREES labels for each set (0 for empty sets): DEPTH min-hashes of BITS bits each."""
+def forest_labels(grams: np.ndarray, bounds: np.ndarray, trees: int = TREES) -> np.ndarray:
+    """A row of labels for each set (0 for empty sets): DEPTH min-hashes of BITS bits each."""
     folded = (grams ^ (grams >> np.uint64(32))).astype(np.uint32)
     full = np.flatnonzero(np.diff(bounds))
-    out = np.zeros((len(bounds) - 1, TREES), np.uint64)
+    out = np.zeros((len(bounds) - 1, trees), np.uint64)
     if not len(full):
         return out
     starts = bounds[full]
-    for i in range(TREES * DEPTH):
+    for i in range(trees * DEPTH):
         least = np.minimum.reduceat((folded ^ _XOR[i]) * _MUL[i], starts)
         level = mix(least.astype(np.uint64) + np.uint64(i << 32)) & np.uint64((1 << BITS) - 1)
         out[full, i // DEPTH] = out[full, i // DEPTH] << np.uint64(BITS) | level
     return out
 
 
-def _signatures(n: int):
+def _digests(grams: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Two sums over each set's grams: equal sets, equal sums."""
+    sums = np.zeros((2, len(grams) + 1), np.uint64)
+    np.cumsum(grams, out=sums[0][1:])
+    np.cumsum(mix(grams ^ np.uint64(0x5851F42D4C957F2D)), out=sums[1][1:])
+    return tuple(signed(s[bounds[1:]] - s[bounds[:-1]]) for s in sums)
+
+
+def _signatures(n: int, trees: int):
     def run(batches):
         for whole in batches:
             for batch in pieces(whole, "text"):
                 words = Words(batch.column("text"))
                 grams, bounds = gram_sets(words, n)
-                labels = forest_labels(grams, bounds)
-                sums = np.zeros((2, len(grams) + 1), np.uint64)
-                np.cumsum(grams, out=sums[0][1:])
-                np.cumsum(mix(grams ^ np.uint64(0x5851F42D4C957F2D)), out=sums[1][1:])
-                d1, d2 = (s[bounds[1:]] - s[bounds[:-1]] for s in sums)
-                tree = pa.ListArray.from_arrays(pa.array(np.arange(len(bounds), dtype=np.int32) * TREES), pa.array(signed(labels.ravel())))
-                yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(signed(d1)), pa.array(signed(d2)), pa.array(np.diff(bounds)), tree], names=["doc_id", "d1", "d2", "grams", "labels"])
+                labels = forest_labels(grams, bounds, trees)
+                d1, d2 = _digests(grams, bounds)
+                tree = pa.ListArray.from_arrays(pa.array(np.arange(len(bounds), dtype=np.int32) * trees), pa.array(signed(labels.ravel())))
+                yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(d1), pa.array(d2), pa.array(np.diff(bounds)), tree], names=["doc_id", "d1", "d2", "grams", "labels"])
         tidy()
 
     return run
@@ -113,8 +126,7 @@ def _sets(n: int):
             for batch in pieces(whole, "text"):
                 grams, bounds = gram_sets(Words(batch.column("text")), n)
                 sets = pa.ListArray.from_arrays(pa.array(bounds.astype(np.int32)), pa.array(signed(grams)))
-                keep = [c for c in batch.schema.names if c != "text"]
-                yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in keep), sets], names=[*keep, "set"])
+                yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *map(pa.array, _digests(grams, bounds)), sets], names=["rep", "d1", "d2", "set"])
         tidy()
 
     return run
@@ -151,7 +163,7 @@ def overlaps(grams: np.ndarray, owner: np.ndarray, m: int) -> np.ndarray:
 
 
 def _compare(threshold: float):
-    """Rows sorted by (part, x, y): compares the classes of block x with those of block y."""
+    """Rows sorted by (x, y): compares the classes of block x with those of block y."""
 
     def links(node, docs, block, x, y, sets):
         m = len(node)
@@ -184,10 +196,9 @@ def _compare(threshold: float):
             lists = rows.column("set")
             flat, off = lists.flatten().to_numpy().view(np.uint64), lists.offsets.to_numpy()
             off = off - off[0]
-            node = rows.column("node").to_numpy()
-            order = np.argsort(node)
+            node, order = np.unique(rows.column("node").to_numpy(), return_index=True)
             sets = [flat[off[i] : off[i + 1]] for i in order]
-            out.append(links(node[order], rows.column("docs").to_numpy()[order], rows.column("block").to_numpy()[order], name[1], name[2], sets))
+            out.append(links(node, rows.column("docs").to_numpy()[order], rows.column("block").to_numpy()[order], *name, sets))
 
         def emit():
             parts = [np.concatenate(p) for p in zip(*out)]
@@ -197,7 +208,7 @@ def _compare(threshold: float):
         for batch in batches:
             if not batch.num_rows:
                 continue
-            ids = [batch.column(c).to_numpy() for c in ("part", "x", "y")]
+            ids = [batch.column(c).to_numpy() for c in ("x", "y")]
             new = np.ones(batch.num_rows, bool)
             new[1:] = np.logical_or.reduce([v[1:] != v[:-1] for v in ids])
             cuts = [*np.flatnonzero(new), batch.num_rows]
@@ -220,54 +231,171 @@ def _compare(threshold: float):
     return run
 
 
-def _verified(docs: DataFrame, classes: DataFrame, depth: int, n: int, threshold: float) -> Staged:
-    """(node, partners, low, classes): links of classes under trie nodes of this depth."""
+def _trie_links(floor: int):
+    """Entries sorted by (tree, label, node): links each to the head of the trie node that it shares with the one before.
+
+    Rows out: a, b and the depth of the node, `floor` at least; and the first and last entry of
+    the task (with tree and label), by which the ends of tasks are linked.
+    """
+    levels = range(floor, DEPTH + 1)
+
+    def run(batches):
+        heads, last = {}, None
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            tree, label, node = (batch.column(c).to_numpy() for c in ("tree", "label", "node"))
+            if last is None:
+                yield _end_row(tree[0], label[0], node[0])
+                last = (-1, 0)
+            before_tree, before = np.append(last[0], tree[:-1]), np.append(last[1], label[:-1])
+            depth = np.zeros(len(tree), np.int32)
+            for d in range(1, DEPTH + 1):
+                depth += (tree == before_tree) & ((label ^ before) >> BITS * (DEPTH - d) == 0)
+            a, b, shared = [], [], []
+            for d in levels:
+                head = np.maximum.accumulate(np.where(depth < d, np.arange(len(tree)), -1))
+                head = np.where(head >= 0, node[head], heads.get(d, -1))
+                here = np.flatnonzero(depth == d)
+                a.append(node[here]), b.append(head[here]), shared.append(depth[here])
+                heads[d] = head[-1]
+            n = sum(map(len, a))
+            none = pa.nulls(n, pa.int32()), pa.nulls(n, pa.int64())
+            yield pa.RecordBatch.from_arrays([*(pa.array(np.concatenate(x)) for x in (a, b, shared)), *none], names=["a", "b", "depth", "tree", "label"])
+            last, end = (tree[-1], label[-1]), node[-1]
+        if last is not None:
+            yield _end_row(*last, end)
+        tidy()
+
+    return run
+
+
+def _end_row(tree: int, label: int, node: int) -> pa.RecordBatch:
+    none = pa.nulls(1, pa.int64()), pa.nulls(1, pa.int32())
+    return pa.RecordBatch.from_arrays([pa.array([node], pa.int64()), *none, pa.array([tree], pa.int32()), pa.array([label], pa.int64())], names=["a", "b", "depth", "tree", "label"])
+
+
+def trie_links(classes: DataFrame, floor: int) -> DataFrame:
+    """a, b, depth: classes that share a trie node of this depth, by which all of the node's hang together."""
+    entries = classes.select("node", F.posexplode("labels").alias("tree", "label"))
+    ordered = entries.repartitionByRange("tree", "label", "node").sortWithinPartitions("tree", "label", "node")
+    found = Staged(by_batches(ordered, _trie_links(floor), "a long, b long, depth int, tree int, label long"), "trie").df
+    ends = found.filter("tree is not null").select("a", "tree", "label")  # two rows per task
+    before = Window.partitionBy("tree").orderBy("label", "a")
+    pairs = ends.select("a", F.lag("a").over(before).alias("b"), F.col("label").bitwiseXOR(F.lag("label").over(before)).alias("x"))
+    depth = sum(((F.shiftrightunsigned("x", BITS * (DEPTH - d)) == 0).cast("int") for d in range(1, DEPTH + 1)), F.lit(0))
+    seams = pairs.filter("b is not null").select("a", "b", depth.alias("depth")).filter(F.col("depth") >= floor)
+    return found.filter("b is not null").select("a", "b", "depth").unionByName(seams)
+
+
+def _blocks(batches):
+    """Rows sorted by (root, label, node): numbers blocks of one component each, bounded in grams and rows."""
+    from pyspark import TaskContext
+
+    block, root, rows, grams = (TaskContext.get().partitionId() << 32) - 1, None, 0, 0
+    for batch in batches:
+        out = []
+        for r, g in zip(batch.column("root").to_pylist(), batch.column("grams").to_pylist()):
+            rows, grams = rows + 1, grams + g
+            if r != root or rows > BLOCK_ROWS or grams > BLOCK_GRAMS:
+                block, root, rows, grams = block + 1, r, 1, g
+            out.append(block)
+        yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(out, pa.int64())], names=[*batch.schema.names, "block"])
+
+
+def block_pairs(cand: DataFrame, classes: DataFrame, depth: int) -> DataFrame:
+    """block, others: of every block whose component has several, those that share a trie node with it."""
+    split = cand.groupBy("root").agg(F.min("block").alias("lo"), F.max("block").alias("hi")).filter("lo < hi").select("root")
+    mine = cand.join(split, "root", "left_semi").select("node", "block")
     shift = BITS * (DEPTH - depth)
-    member = classes.select("node", F.posexplode("labels").alias("tree", "label")).select("node", "tree", F.shiftrightunsigned("label", shift).alias("prefix"))
-    heads = member.groupBy("tree", "prefix").agg(F.min("node").alias("b"), F.max("node").alias("top")).filter("b < top").select("tree", "prefix", "b")
-    edges = member.join(heads, ["tree", "prefix"]).filter("node > b").select(F.col("node").alias("a"), "b")
-    part = components(edges)
-    sized = part.join(classes.select("node", "d1", "d2", "grams", "docs"), "node")
-    need = sized.groupBy("root").agg(F.greatest(F.ceil(F.sum("grams") / BLOCK_GRAMS), F.ceil(F.count("*") / BLOCK_ROWS)).cast("int").alias("blocks"))
-    cand = sized.join(need, "root").select("node", "d1", "d2", "docs", F.col("root").alias("part"), "blocks", F.pmod(F.xxhash64("node", "d1", "d2"), "blocks").cast("int").alias("block"))
-    cand = Staged(cand, "candidates").df
+    held = mine.join(classes.select("node", "labels"), "node").select("block", F.posexplode("labels").alias("tree", "label"))
+    held = held.select("tree", F.shiftrightunsigned("label", shift).alias("prefix"), "block").distinct()
+    pairs = held.join(held.withColumnRenamed("block", "other"), ["tree", "prefix"]).filter("block <> other")
+    return pairs.groupBy("block").agg(F.collect_set("other").alias("others"))
+
+
+def _verified(docs: DataFrame, classes: DataFrame, part: DataFrame, depth: int, n: int, threshold: float, repeats: bool) -> DataFrame:
+    """node, partners, low, classes: links inside the components `part` (node, root) of candidates."""
+    sized = part.join(classes.select("node", "rep", "d1", "d2", "grams", "docs", F.col("labels")[0].alias("label")), "node")
+    ordered = sized.repartitionByRange("root", "label", "node").sortWithinPartitions("root", "label", "node")
+    schema = ", ".join(f"{c} {t}" for c, t in sized.dtypes) + ", block long"
+    cand = Staged(by_batches(ordered, _blocks, schema), "candidates").df
     n_cand = cand.count()
-    ids = maybe_broadcast(cand.select(F.col("node").alias("doc_id")).distinct(), n_cand, 32)
-    texts = docs.join(ids, "doc_id", "left_semi").select(F.col("doc_id").alias("id"), "text").dropDuplicates()
-    sets = texts.join(cand, F.col("id") == F.col("node")).select("node", "d1", "d2", "docs", "part", "blocks", "block", "text")
-    schema = "node long, d1 long, d2 long, docs long, part long, blocks int, block int, set array<long>"
-    sets = by_batches(sets, _sets(n), schema)
-    other = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other")
-    paired = sets.select("node", "docs", "part", "block", "set", other).select("node", "docs", "part", "block", "set", F.least("block", "other").alias("x"), F.greatest("block", "other").alias("y"))
-    ordered = paired.repartition("part", "x", "y").sortWithinPartitions("part", "x", "y", "node")
-    return Staged(by_batches(ordered, _compare(threshold), "node long, partners long, low long, classes long"), "links")
-
-
-def near_join(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = N, threshold: float = THRESHOLD, target: float = RECALL) -> DataFrame:
+    others = Staged(block_pairs(cand, classes, depth), "pairs").df
+    wanted = cand.join(maybe_broadcast(others, others.count(), 1 << 12), "block", "left").select("node", "rep", "d1", "d2", "docs", "block", F.concat(F.array("block"), F.coalesce("others", F.array().cast("array<long>"))).alias("others"))
+    ids = maybe_broadcast(cand.select(F.col("rep").alias("doc_id")).distinct(), n_cand, 32)
+    texts = docs.join(ids, "doc_id", "left_semi").select("doc_id", "text")
+    sets = by_batches(texts.dropDuplicates() if repeats else texts, _sets(n), "rep long, d1 long, d2 long, set array<long>")
+    sets = sets.join(maybe_broadcast(wanted, n_cand, 256), ["rep", "d1", "d2"])
+    paired = sets.select("node", "docs", "block", "set", F.explode("others").alias("other")).select("node", "docs", "block", "set", F.least("block", "other").alias("x"), F.greatest("block", "other").alias("y"))
+    ordered = paired.repartition("x", "y").sortWithinPartitions("x", "y", "node")
+    return by_batches(ordered, _compare(threshold), "node long, partners long, low long, classes long")
+
+
+def forest_links(docs: DataFrame, classes: DataFrame, n: int, threshold: float, target: float, trees: int, repeats: bool = False) -> DataFrame:
+    """node, partners, low, classes: links of the classes, from the longest prefixes to ever shorter ones.
+
+    `classes`: node, rep (a document that has the set), d1, d2, grams, docs, labels.
+    """
+    sure = prefix_length(threshold, target, trees)
+    floor = max(1, sure - 2)
+    edges, stars, links, before = trie_links(classes, floor), None, None, None
+    for depth in range(DEPTH, 0, -1):
+        if depth < floor:
+            floor = 1
+            edges = trie_links(classes, floor)
+        joined = edges.filter(F.col("depth") == depth).select("a", "b")
+        known = stars
+        stars = Staged(components(joined if known is None else joined.unionByName(known.select(F.col("node").alias("a"), F.col("root").alias("b")))), "stars").df
+        size = stars.groupBy("root").agg(F.count("*").alias("size"))
+        if known is not None:  # a component that has not grown has been compared
+            size = size.join(known.groupBy("root").agg(F.count("*").alias("size")), ["root", "size"], "left_anti")
+        grown = size.select("root")
+        part = Staged(stars.join(grown, "root", "left_semi"), "grown").df
+        found = _verified(docs, classes, part, depth, n, threshold, repeats)
+        if links is not None:
+            found = found.unionByName(links.join(part.select("node"), "node", "left_anti"))
+        links = Staged(found, "links").df
+        now = links.agg(F.sum("classes").alias("found")).first()["found"] or 0
+        if depth <= sure and before is not None and before >= target * now:
+            break
+        before = now
+    return links
+
+
+def near_join(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = N, threshold: float = THRESHOLD, target: float = RECALL, trees: int = TREES) -> DataFrame:
     """doc_id, class_id (smallest doc_id linked through any chain), copy_of (smallest of equal sets),
     n_links (other documents of similarity >= threshold) for every row of `docs`."""
     own = docs.select(docs[key].cast("long").alias("doc_id"), F.coalesce(docs[text], F.lit("")).alias("text"))
-    signed_docs = Staged(by_batches(own, _signatures(n), "doc_id long, d1 long, d2 long, grams long, labels array<long>"), "signatures").df
+    signed_docs = Staged(by_batches(own, _signatures(n, trees), "doc_id long, d1 long, d2 long, grams long, labels array<long>"), "signatures").df
     linkable = signed_docs.filter("doc_id is not null and grams > 0")
-    plain = linkable.groupBy("d1", "d2").agg(F.min("doc_id").alias("node"), F.count("*").alias("docs"))
-    classes = linkable.join(plain, ["d1", "d2"]).filter("doc_id = node").dropDuplicates(["d1", "d2"]).select("node", "d1", "d2", "docs", "grams", "labels")
-    classes = Staged(classes, "classes").df
-    sure, before = prefix_length(threshold, target), None
-    for depth in range(min(DEPTH, sure + 1), 0, -1):
-        links = _verified(own.filter("doc_id is not null"), classes, depth, n, threshold)
-        found = links.df.agg(F.sum("classes").alias("found")).first()["found"] or 0
-        if depth == 1 or (depth <= sure and before is not None and before >= target * found):
-            break
-        before = found
-        links.drop()
-    total = links.df.groupBy("node").agg(F.sum("partners").alias("partners"))
-    repeats = linkable.groupBy("doc_id").agg(F.min(F.struct("d1", "d2")).alias("lo"), F.max(F.struct("d1", "d2")).alias("hi")).filter("lo <> hi").select("doc_id")
-    bridges = linkable.join(repeats, "doc_id", "left_semi").join(plain, ["d1", "d2"]).select(F.col("doc_id").alias("a"), F.col("node").alias("b"))
-    roots = components(links.df.select(F.col("node").alias("a"), F.col("low").alias("b")).unionByName(bridges))
-    info = plain.join(roots, "node", "left").join(total, "node", "left")
-    info = info.select("d1", "d2", F.coalesce("root", "node").alias("root"), F.col("node").alias("first"), (F.col("docs") - 1 + F.coalesce("partners", F.lit(0))).alias("n"))
-    rows = signed_docs.select("doc_id", "grams", F.when(F.col("doc_id").isNotNull() & (F.col("grams") > 0), F.col("d1")).alias("d1"), "d2")
-    return rows.join(info, ["d1", "d2"], "left").select("doc_id", F.coalesce("root", "doc_id").alias("class_id"), F.coalesce("first", "doc_id").alias("copy_of"), F.coalesce("n", F.lit(0)).alias("n_links"))
+    again = Staged(linkable.groupBy("doc_id").agg(F.count("*").alias("rows"), F.min(F.struct("d1", "d2")).alias("lo"), F.max(F.struct("d1", "d2")).alias("hi")).filter("rows > 1"), "again").df
+    repeats = again.count() > 0
+    plain = linkable.groupBy("d1", "d2").agg(F.min("doc_id").alias("rep"), F.count("*").alias("docs"), F.first("grams").alias("grams"), F.first("labels").alias("labels"))
+    plain = plain.withColumn("n_of_key", F.col("docs"))
+    if repeats:  # a document counts once in a class
+        ids = linkable.select("d1", "d2", "doc_id").distinct().groupBy("d1", "d2").agg(F.count("*").alias("docs"))
+        plain = plain.drop("docs").join(ids, ["d1", "d2"])
+    classes = Staged(plain.withColumn("node", F.monotonically_increasing_id()), "classes").df  # numbered once, as written
+    links = forest_links(own.filter("doc_id is not null"), classes, n, threshold, target, trees, repeats)
+    total = links.groupBy("node").agg(F.sum("partners").alias("partners"))
+    ties = links.select(F.col("node").alias("a"), F.col("low").alias("b"))
+    if repeats:
+        several = again.filter("lo <> hi").select("doc_id")
+        held = linkable.join(several, "doc_id", "left_semi").select("doc_id", "d1", "d2").distinct().join(classes.select("node", "d1", "d2"), ["d1", "d2"])
+        first = held.groupBy("doc_id").agg(F.min("node").alias("b"))
+        ties = ties.unionByName(held.join(first, "doc_id").select(F.col("node").alias("a"), "b"))
+    roots = Staged(components(ties), "roots").df
+    named = roots.join(classes.select("node", "rep"), "node")
+    lowest = Staged(named.groupBy("root").agg(F.min("rep").alias("class_id"), F.count("*").alias("n_of_key")), "lowest").df
+    named = keyed_join(roots, lowest, ["root"], lowest.count(), 48, roots.count()).select("node", "class_id")
+    info = classes.join(named, "node", "left").join(total, "node", "left")
+    info = info.select("d1", "d2", F.coalesce("class_id", "rep").alias("class_id"), F.col("rep").alias("copy_of"), (F.col("docs") - 1 + F.coalesce("partners", F.lit(0))).alias("n_links"), "n_of_key")
+    info = Staged(info, "info").df
+    rows = linkable.select("doc_id", "d1", "d2")
+    out = keyed_join(rows, info, ["d1", "d2"], info.count(), 80, rows.count()).select("doc_id", "class_id", "copy_of", "n_links")
+    alone = signed_docs.filter("doc_id is null or grams = 0")
+    return out.unionByName(alone.select("doc_id", F.col("doc_id").alias("class_id"), F.col("doc_id").alias("copy_of"), F.lit(0).cast("long").alias("n_links")))
 
 
 def distinct_documents(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = N, threshold: float = THRESHOLD) -> DataFrame:
