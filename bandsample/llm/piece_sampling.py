@@ -6,9 +6,11 @@ of all segmentations up to each position; backward sampling draws the last piece
 before it, and so on, so a segmentation is drawn with its probability (in steps of 2^-28). No
 piece reaches over the border in front of a space mark that follows another character, nor from
 a letter into certain marks, so the lattice falls apart at these borders: each distinct part is
-filtered once and drawn wherever it occurs, all occurrences of a batch at a time.
+filtered once and drawn wherever it occurs, all occurrences of a batch at a time. Long parts, as
+texts without spaces are, fall apart further wherever no piece goes across.
 
-Draws are hashed from seed, row key, part and step: a rerun or a retried task draws the same.
+The piece drawn before a position is hashed from seed, row key, part and position: a rerun or a
+retried task draws the same.
 
 A model made by pair merging has ranks as scores; a piece of rank r gets weight
 (r + 1) ** -alpha. Scores of a unigram model are taken as log-probabilities times alpha.
@@ -22,6 +24,7 @@ names win over clashing ones.
 from __future__ import annotations
 
 import hashlib
+import math
 import re
 
 import numpy as np
@@ -39,6 +42,8 @@ BYTE_WEIGHT = -12.0
 RAW = 1 << 21
 GRID = float(1 << 28)
 MOST_NODES = 1 << 23
+#: Parts of more characters are cut where no piece goes across; longer segments are filtered one by one.
+SPLIT, LONG = 32, 128
 #: Distinct parts whose lattices a task keeps between batches.
 MEMORY = 120_000
 LETTER = r"[^\W\d_]"
@@ -144,6 +149,11 @@ class Lattices:
     Node base[i] + p is position p of part i. Incoming edges of a node follow each other in
     `upto` (node + cumulated probability), `before` (node before, -1: the start) and `piece`
     (id, or RAW + code point for a character without a piece).
+
+    Parts of over SPLIT characters fall into segments at the nodes that no piece goes across:
+    every segmentation passes these, so segments are filtered and drawn apart. Segments of
+    up to LONG characters are filtered all at once, position by position; longer ones, whose
+    pieces overlap all the way, one after the other.
     """
 
     def __init__(self, parts: list[str], table: PieceTable, offset: int = 0):
@@ -179,38 +189,75 @@ class Lattices:
         first = np.flatnonzero(np.diff(b, prepend=-1))
         count = np.diff(np.append(first, len(b)))
         node = b[first]
-        position = node - np.repeat(base, size)
-        longest = int(size.max(initial=0))
-        turn = np.argsort(position.astype(np.uint16 if longest < 1 << 16 else np.int64), kind="stable")
-        cut = np.searchsorted(position[turn], np.arange(1, longest + 2))
         nodes = len(code) + len(parts)
-        total = np.full(nodes, -np.inf)
-        total[base] = 0.0
+        cut = np.zeros(nodes, bool)
+        long_part = size > SPLIT
+        if long_part.any():
+            turn = np.bincount(a + 1, minlength=nodes + 1) - np.bincount(b, minlength=nodes + 1)
+            cut = (np.cumsum(turn)[:nodes] == 0) & np.repeat(long_part, size + 1)
+        cut[base] = cut[base + size] = True
+        ends = np.flatnonzero(cut)
+        inner = np.ones(nodes, bool)
+        inner[base] = False
+        self.ends = ends[inner[ends]]  # of segments
+        self.lengths = self.ends - ends[np.searchsorted(ends, self.ends) - 1]
+        start = ends[np.searchsorted(ends, node) - 1]
+        position = node - start
+        in_long = np.repeat(self.lengths, self.lengths) > LONG  # of every node but the bases
+        total = np.zeros(nodes)
         mass = np.zeros(len(a))
-        for lo, hi in zip(cut[:-1], cut[1:]):  # all nodes of one position at a time
+        short = np.flatnonzero(~in_long)
+        longest = int(position[short].max(initial=0))
+        turn = short[np.argsort(position[short].astype(np.uint16), kind="stable")]
+        limits = np.searchsorted(position[turn], np.arange(1, longest + 2))
+        for lo, hi in zip(limits[:-1], limits[1:]):  # all nodes of one position at a time
             here = turn[lo:hi]
             n = count[here]
-            start = np.cumsum(n) - n
-            at = np.repeat(first[here] - start, n) + np.arange(int(n.sum()))
+            begin = np.cumsum(n) - n
+            at = np.repeat(first[here] - begin, n) + np.arange(int(n.sum()))
             v = total[a[at]] + w[at]
-            top = np.maximum.reduceat(v, start)
+            top = np.maximum.reduceat(v, begin)
             e = np.exp(v - np.repeat(top, n))
-            sums = np.add.reduceat(e, start)
-            total[node[here]] = top + np.log(sums)
+            sums = np.add.reduceat(e, begin)
+            total[node[here]] = np.where(cut[node[here]], 0.0, top + np.log(sums))
             c = np.cumsum(e / np.repeat(sums, n))
-            mass[at] = c - np.repeat(np.concatenate(([0.0], c))[start], n)
+            mass[at] = c - np.repeat(np.concatenate(([0.0], c))[begin], n)
+        for end, length in zip(self.ends[self.lengths > LONG].tolist(), self.lengths[self.lengths > LONG].tolist()):
+            j = int(np.searchsorted(node, end))
+            lo, hi = first[j - length + 1], first[j] + count[j]
+            mass[lo:hi] = filtered((a[lo:hi] - (end - length)).tolist(), w[lo:hi].tolist(), count[j - length + 1 : j + 1].tolist())
         last = np.zeros(len(b), bool)
         last[first + count - 1] = True
-        begins = np.zeros(nodes, bool)
-        begins[base] = True
         # on a grid that a double holds exactly beside any node number: a draw does not depend
         # on what else is in the table
         self.upto = np.where(last, 1.0, np.floor(np.minimum(mass, 1.0) * GRID) / GRID) + (b + offset)
-        self.before = np.where(begins[a], -1, a + offset).astype(np.int32)
+        self.before = np.where(cut[a], -1, a + offset).astype(np.int32)
         self.piece = k
-        self.end = base + size + offset
+        self.base = base + offset
+        self.many = np.diff(np.searchsorted(self.ends, np.append(base, nodes)))
+        self.ends = self.ends + offset
         self.nodes = nodes
-        self.total = total
+
+
+def filtered(before: list[int], weight: list[float], count: list[int]) -> list[float]:
+    """Cumulated probabilities of the incoming edges of the nodes 1, 2, ... of one segment."""
+    total, mass, e = [0.0], [], 0
+    for n in count:
+        v = [total[before[i]] + weight[i] for i in range(e, e + n)]
+        e += n
+        top = max(v)
+        odds = [math.exp(x - top) for x in v]
+        whole, upto = sum(odds), 0.0
+        for x in odds:
+            upto += x / whole
+            mass.append(upto)
+        total.append(top + math.log(whole))
+    return mass
+
+
+def spread(first: np.ndarray, many: np.ndarray) -> np.ndarray:
+    """first[i], first[i] + 1, ... (many[i] numbers) for every i."""
+    return np.repeat(first - (np.cumsum(many) - many), many) + np.arange(int(many.sum()))
 
 
 class Numbers(dict):
@@ -236,8 +283,11 @@ class Sampler:
 
     def clear(self) -> None:
         self.known = Numbers()
-        self.room = {"end": np.zeros(0, np.int64), "upto": np.zeros(0), "before": np.zeros(0, np.int32), "piece": np.zeros(0, np.int32)}
-        self.end, self.upto, self.before, self.piece = self.room.values()
+        #: by edge: upto, before, piece; by segment: ends, lengths; by part: base, first, many (segments)
+        kinds = {"upto": float, "before": np.int32, "piece": np.int32, "ends": np.int64, "lengths": np.int64, "base": np.int64, "first": np.int64, "many": np.int64}
+        self.room = {name: np.zeros(0, kind) for name, kind in kinds.items()}
+        for name, room in self.room.items():
+            setattr(self, name, room)
         self.nodes, self.uses = 0, np.zeros(0, np.int64)
 
     def forget(self) -> None:
@@ -248,16 +298,25 @@ class Sampler:
         names = list(self.known)
         names = [names[i] for i in keep.tolist()]
         size = np.fromiter(map(len, names), np.int64, len(names))
-        end = self.end[keep]
-        base = end - size
-        lo, hi = (np.searchsorted(self.upto, x, "right") for x in (base, end + 1))
+        base, many = self.base[keep], self.many[keep]
+        lo, hi = (np.searchsorted(self.upto, x, "right") for x in (base, base + size + 1))
         n = hi - lo
         if (size + 1).sum() > MOST_NODES // 2:
             return self.clear()
         at = np.repeat(lo - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
+        segment = spread(self.first[keep], many)
         shift = base - (np.cumsum(size + 1) - (size + 1))
         moved = np.repeat(shift, n)
-        kept = {"end": end - shift, "upto": self.upto[at] - moved, "before": np.where(self.before[at] < 0, -1, self.before[at] - moved).astype(np.int32), "piece": self.piece[at]}
+        kept = {
+            "upto": self.upto[at] - moved,
+            "before": np.where(self.before[at] < 0, -1, self.before[at] - moved).astype(np.int32),
+            "piece": self.piece[at],
+            "ends": self.ends[segment] - np.repeat(shift, many),
+            "lengths": self.lengths[segment],
+            "base": base - shift,
+            "first": np.cumsum(many) - many,
+            "many": many,
+        }
         self.clear()
         self.known.update(zip(names, range(len(names))))
         for name, values in kept.items():
@@ -267,7 +326,8 @@ class Sampler:
 
     def add(self, parts: list[str]) -> None:
         made = Lattices(parts, self.table, self.nodes)
-        for name in ("end", "upto", "before", "piece"):
+        made.first = len(self.ends) + np.cumsum(made.many) - made.many
+        for name in self.room:
             old, more = getattr(self, name), getattr(made, name)
             room, n = self.room[name], len(old) + len(more)
             if n > len(room):
@@ -296,14 +356,25 @@ class Sampler:
         uses[: len(self.uses)] += self.uses
         self.uses = uses
         place = (np.arange(len(part)) - np.repeat(first[:-1], size)).astype(np.uint64)
-        base = mix(np.repeat(mix(keys.astype(np.uint64) ^ self.seed), size) + place)
+        salt = mix(np.repeat(mix(keys.astype(np.uint64) ^ self.seed), size) + place) - self.base[part].astype(np.uint64)
+        many = self.many[part]
+        chains = np.concatenate(([0], np.cumsum(many)))
+        if chains[-1] == len(part):  # a segment each, as in almost all batches
+            segment = self.first[part]
+        else:
+            segment, salt = spread(self.first[part], many), np.repeat(salt, many)
+        steps, drawn, turn = np.zeros(len(segment), np.int64), [], 0
+        walks = {}
+        for i in np.flatnonzero(self.lengths[segment] > LONG).tolist():
+            walks[i] = self.walk(int(self.ends[segment[i]]), int(self.lengths[segment[i]]), salt[i])
+            steps[i] = len(walks[i])
         # equal parts side by side: their searches stay in the same corner of the table
-        live = np.argsort(part, kind="stable")
-        node, salt = self.end[part[live]], base[live]
-        steps, drawn, turn = np.zeros(len(part), np.int64), [], 0
+        live = np.argsort(segment, kind="stable")
+        if walks:
+            live = live[self.lengths[segment[live]] <= LONG]
+        node, salt = self.ends[segment[live]], salt[live]
         while len(live):
-            u = ((mix(salt + np.uint64(turn)) >> np.uint64(36)).astype(np.float64) + 0.5) / GRID
-            e = np.searchsorted(self.upto, node + u, "right")  # the edge whose range holds u
+            e = self.draw(node, salt)
             drawn.append((live, self.piece[e]))
             node = self.before[e]
             go = node >= 0
@@ -312,9 +383,26 @@ class Sampler:
             turn += 1
         last = np.cumsum(steps)
         out = np.zeros(int(last[-1]) if len(last) else 0, np.int32)
-        for i, (occurrence, ids) in enumerate(drawn):
-            out[last[occurrence] - 1 - i] = ids
-        return self.bytes_of(out, np.concatenate(([0], last))[first])
+        for i, (chain, ids) in enumerate(drawn):
+            out[last[chain] - 1 - i] = ids
+        for i, ids in walks.items():
+            out[last[i] - len(ids) : last[i]] = ids
+        return self.bytes_of(out, np.concatenate(([0], last))[chains[first]])
+
+    def draw(self, node: np.ndarray, salt: np.ndarray) -> np.ndarray:
+        """The incoming edge drawn for each node, from its occurrence's salt and its place in the part."""
+        u = ((mix(salt + node.astype(np.uint64)) >> np.uint64(36)).astype(np.float64) + 0.5) / GRID
+        return np.searchsorted(self.upto, node + u, "right")  # the edge whose range holds u
+
+    def walk(self, end: int, length: int, salt: np.uint64) -> list[int]:
+        """Pieces of a long segment: an edge is drawn for every node at once, then the path is followed."""
+        nodes = np.arange(end - length + 1, end + 1)
+        e = self.draw(nodes, np.full(length, salt))
+        before, piece, at, out = (self.before[e] - nodes[0]).tolist(), self.piece[e].tolist(), length - 1, []
+        while at >= 0:
+            out.append(piece[at])
+            at = before[at]
+        return out[::-1]
 
     def bytes_of(self, ids: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Characters without a piece become the pieces of their UTF-8 bytes."""
