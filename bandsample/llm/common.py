@@ -97,8 +97,8 @@ def maybe_broadcast(df: DataFrame, rows: int, row_bytes: int) -> DataFrame:
     return F.broadcast(df) if rows * row_bytes <= BROADCAST_BYTES else df
 
 
-def keyed_join(big: DataFrame, small: DataFrame, on: list[str], rows: int, row_bytes: int, total: int, count: str = "n_of_key") -> DataFrame:
-    """Inner join of many rows with a few per key (mostly one), whatever share of them one key has.
+def keyed_join(big: DataFrame, small: DataFrame, on: list[str], rows: int, row_bytes: int, total: int, count: str = "n_of_key", how: str = "inner") -> DataFrame:
+    """Inner or left join of many rows with a few per key (mostly one), whatever share of them one key has.
 
     `small` has `rows` rows and in the column `count` the number of big rows of its key, of
     `total` in all. It is broadcast if it is small. Else the keys of over 1/1000 of the rows,
@@ -106,11 +106,11 @@ def keyed_join(big: DataFrame, small: DataFrame, on: list[str], rows: int, row_b
     shuffle.
     """
     if rows * row_bytes <= BROADCAST_BYTES:
-        return big.join(F.broadcast(small.drop(count)), on)
+        return big.join(F.broadcast(small.drop(count)), on, how)
     hot = F.col(count) > total / 1000
     hottest, others = small.filter(hot).drop(count), small.filter(~hot).drop(count)
     names = F.broadcast(hottest.select(*on).distinct())
-    return big.join(maybe_broadcast(hottest, hottest.count(), row_bytes), on).unionByName(big.join(names, on, "left_anti").join(others, on))
+    return big.join(maybe_broadcast(hottest, hottest.count(), row_bytes), on).unionByName(big.join(names, on, "left_anti").join(others, on, how))
 
 
 def parquet(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

@@ -28,14 +28,14 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from bandsample.llm.common import Staged, maybe_broadcast, parquet
+from bandsample.llm.common import Staged, keyed_join, maybe_broadcast, parquet
 
 SHARDS = 40
 RANK_BUCKETS = 8192
 
 
-def dense_position(df: DataFrame, name: str, key: str, ties: list[str], within: str | None = None, buckets: int = RANK_BUCKETS) -> DataFrame:
-    """Adds 0-based gapless positions in the order of the long `key` (of each `within`).
+def dense_position(df: DataFrame, name: str, key: str, ties: list[str], within: str | None = None, buckets: int = RANK_BUCKETS, kinds: int = 1) -> DataFrame:
+    """Adds 0-based gapless positions in the order of the long `key` (of each `within`, of `kinds` values at most).
 
     Ranks are taken inside buckets of the key's upper bits and shifted by the counts of the
     buckets before; only those counts are in one place.
@@ -47,7 +47,7 @@ def dense_position(df: DataFrame, name: str, key: str, ties: list[str], within:
     starts = counts.select(*group, "_bucket", F.coalesce(before, F.lit(0)).alias("_start"))
     order = [F.shiftrightunsigned(key, 20), F.col(key), *ties]
     rank = F.row_number().over(Window.partitionBy(*group, "_bucket").orderBy(*order))
-    return df.withColumn("_rank", rank).join(F.broadcast(starts), [*group, "_bucket"]).withColumn(name, F.col("_start") + F.col("_rank") - 1).drop("_bucket", "_rank", "_start")
+    return df.withColumn("_rank", rank).join(maybe_broadcast(starts, kinds * buckets, 24), [*group, "_bucket"]).withColumn(name, F.col("_start") + F.col("_rank") - 1).drop("_bucket", "_rank", "_start")
 
 
 def pick_by_bounds(position: Column, sizes: list[tuple[int, int]]) -> Column:
@@ -156,15 +156,15 @@ def plan(classes: dict[tuple[int, int], int], capacity: dict[int, int]) -> Plan:
 
 
 def labelled(groups: DataFrame, whole: dict[tuple[int, int], list[tuple[int, int]]], n: int) -> DataFrame:
-    """g1, g2, label of every group: the groups of a class take its labels in the order of a hash."""
+    """g1, g2, copies, label of every group: the groups of a class take its labels in the order of a hash."""
     rows = []
     for (copies, home), labels in whole.items():
         ends = [int(e) for e in np.cumsum([m for _, m in labels])]
         rows.append((copies * n + home, ends, [label for label, _ in labels]))
     table = groups.sparkSession.createDataFrame(rows, "class long, ends array<long>, labels array<int>")
-    placed = dense_position(groups.withColumn("class", F.col("copies") * n + F.col("home")), "position", "g1", ["g2"], within="class", buckets=64)
+    placed = dense_position(groups.withColumn("class", F.col("copies") * n + F.col("home")), "position", "g1", ["g2"], within="class", buckets=64, kinds=len(rows))
     passed = F.size(F.filter("ends", lambda e: e <= F.col("position")))
-    return placed.join(maybe_broadcast(table, sum(len(r[1]) for r in rows), 40), "class").select("g1", "g2", F.element_at("labels", passed + 1).alias("label"))
+    return placed.join(maybe_broadcast(table, sum(len(r[1]) for r in rows), 40), "class").select("g1", "g2", "copies", F.element_at("labels", passed + 1).alias("label"))
 
 
 def shards(docs: DataFrame, n: int = SHARDS) -> DataFrame:
@@ -185,19 +185,19 @@ def shards(docs: DataFrame, n: int = SHARDS) -> DataFrame:
     classes = {(r["copies"], r["home"]): r["n"] for r in groups.groupBy("copies", "home").agg(F.count("*").alias("n")).collect()}  # a row per size and shard
     goal = plan(classes, capacity)
     labels = Staged(labelled(groups, goal.whole, n), "labels").df
-    placed = Staged(base.join(labels, ["g1", "g2"], "left").drop("g1", "g2"), "placed").df
+    placed = Staged(keyed_join(base, labels, ["g1", "g2"], labels.count(), 48, total, "copies", "left").drop("g1", "g2"), "placed").df
     columns = ["doc_id", "size", "text_crc32", "row_hash"]
     every = placed.filter("label >= 0").select(*columns, F.col("label").alias("shard"))
     if goal.split:
         parts = F.lit(None).cast("int")
         for i, places in enumerate(goal.split):
             parts = F.when(F.col("label") == -1 - i, pick_by_bounds(F.col("position"), places)).otherwise(parts)
-        apart = dense_position(placed.filter("label < 0"), "position", "row_hash", ["doc_id"], within="label", buckets=512)
+        apart = dense_position(placed.filter("label < 0"), "position", "row_hash", ["doc_id"], within="label", buckets=512, kinds=n)
         every = every.unionByName(apart.select(*columns, parts.cast("int").alias("shard")))
     single = dense_position(placed.filter("label is null"), "position", "row_hash", ["doc_id"])
     fill = pick_by_bounds(F.col("position"), list(goal.room.items()))
     every = Staged(every.unionByName(single.select(*columns, fill.cast("int").alias("shard"))), "shards").df
-    return dense_position(every, "slot", "row_hash", ["doc_id"], within="shard", buckets=512).select("doc_id", "size", "text_crc32", "shard", "slot")
+    return dense_position(every, "slot", "row_hash", ["doc_id"], within="shard", buckets=512, kinds=n).select("doc_id", "size", "text_crc32", "shard", "slot")
 
 
 def cut_edges(labels: DataFrame, group: list[str]) -> DataFrame:
