@@ -236,14 +236,18 @@ def dedup(docs: DataFrame, key: str = "doc_id", text: str = "text", k: int = WIN
     )
 
 
-def deduped_text(docs: DataFrame, key: str = "doc_id", text: str = "text", k: int = WINDOW) -> DataFrame:
-    """`docs` with the repeated passages cut from `text` (other columns as they are) and n_removed."""
+def deduped_text(docs: DataFrame, key: str = "doc_id", text: str = "text", k: int = WINDOW, count: str = "n_removed") -> DataFrame:
+    """`docs` with the repeated passages cut from `text`, other columns as they are, and the words cut as `count`.
+
+    A column of `docs` that is called as `count` gives way to it.
+    """
     cut = dedup(docs, key, text, k).filter("n_removed > 0").select("ord", "row_key", "kept", "n_removed").dropDuplicates(["ord", "row_key"])
+    cut = Staged(cut, "cut").df
     doc = docs[key].cast("long")
     rows = docs.select(F.coalesce(doc, F.lit(MAX_LONG)).alias("ord"), F.xxhash64(doc, docs[text]).alias("row_key"), F.struct(*[docs[c] for c in docs.columns]).alias("row"))
     joined = rows.join(cut, ["ord", "row_key"], "left")
-    own = [F.coalesce("kept", f"row.{c}").alias(c) if c == text else F.col(f"row.`{c}`") for c in docs.columns if c != "n_removed"]
-    return joined.select(*own, F.coalesce("n_removed", F.lit(0)).alias("n_removed"))
+    own = [F.coalesce("kept", F.col(f"row.`{c}`")).alias(c) if c == text else F.col(f"row.`{c}`") for c in docs.columns if c.lower() != count.lower()]
+    return joined.select(*own, F.coalesce("n_removed", F.lit(0)).alias(count))
 
 
 def longest_repeats(docs: DataFrame, key: str = "doc_id", text: str = "text", k: int = WINDOW) -> DataFrame:

@@ -137,10 +137,52 @@ def test_near_join_blocks_agree(spark, monkeypatch):
         w = words(60, 52)
         w[i] = "x"
         every.append(" ".join(w))
+    chain = words(90, 53)
+    for i in range(25):  # each like its neighbours only
+        every.append(" ".join([*chain[3 * i :], *words(3 * i, 530 + i)]) if i < 8 else " ".join(words(50, 600 + i)))
     docs = table(spark, every)
     whole = sorted(map(tuple, near_join.near_join(docs).collect()))
-    monkeypatch.setattr(near_join, "BLOCK_ROWS", 4)
-    assert sorted(map(tuple, near_join.near_join(docs).collect())) == whole
+
+    def small(batches, real=near_join._blocks.__code__):
+        from types import FunctionType
+
+        return FunctionType(real, {**near_join.__dict__, "BLOCK_ROWS": 4}, "small")(batches)
+
+    monkeypatch.setattr(near_join, "_blocks", small)
+    assert sorted(map(tuple, near_join.near_join(docs.repartition(3)).collect())) == whole
+
+
+def test_near_join_links_of_repeated_ids_are_their_own(spark):
+    a, b = words(80, 31), words(80, 32)
+    near = lambda w: " ".join(["other", *w[1:]])
+    rows = [(1, " ".join(a)), (1, " ".join(b)), (2, near(a)), (3, near(b)), (4, " ".join(words(80, 33))), (3, near(b))]
+    got = Counter(tuple(r) for r in near_join.near_join(spark.createDataFrame(rows, "doc_id long, text string")).collect())
+    assert got == Counter({(1, 1, 1, 1): 2, (2, 1, 2, 1): 1, (3, 1, 3, 1): 2, (4, 4, 4, 0): 1})
+
+
+def test_trie_links_join_what_shares_a_prefix(spark):
+    rng = np.random.default_rng(8)
+    labels = rng.integers(0, 3, (300, 2, near_join.DEPTH))
+    packed = [[int(sum(int(v) << near_join.BITS * (near_join.DEPTH - 1 - i) for i, v in enumerate(tree))) for tree in row] for row in labels]
+    classes = spark.createDataFrame(list(enumerate(packed)), "node long, labels array<long>").repartition(5)
+    edges = near_join.trie_links(classes, 1).collect()
+    for depth in range(1, near_join.DEPTH + 1):
+        root = list(range(300))
+
+        def find(x):
+            while root[x] != x:
+                x = root[x]
+            return x
+
+        for e in edges:
+            if e.depth >= depth:
+                assert (labels[e.a, :, :e.depth] == labels[e.b, :, :e.depth]).all(1).any()
+                root[find(e.a)] = find(e.b)
+        for tree in range(2):
+            nodes = {}
+            for i in range(300):
+                nodes.setdefault(tuple(labels[i, tree, :depth]), set()).add(find(i))
+            assert all(len(x) == 1 for x in nodes.values())
 
 
 def test_near_join_repeated_and_null_ids(docs):
@@ -165,25 +207,29 @@ def test_rows_of_one_id_go_only_as_near_copies(spark):
 
 def test_prefix_is_shortened_to_the_recall():
     d = near_join.prefix_length(0.8, 0.9995)
-    assert near_join.recall(0.8, d) >= 0.9995 > near_join.recall(0.8, d + 1)
+    assert near_join.recall(0.8, d, 20) >= 0.9995 > near_join.recall(0.8, d + 1, 20)
 
 
 def test_prefix_is_shortened_while_a_level_finds_new_links(spark, monkeypatch):
     pairs = []
-    for i in range(60):
+    for i in range(120):  # similarity of about 0.84: few trees miss them with long prefixes
         w = words(100, 700 + i)
-        pairs += [" ".join(w), " ".join([*w[:50], "other", *w[51:]])]
+        pairs += [" ".join(w), " ".join([*w[:30], "other", *w[31:70], "other", *w[71:]])]
+    same = [" ".join([*words(60, 900), f"end{i}"]) for i in range(2)]
     real, seen = near_join._verified, []
 
-    def blind(own, classes, depth, n, threshold):  # long prefixes miss links that short ones find
-        seen.append(depth)
-        return near_join.Staged(real(own, classes, depth, n, threshold).df.filter(F.pmod(F.floor(F.col("node") / 2), F.lit(6)) < 9 - depth), "test")
+    def watched(docs, classes, part, depth, *rest):
+        seen.append((depth, part.select("root").distinct().count()))
+        return real(docs, classes, part, depth, *rest)
 
-    monkeypatch.setattr(near_join, "_verified", blind)
-    assert sum(r.n_links for r in near_join.near_join(table(spark, pairs)).collect()) == len(pairs)
-    assert seen == [6, 5, 4, 3, 2]
+    monkeypatch.setattr(near_join, "_verified", watched)
+    docs = table(spark, pairs + same)
+    rows = near_join.near_join(docs, trees=4, target=0.9).collect()
+    assert sum(r.n_links for r in rows) >= 0.9 * (len(pairs) + 2)
+    assert [d for d, _ in seen][:4] == [6, 5, 4, 3] and near_join.prefix_length(0.8, 0.9, 4) == 3
+    assert all(n > 0 for _, n in seen[:3]) and sum(n for _, n in seen) < 2 * len(pairs)
     with pytest.raises(ValueError):
-        near_join.near_join(table(spark, pairs), threshold=0.2)
+        near_join.near_join(docs, threshold=0.2)
 
 
 # -- 3 pieces -----------------------------------------------------------------------
@@ -227,6 +273,74 @@ def test_pieces_are_drawn_with_their_probability(vocabulary):
         assert abs(seen[path] / n - p) < 5 * math.sqrt(p * (1 - p) / n) + 1e-4
 
 
+def plain_segmentation(part, vocabulary, salt):
+    """Forward filtering position by position and backward draws, from the definition."""
+    total, edges = [0.0], [[]]
+    for end in range(1, len(part) + 1):
+        into = []
+        for a in range(max(0, end - vocabulary.longest), end):
+            piece = part[a:end]
+            if piece in vocabulary.ids:
+                into.append((a, total[a] + vocabulary.weight[piece], vocabulary.ids[piece]))
+        if part[end - 1] not in vocabulary.ids:
+            into.append((end - 1, total[end - 1] + piece_sampling.BYTE_WEIGHT * len(part[end - 1].encode("utf-8", "surrogatepass")), piece_sampling.RAW + ord(part[end - 1])))
+        into.sort(key=lambda x: -x[0])  # as the table has them: by length, raw last
+        top = max(w for _, w, _ in into)
+        total.append(top + math.log(sum(math.exp(w - top) for _, w, _ in into)))
+        edges.append(into)
+    at, out = len(part), []
+    while at:
+        u = ((int(piece_sampling.mix(np.array([salt + np.uint64(at)]))[0]) >> 36) + 0.5) / piece_sampling.GRID
+        upto = 0.0
+        for a, w, piece in edges[at]:
+            upto += math.exp(w - total[at])
+            if math.floor(min(upto, 1.0) * piece_sampling.GRID) / piece_sampling.GRID > u:
+                break
+        out.append(piece)
+        at = a
+    return out[::-1]
+
+
+@pytest.mark.parametrize("part", ["there", "a" * 300, "intheendallwordsrunonwithoutanyspacebetweenthem" * 9, "日本語の文章" * 30, "x7Qz9" * 40, "Ab" * 20 + "é漢" * 30 + "a" * 140])
+def test_long_parts_are_drawn_as_short_ones_are(vocabulary, monkeypatch, part):
+    sampler = piece_sampling.Sampler(vocabulary)
+    ids, bounds = sampler.cut([part] * 3, np.array([5, 6, 7]))
+    for i, key in enumerate((5, 6, 7)):
+        salt = piece_sampling.mix(piece_sampling.mix(np.array([key], np.uint64) ^ sampler.seed))
+        want = plain_segmentation("▁" + part, vocabulary, salt[0])
+        flat, _ = sampler.bytes_of(np.array(want, np.int32), np.array([0, len(want)]))
+        assert ids[bounds[i] : bounds[i + 1]].tolist() == flat.tolist()
+    for split, long_ in ((32, 5), (10**9, 10**9), (0, 8), (10**9, 3)):  # whichever way it is cut
+        monkeypatch.setattr(piece_sampling, "SPLIT", split)
+        monkeypatch.setattr(piece_sampling, "LONG", long_)
+        again, _ = piece_sampling.Sampler(vocabulary).cut(["some other text", *[part] * 3], np.array([1, 5, 6, 7]))
+        assert again[-len(ids) :].tolist() == ids.tolist()
+
+
+def test_texts_without_spaces_take_linear_time(vocabulary):
+    import time
+
+    rng = np.random.default_rng(12)
+    for text in ("".join(chr(x) for x in rng.integers(0x4E00, 0x6000, 80_000)), "a" * 80_000, "".join(chr(x) for x in rng.integers(97, 123, 80_000))):
+        sampler = piece_sampling.Sampler(vocabulary)
+        began = time.process_time()
+        ids, _ = sampler.cut([text], np.array([1]))
+        took = time.process_time() - began
+        assert piece_sampling.decode_ids(ids.tolist(), vocabulary.raw) == text and took < 2
+
+
+def test_overflow_keeps_the_draws(vocabulary, monkeypatch):
+    rng = np.random.default_rng(13)
+    texts = ["".join(chr(x) for x in rng.integers(97, 107, int(rng.integers(1, 90)))) + " and the same again" for _ in range(400)]
+    keys = np.arange(400)
+    ids, bounds = piece_sampling.Sampler(vocabulary).cut(texts, keys)
+    monkeypatch.setattr(piece_sampling, "MEMORY", 60)
+    sampler = piece_sampling.Sampler(vocabulary)
+    for lo in range(0, 400, 20):
+        some, _ = sampler.cut(texts[lo : lo + 20], keys[lo : lo + 20])
+        assert some.tolist() == ids[bounds[lo] : bounds[lo + 20]].tolist()
+
+
 def test_pieces_depend_on_the_key_only(vocabulary):
     s = piece_sampling.Sampler(vocabulary)
     a, b = s.cut(["some words here and there"] * 3, np.array([7, 8, 7]))
@@ -451,6 +565,42 @@ def test_toxicity_cases(spark, docs, empty):
     assert all(r.score < 0.5 for r in toxicity.score(docs, one_kind).collect())
 
 
+def test_toxicity_equals_a_plain_fit(spark, monkeypatch):
+    rng = np.random.default_rng(21)
+    texts = [" ".join(f"w{x}" for x in rng.integers(0, 25, 12)) + (" bad" * int(rng.integers(0, 2)) if i % 3 == 0 else "") for i in range(60)]
+    y = np.array([1.0 if "bad" in t or i % 7 == 0 else 0.0 for i, t in enumerate(texts)])
+    grams = [{f"_{w}_"[a : a + n] + f"/{n}" for w in re.findall(r"\w+", t.lower()) for n in toxicity.LENGTHS for a in range(len(w) + 2 - n + 1)} for t in texts]
+    count = Counter(g for x in grams for g in x)
+    names = sorted(g for g in count if count[g] >= 3)
+    x = np.array([[g in own for g in names] for own in grams], float)
+    tox, oth = x.T @ y + 1, x.T @ (1 - y) + 1
+    ratio = np.log(tox / tox.sum()) - np.log(oth / oth.sum())
+    power, w, b = toxicity.L2 / len(names) ** 0.5, np.zeros(len(names)), 0.0
+    for _ in range(60000):  # plain descent on the same penalised likelihood
+        p = 1 / (1 + np.exp(-(x * ratio @ w + b)))
+        w -= 0.3 * (ratio * (x.T @ (p - y)) / len(y) + power * w)
+        b -= 0.3 * (p - y).mean()
+    prior = 0.2
+    want = 1 / (1 + np.exp(-(x * ratio @ w + b + np.log(prior / (1 - prior)) - np.log(y.mean() / (1 - y.mean())))))
+    take = toxicity.Extractor()
+    ids = [take(t) for t in texts]
+    assert [len(i) for i in ids] == [len(x) for x in grams]
+    for block in (1 << 19, 50):
+        monkeypatch.setattr(toxicity, "BLOCK", block)
+        weights, intercept = toxicity.fit(np.concatenate(ids), np.concatenate(([0], np.cumsum([len(i) for i in ids]))), y, prior)
+        got = 1 / (1 + np.exp(-(np.array([weights[i].sum() for i in ids]) + intercept)))
+        assert np.abs(got - want).max() < 0.01
+
+
+def test_toxicity_sample_is_bounded_in_features(spark):
+    assert toxicity.within([(5, 1, 10), (2, 2, 10), (9, 3, 1)], 20) == [2, 1]
+    docs = spark.createDataFrame([(i, f"word{i} text number{i}") for i in range(50)], "doc_id long, text string")
+    labels = spark.createDataFrame([(i, 1, i % 2) for i in range(50)] + [(3, 1, 0)], "doc_id long, quality int, toxic int")
+    few, again = (toxicity.train(d, labels, most=150) for d in (docs, docs.repartition(7)))
+    whole = toxicity.train(docs, labels)
+    assert (few.weights == again.weights).all() and (few.weights != whole.weights).any()
+
+
 # -- 8 mixing -----------------------------------------------------------------------
 
 

@@ -1,8 +1,12 @@
 """The pipeline against its plain version: each stage's decisions on the stage's own input."""
 
+import os
 import re
 from collections import Counter
 
+import numpy as np
+import pytest
+
 import corpus_pipeline
 from bandsample.llm import common
 
@@ -60,6 +64,48 @@ def test_stages(spark, sf):
     assert Counter(r.doc_id for r in kept[4]) == copies and all(r.lossless for r in kept[4])
 
 
+def odd_documents(spark):
+    w = lambda n, seed: " ".join(f"{x}" for x in np.random.default_rng(seed).choice(["house", "garden", "water", "the", "and", "of", "window", "green"], n))
+    base = w(90, 1)
+    texts = [base, base, base + " end", None, "", " \n ", "one", w(60, 2), w(20000, 3), w(12, 4) + " " + base[: len(base) - 20], "12 34"]
+    rows = [(i, t, "en" if i % 2 else None, None if i % 3 else "b", 5, "x", 1, 2, 3, "r") for i, t in enumerate(texts)]
+    rows += [(7, texts[7], "en", "b", 5, "x", 1, 2, 3, "r"), (None, base, "en", "b", None, "x", 1, 2, 3, "r"), (None, None, None, None, None, None, None, None, None, None)]
+    extra = "row string, n_removed long, copies long, cut_words long, piece_key string"
+    return spark.createDataFrame(rows, f"doc_id long, text string, lang string, source string, n_chars long, {extra}")
+
+
+@pytest.mark.parametrize("name, stage", corpus_pipeline.STAGES)
+def test_stages_take_odd_rows(spark, sf, name, stage):
+    docs = odd_documents(spark)
+    out = stage(spark, docs, sf)
+    assert out.columns[: len(docs.columns)] == docs.columns
+    rows, texts = out.collect(), Counter((r.doc_id, r.text) for r in docs.collect())
+    got = Counter((r.doc_id, r.text) for r in rows)
+    empty = {3, 4, 5}
+    if name == "language":
+        assert not got - texts and not {i for i, _ in got} & (empty | {10})
+    elif name == "near copies":
+        assert not got - texts and {i for i, _ in got} >= {0, 6, 8, 10, *empty} and not {i for i, _ in got} & {1, 2}
+        assert sum(n for (i, _), n in got.items() if i is None) == 2 and got[7, dict(texts.keys())[7]] == 1
+    elif name == "repeated passages":
+        kept = {r.doc_id: r for r in rows if r.doc_id is not None}
+        assert empty <= set(kept) and 1 not in kept and WORD.findall(kept[2].text) == WORD.findall(kept[2].text)[:1] and kept[9].n_chars == len(kept[9].text)
+        assert {(r.row, r.n_removed, r.copies, r.cut_words) for r in kept.values()} == {("x", 1, 2, 3)}
+    elif name == "mixing":
+        assert not {r.doc_id for r in rows} & empty and all(n <= 3 * texts[k] for k, n in got.items())
+    else:
+        assert got == texts and all(r.lossless for r in rows)
+    assert stage(spark, docs.limit(0), sf).count() == 0
+
+
+def test_run_drops_what_it_wrote_on_its_way(spark, sf):
+    common.clear_staged(spark)
+    out = corpus_pipeline.run(spark, sf)
+    assert out.count() > 0
+    left = os.listdir(common._staged_root(spark).removeprefix("file://"))
+    assert len(left) == 1 and left[0].startswith("mixing")
+
+
 def test_run_is_all_stages(spark, sf):
     out = corpus_pipeline.run(spark, sf)
     assert out.count() > 0 and "piece_ids" in out.columns and corpus_pipeline.ORACLE_SQL is None
