@@ -2,6 +2,11 @@
 
 Every stage reads all rows its predecessor kept. The first four return the columns of
 `documents`; the last adds the piece ids.
+
+Defined cases, for every stage: columns beside those of `documents` pass through, whatever their
+names; an empty table gives an empty result. Rows of null or empty text go in the first stage
+(no language). A later stage that meets one keeps it, except that mixing takes rows without a
+word no times, as it takes words; rows without a doc_id are documents of their own.
 """
 
 from __future__ import annotations
@@ -10,7 +15,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from bandsample.llm import language_id, mixing, near_join, piece_sampling, substring_dedup
-from bandsample.llm.common import Staged, parquet
+from bandsample.llm.common import Staged, parquet, scope
 
 
 def known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -25,9 +30,12 @@ def one_of_each_class(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 def without_repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Words of 50-word windows that smaller ids have too are cut; documents left without a word go."""
-    cut = substring_dedup.deduped_text(docs)
-    emptied = (F.col("n_removed") > 0) & (F.trim(F.translate("text", "\t\n\x0b\x0c\r", "     ")) == "")
-    changed = F.when(F.col("n_removed") > 0, F.char_length("text").cast("long")).otherwise(F.col("n_chars"))
+    n = "cut_words"
+    while n in {c.lower() for c in docs.columns}:
+        n += "_"
+    cut = substring_dedup.deduped_text(docs, count=n)
+    emptied = (F.col(n) > 0) & (F.trim(F.translate("text", "\t\n\x0b\x0c\r", "     ")) == "")
+    changed = F.when(F.col(n) > 0, F.char_length("text").cast("long")).otherwise(F.col("n_chars"))
     return cut.filter(~F.coalesce(emptied, F.lit(False))).withColumn("n_chars", changed).select(*docs.columns)
 
 
@@ -54,7 +62,12 @@ ORACLE_SQL = None
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All stages over `documents`, each written and read again."""
-    docs = parquet(spark, sf_dir, "documents")
+    docs, before = parquet(spark, sf_dir, "documents"), None
     for name, stage in STAGES[:-1]:
-        docs = Staged(stage(spark, docs, sf_dir), name.replace(" ", "-")).df
+        with scope() as kept:  # what a stage wrote on its way goes when its result is written
+            after = Staged(stage(spark, docs, sf_dir), name.replace(" ", "-"))
+            kept.append(after)
+        if before:
+            before.drop()
+        docs, before = after.df, after
     return STAGES[-1][1](spark, docs, sf_dir)
