@@ -35,6 +35,8 @@ TRAIN_FEATURES = 12_000_000
 BUCKETS = 1 << 20
 LENGTHS = (4, 6, 8)
 L2 = 0.02
+#: Features that a step of the fit works on at once.
+BLOCK = 1 << 19
 #: Distinct words whose features a task keeps between batches.
 MEMORY = 100_000
 
@@ -138,30 +140,34 @@ def minimise(value_and_slope, x: np.ndarray, steps: int = 60, memory: int = 8) -
 
 
 def fit(ids: np.ndarray, bounds: np.ndarray, y: np.ndarray, prior: float) -> Model:
-    """Weights per bucket: log-count ratio times the coefficient of the scaled feature."""
+    """Weights per bucket: log-count ratio times the coefficient of the scaled feature.
+
+    Beside the features, one number each, only blocks of BLOCK features are in memory.
+    """
     if not len(y) or y.min() == y.max():
         return Model(np.zeros(BUCKETS), float(np.log(prior / (1 - prior))))
-    row = np.repeat(np.arange(len(y), dtype=np.int32), np.diff(bounds))
-    seen = np.bincount(ids, minlength=BUCKETS)
-    names = np.flatnonzero(seen >= 3)
-    place = np.full(BUCKETS, -1, np.int32)
+    names = np.flatnonzero(np.bincount(ids, minlength=BUCKETS) >= 3)
+    place = np.full(BUCKETS, len(names), np.int32)  # buckets of fewer rows go to a place of weight 0
     place[names] = np.arange(len(names), dtype=np.int32)
-    column = place[ids]
-    keep = column >= 0
-    row, column = row[keep], column[keep]
-    del keep
-    toxic = np.bincount(column, y[row], len(names)) + 1
-    other = np.bincount(column, 1 - y[row], len(names)) + 1
+    column, width = place[ids], len(names) + 1
+    cuts = [0]
+    while cuts[-1] < len(y):
+        cuts.append(max(cuts[-1] + 1, int(np.searchsorted(bounds, bounds[cuts[-1]] + BLOCK, "right")) - 1))
+    blocks = [(lo, hi, column[bounds[lo] : bounds[hi]], np.diff(bounds[lo : hi + 1])) for lo, hi in zip(cuts[:-1], cuts[1:])]
+    total = lambda v: sum(np.bincount(c, np.repeat(v[lo:hi], n), width) for lo, hi, c, n in blocks)
+    toxic, other = total(y)[:-1] + 1, total(1 - y)[:-1] + 1
     ratio = np.log(toxic / toxic.sum()) - np.log(other / other.sum())
-    value = ratio[column].astype(np.float32)
-    sign = 2.0 * y - 1
+    sign, power = 2.0 * y - 1, L2 / len(names) ** 0.5
 
     def loss(w):
-        z = sign * (np.bincount(row, value * w[column], len(y)) + w[-1])
+        scaled, z = np.append(w[:-1] * ratio, 0.0), np.empty(len(y))
+        for lo, hi, c, n in blocks:
+            z[lo:hi] = np.bincount(np.repeat(np.arange(hi - lo), n), scaled[c], hi - lo)
+        z = sign * (z + w[-1])
         p = -sign / (1 + np.exp(np.clip(z, -500, 500)))
-        slope = np.append(np.bincount(column, value * p[row], len(names)), p.sum()) / len(y)
-        slope[:-1] += L2 * w[:-1] / len(names) ** 0.5
-        return np.logaddexp(0, -z).mean() + L2 * (w[:-1] @ w[:-1]) / 2 / len(names) ** 0.5, slope
+        slope = np.append(ratio * total(p)[:-1], p.sum()) / len(y)
+        slope[:-1] += power * w[:-1]
+        return np.logaddexp(0, -z).mean() + power * (w[:-1] @ w[:-1]) / 2, slope
 
     w = minimise(loss, np.zeros(len(names) + 1))
     weights = np.zeros(BUCKETS)
@@ -236,6 +242,8 @@ def score(docs: DataFrame, model: Model) -> DataFrame:
             z = np.array([weights[take(t.as_py() or "")].sum() for t in batch.column("text")]) + intercept
             s = 1 / (1 + np.exp(-np.clip(z, -500, 500)))
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("held_out"), pa.array(s, pa.float64()), pa.array((s >= 0.5).astype(np.int32))], names=["doc_id", "held_out", "score", "predicted"])
+        take.known.clear()
+        tidy()
 
     return by_batches(docs.select("doc_id", held_out().alias("held_out"), "text"), run, f"doc_id {kind}, held_out boolean, score double, predicted int")
 
