@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Largest estimated size of a side that is broadcast; above it the join is shuffled.
-BROADCAST_BYTES = 32 << 20
+BROADCAST_BYTES = 16 << 20
 #: Bytes of an Arrow batch between Spark and Python.
 BATCH_BYTES = 4 << 20
 MAX_LONG = (1 << 63) - 1

@@ -40,7 +40,7 @@ N = 5
 THRESHOLD = 0.8
 RECALL = 0.9995
 TREES, DEPTH, BITS = 20, 6, 10
-#: Grams and classes that one side of a comparison task may hold.
+#: Grams and classes of a block (about: a component is cut into equal numbers of classes).
 BLOCK_GRAMS, BLOCK_ROWS = 1 << 20, 400
 _RNG = np.random.default_rng(20240131)
 _MUL = _RNG.integers(1, 1 << 31, TREES * DEPTH, dtype=np.uint32) * np.uint32(2) + np.uint32(1)
@@ -288,19 +288,35 @@ def trie_links(classes: DataFrame, floor: int) -> DataFrame:
     return found.filter("b is not null").select("a", "b", "depth").unionByName(seams)
 
 
-def _blocks(batches):
-    """Rows sorted by (root, label, node): numbers blocks of one component each, bounded in grams and rows."""
+def _places(batches):
+    """Rows sorted by (root, label, node): numbers the rows of each component that are in this task."""
     from pyspark import TaskContext
 
-    block, root, rows, grams = (TaskContext.get().partitionId() << 32) - 1, None, 0, 0
+    task, last, next_at = TaskContext.get().partitionId(), None, 0
     for batch in batches:
-        out = []
-        for r, g in zip(batch.column("root").to_pylist(), batch.column("grams").to_pylist()):
-            rows, grams = rows + 1, grams + g
-            if r != root or rows > BLOCK_ROWS or grams > BLOCK_GRAMS:
-                block, root, rows, grams = block + 1, r, 1, g
-            out.append(block)
-        yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(out, pa.int64())], names=[*batch.schema.names, "block"])
+        if not batch.num_rows:
+            continue
+        root = batch.column("root").to_numpy()
+        new = np.append(root[0] != last, root[1:] != root[:-1])
+        at = np.arange(len(root)) - np.maximum.accumulate(np.where(new, np.arange(len(root)), 0))
+        at[: int(new.argmax()) if new.any() else len(root)] += next_at
+        last, next_at = root[-1], at[-1] + 1
+        yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(at), pa.array(np.full(len(root), task, np.int32))], names=[*batch.schema.names, "at", "task"])
+
+
+def in_blocks(sized: DataFrame) -> DataFrame:
+    """Adds `block`: runs of a component in the order of the trie, as few as their bounds allow, wherever tasks end."""
+    ordered = sized.repartitionByRange("root", "label", "node").sortWithinPartitions("root", "label", "node")
+    schema = ", ".join(f"{c} {t}" for c, t in sized.dtypes) + ", at long, task int"
+    placed = Staged(by_batches(ordered, _places, schema), "placed").df
+    whole, before = Window.partitionBy("root"), Window.partitionBy("root").orderBy("task").rowsBetween(Window.unboundedPreceding, -1)
+    runs = placed.groupBy("root", "task").agg(F.count("*").alias("rows"), F.sum("grams").alias("mass"))  # a row per component and task
+    runs = runs.withColumns({"start": F.coalesce(F.sum("rows").over(before), F.lit(0)), "size": F.sum("rows").over(whole), "mass": F.sum("mass").over(whole)})
+    blocks = F.greatest(F.ceil(F.col("size") / BLOCK_ROWS), F.ceil(F.col("mass") / BLOCK_GRAMS))
+    runs = Staged(runs.select("root", "task", "start", "size", blocks.alias("blocks")), "runs").df
+    number = F.floor((F.col("start") + F.col("at")) * F.col("blocks") / F.col("size"))
+    out = placed.join(maybe_broadcast(runs, runs.count(), 120), ["root", "task"])
+    return out.withColumn("block", F.xxhash64("root", number)).drop("at", "task", "start", "size", "blocks")
 
 
 def block_pairs(cand: DataFrame, classes: DataFrame, depth: int) -> DataFrame:
@@ -317,9 +333,7 @@ def block_pairs(cand: DataFrame, classes: DataFrame, depth: int) -> DataFrame:
 def _verified(docs: DataFrame, classes: DataFrame, part: DataFrame, depth: int, n: int, threshold: float, repeats: bool) -> DataFrame:
     """node, partners, low, classes: links inside the components `part` (node, root) of candidates."""
     sized = part.join(classes.select("node", "rep", "d1", "d2", "grams", "docs", F.col("labels")[0].alias("label")), "node")
-    ordered = sized.repartitionByRange("root", "label", "node").sortWithinPartitions("root", "label", "node")
-    schema = ", ".join(f"{c} {t}" for c, t in sized.dtypes) + ", block long"
-    cand = Staged(by_batches(ordered, _blocks, schema), "candidates").df
+    cand = Staged(in_blocks(sized), "candidates").df
     n_cand = cand.count()
     others = Staged(block_pairs(cand, classes, depth), "pairs").df
     wanted = cand.join(maybe_broadcast(others, others.count(), 1 << 12), "block", "left").select("node", "rep", "d1", "d2", "docs", "block", F.concat(F.array("block"), F.coalesce("others", F.array().cast("array<long>"))).alias("others"))
@@ -393,7 +407,7 @@ def near_join(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int =
     info = info.select("d1", "d2", F.coalesce("class_id", "rep").alias("class_id"), F.col("rep").alias("copy_of"), (F.col("docs") - 1 + F.coalesce("partners", F.lit(0))).alias("n_links"), "n_of_key")
     info = Staged(info, "info").df
     rows = linkable.select("doc_id", "d1", "d2")
-    out = keyed_join(rows, info, ["d1", "d2"], info.count(), 80, rows.count()).select("doc_id", "class_id", "copy_of", "n_links")
+    out = keyed_join(rows, info, ["d1", "d2"], info.count(), 140, rows.count()).select("doc_id", "class_id", "copy_of", "n_links")
     alone = signed_docs.filter("doc_id is null or grams = 0")
     return out.unionByName(alone.select("doc_id", F.col("doc_id").alias("class_id"), F.col("doc_id").alias("copy_of"), F.lit(0).cast("long").alias("n_links")))
 
