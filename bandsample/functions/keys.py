@@ -6,6 +6,8 @@ task that runs again decides as before. `u` is the number, `tie` orders equal nu
 
 from __future__ import annotations
 
+from typing import NamedTuple
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -59,6 +61,29 @@ def draw(df: DataFrame, ids: list[Column | str] | None, seed: int = SEED, keyer:
     return KEYERS[keyer](df, ids, seed)
 
 
+class Sealed(NamedTuple):
+    """A table whose columns are called `_0`, `_1`, ... beside `u` and `tie`, so that none can clash."""
+
+    df: DataFrame
+    names: list[str]
+
+    def inner(self, by: list[str]) -> list[str]:
+        return [f"_{self.names.index(b)}" for b in by]
+
+    def back(self) -> list[Column]:
+        """The columns under their own names."""
+        return [F.col(f"_{i}").alias(name) for i, name in enumerate(self.names)]
+
+
+def seal(df: DataFrame, ids: list[Column | str] | None, seed: int = SEED, keyer: str = "portable") -> Sealed:
+    """Draw keys beside columns that are renamed: whatever they are called, no step's own columns hide them."""
+    if keyer in ("portable", "fast") and not ids:
+        raise ValueError("this keyer needs identity columns")
+    copies = df.select("*", *[F.col(f"`{c}`").alias(f"__sealed_{i}") for i, c in enumerate(df.columns)])
+    keyed = KEYERS[keyer](copies, ids, seed)
+    return Sealed(keyed.select(*[F.col(f"__sealed_{i}").alias(f"_{i}") for i in range(len(df.columns))], "u", "tie"), df.columns)
+
+
 def assert_unique_id(df: DataFrame, ids: list[str]) -> None:
     """Raise if rows share an identity: they would share a key and enter samples together."""
     twice = df.groupBy(*ids).agg(F.count("*").alias("rows")).filter("rows > 1").limit(1).collect()

@@ -158,7 +158,7 @@ def full_sort(df: DataFrame, k: int | None = None, ids: list | None = None, p: f
     if plan == "topk":
         return top_k(keyed, k).select(*df.columns)
     if plan == "select":
-        return k_smallest(keyed, k, heap=min(1_000_000, max(1, k // 4))).select(*df.columns)
+        return k_smallest(keyed, k, heap=0).select(*df.columns)
     return positions(keyed, ["u", "tie"]).filter(F.col("position") <= k).select(*df.columns)
 
 

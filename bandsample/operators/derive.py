@@ -4,48 +4,44 @@ from __future__ import annotations
 
 from decimal import Decimal
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from bandsample.functions import cuts, keys
 from bandsample.operators import sizes, strata
-from bandsample.operators.band import sample
-from bandsample.operators.select import k_smallest
+from bandsample.operators.band import find_borders, sample
+from bandsample.operators.select import k_smallest, kth_key
+
+
+def _numbered(df: DataFrame, ends: list[int], n: int, ids: list, seed: int, risk: float) -> tuple[keys.Sealed, Column]:
+    """The table with keys, and for each row the number of `ends` (ranks, rising) that it lies beyond.
+
+    All borders are found in one pass over the key.
+    """
+    sealed = keys.seal(df, ids, seed)
+    open_ = [k for k in ends if 0 < k < n]
+    borders = dict(zip(open_, find_borders(sealed.df, open_, n, risk) if open_ else []))
+    beyond = F.lit(0)
+    for k in ends:
+        past = F.lit(k <= 0) if k not in borders else ~borders[k].inside()
+        beyond = beyond + past.cast("int")
+    return sealed, beyond
 
 
 def split(df: DataFrame, shares: dict[str, float | str], ids: list, seed: int = keys.SEED, risk: float = cuts.RISK) -> DataFrame:
-    """Adds `part`: exact shares of the rows, by key rank, one band for each border.
+    """Adds `part`: exact shares of the rows, by key rank.
 
     Every border between two parts is a sample of its own: rows clearly below or above it
-    decide themselves, those in its band are ranked. Bands are checked and widened on failure.
+    decide themselves, only the keys in its band are ordered.
     """
     n, cum, ends = sizes.count(df), Decimal(0), []
-    for name, share in shares.items():
+    for share in shares.values():
         cum += Decimal(str(share))
-        ends.append((name, sizes.target(n, p=min(cum, Decimal(1)))))
-    keyed = keys.portable(df, ids, seed)
-    u, edges = F.col("u"), []
-    for _, k in ends[:-1]:
-        edges.append((cuts.lo(k, n, risk), cuts.hi(k, n, risk)) if 0 < k < n else ((0.0, 0.0) if not k else (1.0, 1.0)))
-    counts = keyed.agg(*[F.count_if(u < lo).alias(f"l{i}") for i, (lo, _) in enumerate(edges)], *[F.count_if(u < hi).alias(f"y{i}") for i, (_, hi) in enumerate(edges)]).first()
-    part = F.lit(0)
-    out = keyed
-    for i, (lo, hi) in enumerate(edges):
-        k = ends[i][1]
-        if not counts[f"l{i}"] <= k <= counts[f"y{i}"]:
-            lo, hi, low_rows = 0.0, 1.0 + 1e-9, 0
-        else:
-            low_rows = counts[f"l{i}"]
-        held = out.filter((u >= lo) & (u < hi))
-        last = k_smallest(held.select("u", "tie"), k - low_rows).agg(F.max(F.struct("u", "tie")).alias("m")).first()["m"] if k > low_rows else None
-        if last is None:
-            above = u >= lo if k else F.lit(True)
-        else:
-            above = (u > last["u"]) | ((u == last["u"]) & (F.col("tie") > last["tie"]))
-        part = part + above.cast("int")
-    names = F.array(*[F.lit(name) for name, _ in ends])
-    return out.withColumn("part", F.element_at(names, part + 1)).drop("u", "tie")
+        ends.append(sizes.target(n, p=min(cum, Decimal(1))))
+    sealed, beyond = _numbered(df, ends[:-1], n, ids, seed, risk)
+    names = F.array(*[F.lit(name) for name in shares])
+    return sealed.df.select(*sealed.back(), F.element_at(names, beyond + 1).alias("part"))
 
 
 def split_strata(df: DataFrame, first: str, rest: str, p: float | str, by: list[str], ids: list, seed: int = keys.SEED) -> DataFrame:
@@ -55,22 +51,15 @@ def split_strata(df: DataFrame, first: str, rest: str, p: float | str, by: list[
     return df.join(names, ids, "left").withColumn("part", F.when(F.col("_in"), first).otherwise(rest)).drop("_in")
 
 
-def folds(df: DataFrame, f: int, ids: list, seed: int = keys.SEED) -> DataFrame:
+def folds(df: DataFrame, f: int, ids: list, seed: int = keys.SEED, risk: float = cuts.RISK) -> DataFrame:
     """Adds `fold` 1..f of equal size (first folds larger by one), as key rank ranges."""
     n = sizes.count(df)
-    upto, shares = 0, []
+    upto, ends = 0, []
     for i in range(f):
         upto += n // f + (i < n % f)
-        shares.append(upto)
-    keyed = keys.portable(df, ids, seed)
-    u, fold = F.col("u"), F.lit(1)
-    for k in shares[:-1]:
-        last = k_smallest(keyed.select("u", "tie"), k).agg(F.max(F.struct("u", "tie")).alias("m")).first()["m"]
-        if last is None:
-            fold = fold + 1
-            continue
-        fold = fold + ((u > last["u"]) | ((u == last["u"]) & (F.col("tie") > last["tie"]))).cast("int")
-    return keyed.withColumn("fold", fold).drop("u", "tie")
+        ends.append(upto)
+    sealed, beyond = _numbered(df, ends[:-1], n, ids, seed, risk)
+    return sealed.df.select(*sealed.back(), (beyond + 1).alias("fold"))
 
 
 def balanced(df: DataFrame, by: list[str], k_each: int, ids: list, seed: int = keys.SEED) -> DataFrame:
@@ -113,10 +102,10 @@ def replicates(df: DataFrame, k: int, seeds: list[int], ids: list) -> DataFrame:
 
 def grow(df: DataFrame, k_old: int, k_new: int, ids: list, seed: int = keys.SEED) -> DataFrame:
     """The rows that a sample of k_old lacks to be one of k_new: same keys, so nothing is redrawn."""
-    keyed = keys.portable(df, ids, seed)
-    old = k_smallest(keyed, k_old).agg(F.max(F.struct("u", "tie")).alias("m")).first()["m"]
-    beyond = keyed if old is None else keyed.filter((F.col("u") > old["u"]) | ((F.col("u") == old["u"]) & (F.col("tie") > old["tie"])))
-    return k_smallest(beyond, k_new - k_old).select(*df.columns)
+    sealed = keys.seal(df, ids, seed)
+    old = kth_key(sealed.df, k_old) if k_old else None
+    beyond = sealed.df if old is None else sealed.df.filter((F.col("u") > old.u) | ((F.col("u") == old.u) & (F.col("tie") > F.lit(old.tie))))
+    return k_smallest(beyond, k_new - k_old).select(*sealed.back())
 
 
 def merge_bottom_k(parts: list[DataFrame], k: int, ids: list, seed: int = keys.SEED) -> DataFrame:
