@@ -183,9 +183,15 @@ def _(spark, sf):
 
 # -- online variants ----------------------------------------------------------------
 
+
+def in_files(spark, sf, name, files=8):
+    """A table as several files, as large tables are: the lagged counter takes them in waves."""
+    return io.write_once(t(spark, sf, name).repartition(files), "files")
+
+
 for _counter in ("global", "local", "lagged"):
-    query(f"rate_online_{_counter}", sample_sql("lineitem", rate_sql("lineitem", "0.05")))(lambda spark, sf, c=_counter: online.by_rate(t(spark, sf, "lineitem").repartition(8), "0.05", IDS["lineitem"], c, wave=2).sample.select(*L_COLS))
-    query(f"size_online_{_counter}", sample_sql("lineitem", 600))(lambda spark, sf, c=_counter: online.by_size(t(spark, sf, "lineitem").repartition(8), 600, IDS["lineitem"], c, wave=2).sample.select(*L_COLS))
+    query(f"rate_online_{_counter}", sample_sql("lineitem", rate_sql("lineitem", "0.05")))(lambda spark, sf, c=_counter: online.by_rate(in_files(spark, sf, "lineitem"), "0.05", IDS["lineitem"], c, wave=2).sample.select(*L_COLS))
+    query(f"size_online_{_counter}", sample_sql("lineitem", 600))(lambda spark, sf, c=_counter: online.by_size(in_files(spark, sf, "lineitem"), 600, IDS["lineitem"], c, wave=2).sample.select(*L_COLS))
 query("rate_online_tightened", sample_sql("lineitem", rate_sql("lineitem", "0.05")))(lambda spark, sf: online.by_rate(t(spark, sf, "lineitem").repartition(8), "0.05", IDS["lineitem"], tighten=True).sample.select(*L_COLS))
 query("size_online_tightened", sample_sql("lineitem", 600))(lambda spark, sf: online.by_size(t(spark, sf, "lineitem"), 600, IDS["lineitem"], tighten=True).sample.select(*L_COLS))
 
@@ -222,7 +228,7 @@ query("strata_rate_online", strata_sql("events", "event_type", rounded_share("0.
 query("strata_rate_online_tightened", strata_sql("events", "event_type", rounded_share("0.1")))(lambda spark, sf: strata.by_rate(t(spark, sf, "events").repartition(6), ["event_type"], "0.1", IDS["events"], tighten=True).sample.select(*E_COLS))
 
 for _counter in ("global", "lagged"):
-    query(f"strata_rate_online_{_counter}", strata_sql("events", "event_type", rounded_share("0.1")))(lambda spark, sf, c=_counter: strata.by_rate(t(spark, sf, "events").repartition(6), ["event_type"], "0.1", IDS["events"], counter=c, wave=2).sample.select(*E_COLS))
+    query(f"strata_rate_online_{_counter}", strata_sql("events", "event_type", rounded_share("0.1")))(lambda spark, sf, c=_counter: strata.by_rate(in_files(spark, sf, "events", 6), ["event_type"], "0.1", IDS["events"], counter=c, wave=2).sample.select(*E_COLS))
 
 _REMAINDER = """
 WITH s AS (SELECT {by} AS g, count(*) AS n FROM {table} GROUP BY 1),
@@ -230,15 +236,18 @@ a AS (SELECT g, n, ({k} * n // sum(n) OVER ())::BIGINT AS whole, ({k} * n % sum(
 k AS (SELECT g, n, whole + CASE WHEN row_number() OVER (ORDER BY rest DESC, g NULLS LAST) <= {k} - sum(whole) OVER () THEN 1 ELSE 0 END AS k_i FROM a)"""
 
 
-@query("strata_size_online", _REMAINDER.format(by="event_type", table="events", k=700) + f" SELECT {', '.join(E_COLS)} FROM (SELECT *, row_number() OVER (PARTITION BY event_type ORDER BY u_, tie_) AS r FROM {keyed_sql('events')}) e JOIN k ON k.g = e.event_type WHERE r <= k_i")
-def _(spark, sf):
-    return strata.by_size(t(spark, sf, "events").repartition(6), ["event_type"], 700, ids=IDS["events"]).sample.select(*E_COLS)
+_SHARED = _REMAINDER.format(by="event_type", table="events", k=700) + f" SELECT {', '.join(E_COLS)} FROM (SELECT *, row_number() OVER (PARTITION BY event_type ORDER BY u_, tie_) AS r FROM {keyed_sql('events')}) e JOIN k ON k.g = e.event_type WHERE r <= k_i"
+_GIVEN = strata_sql("events", "event_type", "CASE event_type WHEN 'click' THEN 50 WHEN 'view' THEN 120 ELSE 0 END")
 
 
-@query("strata_size_given", strata_sql("events", "event_type", "CASE event_type WHEN 'click' THEN 50 WHEN 'view' THEN 120 ELSE 0 END"))
-def _(spark, sf):
-    wanted = spark.createDataFrame([("click", 50), ("view", 120)], "event_type string, k_i long")
-    return strata.by_size(t(spark, sf, "events").repartition(6), ["event_type"], k_by=wanted, ids=IDS["events"]).sample.select(*E_COLS)
+def _size_online(spark, sf, counter, given):
+    how = {"k_by": spark.createDataFrame([("click", 50), ("view", 120)], "event_type string, k_i long")} if given else {"k": 700}
+    return strata.by_size(in_files(spark, sf, "events", 6), ["event_type"], ids=IDS["events"], counter=counter, wave=2, **how).sample.select(*E_COLS)
+
+
+for _counter, _end_of in (("local", ""), ("global", "_global"), ("lagged", "_lagged")):
+    query(f"strata_size_online{_end_of}", _SHARED)(lambda spark, sf, c=_counter: _size_online(spark, sf, c, False))
+    query(f"strata_size_given{_end_of}", _GIVEN)(lambda spark, sf, c=_counter: _size_online(spark, sf, c, True))
 
 
 query("strata_alloc_prop", _REMAINDER.format(by="p_brand", table="part", k=333) + " SELECT g AS p_brand, n, k_i::BIGINT AS k_i FROM k")(lambda spark, sf: sizes.allocate(sizes.strata(t(spark, sf, "part"), ["p_brand"]), ["p_brand"], k=333))

@@ -40,16 +40,47 @@ def test_errors_and_targets(spark, orders):
     with pytest.raises(ValueError):
         band.sample(orders, k=3)
     with pytest.raises(ValueError):
-        band.sample(orders.withColumn("u", F.lit(1)), k=3, ids=IDS)
+        band.sample(orders.withColumn("u", F.lit(1)), k=3, ids=IDS, keep=("u",))
     assert sizes.target(100, p="0.07", mode="ceil") == 7
     assert band.sample(orders.limit(0), p="0.5", ids=IDS).count() == 0
     with pytest.raises(ValueError):
         keys.assert_unique_id(spark.createDataFrame([(1,), (1,)], "a int"), ["a"])
 
 
-def test_plan_moves_only_held_rows(orders):
+def test_plan_is_one_scan_with_a_filter(orders):
     plan = sqlface.plan_text(band.sample(orders, p="0.1", ids=IDS))
-    assert "TakeOrderedAndProject" in plan and "Exchange" not in plan and "PushedFilters" in plan
+    assert plan.count("FileScan") == 1 and not any(x in plan for x in ("Exchange", "TakeOrdered", "Union", "Sort"))
+
+
+def test_no_column_name_hides_a_step_s_own(spark, orders):
+    names = ["u", "tie", "gate", "seen", "accepted", "k_i", "n", "l", "w", "z", "y", "lo", "hi", "seen_here", "rows", "_0", "_1", "rank"]
+    plain = orders.select("o_orderkey", "o_orderpriority")
+    df = plain.select("*", *[F.concat(F.lit(f"{c}-"), F.col("o_orderkey")).alias(c) for c in names])
+    mine = lambda got: got.select("o_orderkey", "o_orderpriority")
+    for mode in ("counted", "plan", "staged"):
+        got = band.sample(df, k=150, ids=IDS, mode=mode)
+        assert got.columns == df.columns and audit.same_rows(mine(got), band.sample(plain, k=150, ids=IDS))
+        assert got.filter(" or ".join(f"`{c}` <> concat('{c}-', o_orderkey)" for c in names)).count() == 0
+    for make in (lambda d: online.by_rate(d, "0.1", IDS).sample, lambda d: online.by_size(d, 90, IDS).sample, lambda d: strata.sample(d, ["o_orderpriority"], p="0.1", ids=IDS).sample, lambda d: strata.by_rate(d, ["o_orderpriority"], "0.1", IDS).sample, lambda d: strata.by_size(d, ["o_orderpriority"], 90, ids=IDS).sample, lambda d: derive.grow(d, 10, 40, IDS)):
+        got = make(df)
+        assert got.columns == df.columns and audit.same_rows(mine(got), make(plain))
+    run = strata.sample(df.withColumn("n", F.col("o_orderpriority")), ["n"], p="0.1", ids=IDS)
+    assert run.sample.count() == strata.sample(plain, ["o_orderpriority"], p="0.1", ids=IDS).sample.count()
+    assert band.sample_skip(df, 100).columns == df.columns
+
+
+def test_rows_that_share_a_key_are_cut_to_size(spark):
+    df = spark.createDataFrame([(i // 40, i) for i in range(4000)], "id long, x long")
+    for mode in ("counted", "plan", "staged"):
+        for k in (1, 39, 41, 1000, 1777):
+            assert band.sample(df, k=k, ids=["id"], mode=mode).distinct().count() == k
+    keyed = keys.portable(df, ["id"])
+    assert select.k_smallest(keyed, 999, heap=0, edge=10).count() == 999
+
+
+def test_large_bands_go_by_histogram(orders, monkeypatch):
+    monkeypatch.setattr(band, "HELD", 5)
+    assert audit.same_rows(band.sample(orders, k=400, ids=IDS), baselines.full_sort(orders, 400, IDS))
 
 
 def test_layout_does_not_matter(orders):
@@ -66,7 +97,7 @@ def test_fast_and_file_keys(spark, sf, orders):
 
 @pytest.mark.parametrize("counter", ["global", "local", "lagged"])
 def test_online_equals_full_sort(orders, counter):
-    df = orders.repartition(6)
+    df = io.write_once(orders.repartition(6), "test")
     run = online.by_rate(df, "0.2", IDS, counter, wave=2)
     assert run.n == 1500 and run.k == 300 and audit.same_rows(run.sample, baselines.full_sort(orders, 300, IDS))
     tight = online.by_rate(df, "0.2", IDS, counter, tighten=True)
@@ -76,6 +107,41 @@ def test_online_equals_full_sort(orders, counter):
     assert online.by_size(df, 9999, IDS, counter).sample.count() == 1500
 
 
+def rows_read(spark, make):
+    """Rows that the scans of all jobs of `make` gave out."""
+    store = spark.sparkContext._jsc.sc().statusStore()
+    ids = lambda: {s.stageId(): s.inputRecords() for s in list_of(store)}
+
+    def list_of(store):
+        jvm = spark.sparkContext._jvm
+        empty = jvm.java.util.ArrayList()
+        found = store.stageList(empty, False, False, spark.sparkContext._gateway.new_array(jvm.double, 0), empty)
+        return [found.apply(i) for i in range(found.size())]
+
+    before = ids()
+    make()
+    spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty()
+    return sum(n for i, n in ids().items() if i not in before)
+
+
+def test_lagged_counters_need_no_scan_before(spark, orders):
+    df = io.write_once(orders.repartition(6), "test")
+    waves = online.file_waves(df, 2)
+    assert len(waves) == 3 and sum(w.count() for w in waves) == 1500
+    made = []
+    survivors = lambda: made.append(online._pass(df, IDS, 1, "portable", "lagged", 2, lambda rows: rows.filter("seen >= 0"), "test"))
+    read = rows_read(spark, survivors)
+    assert made[0][1] == 1500 and made[0][0].count() == 1500
+    assert read <= 1500 + 1500  # one scan, and the files' names, which read no column
+    held = {c: online.by_size(df, 60, IDS, c, wave=2).held for c in ("global", "lagged", "local")}
+    assert held["global"] <= held["lagged"] <= held["local"]
+    gate = lambda rows, sealed: rows.withColumn("accepted", F.lit(True))
+    all_rows, known, sealed = strata._pass(df, ["o_orderpriority"], IDS, 1, "portable", "lagged", 2, gate, "test")
+    assert all_rows.count() == 1500 and known.agg(F.sum("n")).first()[0] == 1500
+    seen = strata.with_counts(orders.coalesce(1), ["o_orderpriority", "o_orderstatus"], {("1-URGENT", "F"): 5}).filter("o_orderpriority = '1-URGENT' and o_orderstatus = 'F'")
+    assert sorted(r.seen_here for r in seen.collect()) == list(range(6, seen.count() + 6))
+
+
 def test_online_repair(orders):
     for seed in range(4):
         run = online.by_rate(orders, "0.2", IDS, "global", risk=0.9999999, seed=seed)
@@ -122,7 +188,10 @@ def test_sequential_sizes(orders):
 def test_selection_refines(orders):
     keyed = keys.portable(orders, IDS)
     for k in (1, 10, 700, 1499, 1500, 1600):
-        assert audit.same_rows(select.k_smallest(keyed, k, heap=3), select.top_k(keyed, k))
+        for edge in (2, 100_000):
+            assert audit.same_rows(select.k_smallest(keyed, k, heap=0, edge=edge), select.top_k(keyed, k))
+    plan = sqlface.plan_text(select.k_smallest(keyed, 700, heap=0))  # no task holds rows
+    assert plan.count("FileScan") == 1 and not any(x in plan for x in ("Exchange", "TakeOrdered", "Sort"))
 
 
 def test_uniform_subsets(spark, sf):
