@@ -4,8 +4,9 @@ from __future__ import annotations
 
 import time
 from collections.abc import Callable
+from typing import NamedTuple
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from bandsample.functions import cuts, keys
@@ -27,16 +28,40 @@ def held_rows(df: DataFrame, k: int, n: int, ids: list, risk: float = cuts.RISK,
     return seen.withColumns({"held": held, "per_root_k": held / F.sqrt(F.lit(float(k)))})
 
 
-def survivors_by_seed(df: DataFrame, k: int, n: int, seeds: int, ids: list, risk: float = cuts.RISK) -> DataFrame:
-    """survivors and accepted rows for every seed: the two densities around k."""
+def survivors_by_seed(df: DataFrame, k: int, n: int, seeds: int, ids: list[str], risk: float = cuts.RISK) -> DataFrame:
+    """survivors and accepted rows for every seed, from its portable keys: the two densities around k."""
     low, high = cuts.lo(k, n, risk), cuts.hi(k, n, risk)
-    spark = df.sparkSession
-    many = df.select(*ids).crossJoin(F.broadcast(spark.range(seeds).withColumnRenamed("id", "seed")))
-    u = F.shiftrightunsigned(F.xxhash64("seed", *ids), 11) * F.lit(2.0**-53)
+    many = df.select(*ids).crossJoin(F.broadcast(df.sparkSession.range(seeds).withColumnRenamed("id", "seed")))
+    text = F.concat_ws("|", *[F.col(c).cast("string") for c in ("seed", *ids)])
+    u = F.conv(F.substring(F.md5(text.cast("binary")), 1, 13), 16, 10).cast("long") / F.lit(float(1 << 52))
     counts = many.select("seed", u.alias("u")).groupBy("seed").agg(F.count_if(F.col("u") < high).alias("survivors"), F.count_if(F.col("u") < low).alias("accepted"))
     return counts.withColumn("failed", (F.col("survivors") < k) | (F.col("accepted") > k))
 
 
+class Stages(NamedTuple):
+    input_records: int
+    shuffle_records: int
+    shuffle_bytes: int
+
+
+def stages(spark: SparkSession, run: Callable[[], object]) -> Stages:
+    """What the stages that `run` started read and gave to exchanges, from Spark's own metrics."""
+    context = spark.sparkContext
+    store, bus, jvm = context._jsc.sc().statusStore(), context._jsc.sc().listenerBus(), context._jvm
+
+    def now() -> dict[tuple, tuple]:
+        bus.waitUntilEmpty()
+        none = jvm.java.util.ArrayList()
+        found = store.stageList(none, False, False, context._gateway.new_array(jvm.double, 0), none)
+        listed = [found.apply(i) for i in range(found.size())]
+        return {(s.stageId(), s.attemptId()): (s.inputRecords(), s.shuffleWriteRecords(), s.shuffleWriteBytes()) for s in listed}
+
+    before = now()
+    run()
+    new = [v for key, v in now().items() if key not in before]
+    return Stages(*(sum(v[i] for v in new) for i in range(3)))
+
+
 def same_rows(a: DataFrame, b: DataFrame) -> bool:
     """Whether two samples have the same rows, with their number of repeats."""
     return a.exceptAll(b).isEmpty() and b.exceptAll(a).isEmpty()

@@ -59,14 +59,14 @@ def draw_and_remove(df: DataFrame, k: int, ids: list[str], seed: int = keys.SEED
     return df.limit(0) if taken is None else taken
 
 
-def sequential_select(df: DataFrame, k: int, order: list[str], ids: list, n: int | None = None, seed: int = keys.SEED) -> DataFrame:
+def sequential_select(df: DataFrame, k: int, order: list[str], ids: list, n: int | None = None, seed: int = keys.SEED, keyer: str = "portable") -> DataFrame:
     """Row by row in order: take with chance (still needed) / (still to come). One task.
 
     Inherently sequential: each decision changes all later ones.
     """
     n = sizes.count(df) if n is None else n
     sizes.target(n, k)
-    keyed = keys.portable(df, ids, seed)
+    keyed = keys.draw(df, ids, seed, keyer)
     columns = df.columns
 
     def run(batches):
@@ -114,9 +114,9 @@ def sequential_skip(df: DataFrame, k: int, order: list[str], n: int | None = Non
     return df.repartition(1).sortWithinPartitions(*order).mapInArrow(run, df.schema)
 
 
-def reservoir_one_task(df: DataFrame, k: int, order: list[str], ids: list, seed: int = keys.SEED) -> DataFrame:
+def reservoir_one_task(df: DataFrame, k: int, order: list[str], ids: list, seed: int = keys.SEED, keyer: str = "portable") -> DataFrame:
     """A reservoir of k slots in one task: row j > k replaces slot floor(u j) when that is below k."""
-    keyed, columns = keys.portable(df, ids, seed), df.columns
+    keyed, columns = keys.draw(df, ids, seed, keyer), df.columns
 
     def run(batches):
         slots, seen = [], 0
@@ -172,5 +172,16 @@ def bernoulli(df: DataFrame, p: float, seed: int = keys.SEED) -> DataFrame:
     return df.sample(False, p, seed)
 
 
+def bernoulli_keyed(df: DataFrame, p: float, ids: list, seed: int = keys.SEED, keyer: str = "portable") -> DataFrame:
+    """As `bernoulli`, by draw keys: nested for rising p, and the same in any engine."""
+    sealed = keys.seal(df, ids, seed, keyer)
+    return sealed.df.filter(F.col("u") < p).select(*sealed.back())
+
+
+def take_sample(df: DataFrame, k: int, seed: int = keys.SEED) -> DataFrame:
+    """Spark's exact-size sampler: it brings the sample to the driver, so for small k only."""
+    return df.sparkSession.createDataFrame(df.rdd.takeSample(False, k, seed), df.schema)
+
+
 def bernoulli_by(df: DataFrame, by: str, rates: dict, seed: int = keys.SEED) -> DataFrame:
     return df.sampleBy(by, rates, seed)

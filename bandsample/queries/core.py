@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from bandsample.functions import cuts, keys
@@ -79,21 +82,45 @@ def _(spark, sf):
     return base.select("problem", F.round(held, 2).alias("held"), F.round(held / F.sqrt(n * p), 4).alias("per_root_k"))
 
 
-@query("cut_expected_online")
+_TASK_ROWS = ", ".join(f"('{a}', {n!r}::DOUBLE, {p!r}::DOUBLE, {m})" for a, n, p, m in PROBLEMS)
+
+
+@query("cut_expected_online", f"""
+WITH v AS (SELECT problem, n, p, m, unnest(range(1, (n // m)::BIGINT + 1))::DOUBLE AS j FROM (VALUES {_TASK_ROWS}) v(problem, n, p, m))
+SELECT problem, round(m * sum({_hi_sql("p", "j")} - {_lo_sql("p", "j")}) / 1000) AS held_thousands FROM v GROUP BY problem, m""")
 def _(spark, sf):
-    """Expected held rows of all variants on the six problems, tasks as published."""
-    rows = []
+    """Expected held rows of rate-online on the six problems, tasks as published: the sum of its running cuts."""
+    rows, j = None, F.col("id").cast("double")
     for name, n, p, tasks in PROBLEMS:
-        k = round(n * p)
-        rows.append((name, cuts.expected("band", k=k, n=n)["held"], cuts.expected("rate", p=p, n=int(n), tasks=tasks)["held"], cuts.bound("band", k, n), cuts.bound("rate", k, n)))
-    return spark.createDataFrame(rows, "problem string, held double, held_rate double, root_k double, rate_bound double")
+        held = F.sum(cuts.hi_rate(F.lit(p), j) - cuts.lo_rate(F.lit(p), j)) * tasks
+        one = spark.range(1, int(n) // tasks + 1).agg(F.round(held / 1000).alias("held_thousands")).select(F.lit(name).alias("problem"), "held_thousands")
+        rows = one if rows is None else rows.unionByName(one)
+    return rows
+
+
+_BOUNDS = {
+    "band": "sqrt(k)",
+    "rate": "ln(n) + sqrt(k * ln(n))",
+    "size": "k * (ln(n) + 1) + sqrt(k) * ln(n)",
+    "strata": "sqrt(8 * p * n)",
+    "strata_rate": "8 * ln(n) + sqrt(8 * p * n * ln(n))",
+    "strata_size": "(k + 8) * (ln(n) + 1) + sqrt(k * 8) * ln(n)",
+    "strata_size_given": "k * (ln(n) + 1) + sqrt(k * 8) * ln(n)",
+}
+
+
+@query("cut_bounds", " UNION ALL ".join(f"SELECT problem, '{v}' AS variant, round({sql}, 3) AS leading FROM (SELECT problem, n, p, n * p AS k FROM (VALUES {_PROBLEM_ROWS}) v(problem, n, p))" for v, sql in _BOUNDS.items()))
+def _(spark, sf):
+    """Leading terms of the storage bounds of all variants, eight strata."""
+    rows = [(a, v, cuts.bound(v, n * p, n, 8, p)) for a, n, p, _ in PROBLEMS for v in _BOUNDS]
+    return spark.createDataFrame(rows, "problem string, variant string, leading double").withColumn("leading", F.round("leading", 3))
 
 
-@query("cut_illustration", f"SELECT 1e9 * {_hi_sql('0.001::DOUBLE', '1e9::DOUBLE')} - 1e9 * {_lo_sql('0.001::DOUBLE', '1e9::DOUBLE')} BETWEEN 8000 AND 9500 AS few_thousand")
+@query("cut_illustration", f"SELECT round(1e9 * {_hi_sql('0.001::DOUBLE', '1e9::DOUBLE')} - 1e9 * {_lo_sql('0.001::DOUBLE', '1e9::DOUBLE')}, 1) AS held")
 def _(spark, sf):
     """A million of a billion rows: a few thousand are held."""
     held = cuts.expected("band", k=10**6, n=10**9)["held"]
-    return spark.createDataFrame([(8000 <= held <= 9500,)], "few_thousand boolean")
+    return spark.createDataFrame([(round(held, 1),)], "held double")
 
 
 @query("cut_risk_table", f"SELECT variant, m, {RISK} * m * f AS total_risk, 1e-4 / (m * f) AS risk_for FROM (VALUES ('band', 2), ('rate', 2), ('size', 1), ('strata', 2), ('strata_size', 1)) v(variant, f), (VALUES (1), (8), (100)) w(m)")
@@ -102,11 +129,24 @@ def _(spark, sf):
     return spark.createDataFrame(rows, "variant string, m int, total_risk double, risk_for double")
 
 
-@query("cut_exact_failure")
+def _tails_sql(cases: list[tuple]) -> str:
+    """Binomial tails from log-gamma, as CTEs up to `f` (n, k, risk, short, over)."""
+    rows = ", ".join(f"({n}, {k}, {r!r}::DOUBLE)" for n, k, r in cases)
+    term = "exp(lgamma(n + 1) - lgamma(i + 1) - lgamma(n - i + 1) + i * ln({0}) + (n - i) * ln(1 - {0}))"
+    return f"""c AS (SELECT n, k, risk, {_hi_sql("k::DOUBLE / n", "n::DOUBLE", "risk")} AS h, {_lo_sql("k::DOUBLE / n", "n::DOUBLE", "risk")} AS l FROM (VALUES {rows}) v(n, k, risk)),
+a AS (SELECT n, k, risk, sum({term.format("h")}) AS short FROM (SELECT *, unnest(range(greatest(k - 6000, 0), k)) AS i FROM c) GROUP BY ALL),
+b AS (SELECT n, k, risk, sum({term.format("l")}) AS over FROM (SELECT *, unnest(range(k + 1, k + 6000)) AS i FROM c) GROUP BY ALL),
+f AS (SELECT n, k, risk, short, over FROM a JOIN b USING (n, k, risk))"""
+
+
+_CASES = [(n, k, r) for n, k in ((60000, 6000), (1000000, 50000)) for r in (0.3, 0.05, cuts.RISK)]
+
+
+@query("cut_exact_failure", f"WITH {_tails_sql(_CASES)} SELECT n::BIGINT AS n, k::BIGINT AS k, risk, round(short, 7) AS short, round(over, 7) AS over FROM f")
 def _(spark, sf):
-    """Exact failure chances beside their bounds."""
-    rows = [(n, k, r, *cuts.exact_failure(k, n, r)) for n, k in ((60000, 6000), (1000000, 50000)) for r in (0.3, 0.05, cuts.RISK)]
-    return spark.createDataFrame(rows, "n long, k long, risk double, short double, over double")
+    """Exact failure chances, which their bounds, the risks, exceed."""
+    rows = [(n, k, r, *cuts.exact_failure(k, n, r)) for n, k, r in _CASES]
+    return spark.createDataFrame(rows, "n long, k long, risk double, short double, over double").withColumns({c: F.round(c, 7) for c in ("short", "over")})
 
 
 @query("cut_tail_bounds", "SELECT t, exp(-t * t / (2 * 500.0)) AS low, exp(-t * t / (2 * 500.0 + 2 * t / 3)) AS high FROM (VALUES (10.0::DOUBLE), (50.0), (100.0)) v(t)")
@@ -319,6 +359,17 @@ query("reservoir_one_task", _RESERVOIR)(lambda spark, sf: baselines.reservoir_on
 for _plan in ("topk", "naive", "select"):
     query(f"fullsort_{_plan}", sample_sql("lineitem", rate_sql("lineitem", "0.1")))(lambda spark, sf, p=_plan: baselines.full_sort(t(spark, sf, "lineitem"), ids=IDS["lineitem"], p="0.1", plan=p).select(*L_COLS))
 query("fullsort_strata", strata_sql("lineitem", "l_returnflag, l_linestatus", "100"))(lambda spark, sf: baselines.full_sort_strata(t(spark, sf, "lineitem"), ["l_returnflag", "l_linestatus"], 100, IDS["lineitem"]).select(*L_COLS))
+query("bernoulli_keyed", f"SELECT {', '.join(L_COLS)} FROM {keyed_sql('lineitem')} WHERE u_ / 4503599627370496.0::DOUBLE < 0.1::DOUBLE")(lambda spark, sf: baselines.bernoulli_keyed(t(spark, sf, "lineitem"), 0.1, IDS["lineitem"]).select(*L_COLS))
+
+
+@query("take_sample", "SELECT 40::BIGINT AS rows, 40::BIGINT AS distinct_rows, 0::BIGINT AS foreign_rows")
+def _(spark, sf):
+    df = t(spark, sf, "orders")
+    s = baselines.take_sample(df, 40)
+    foreign = s.join(df, "o_orderkey", "left_anti").agg(F.count("*").alias("foreign_rows"))
+    return s.agg(F.count("*").alias("rows"), F.countDistinct("o_orderkey").alias("distinct_rows")).crossJoin(foreign)
+
+
 query("bernoulli")(lambda spark, sf: baselines.bernoulli(t(spark, sf, "lineitem"), 0.1).select(*L_COLS))
 query("bernoulli_by")(lambda spark, sf: baselines.bernoulli_by(t(spark, sf, "events"), "event_type", {"click": 0.5, "view": 0.1}).select(*E_COLS))
 query("tablesample")(lambda spark, sf: (t(spark, sf, "orders").createOrReplaceTempView("orders_all"), spark.sql("SELECT * FROM orders_all TABLESAMPLE (10 PERCENT) REPEATABLE (42)").select(*COLUMNS["orders"]))[1])
@@ -344,63 +395,131 @@ def _(spark, sf):
     return out
 
 
-@query("measure_held_online")
+def in_tasks(df, m, key, ids):
+    """A table as m tasks, each from a file of its own in the order of `ids`: SQL can number the rows alike."""
+    parts = [io.write_once(df.filter(F.pmod(key, F.lit(m)) == i).coalesce(1).sortWithinPartitions(*ids), "task") for i in range(m)]
+    return reduce(DataFrame.unionAll, parts)
+
+
+def _tasks_sql(name: str, key: str, ms: tuple, by: str = "") -> str:
+    """Every row of a table with its key and its place in its task, for each number of tasks."""
+    ids = ", ".join(IDS[name])
+    here = f", row_number() OVER (PARTITION BY m, ({key}) % m, {by} ORDER BY {ids})::DOUBLE AS here" if by else ""
+    return f"SELECT *, u_ / 4503599627370496.0::DOUBLE AS u, row_number() OVER (PARTITION BY m, ({key}) % m ORDER BY {ids})::DOUBLE AS j{here} FROM {keyed_sql(name)}, (VALUES {', '.join(f'({m})' for m in ms)}) w(m)"
+
+
+_UP, _DOWN = "least(p + 0.5 / j, 1)", "greatest(p - 0.5 / j, 0)"
+
+
+@query("measure_held_online", f"""
+WITH p AS (SELECT * FROM (VALUES (0.01::DOUBLE), (0.1::DOUBLE)) v(p)), e AS ({_tasks_sql("lineitem", "l_orderkey + l_partkey", (1, 4, 17))}),
+k AS (SELECT p, floor(n * p + 0.5) AS k, n FROM p, (SELECT count(*)::DOUBLE AS n FROM lineitem))
+SELECT p, m::INT AS tasks, count(*) FILTER (u < {_hi_sql(_UP, "j")} AND u >= {_lo_sql(_DOWN, "j")}) AS held FROM e, p GROUP BY p, m
+UNION ALL SELECT p, 0, count(*) FILTER (u < {_hi_sql("k / n", "n")} AND u >= {_lo_sql("k / n", "n")}) FROM e, k WHERE m = 1 GROUP BY p""")
 def _(spark, sf):
-    """Held rows of rate-online by number of tasks, beside the band's: more tasks hold more."""
+    """Held rows of rate-online by number of tasks, beside the band's (0 tasks): more tasks hold more."""
     df = t(spark, sf, "lineitem")
     n, rows = sizes.count(df), []
+    tables = {m: in_tasks(df, m, F.col("l_orderkey") + F.col("l_partkey"), IDS["lineitem"]) for m in (1, 4, 17)}
     for p in (0.01, 0.1):
-        k = sizes.target(n, p=p)
-        rows.append((p, 0, audit.held_rows(df, k, n, IDS["lineitem"]).first()["held"], cuts.expected("band", k=k, n=n)["held"]))
-        for tasks in (1, 4, 17):
-            run = online.by_rate(df.repartition(tasks), p, IDS["lineitem"])
-            rows.append((p, tasks, run.held, cuts.expected("rate", p=p, n=n, tasks=tasks)["held"]))
-    return spark.createDataFrame(rows, "p double, tasks int, held long, expected double")
-
-
-@query("measure_counter_overhead")
-def _(spark, sf):
-    """Held rows of the size-online sampler by kind of counter."""
-    df = t(spark, sf, "lineitem").repartition(8)
-    rows = [(c, online.by_size(df, 600, IDS["lineitem"], c, wave=2).held) for c in ("global", "lagged", "local")]
+        rows.append((p, 0, audit.held_rows(df, sizes.target(n, p=p), n, IDS["lineitem"]).first()["held"]))
+        rows += [(p, m, online.by_rate(table, p, IDS["lineitem"]).held) for m, table in tables.items()]
+    return spark.createDataFrame(rows, "p double, tasks int, held long")
+
+
+@query("measure_counter_overhead", f"""
+WITH e AS (SELECT *, (l_orderkey + l_partkey) % 8 AS f FROM ({_tasks_sql("lineitem", "l_orderkey + l_partkey", (8,))})),
+g AS (SELECT *, row_number() OVER (ORDER BY f, j)::DOUBLE AS all_ FROM e)
+SELECT c AS counter, count(*) FILTER (u < CASE c WHEN 'local' THEN {_hi_sql("600 / j", "j")} ELSE {_hi_sql("600 / all_", "all_")} END) AS held FROM g, (VALUES ('global'), ('lagged'), ('local')) v(c) GROUP BY c""")
+def _(spark, sf):
+    """Held rows of the size-online sampler by kind of counter; waves of one file lag by nothing."""
+    df, ids, rows = t(spark, sf, "lineitem"), IDS["lineitem"], []
+    key = F.pmod(F.col("l_orderkey") + F.col("l_partkey"), F.lit(8))
+    path = io.fresh_path(spark, "waves")
+    for i in range(8):
+        df.filter(key == i).coalesce(1).sortWithinPartitions(*ids).write.parquet(f"{path}/{i}")
+    files = spark.read.schema(df.schema).parquet(*[f"{path}/{i}" for i in range(8)])
+    one = df.repartition(1).withColumn("f", key).sortWithinPartitions("f", *ids).drop("f")
+    tables = {"global": one, "lagged": files, "local": in_tasks(df, 8, F.col("l_orderkey") + F.col("l_partkey"), ids)}
+    rows = [(c, online.by_size(table, 600, ids, c, wave=1).held) for c, table in tables.items()]
     return spark.createDataFrame(rows, "counter string, held long")
 
 
-@query("measure_known_allocation")
+@query("measure_known_allocation", _REMAINDER.format(by="event_type", table="events", k=300) + f""",
+e AS ({_tasks_sql("events", "event_id", (4,), "event_type")})
+SELECT 'unknown' AS allocation, count(*) FILTER (u < {_hi_sql("(300 / j + 1 / here)", "here")}) AS held FROM e
+UNION ALL SELECT 'given', count(*) FILTER (k_i > 0 AND u < {_hi_sql("k_i / here", "here")}) FROM e JOIN k ON k.g = e.event_type""")
 def _(spark, sf):
     """Held rows of stratified size-online without and with known k_i."""
-    df = t(spark, sf, "events").repartition(4)
-    k_by = sizes.allocate(sizes.strata(df, ["event_type"]), ["event_type"], k=300).select("event_type", "k_i")
+    whole = t(spark, sf, "events")
+    df = in_tasks(whole, 4, F.col("event_id"), IDS["events"])
+    k_by = sizes.allocate(sizes.strata(whole, ["event_type"]), ["event_type"], k=300).select("event_type", "k_i")
     held = lambda run: run.strata.agg(F.sum("w")).first()[0]
     one = strata.by_size(df, ["event_type"], 300, ids=IDS["events"], tighten=False)
     two = strata.by_size(df, ["event_type"], k_by=k_by, ids=IDS["events"], tighten=False)
     return spark.createDataFrame([("unknown", held(one)), ("given", held(two))], "allocation string, held long")
 
 
-@query("measure_density")
+def _seeds_sql(source: str, ids: list[str], seeds: int, k: str, n: str, risk: str = RISK) -> str:
+    """seed, survivors, accepted of every seed from the portable keys of `source`."""
+    u = f"('0x' || substr(md5(concat_ws('|', seed, {', '.join(ids)})), 1, 13))::BIGINT / 4503599627370496.0::DOUBLE"
+    return f"""SELECT seed, count(*) FILTER (u < {_hi_sql("k / n", "n", risk)}) AS survivors, count(*) FILTER (u < {_lo_sql("k / n", "n", risk)}) AS accepted
+FROM (SELECT seed, {u} AS u, {k} AS k, {n} AS n FROM {source}, (SELECT unnest(range({seeds})) AS seed)) GROUP BY seed"""
+
+
+query("measure_density", f"SELECT *, survivors < 50000 OR accepted > 50000 AS failed FROM ({_seeds_sql('(SELECT unnest(range(1000000)) AS id)', ['id'], 4, '50000::DOUBLE', '1e6::DOUBLE')})")(
+    lambda spark, sf: audit.survivors_by_seed(io.ids(spark, 1_000_000), 50_000, 1_000_000, 4, ["id"])
+)
+_N_LINES = "(SELECT count(*) FROM lineitem)::DOUBLE"
+_K_LINES = f"floor({_N_LINES} * 0.05 + 0.5)"
+
+
+@query("measure_density_lineitem", f"SELECT *, survivors < {_K_LINES} OR accepted > {_K_LINES} AS failed FROM ({_seeds_sql('lineitem', IDS['lineitem'], 12, _K_LINES, _N_LINES)})")
 def _(spark, sf):
-    """Survivors and accepted rows over seeds, a million rows each: densities on both sides of k."""
-    return audit.survivors_by_seed(io.ids(spark, 1_000_000), 50_000, 1_000_000, 20, ["id"])
+    """Survivors and accepted rows over seeds at a rate of 0.05: densities on both sides of k."""
+    df = t(spark, sf, "lineitem")
+    n = sizes.count(df)
+    return audit.survivors_by_seed(df, sizes.target(n, p="0.05"), n, 12, IDS["lineitem"])
 
 
-@query("measure_failure_rate")
+@query("measure_failure_rate", f"""
+WITH {_tails_sql([(60000, 6000, 0.3)])}, s AS ({_seeds_sql('(SELECT unnest(range(60000)) AS id)', ['id'], 40, '6000::DOUBLE', '60000::DOUBLE', '0.3')})
+SELECT avg((survivors < 6000 OR accepted > 6000)::INT::DOUBLE) AS failed, round(any_value(short + over), 7) AS exact, 0.6::DOUBLE AS bound FROM s, f""")
 def _(spark, sf):
     """Share of failed runs at a large risk, beside the exact chance and the bound."""
-    n, k, risk, seeds = 60_000, 6_000, 0.3, 100
+    n, k, risk, seeds = 60_000, 6_000, 0.3, 40
     runs = audit.survivors_by_seed(io.ids(spark, n), k, n, seeds, ["id"], risk)
     short, over = cuts.exact_failure(k, n, risk)
-    return runs.agg(F.avg(F.col("failed").cast("double")).alias("failed")).select("failed", F.lit(short + over).alias("exact"), F.lit(2 * risk).alias("bound"))
+    return runs.agg(F.avg(F.col("failed").cast("double")).alias("failed")).select("failed", F.lit(round(short + over, 7)).alias("exact"), F.lit(2 * risk).alias("bound"))
+
+
+#: Points of the chi-square distribution that 1 in 1000 uniform samplers exceed, by degrees of freedom.
+CHI_SQUARE = {9: 27.88, 24: 51.18}
 
 
-@query("measure_subsets", "SELECT 10::BIGINT AS subsets, 400::BIGINT AS runs")
+def _replicate_sql(table: str, key: str, k: int, seeds: int) -> str:
+    h = f"md5(concat_ws('|', replicate, {key}))"
+    return f"""SELECT replicate, {key} FROM (SELECT replicate, {key}, row_number() OVER (PARTITION BY replicate ORDER BY ('0x' || substr({h}, 1, 13))::BIGINT, ('0x' || substr({h}, 14, 13))::BIGINT) AS r
+FROM {table}, (SELECT unnest(range({seeds})) AS replicate)) WHERE r <= {k}"""
+
+
+@query("measure_subsets", f"""
+WITH s AS (SELECT replicate, string_agg(r_regionkey, ',' ORDER BY r_regionkey) AS subset FROM ({_replicate_sql("region", "r_regionkey", 2, 400)}) GROUP BY 1),
+t AS (SELECT subset, count(*) AS times FROM s GROUP BY 1)
+SELECT subset, times, (SELECT sum((times - 40) * (times - 40) / 40.0) + (10 - count(*)) * 40 FROM t) < {CHI_SQUARE[9]} AS uniform FROM t""")
 def _(spark, sf):
+    """How often each pair of regions is the sample of two, and whether that is as even as chance makes it."""
     found = audit.subsets(t(spark, sf, "region").select("r_regionkey"), 2, 400, ["r_regionkey"])
-    return found.agg(F.count("*").alias("subsets"), F.sum("times").alias("runs"))
+    return found.withColumn("uniform", F.lit(audit.chi_square([r["times"] for r in found.collect()], 10) < CHI_SQUARE[9]))
 
 
-@query("measure_inclusion", "SELECT 25::BIGINT AS rows, 1000::BIGINT AS times")
+@query("measure_inclusion", f"""
+WITH t AS (SELECT n_nationkey, count(*) AS times FROM ({_replicate_sql("nation", "n_nationkey", 5, 200)}) GROUP BY 1)
+SELECT n_nationkey, times, (SELECT sum((times - 40) * (times - 40) / 40.0) + (25 - count(*)) * 40 FROM t) < {CHI_SQUARE[24]} AS uniform FROM t""")
 def _(spark, sf):
-    return audit.inclusion(t(spark, sf, "nation").select("n_nationkey"), 5, 200, ["n_nationkey"]).agg(F.count("*").alias("rows"), F.sum("times").alias("times"))
+    """How often each nation is in the sample of five, and whether that is as even as chance makes it."""
+    found = audit.inclusion(t(spark, sf, "nation").select("n_nationkey"), 5, 200, ["n_nationkey"])
+    return found.withColumn("uniform", F.lit(audit.chi_square([r["times"] for r in found.collect()], 25) < CHI_SQUARE[24]))
 
 
 @query("measure_same_as_full_sort", "SELECT true AS same")
@@ -410,47 +529,66 @@ def _(spark, sf):
     return spark.createDataFrame([(same,)], "same boolean")
 
 
-@query("measure_intermediate")
+@query("measure_intermediate", "SELECT * FROM (VALUES ('full sort', 1.0::DOUBLE), ('band, routed', 0.1), ('band', 0.0)) v(plan, share)")
 def _(spark, sf):
-    """Rows and bytes that leave the scan for an exchange: full sort, band with routed output, band."""
-    df = keys.portable(t(spark, sf, "lineitem"), IDS["lineitem"])
+    """Share of the table's rows that an exchange wrote, from the metrics of the stages that ran."""
+    df, ids = t(spark, sf, "lineitem").repartition(4), IDS["lineitem"]
+    df = io.write_once(df, "input")
     n = sizes.count(df)
     k = sizes.target(n, p="0.1")
-    low, high = cuts.lo(k, n), cuts.hi(k, n)
-    parts = {"full sort": df, "band, routed": df.filter(F.col("u") < high), "band": df.filter((F.col("u") >= low) & (F.col("u") < high))}
-    rows = []
-    for name, part in parts.items():
-        path = io.fresh_path(spark, "moved")
-        part.write.parquet(path)
-        rows.append((name, spark.read.parquet(path).count(), io.size_of(spark, path)))
-    return spark.createDataFrame(rows, "plan string, rows long, bytes long")
+    runs = {
+        "full sort": lambda: io.noop(baselines.full_sort(df, k, ids, plan="naive")),
+        "band, routed": lambda: band.routed(df, io.fresh_path(spark, "routed"), 4, k, n=n, ids=ids),
+        "band": lambda: io.noop(band.sample(df, k=k, n=n, ids=ids)),
+    }
+    rows = [(name, round(audit.stages(spark, run).shuffle_records / n, 1)) for name, run in runs.items()]
+    return spark.createDataFrame(rows, "plan string, share double")
+
+
+_SIZES = (10_000, 100_000, 400_000)
+
+
+@query("measure_scaling_held", " UNION ALL ".join(f"SELECT {n}::BIGINT AS n, count(*) FILTER (u < {_hi_sql('0.01::DOUBLE', f'{n}::DOUBLE')} AND u >= {_lo_sql('0.01::DOUBLE', f'{n}::DOUBLE')}) AS held FROM (SELECT {keys.sql_key(['id'])} / 4503599627370496.0::DOUBLE AS u FROM (SELECT unnest(range({n})) AS id))" for n in _SIZES))
+def _(spark, sf):
+    """Held rows of the band sampler as the population grows, at one rate: as its root."""
+    rows = [(n, audit.held_rows(io.ids(spark, n), n // 100, n, ["id"]).first()["held"]) for n in _SIZES]
+    return spark.createDataFrame(rows, "n long, held long")
 
 
 @query("measure_scaling")
 def _(spark, sf):
-    """Seconds and held rows of the band sampler as the population grows, at one rate."""
-    rows = []
-    for n in (10_000, 100_000, 1_000_000):
-        df = io.ids(spark, n)
-        held = cuts.expected("band", k=n // 100, n=n)["held"]
-        rows.append((n, audit.timed(lambda df=df, n=n: band.sample(df, k=n // 100, n=n, ids=["id"], keyer="fast")), held))
-    return spark.createDataFrame(rows, "n long, seconds double, held double")
+    """Seconds of the band sampler on lineitem once, twice and four times, tasks in proportion, at two rates."""
+    rows, one = [], t(spark, sf, "lineitem")
+    for m in (1, 2, 4):
+        whole = one.withColumn("copy", F.explode(F.sequence(F.lit(1), F.lit(m))))
+        df = io.write_once(whole.repartition(2 * m), "times")
+        n = sizes.count(df)
+        for p in (0.01, 0.1):
+            k = sizes.target(n, p=p)
+            rows.append((n, 2 * m, p, audit.timed(lambda df=df, n=n, k=k: band.sample(df, k=k, n=n, ids=[*IDS["lineitem"], "copy"], keyer="fast"))))
+    return spark.createDataFrame(rows, "n long, tasks int, p double, seconds double")
 
 
 @query("measure_times")
 def _(spark, sf):
-    """Seconds of the five methods on lineitem at two rates."""
-    df, rows = t(spark, sf, "lineitem"), []
+    """Seconds of the five methods on lineitem at two rates.
+
+    The two sequential methods have a parallel part, in which rows are drawn keys and brought
+    to one task in order, and a part that one task does alone, which is timed apart.
+    """
+    df, rows = io.write_once(t(spark, sf, "lineitem").repartition(4), "input"), []
     n = sizes.count(df)
     order, ids = ["l_orderkey"], IDS["lineitem"]
+    alone = audit.timed(lambda: keys.fast(df, ids).repartition(1).sortWithinPartitions(*order))
     for p in (0.01, 0.1):
         k = sizes.target(n, p=p)
         for name, make in (
-            ("sequential selection", lambda: baselines.sequential_select(df, k, order, ids, n)),
-            ("reservoir", lambda: baselines.reservoir_one_task(df, k, order, ids)),
-            ("full sort", lambda: baselines.full_sort(df, k, ids, plan="naive")),
-            ("band", lambda: band.sample(df, k=k, n=n, ids=ids)),
-            ("rate-online", lambda: online.by_rate(df, p, ids).sample),
+            ("sequential selection", lambda: baselines.sequential_select(df, k, order, ids, n, keyer="fast")),
+            ("reservoir", lambda: baselines.reservoir_one_task(df, k, order, ids, keyer="fast")),
+            ("full sort", lambda: baselines.full_sort(df, k, ids, keyer="fast", plan="naive")),
+            ("band", lambda: band.sample(df, k=k, n=n, ids=ids, keyer="fast")),
+            ("rate-online", lambda: online.by_rate(df, p, ids, keyer="fast").sample),
         ):
-            rows.append((name, p, audit.timed(make)))
-    return spark.createDataFrame(rows, "method string, p double, seconds double")
+            took = audit.timed(make)
+            rows.append((name, p, took, max(took - alone, 0.0) if name in ("sequential selection", "reservoir") else took))
+    return spark.createDataFrame(rows, "method string, p double, seconds double, sequential_seconds double")
