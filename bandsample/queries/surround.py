@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from pyspark.sql import Observation
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
@@ -80,6 +81,15 @@ def _(spark, sf):
     return spark.read.parquet(path).agg(F.count("*").alias("rows")).select(F.least(F.lit(len(io.list_files(spark, path))), F.lit(5)).cast("long").alias("files"), "rows")
 
 
+@query("snk_k4_noop", f"SELECT {rate_sql('lineitem', '0.1')} AS rows")
+def _(spark, sf):
+    """The sink that keeps nothing runs the whole sample: its last stage reads and filters every row."""
+    sample = s(spark, sf, "lineitem")
+    rows = Observation()
+    io.noop(sample.observe(rows, F.count(F.lit(1)).alias("rows")))
+    return spark.createDataFrame([(rows.get["rows"],)], "rows long")
+
+
 @query("snk_k3_by_stratum", f"SELECT event_type, count(*) AS rows FROM {S('events')} GROUP BY 1")
 def _(spark, sf):
     path = io.write(s(spark, sf, "events"), io.fresh_path(spark, "by"), by=["event_type"])
@@ -231,12 +241,18 @@ query("est_es6_strat", _STRAT)(lambda spark, sf: _round(estimate.strat_mean(_str
 query("est_es6_total", _STRAT.replace("round(sum(n * m) / sum(n), 7)", "round(sum(n * m), 2)").replace("/ sum(n) / sum(n), 6)", ", 0)"))(lambda spark, sf: _round(estimate.strat_total(_strat(spark, sf)[0], F.col("value"), ["event_type"], _strat(spark, sf)[1]), 2, 0))
 
 
-@query("est_es7_design")
+@query("est_es7_design", f"""
+WITH z AS (SELECT lang, count(*) AS n FROM documents GROUP BY 1), x AS ({strata_sql("documents", "lang", rounded_share("0.1"), ["doc_id", "lang", "n_chars"])}),
+h AS (SELECT x.lang, any_value(n) AS n, var_samp(n_chars) AS s2, count(*) AS k FROM x JOIN z USING (lang) GROUP BY 1),
+a AS (SELECT CASE WHEN min(k) > 1 THEN sum(n * n * s2 / k * (1 - k / n)) / sum(n) / sum(n) END AS v FROM h),
+b AS (SELECT var_samp(n_chars) / count(*) * (1 - count(*) / n) AS v FROM {S("documents", cols=["doc_id", "n_chars"])}, (SELECT count(*) AS n FROM documents) GROUP BY n)
+SELECT round(a.v / b.v, 8) AS design_effect FROM a, b""")
 def _(spark, sf):
     """Variance of the mean length by language strata over that of a plain sample."""
     df = t(spark, sf, "documents").select("doc_id", "lang", "n_chars")
     one = estimate.strat_mean(strata.sample(df, ["lang"], p="0.1", ids=["doc_id"]).sample, F.col("n_chars"), ["lang"], sizes.strata(df, ["lang"]))
-    return estimate.design_effect(one, estimate.mean(band.sample(df, p="0.1", ids=["doc_id"]), F.col("n_chars"), sizes.count(df)))
+    two = estimate.mean(band.sample(df, p="0.1", ids=["doc_id"]), F.col("n_chars"), sizes.count(df))
+    return estimate.design_effect(one, two).select(F.round("design_effect", 8).alias("design_effect"))
 
 
 query("est_es8_interval", f"WITH e AS ({_est('l_quantity', 'lineitem')}), f AS (SELECT avg(l_quantity) AS m, var_samp(l_quantity) / count(*) * (1 - count(*) / n) AS v FROM {S('lineitem')}, (SELECT count(*) AS n FROM lineitem) GROUP BY n) SELECT round(m - 1.959963984540054 * sqrt(v), 6) AS low, round(m + 1.959963984540054 * sqrt(v), 6) AS high FROM f")(lambda spark, sf: estimate.interval(estimate.mean(s(spark, sf, "lineitem"), F.col("l_quantity"), _n(spark, sf, "lineitem"))).select(F.round("low", 6).alias("low"), F.round("high", 6).alias("high")))
@@ -297,15 +313,37 @@ def _(spark, sf):
     return stream.snapshot_strata(spark, path, 0.1, ["event_type"], E)
 
 
-@query("str_st4_snapshot", "SELECT true AS prefix_size, true AS subset")
+def _epochs(spark, sf, epoch, n, df=None):
+    """Events as a replay whose epochs SQL can name."""
+    df = t(spark, sf, "events") if df is None else df
+    path = io.fresh_path(spark, "replay")
+    stream.as_epochs(df, f"{path}/in", epoch, n)
+    return io.stream(spark, f"{path}/in", df.schema), path
+
+
+@query("str_st1_repair", sample_sql("events", rate_sql("events", "0.1"), seed=3))
+def _(spark, sf):
+    """The running cuts fail, as they may with this risk; the stored input gives the sample by the same keys."""
+    src, path = _replay(spark, sf)
+    stream.by_rate(src, 0.1, IDS["events"], path, risk=0.999999, seed=3)
+    return stream.snapshot(spark, path, p=0.1, risk=0.999999, source=t(spark, sf, "events"), ids=IDS["events"], seed=3).select(*E)
+
+
+@query("str_st2_compacted", sample_sql("events", 400))
 def _(spark, sf):
-    """A snapshot after the second epoch has its share of the rows so far."""
+    """Held rows are compacted in place; the snapshot is what it was."""
     src, path = _replay(spark, sf)
+    stream.by_size(src, 400, IDS["events"], path)
+    stream.compact(spark, path, 400)
+    return stream.snapshot(spark, path, k=400).select(*E)
+
+
+@query("str_st4_snapshot", sample_sql("events", rate_sql("events", "0.1", "event_id % 4 < 2"), where="event_id % 4 < 2"))
+def _(spark, sf):
+    """A snapshot after the second of four epochs is the sample of the rows so far."""
+    src, path = _epochs(spark, sf, F.col("event_id") % 4, 4)
     stream.by_rate(src, 0.1, IDS["events"], path)
-    n = stream._read(spark, f"{path}/state", [1]).first()["n"]
-    early = stream.snapshot(spark, path, p=0.1, epoch=1)
-    rows = early.agg(F.count("*").alias("k"), F.countDistinct("event_id").alias("d"))
-    return rows.select((F.col("k") == sizes.target(n, p=0.1)).alias("prefix_size"), (F.col("k") == F.col("d")).alias("subset"))
+    return stream.snapshot(spark, path, p=0.1, epoch=1).select(*E)
 
 
 @query("str_st5_tumbling", strata_sql("events", "date_trunc('day', ts)", rounded_share("0.1")))
@@ -329,26 +367,53 @@ def _(spark, sf):
 WITH g AS (SELECT event_id, user_id, ts, CASE WHEN floor(epoch(ts)) - floor(epoch(lag(ts) OVER w)) > 86400 OR lag(ts) OVER w IS NULL THEN 1 ELSE 0 END AS b FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id))
 SELECT event_id, sum(b) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING)::BIGINT AS session FROM g""")
 def _(spark, sf):
-    return stream.sessions(t(spark, sf, "events"), "ts", "user_id", 86400).select("event_id", "session")
+    return stream.session_numbers(t(spark, sf, "events"), "ts", "user_id", 86400).select("event_id", "session")
 
 
-@query("str_st6_late", "SELECT count(*) AS rows, 0::BIGINT AS late FROM events")
+@query("str_st5_session_stream", """
+WITH g AS (SELECT user_id, ts, CASE WHEN ts >= lag(ts) OVER w + INTERVAL 1 DAY OR lag(ts) OVER w IS NULL THEN 1 ELSE 0 END AS b FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)),
+s AS (SELECT *, sum(b) OVER (PARTITION BY user_id ORDER BY ts RANGE UNBOUNDED PRECEDING) AS session FROM g)
+SELECT user_id, floor(epoch(min(ts)))::BIGINT AS start, floor(epoch(max(ts)))::BIGINT AS last, count(*) AS rows FROM s GROUP BY user_id, session""")
 def _(spark, sf):
+    """Sessions of a replayed stream, open ones too."""
     src, path = _replay(spark, sf)
+    out = stream.collect_stream(stream.sessions(src, "ts", "user_id", "1 day", "1 hour"), path, "complete")
+    return out.select("user_id", F.unix_timestamp("span.start").alias("start"), F.unix_timestamp("last").alias("last"), "rows")
+
+
+#: Week of an event; every tenth comes a week late.
+_WEEK = "least(floor((epoch(ts) - epoch(TIMESTAMP '2024-01-01')) / 604800), 3)::INT + (event_id % 10 = 0)::INT"
+
+
+@query("str_st6_late", f"""
+WITH e AS (SELECT *, {_WEEK} AS epoch FROM events), h AS (SELECT epoch, max(ts) AS high FROM e GROUP BY 1),
+w AS (SELECT epoch, max(high) OVER (ORDER BY epoch ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS high FROM h)
+SELECT e.epoch AS epoch, count(*) AS n, count(*) FILTER (floor(epoch(ts)) < floor(epoch(high)) - 3600) AS late FROM e JOIN w USING (epoch) GROUP BY 1""")
+def _(spark, sf):
+    week = F.least(F.floor((F.unix_timestamp(F.col("ts").cast("timestamp")) - F.unix_timestamp(F.lit("2024-01-01 00:00:00"))) / 604800), F.lit(3)).cast("int")
+    src, path = _epochs(spark, sf, week + (F.col("event_id") % 10 == 0).cast("int"), 5)
     stream.late_counts(src, "ts", 3600, path)
-    return spark.read.parquet(f"{path}/state").agg(F.sum("n").alias("rows"), F.sum("late").alias("late"))
+    return spark.read.option("basePath", f"{path}/state").parquet(f"{path}/state").select("epoch", "n", "late")
 
 
-@query("str_st7_dedup", "SELECT count(*) AS rows, count(DISTINCT event_id) AS ids FROM events")
+@query("str_st7_dedup", "SELECT count(*) + count(*) FILTER (event_id % 7 = 0) AS given, count(*) AS rows, count(DISTINCT event_id) AS ids FROM events")
 def _(spark, sf):
-    src, path = _replay(spark, sf)
-    return stream.collect_stream(stream.dedup(src, "ts", "event_id", "1 hour"), path).agg(F.count("*").alias("rows"), F.countDistinct("event_id").alias("ids"))
+    """Every seventh event comes twice in its epoch; the stream keeps one."""
+    df = t(spark, sf, "events")
+    twice = df.withColumn("again", F.explode(F.when(F.col("event_id") % 7 == 0, F.array(F.lit(0), F.lit(1))).otherwise(F.array(F.lit(0))))).drop("again")
+    path = io.fresh_path(spark, "replay")
+    stream.as_files(twice, f"{path}/in", "ts", 4)
+    src = io.stream(spark, f"{path}/in", df.schema)
+    kept = stream.collect_stream(stream.dedup(src, "ts", "event_id", "1 hour"), path).agg(F.count("*").alias("rows"), F.countDistinct("event_id").alias("ids"))
+    return kept.crossJoin(F.broadcast(spark.read.parquet(f"{path}/in").agg(F.count("*").alias("given"))))
 
 
-@query("str_st8_keyed", "SELECT event_type, count(*) AS rows, count(*) AS last FROM events GROUP BY 1")
+@query("str_st8_keyed", "SELECT event_type, count(*) AS rows, count(*) AS last, count(*) AS ranks, (count(*) * (count(*) + 1) / 2)::BIGINT AS total FROM events GROUP BY 1")
 def _(spark, sf):
+    """Ranks from keyed state are 1, 2, ... in every stratum, over all epochs."""
     src, path = _replay(spark, sf)
-    return stream.collect_stream(stream.keyed_counts(src, "event_type", ["event_id"]), path).groupBy("event_type").agg(F.count("*").alias("rows"), F.max("seen_here").alias("last"))
+    out = stream.collect_stream(stream.keyed_counts(src, "event_type", ["event_id"]), path)
+    return out.groupBy("event_type").agg(F.count("*").alias("rows"), F.max("seen_here").alias("last"), F.countDistinct("seen_here").alias("ranks"), F.sum("seen_here").alias("total"))
 
 
 @query("str_st9_enrich", "SELECT c_mktsegment, count(*) AS rows FROM events JOIN customer ON c_custkey = user_id GROUP BY 1")
@@ -409,7 +474,11 @@ def _(spark, sf):
     return sqlface.banded_sample(spark, "keyed_orders", O, 150, _n(spark, sf, "orders"))
 
 
-@query("udf_x8_recursive", None)
+@query("udf_x8_recursive", f"""
+WITH RECURSIVE v AS (SELECT *, row_number() OVER (ORDER BY n_nationkey) AS j, u_ / 4503599627370496.0::DOUBLE AS u FROM {keyed_sql("nation")}), m AS (SELECT count(*) AS n FROM nation),
+w(j, taken, yes) AS (SELECT 0::BIGINT, 0::BIGINT, false UNION ALL
+  SELECT w.j + 1, w.taken + (v.u * (m.n - w.j) < 5 - w.taken)::BIGINT, v.u * (m.n - w.j) < 5 - w.taken FROM w JOIN v ON v.j = w.j + 1, m)
+SELECT n_nationkey, n_name FROM w JOIN v ON v.j = w.j WHERE w.yes""")
 def _(spark, sf):
     df = keys.portable(baselines.positions(t(spark, sf, "nation"), ["n_nationkey"]), ["n_nationkey"])
     sqlface.register(df, "nation_keyed")

@@ -1,20 +1,20 @@
 """Samplers over streams, by micro-batch.
 
-Each epoch draws keys, passes its rows through the cuts for the count so far (earlier epochs
-plus its own, a lower bound of the final count) and overwrites its own folder, so an epoch that
-runs again leaves the same files. State is one small table per epoch. A snapshot at any epoch
+Each epoch draws keys, passes its rows in one read through the cuts for the count so far (earlier
+epochs and its task, a lower bound of the final count) and overwrites its own folder, so an epoch
+that runs again replaces its files. State is one small table per epoch. A snapshot at any epoch
 is a sample of all rows up to it: what was accepted, filled up from what was held.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import LongType, StringType, StructField, StructType
 
 from bandsample.functions import cuts, keys
 from bandsample.operators import sizes, strata
-from bandsample.operators.online import final_cuts
+from bandsample.operators.online import final_cuts, local_position
 from bandsample.operators.select import k_smallest
 from bandsample.sources import io
 
@@ -48,19 +48,32 @@ def drain(src: DataFrame, on_epoch, path: str) -> None:
     src.writeStream.foreachBatch(on_epoch).option("checkpointLocation", f"{path}/checkpoint").trigger(availableNow=True).start().awaitTermination()
 
 
+def _state(spark: SparkSession, path: str, epoch: int) -> tuple[int, int]:
+    """(epochs before, rows of all of them)."""
+    done = _before(spark, path, epoch)
+    return len(done), _read(spark, f"{path}/state", done[-1:]).first()["n"] if done else 0
+
+
+def _one_pass(batch: DataFrame, path: str, epoch: int, ids: list, seed: int, gate) -> None:
+    """Pass an epoch's rows, counted as they pass: `seen` is all earlier epochs plus the task so far.
+
+    `gate` adds the column `gate` and drops rejected rows. The batch is read once.
+    """
+    spark, (_, n) = batch.sparkSession, _state(batch.sparkSession, path, epoch)
+    rows = Observation()
+    given = keys.portable(batch, ids, seed).observe(rows, F.count(F.lit(1)).alias("rows"))
+    commit(gate(local_position(given, "seen", n)).drop("seen"), f"{path}/rows", epoch)
+    commit(spark.createDataFrame([(n + rows.get["rows"],)], "n long"), f"{path}/state", epoch)
+
+
 def rate_epoch(path: str, p: float, ids: list, risk: float = cuts.RISK, seed: int = keys.SEED):
     """The epoch function of the rate-online sampler."""
+    seen = F.col("seen").cast("double")
+    rate_hi, rate_lo = cuts.rate_with_slack(F.lit(float(p)), seen)
+    high, low = cuts.hi_rate(rate_hi, seen, risk), cuts.lo_rate(rate_lo, seen, risk)
 
     def on_epoch(batch: DataFrame, epoch: int) -> None:
-        spark = batch.sparkSession
-        done = _before(spark, path, epoch)
-        n = (_read(spark, f"{path}/state", done[-1:]).first()["n"] if done else 0) + batch.count()
-        if n:
-            rate_hi, rate_lo = cuts.rate_with_slack(float(p), n)
-            high, low = cuts.hi_rate(rate_hi, n, risk), cuts.lo_rate(rate_lo, n, risk)
-            keyed = keys.portable(batch, ids, seed).filter(F.col("u") < high)
-            commit(keyed.withColumn("gate", cuts.gate(F.col("u"), low, high)), f"{path}/rows", epoch)
-        commit(spark.createDataFrame([(n,)], "n long"), f"{path}/state", epoch)
+        _one_pass(batch, path, epoch, ids, seed, lambda rows: rows.withColumn("gate", cuts.gate(F.col("u"), low, high)).filter("gate <> 'reject'"))
 
     return on_epoch
 
@@ -71,30 +84,39 @@ def by_rate(src: DataFrame, p: float, ids: list, path: str, risk: float = cuts.R
 
 def by_size(src: DataFrame, k: int, ids: list, path: str, risk: float = cuts.RISK, seed: int = keys.SEED) -> None:
     """Only k is known: rows are held or rejected."""
+    high = cuts.hi_size(F.lit(float(max(k, 1))), F.col("seen").cast("double"), risk)
 
     def on_epoch(batch: DataFrame, epoch: int) -> None:
-        spark = batch.sparkSession
-        done = _before(spark, path, epoch)
-        n = (_read(spark, f"{path}/state", done[-1:]).first()["n"] if done else 0) + batch.count()
-        if n:
-            high = cuts.hi_size(float(k), n, risk) if k < n else 1.0
-            keyed = keys.portable(batch, ids, seed).filter(F.col("u") < high)
-            commit(keyed.withColumn("gate", F.lit("hold")), f"{path}/rows", epoch)
-        commit(spark.createDataFrame([(n,)], "n long"), f"{path}/state", epoch)
+        _one_pass(batch, path, epoch, ids, seed, lambda rows: rows.filter(F.col("u") < high).withColumn("gate", F.lit("hold")))
 
     drain(src, on_epoch, path)
 
 
-def compact(spark: SparkSession, path: str, k: int) -> DataFrame:
-    """Held rows of all epochs after the current cuts, which only close in."""
+def compact(spark: SparkSession, path: str, k: int, risk: float = cuts.RISK) -> DataFrame:
+    """Held rows of all epochs after the current cuts, which only close in; written as epochs' rows in place.
+
+    The rows of all epochs so far become those of the last one; the folders before it are
+    emptied after it is written, and an epoch that runs again finds its own folder whole.
+    """
     done = _before(spark, path, None)
     n = _read(spark, f"{path}/state", done[-1:]).first()["n"]
-    held = _read(spark, f"{path}/rows", _epochs(spark, f"{path}/rows"))
-    return held.filter(F.col("u") < cuts.hi_size(float(k), n)) if k < n else held
-
-
-def snapshot(spark: SparkSession, path: str, p: float | None = None, k: int | None = None, epoch: int | None = None, risk: float = cuts.RISK) -> DataFrame:
-    """The sample of all rows of the epochs up to `epoch` (all if None)."""
+    epochs = _epochs(spark, f"{path}/rows")
+    held = _read(spark, f"{path}/rows", epochs)
+    if k < n:
+        held = held.filter(F.col("u") < cuts.hi_size(float(k), n, risk))
+    kept = io.write_once(held.drop("epoch"), "compact")
+    commit(kept, f"{path}/rows", epochs[-1])
+    for e in epochs[:-1]:
+        io.delete(spark, f"{path}/rows/epoch={e}")
+    return kept
+
+
+def snapshot(spark: SparkSession, path: str, p: float | None = None, k: int | None = None, epoch: int | None = None, risk: float = cuts.RISK, source: DataFrame | None = None, ids: list | None = None, seed: int = keys.SEED) -> DataFrame:
+    """The sample of all rows of the epochs up to `epoch` (all if None).
+
+    If a cut failed (chance at most 2 * risk) the sample is taken again from `source`, the stored
+    input of these epochs, by the same keys; without a source that is an error.
+    """
     done = [e for e in _before(spark, path, None) if epoch is None or e <= epoch]
     n = _read(spark, f"{path}/state", done[-1:]).first()["n"]
     goal = sizes.target(n, min(k, n) if k is not None else None, p)
@@ -104,7 +126,9 @@ def snapshot(spark: SparkSession, path: str, p: float | None = None, k: int | No
     seen = rows.agg(F.count_if(F.col("gate") == "accept").alias("l"), F.count_if(F.col("u") < low).alias("z"), F.count_if(F.col("u") < high).alias("y")).first()
     l = seen["l"]
     if seen["z"] > goal or seen["y"] < goal or l > goal:
-        raise RuntimeError("the cuts failed (chance 2 * risk); sample the stored input again with the same seed")
+        if source is None:
+            raise RuntimeError("the cuts failed (chance 2 * risk); give the stored input as source")
+        return k_smallest(keys.portable(source, ids, seed), goal).drop("u", "tie")
     whole = taken.unionByName(k_smallest(held, goal - l)) if goal > l else taken
     return whole.drop("u", "tie", "gate", "epoch")
 
@@ -151,8 +175,14 @@ def windowed(src: DataFrame, ts: str, size: str, p: float, ids: list, path: str,
     by_rate_strata(marked, p, ["window_start"], [*ids, F.col("window_start").cast("string")] if slide else ids, path)
 
 
-def sessions(df: DataFrame, ts: str, user: str, gap_seconds: int) -> DataFrame:
-    """Session numbers of a user's events: a new one after a gap. A stratum column for samplers."""
+def sessions(src: DataFrame, ts: str, user: str, gap: str, lateness: str) -> DataFrame:
+    """Sessions of a stream: a user's events with no gap of this length between them; start, end and rows."""
+    spans = F.session_window(ts, gap)
+    return timed(src, ts, lateness).groupBy(spans.alias("span"), user).agg(F.count("*").alias("rows"), F.max(ts).alias("last"))
+
+
+def session_numbers(df: DataFrame, ts: str, user: str, gap_seconds: int) -> DataFrame:
+    """Session numbers of a stored user's events: a new one after a gap. A stratum column for samplers."""
     from pyspark.sql.window import Window
 
     w = Window.partitionBy(user).orderBy(ts, *[c for c in df.columns if c.endswith("_id") and c != user])
@@ -226,5 +256,12 @@ def as_files(df: DataFrame, path: str, order: str, files: int) -> str:
     return path
 
 
+def as_epochs(df: DataFrame, path: str, epoch: Column, epochs: int) -> str:
+    """A table as one file for each value 0, 1, ... of `epoch`, written in this order: replays whose epochs are known."""
+    for e in range(epochs):
+        df.filter(epoch == e).coalesce(1).write.mode("append").parquet(path)
+    return path
+
+
 def window_start(ts: str, size: str) -> Column:
     return F.window(F.col(ts).cast("timestamp"), size)["start"]

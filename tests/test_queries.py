@@ -12,7 +12,7 @@ from bandsample import queries as q
 NAMES = sorted(q.queries())
 SQL = q.oracle_sql()
 #: Their full runs take long or give times; the parts are tested elsewhere.
-SLOW = {"measure_times", "measure_scaling", "measure_held_online", "measure_counter_overhead", "measure_known_allocation", "udf_x8_recursive"}
+SLOW = {"measure_times", "measure_scaling"}
 
 
 @pytest.fixture(scope="session")

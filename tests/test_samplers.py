@@ -5,6 +5,7 @@ from bandsample.functions import cuts, keys
 from bandsample.operators import audit, band, baselines, derive, estimate, online, select, sizes, strata
 from bandsample.plans import sqlface
 from bandsample.sources import io
+from bandsample.streaming import stream
 
 
 @pytest.fixture(scope="module")
@@ -243,3 +244,23 @@ def test_plan_mode_repairs_failed_cuts(spark):
         assert len(got) == 300 and {r.id for r in got} == {r.id for r in want}
         gates |= {r.gate for r in got}
     assert "repair" in gates
+
+
+def test_online_takes_empty_tables(spark, orders):
+    for empty in (orders.limit(0), orders.filter("false"), spark.createDataFrame([], orders.schema), orders.filter("o_orderkey < 0")):
+        for counter in ("global", "local", "lagged"):
+            assert online.by_rate(empty, "0.2", IDS, counter).sample.count() == 0
+            assert online.by_size(empty, 5, IDS, counter).sample.count() == 0
+        assert strata.by_rate(empty, ["o_orderpriority"], "0.2", IDS).sample.count() == 0
+        assert strata.by_size(empty, ["o_orderpriority"], 3, ids=IDS).sample.count() == 0
+
+
+def test_stream_with_failed_cuts_needs_the_stored_input(spark, orders):
+    path = io.fresh_path(spark, "replay")
+    stream.as_epochs(orders, f"{path}/in", F.col("o_orderkey") % 3, 3)
+    src = io.stream(spark, f"{path}/in", orders.schema)
+    stream.by_rate(src, 0.1, IDS, path, risk=0.999999, seed=3)
+    with pytest.raises(RuntimeError):
+        stream.snapshot(spark, path, p=0.1, risk=0.999999)
+    got = stream.snapshot(spark, path, p=0.1, risk=0.999999, source=orders, ids=IDS, seed=3)
+    assert audit.same_rows(got, band.sample(orders, p="0.1", ids=IDS, seed=3))
