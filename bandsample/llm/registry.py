@@ -7,7 +7,9 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from bandsample.llm import language_id, line_quality, matroska, mixing, near_join, piece_sampling, sharding, substring_dedup, toxicity, url_rules
-from bandsample.llm.common import parquet
+from bandsample.llm.common import clear_staged, parquet
+
+__all__ = ["clear_staged", "oracle_sql", "queries"]
 
 
 def op1(spark: SparkSession, sf_dir: str) -> DataFrame:

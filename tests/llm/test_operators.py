@@ -3,6 +3,7 @@
 import hashlib
 import math
 import re
+import unicodedata
 import zlib
 from collections import Counter
 
@@ -384,6 +385,83 @@ def test_mixture_finds_the_proportions():
     assert share.tolist() == [1, 0, 0]
 
 
+def plain_runs(text):
+    out, now = [], ""
+    for c in text.lower():
+        kind = unicodedata.category(c)[0]
+        if kind == "L" or (kind == "M" and now):
+            now += c
+            if len(now) == 24:
+                out, now = [*out, now], ""
+        elif now:
+            out, now = [*out, now], ""
+    return [*out, now] if now else out
+
+
+def plain_mixture(counts, like, penalty):
+    """Shares by expectation-maximisation in plain loops; languages leave while the penalised likelihood does not fall."""
+
+    def em(langs, start):
+        share, total, last = dict(start), sum(counts), -math.inf
+        for _ in range(language_id.STEPS):
+            mixed = [sum(share[j] * row[j] for j in langs) for row in like]
+            fit = sum(c * math.log(m) for c, m in zip(counts, mixed))
+            share = {j: share[j] * sum(c * row[j] / m for c, row, m in zip(counts, like, mixed)) / total for j in langs}
+            if fit - last < 1e-4 * total:
+                break
+            last = fit
+        return share, sum(c * math.log(sum(share[j] * row[j] for j in langs)) for c, row in zip(counts, like))
+
+    langs = list(range(len(like[0])))
+    alone = [sum(c * math.log(row[j]) for c, row in zip(counts, like)) for j in langs]
+    share, fit = em(langs, dict.fromkeys(langs, 1 / len(langs)))
+    while len(langs) > 1:
+        out = min(langs, key=lambda j: share[j])
+        fewer = [j for j in langs if j != out]
+        if len(fewer) == 1:
+            best = max(range(len(alone)), key=lambda j: alone[j])
+            fewer, less, less_fit = [best], {best: 1.0}, alone[best]
+        else:
+            whole = sum(share[j] + 1e-9 for j in fewer)
+            less, less_fit = em(fewer, {j: (share[j] + 1e-9) / whole for j in fewer})
+        if less_fit + penalty * math.log(sum(counts) + 1) < fit:
+            break
+        langs, share, fit = fewer, less, less_fit
+    return share
+
+
+def test_language_equals_a_plain_version(spark):
+    words_of = {"aa": ["haus", "garten", "fenster", "wasser"], "bb": ["house", "garden", "window", "water"], "cc": ["maison", "jardin", "fenêtre", "l'eau"]}
+    rng = np.random.default_rng(17)
+    rows = []
+    for i in range(240):
+        lang = ["aa", "bb", "cc"][i % 3]
+        other = ["aa", "bb", "cc"][(i + 1) % 3]
+        text = " ".join(rng.choice(words_of[lang], 14)) + (" " + " ".join(rng.choice(words_of[other], 20)) if i % 4 == 0 else "")
+        rows.append((i, text + " 12 x\u0301" + "y" * (i % 30), lang if i % 4 else None))
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    got = {r.doc_id: r for r in language_id.identify(docs, language_id.train(docs)).collect()}
+    grams = lambda run: [f"\x02{run}\x03"[a : a + n] for n in (1, 2, 3) for a in range(len(run) + 3 - n)]
+    counts = {x: Counter() for x in words_of}
+    for i, text, lang in rows:
+        if lang and zlib.crc32(str(i).encode()) % 5:
+            for run in plain_runs(text):
+                counts[lang].update(grams(run))
+    log = {}
+    for x, c in counts.items():  # smoothed over the buckets of the hashed table
+        total = sum(c.values()) + 0.5 * language_id.BUCKETS
+        log[x] = lambda g, c=c, total=total: math.log((c[g] + 0.5) / total)
+    agree = 0
+    for i, text, _ in rows:
+        runs = Counter(plain_runs(text))
+        logs = [[sum(log[x](g) for g in grams(run)) for x in sorted(log)] for run in runs]
+        like = [[math.exp(v - max(row)) + 1e-12 for v in row] for row in logs]
+        share = plain_mixture(list(runs.values()), like, language_id.PENALTY)
+        agree += {sorted(log)[j] for j in share} == set(got[i].languages) and all(abs(share[j] - s) < 0.02 for j, s in zip(sorted(share), got[i].shares))
+    assert agree >= 0.97 * len(rows)  # n-grams that share a bucket differ from the plain counts
+    assert sum(len(r.languages) > 1 for r in got.values()) > 30
+
+
 # -- 5 shards -----------------------------------------------------------------------
 
 
