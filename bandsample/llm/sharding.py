@@ -1,17 +1,21 @@
 """Sharding by balanced label propagation.
 
-Documents start in shards by the dense rank of a hash, so counts are at most one apart. Linked
-documents (here: those of equal text) then take the label that most of them have. Groups move
-whole, largest first, into places of documents that move too or have no links; a group whose
-label is full takes that of the emptiest shard, and if none has room for it, groups of other
-sizes change shards to make room. All links lie inside groups, so after this one round no
-document would move again. Groups are split only if they are larger than a shard or no such
-change makes room for them, and never more groups than there are shards. Documents without
-links fill what is left, so the law `rows` (counts at most one apart) holds exactly.
-
-Labels are counted per (group, shard), never as pairs, and places per group size; ranks are
-taken inside hash buckets with offsets, so a group that holds a third of all rows is never in
-one task.
+Documents start in shards by the dense rank of a hash, so counts are at most one apart. Then, in
+rounds, linked documents take the label that most of their neighbours have, under quotas that
+keep the counts as they are, until a round moves nothing.
+
+`shards` is for links that form groups, here of equal text. A group's documents all see the same
+labels, so groups move whole, largest first, into places of documents that move too or have no
+links; a group whose label is full takes that of the emptiest shard, and if none has room for
+it, groups of other sizes change shards to make room. Groups are split only if they are larger
+than a shard or no such change makes room for them, and never more groups than there are
+shards. Documents without links fill what is left, so the law `rows` (counts at most one apart)
+holds exactly. Labels are counted per (group, shard), never as pairs, and places per group size;
+ranks are taken inside hash buckets with offsets, so a group that holds a third of all rows is
+never in one task.
+
+`propagate` is for any table of links: votes are counted by joining links with labels, and as
+many documents go from shard i to j as come from j to i, those of most gain first.
 
 Defined cases: a null text is the empty text and linked to other empty texts; repeated rows are
 linked documents like any others; fewer documents than shards leave shards empty; an empty table
@@ -21,6 +25,7 @@ gives an empty result; other columns are not read.
 from __future__ import annotations
 
 from bisect import bisect_left
+from functools import reduce
 from typing import NamedTuple
 
 import numpy as np
@@ -60,11 +65,10 @@ def pick_by_bounds(position: Column, sizes: list[tuple[int, int]]) -> Column:
     return F.element_at(F.array(*[F.lit(label) for label, _ in sizes]), passed + 1)
 
 
-def homes(dealt: DataFrame) -> DataFrame:
-    """g1, g2, copies and home of every group of linked documents: home is the shard that most of them start in."""
-    seen = dealt.groupBy("g1", "g2", "shard").agg(F.count("*").alias("n"))
+def homes(seen: DataFrame) -> DataFrame:
+    """g1, g2, copies and home of every group, from its rows (n) by shard: home is the shard that most of them are in."""
     most = F.max(F.struct("n", F.xxhash64("g1", "g2", "shard"), "shard"))["shard"]
-    return seen.groupBy("g1", "g2").agg(F.sum("n").alias("copies"), most.alias("home")).filter("copies > 1")
+    return seen.groupBy("g1", "g2").agg(F.sum("n").alias("copies"), most.alias("home"))
 
 
 class Plan(NamedTuple):
@@ -155,12 +159,15 @@ def plan(classes: dict[tuple[int, int], int], capacity: dict[int, int]) -> Plan:
     return Plan(labels, split, room)
 
 
-def labelled(groups: DataFrame, whole: dict[tuple[int, int], list[tuple[int, int]]], n: int) -> DataFrame:
-    """g1, g2, copies, label of every group: the groups of a class take its labels in the order of a hash."""
+def labelled(groups: DataFrame, whole: dict[tuple[int, int], list[tuple[int, int]]], n: int, split: int = 0) -> DataFrame:
+    """g1, g2, copies, label of every group: the groups of a class take its labels in the order of a hash.
+
+    Labels of split groups count on from the `split` of earlier rounds.
+    """
     rows = []
     for (copies, home), labels in whole.items():
         ends = [int(e) for e in np.cumsum([m for _, m in labels])]
-        rows.append((copies * n + home, ends, [label for label, _ in labels]))
+        rows.append((copies * n + home, ends, [label if label >= 0 else label - split for label, _ in labels]))
     table = groups.sparkSession.createDataFrame(rows, "class long, ends array<long>, labels array<int>")
     placed = dense_position(groups.withColumn("class", F.col("copies") * n + F.col("home")), "position", "g1", ["g2"], within="class", buckets=64, kinds=len(rows))
     passed = F.size(F.filter("ends", lambda e: e <= F.col("position")))
@@ -181,16 +188,30 @@ def shards(docs: DataFrame, n: int = SHARDS) -> DataFrame:
     total = base.count()
     capacity = {s: total // n + (s < total % n) for s in range(n)}
     dealt = dense_position(base, "position", "row_hash", ["doc_id"]).withColumn("shard", (F.col("position") % n).cast("int"))
-    groups = Staged(homes(dealt), "groups").df
-    classes = {(r["copies"], r["home"]): r["n"] for r in groups.groupBy("copies", "home").agg(F.count("*").alias("n")).collect()}  # a row per size and shard
-    goal = plan(classes, capacity)
-    labels = Staged(labelled(groups, goal.whole, n), "labels").df
+    linked = dealt.groupBy("g1", "g2").agg(F.count("*").alias("copies")).filter("copies > 1")
+    seen = dealt.groupBy("g1", "g2", "shard").agg(F.count("*").alias("n")).join(linked.select("g1", "g2"), ["g1", "g2"], "left_semi")
+    seen, quota, settled, split = Staged(seen, "votes").df, dict(capacity), [], []
+    while True:
+        groups = Staged(homes(seen), "groups").df
+        classes = {(r["copies"], r["home"]): r["n"] for r in groups.groupBy("copies", "home").agg(F.count("*").alias("n")).collect()}  # a row per size and shard
+        goal = plan(classes, quota)
+        labels = Staged(labelled(groups, goal.whole, n, len(split)), "labels").df
+        split += goal.split
+        for shard, places in (x for parts in goal.split for x in parts):
+            quota[shard] -= places
+        settled.append(labels.filter("label < 0"))
+        whole = labels.filter("label >= 0")
+        moved = seen.join(whole, ["g1", "g2"]).filter("shard <> label").agg(F.sum("n").alias("n")).first()["n"]
+        if not moved and not goal.split:
+            break
+        seen = Staged(whole.select("g1", "g2", F.col("label").alias("shard"), F.col("copies").alias("n")), "votes").df
+    labels = Staged(reduce(DataFrame.unionByName, settled, whole), "labels").df
     placed = Staged(keyed_join(base, labels, ["g1", "g2"], labels.count(), 48, total, "copies", "left").drop("g1", "g2"), "placed").df
     columns = ["doc_id", "size", "text_crc32", "row_hash"]
     every = placed.filter("label >= 0").select(*columns, F.col("label").alias("shard"))
-    if goal.split:
+    if split:
         parts = F.lit(None).cast("int")
-        for i, places in enumerate(goal.split):
+        for i, places in enumerate(split):
             parts = F.when(F.col("label") == -1 - i, pick_by_bounds(F.col("position"), places)).otherwise(parts)
         apart = dense_position(placed.filter("label < 0"), "position", "row_hash", ["doc_id"], within="label", buckets=512, kinds=n)
         every = every.unionByName(apart.select(*columns, parts.cast("int").alias("shard")))
@@ -200,6 +221,40 @@ def shards(docs: DataFrame, n: int = SHARDS) -> DataFrame:
     return dense_position(every, "slot", "row_hash", ["doc_id"], within="shard", buckets=512, kinds=n).select("doc_id", "size", "text_crc32", "shard", "slot")
 
 
+def propagate(nodes: DataFrame, links: DataFrame, n: int = SHARDS, patience: int = 3) -> DataFrame:
+    """node, shard: any links (a, b), of which few are cut, and counts at most one apart.
+
+    Each round a half of the nodes, chosen by a hash, asks its neighbours; those who would have
+    more neighbours in the shard that most vote for want to go there. As many go from i to j as
+    from j to i, those of most gain first. Ends when `patience` rounds in a row have not
+    lowered the cut; the labels of the lowest cut are returned.
+    """
+    named = Staged(nodes.select("node").distinct().withColumn("row_hash", F.xxhash64(F.lit("shard"), "node")), "nodes").df
+    both = links.filter("a <> b").select("a", "b").unionByName(links.filter("a <> b").select(F.col("b").alias("a"), F.col("a").alias("b")))
+    both = Staged(both.distinct().join(named.select(F.col("node").alias("a")), "a", "left_semi").join(named.select(F.col("node").alias("b")), "b", "left_semi"), "links").df
+    now = dense_position(named, "position", "row_hash", ["node"]).select("node", (F.col("position") % n).cast("int").alias("shard"))
+    now, best, lowest, since, turn = Staged(now, "labels").df, None, None, 0, 0
+    while since < patience:
+        votes = Staged(both.join(now.select(F.col("node").alias("b"), "shard"), "b").groupBy("a", "shard").agg(F.count("*").alias("votes")), "votes").df
+        held = votes.join(now.select(F.col("node").alias("a"), F.col("shard").alias("own")), "a")
+        asked = held.groupBy("a", "own").agg(F.max(F.struct("votes", F.xxhash64("a", "shard").alias("tie"), "shard")).alias("most"), F.sum("votes").alias("all"), F.coalesce(F.max(F.when(F.col("shard") == F.col("own"), F.col("votes"))), F.lit(0)).alias("here"))
+        asked = Staged(asked, "asked").df
+        cut = asked.agg(F.sum(F.col("all") - F.col("here"))).first()[0] or 0
+        best, lowest, since = (now, cut, 0) if lowest is None or cut < lowest else (best, lowest, since + 1)
+        awake = F.pmod(F.xxhash64(F.lit(turn), "a"), F.lit(2)) == 0
+        movers = asked.filter(awake & (F.col("most.votes") > F.col("here"))).select("a", "own", F.col("most.shard").alias("to"), (F.col("most.votes") - F.col("here")).alias("gain"))
+        # most gain first: the key's upper bits are the gain (63 and more alike), the lower ones a hash
+        key = F.shiftleft(F.lit(63) - F.least("gain", F.lit(63)), 57) + F.pmod(F.xxhash64("a"), F.lit(1 << 57))
+        movers = Staged(movers.withColumn("key", key).withColumn("way", F.col("own") * n + F.col("to")), "movers").df
+        flows = movers.groupBy("own", "to").agg(F.count("*").alias("n"))  # n * n rows at most
+        allowed = flows.alias("x").join(flows.alias("y"), (F.col("x.own") == F.col("y.to")) & (F.col("x.to") == F.col("y.own"))).select((F.col("x.own") * n + F.col("x.to")).alias("way"), F.least("x.n", "y.n").alias("quota"))
+        ranked = dense_position(movers, "position", "key", ["a"], within="way", buckets=4096, kinds=n * n)
+        gone = ranked.join(F.broadcast(allowed), "way").filter("position < quota").select(F.col("a").alias("node"), "to")
+        now = Staged(now.join(gone, "node", "left").select("node", F.coalesce("to", "shard").alias("shard")), "labels").df
+        turn += 1
+    return best
+
+
 def cut_edges(labels: DataFrame, group: list[str]) -> DataFrame:
     """cut, edges: pairs of linked documents in different shards, and all pairs, from counts."""
     by = labels.groupBy(*group, "shard").agg(F.count("*").cast("decimal(19,0)").alias("n"))

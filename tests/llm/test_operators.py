@@ -509,6 +509,21 @@ def test_shards_split_only_what_no_shard_can_hold(spark):
     assert n == 4000 and dict(split) == {"group 0": 7}
 
 
+def test_propagation_gathers_linked_nodes_in_even_shards(spark):
+    rng = np.random.default_rng(14)
+    group = rng.permutation(np.repeat(np.arange(60), 10))
+    links = [(int(a), int(b)) for g in range(60) for m in [np.flatnonzero(group == g)] for a in m for b in rng.choice(m, 4)]
+    links += [(int(a), int(b)) for a, b in rng.integers(0, 600, (150, 2))] + [(5, 5), (700, 3)]
+    nodes = spark.range(600).withColumnRenamed("id", "node")
+    edges = spark.createDataFrame(links, "a long, b long")
+    out = {r.node: r.shard for r in sharding.propagate(nodes, edges, 6).collect()}
+    own = {frozenset(e) for e in links if len(set(e)) == 2 and max(e) < 600}
+    cut = sum(len({out[x] for x in e}) > 1 for e in own)
+    assert len(out) == 600 and set(Counter(out.values()).values()) == {100}
+    assert cut < 0.45 * len(own)  # about 5/6 of the links are cut at the start
+    assert sharding.propagate(nodes.limit(0), edges, 6).count() == 0
+
+
 def test_shard_plan_splits_no_more_groups_than_shards():
     rng = np.random.default_rng(6)
     for _ in range(30):
