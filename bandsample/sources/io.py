@@ -27,21 +27,37 @@ def stream(spark: SparkSession, path: str, schema: StructType, pattern: str = "*
     return spark.readStream.schema(schema).option("pathGlobFilter", pattern).option("maxFilesPerTrigger", files).parquet(path)
 
 
+_OWN: dict[str, str] = {}
+
+
 def shared_dir(spark: SparkSession) -> str:
-    """The folder of spark.checkpoint.dir, which driver and executors share; own only where unset."""
+    """The folder of spark.checkpoint.dir, which driver and executors share; an own one only in local mode."""
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named
-    known = spark.sparkContext._jsc.sc().getCheckpointDir()
+    context = spark.sparkContext
+    known = context._jsc.sc().getCheckpointDir()
     if known.isDefined():
         return known.get()
-    own = "file://" + tempfile.mkdtemp(prefix="bandsample-")
-    spark.sparkContext.setCheckpointDir(own)
-    return own
+    if not context._jsc.sc().isLocal():
+        raise RuntimeError("set spark.checkpoint.dir: executors of a cluster share no local folder")
+    if context.applicationId not in _OWN:
+        _OWN[context.applicationId] = "file://" + tempfile.mkdtemp(prefix="bandsample-")
+    return _OWN[context.applicationId]
+
+
+def stage_dir(spark: SparkSession) -> str:
+    """This application's folder of intermediate tables."""
+    return f"{shared_dir(spark)}/bandsample/{spark.sparkContext.applicationId}"
 
 
 def fresh_path(spark: SparkSession, name: str) -> str:
-    return f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
+    return f"{stage_dir(spark)}/{name}-{uuid.uuid4().hex}"
+
+
+def clear(spark: SparkSession) -> None:
+    """Delete this application's intermediate tables, when results made from them are written."""
+    delete(spark, stage_dir(spark))
 
 
 def delete(spark: SparkSession, path: str) -> None:
