@@ -15,7 +15,14 @@ from bandsample.sources import io
 QUERIES: dict = {}
 L_COLS, E_COLS = COLUMNS["lineitem"], COLUMNS["events"]
 RISK = repr(cuts.RISK)
-PROBLEMS = [("P1", 6.0e7, 0.01, 17), ("P2", 6.0e7, 0.1, 17), ("P3", 3.0e8, 0.01, 85), ("P4", 3.0e8, 0.1, 85), ("P5", 1.5e9, 0.01, 425), ("P6", 1.5e9, 0.1, 425)]
+PROBLEMS = [
+    ("P1", 6.0e7, 0.01, 17),
+    ("P2", 6.0e7, 0.1, 17),
+    ("P3", 3.0e8, 0.01, 85),
+    ("P4", 3.0e8, 0.1, 85),
+    ("P5", 1.5e9, 0.01, 425),
+    ("P6", 1.5e9, 0.1, 425),
+]
 SKEW = "CASE WHEN l_orderkey % 16384 = 0 THEN 7 WHEN l_orderkey % 4096 = 0 THEN 6 WHEN l_orderkey % 1024 = 0 THEN 5 WHEN l_orderkey % 256 = 0 THEN 4 WHEN l_orderkey % 64 = 0 THEN 3 WHEN l_orderkey % 16 = 0 THEN 2 WHEN l_orderkey % 4 = 0 THEN 1 ELSE 0 END"
 
 
@@ -43,16 +50,32 @@ def _lo_sql(rate: str, c: str, risk: str = RISK) -> str:
 _PROBLEM_ROWS = ", ".join(f"('{a}', {n!r}::DOUBLE, {p!r}::DOUBLE)" for a, n, p, _ in PROBLEMS)
 
 
-@query("cut_table_six_problems", f"SELECT problem, round({_hi_sql('p', 'n')}, 9) AS hi, round({_lo_sql('p', 'n')}, 9) AS lo FROM (VALUES {_PROBLEM_ROWS}) v(problem, n, p)")
+@query(
+    "cut_table_six_problems",
+    f"SELECT problem, round({_hi_sql('p', 'n')}, 9) AS hi, round({_lo_sql('p', 'n')}, 9) AS lo"
+    f" FROM (VALUES {_PROBLEM_ROWS}) v(problem, n, p)",
+)
 def _(spark, sf):
     base = spark.createDataFrame([(a, n, p) for a, n, p, _ in PROBLEMS], "problem string, n double, p double")
-    return base.select("problem", F.round(cuts.hi_rate(F.col("p"), F.col("n")), 9).alias("hi"), F.round(cuts.lo_rate(F.col("p"), F.col("n")), 9).alias("lo"))
+    return base.select(
+        "problem",
+        F.round(cuts.hi_rate(F.col("p"), F.col("n")), 9).alias("hi"),
+        F.round(cuts.lo_rate(F.col("p"), F.col("n")), 9).alias("lo"),
+    )
 
 
-@query("cut_running_rate", f"SELECT j, round({_hi_sql('0.01::DOUBLE', 'j')}, 9) AS hi, round({_lo_sql('0.01::DOUBLE', 'j')}, 9) AS lo FROM (SELECT j::DOUBLE AS j FROM range(1, 5001) r(j))")
+@query(
+    "cut_running_rate",
+    f"SELECT j, round({_hi_sql('0.01::DOUBLE', 'j')}, 9) AS hi, round({_lo_sql('0.01::DOUBLE', 'j')}, 9) AS lo"
+    f" FROM (SELECT j::DOUBLE AS j FROM range(1, 5001) r(j))",
+)
 def _(spark, sf):
     j, p = F.col("j"), F.lit(0.01)
-    return spark.range(1, 5001).select(F.col("id").cast("double").alias("j")).select("j", F.round(cuts.hi_rate(p, j), 9).alias("hi"), F.round(cuts.lo_rate(p, j), 9).alias("lo"))
+    return spark.range(1, 5001).select(F.col("id").cast("double").alias("j")).select(
+        "j",
+        F.round(cuts.hi_rate(p, j), 9).alias("hi"),
+        F.round(cuts.lo_rate(p, j), 9).alias("lo"),
+    )
 
 
 @query("cut_running_size", f"SELECT j, round({_hi_sql('100 / j', 'j')}, 9) AS hi FROM (SELECT j::DOUBLE AS j FROM range(1, 5001) r(j))")
@@ -61,20 +84,39 @@ def _(spark, sf):
     return spark.range(1, 5001).select(F.col("id").cast("double").alias("j")).select("j", F.round(cuts.hi_size(F.lit(100.0), j), 9).alias("hi"))
 
 
-@query("cut_size_stratum", f"SELECT j, round({_hi_sql('(100 / j + 1 / ceil(j / 7))', 'ceil(j / 7)')}, 9) AS hi FROM (SELECT j::DOUBLE AS j FROM range(1, 5001) r(j))")
+@query(
+    "cut_size_stratum",
+    f"SELECT j, round({_hi_sql('(100 / j + 1 / ceil(j / 7))', 'ceil(j / 7)')}, 9) AS hi"
+    f" FROM (SELECT j::DOUBLE AS j FROM range(1, 5001) r(j))",
+)
 def _(spark, sf):
     j = F.col("j")
-    return spark.range(1, 5001).select(F.col("id").cast("double").alias("j")).select("j", F.round(cuts.hi_size_stratum(F.lit(100.0), j, F.ceil(j / 7).cast("double")), 9).alias("hi"))
+    return spark.range(1, 5001).select(F.col("id").cast("double").alias("j")).select(
+        "j",
+        F.round(cuts.hi_size_stratum(F.lit(100.0), j, F.ceil(j / 7).cast("double")), 9).alias("hi"),
+    )
 
 
-@query("cut_rounding_slack", f"SELECT j, round({_hi_sql('least(0.3 + 0.5 / j, 1)', 'j')}, 9) AS hi, round({_lo_sql('greatest(0.3 - 0.5 / j, 0)', 'j')}, 9) AS lo FROM (SELECT j::DOUBLE AS j FROM range(1, 2001) r(j))")
+@query(
+    "cut_rounding_slack",
+    f"SELECT j, round({_hi_sql('least(0.3 + 0.5 / j, 1)', 'j')}, 9) AS hi, round({_lo_sql('greatest(0.3 - 0.5 / j, 0)', 'j')}, 9) AS lo"
+    f" FROM (SELECT j::DOUBLE AS j FROM range(1, 2001) r(j))",
+)
 def _(spark, sf):
     j = F.col("j")
     up, down = cuts.rate_with_slack(F.lit(0.3), j)
-    return spark.range(1, 2001).select(F.col("id").cast("double").alias("j")).select("j", F.round(cuts.hi_rate(up, j), 9).alias("hi"), F.round(cuts.lo_rate(down, j), 9).alias("lo"))
+    return spark.range(1, 2001).select(F.col("id").cast("double").alias("j")).select(
+        "j",
+        F.round(cuts.hi_rate(up, j), 9).alias("hi"),
+        F.round(cuts.lo_rate(down, j), 9).alias("lo"),
+    )
 
 
-@query("cut_expected_held", f"SELECT problem, round(n * ({_hi_sql('p', 'n')}) - n * ({_lo_sql('p', 'n')}), 2) AS held, round((n * ({_hi_sql('p', 'n')}) - n * ({_lo_sql('p', 'n')})) / sqrt(n * p), 4) AS per_root_k FROM (VALUES {_PROBLEM_ROWS}) v(problem, n, p)")
+@query(
+    "cut_expected_held",
+    f"SELECT problem, round(n * ({_hi_sql('p', 'n')}) - n * ({_lo_sql('p', 'n')}), 2) AS held, round((n * ({_hi_sql('p', 'n')}) - n * ({_lo_sql('p', 'n')})) / sqrt(n * p), 4) AS per_root_k"
+    f" FROM (VALUES {_PROBLEM_ROWS}) v(problem, n, p)",
+)
 def _(spark, sf):
     base = spark.createDataFrame([(a, n, p) for a, n, p, _ in PROBLEMS], "problem string, n double, p double")
     n, p = F.col("n"), F.col("p")
@@ -93,7 +135,10 @@ def _(spark, sf):
     rows, j = None, F.col("id").cast("double")
     for name, n, p, tasks in PROBLEMS:
         held = F.sum(cuts.hi_rate(F.lit(p), j) - cuts.lo_rate(F.lit(p), j)) * tasks
-        one = spark.range(1, int(n) // tasks + 1).agg(F.round(held / 1000).alias("held_thousands")).select(F.lit(name).alias("problem"), "held_thousands")
+        one = spark.range(1, int(n) // tasks + 1).agg(F.round(held / 1000).alias("held_thousands")).select(
+            F.lit(name).alias("problem"),
+            "held_thousands",
+        )
         rows = one if rows is None else rows.unionByName(one)
     return rows
 
@@ -109,21 +154,31 @@ _BOUNDS = {
 }
 
 
-@query("cut_bounds", " UNION ALL ".join(f"SELECT problem, '{v}' AS variant, round({sql}, 3) AS leading FROM (SELECT problem, n, p, n * p AS k FROM (VALUES {_PROBLEM_ROWS}) v(problem, n, p))" for v, sql in _BOUNDS.items()))
+@query(
+    "cut_bounds",
+    " UNION ALL ".join(f"SELECT problem, '{v}' AS variant, round({sql}, 3) AS leading FROM (SELECT problem, n, p, n * p AS k FROM (VALUES {_PROBLEM_ROWS}) v(problem, n, p))" for v, sql in _BOUNDS.items()),
+)
 def _(spark, sf):
     """Leading terms of the storage bounds of all variants, eight strata."""
     rows = [(a, v, cuts.bound(v, n * p, n, 8, p)) for a, n, p, _ in PROBLEMS for v in _BOUNDS]
     return spark.createDataFrame(rows, "problem string, variant string, leading double").withColumn("leading", F.round("leading", 3))
 
 
-@query("cut_illustration", f"SELECT round(1e9 * {_hi_sql('0.001::DOUBLE', '1e9::DOUBLE')} - 1e9 * {_lo_sql('0.001::DOUBLE', '1e9::DOUBLE')}, 1) AS held")
+@query(
+    "cut_illustration",
+    f"SELECT round(1e9 * {_hi_sql('0.001::DOUBLE', '1e9::DOUBLE')} - 1e9 * {_lo_sql('0.001::DOUBLE', '1e9::DOUBLE')}, 1) AS held",
+)
 def _(spark, sf):
     """A million of a billion rows: a few thousand are held."""
     held = cuts.expected("band", k=10**6, n=10**9)["held"]
     return spark.createDataFrame([(round(held, 1),)], "held double")
 
 
-@query("cut_risk_table", f"SELECT variant, m, {RISK} * m * f AS total_risk, 1e-4 / (m * f) AS risk_for FROM (VALUES ('band', 2), ('rate', 2), ('size', 1), ('strata', 2), ('strata_size', 1)) v(variant, f), (VALUES (1), (8), (100)) w(m)")
+@query(
+    "cut_risk_table",
+    f"SELECT variant, m, {RISK} * m * f AS total_risk, 1e-4 / (m * f) AS risk_for"
+    f" FROM (VALUES ('band', 2), ('rate', 2), ('size', 1), ('strata', 2), ('strata_size', 1)) v(variant, f), (VALUES (1), (8), (100)) w(m)",
+)
 def _(spark, sf):
     rows = [(v, m, cuts.total_risk(v, m=m), cuts.risk_for(v, 1e-4, m)) for v in ("band", "rate", "size", "strata", "strata_size") for m in (1, 8, 100)]
     return spark.createDataFrame(rows, "variant string, m int, total_risk double, risk_for double")
@@ -142,16 +197,28 @@ f AS (SELECT n, k, risk, short, over FROM a JOIN b USING (n, k, risk))"""
 _CASES = [(n, k, r) for n, k in ((60000, 6000), (1000000, 50000)) for r in (0.3, 0.05, cuts.RISK)]
 
 
-@query("cut_exact_failure", f"WITH {_tails_sql(_CASES)} SELECT n::BIGINT AS n, k::BIGINT AS k, risk, round(short, 7) AS short, round(over, 7) AS over FROM f")
+@query(
+    "cut_exact_failure",
+    f"WITH {_tails_sql(_CASES)} SELECT n::BIGINT AS n, k::BIGINT AS k, risk, round(short, 7) AS short, round(over, 7) AS over FROM f",
+)
 def _(spark, sf):
     """Exact failure chances, which their bounds, the risks, exceed."""
     rows = [(n, k, r, *cuts.exact_failure(k, n, r)) for n, k, r in _CASES]
-    return spark.createDataFrame(rows, "n long, k long, risk double, short double, over double").withColumns({c: F.round(c, 7) for c in ("short", "over")})
+    return spark.createDataFrame(rows, "n long, k long, risk double, short double, over double").withColumns(
+        {c: F.round(c, 7) for c in ("short", "over")},
+    )
 
 
-@query("cut_tail_bounds", "SELECT t, exp(-t * t / (2 * 500.0)) AS low, exp(-t * t / (2 * 500.0 + 2 * t / 3)) AS high FROM (VALUES (10.0::DOUBLE), (50.0), (100.0)) v(t)")
+@query(
+    "cut_tail_bounds",
+    "SELECT t, exp(-t * t / (2 * 500.0)) AS low, exp(-t * t / (2 * 500.0 + 2 * t / 3)) AS high"
+    " FROM (VALUES (10.0::DOUBLE), (50.0), (100.0)) v(t)",
+)
 def _(spark, sf):
-    return spark.createDataFrame([(x, cuts.tail_low(x, 500.0), cuts.tail_high(x, 500.0)) for x in (10.0, 50.0, 100.0)], "t double, low double, high double")
+    return spark.createDataFrame(
+        [(x, cuts.tail_low(x, 500.0), cuts.tail_high(x, 500.0)) for x in (10.0, 50.0, 100.0)],
+        "t double, low double, high double",
+    )
 
 
 # -- band sampler -------------------------------------------------------------------
@@ -163,10 +230,30 @@ query("band_w1_p001", sample_sql("lineitem", rate_sql("lineitem", "0.01")))(lamb
 query("band_small_k", sample_sql("lineitem", 5))(lambda spark, sf: band_of(spark, sf, "lineitem", k=5))
 query("band_k_zero", sample_sql("orders", 0))(lambda spark, sf: band_of(spark, sf, "orders", k=0))
 query("band_k_eq_n", f"SELECT {', '.join(COLUMNS['orders'])} FROM orders")(lambda spark, sf: band_of(spark, sf, "orders", p="1"))
-query("band_filtered", sample_sql("lineitem", 500, where="l_shipdate >= TIMESTAMP '1995-01-01'"))(lambda spark, sf: band.sample(t(spark, sf, "lineitem").filter("l_shipdate >= TIMESTAMP_NTZ '1995-01-01'"), k=500, ids=IDS["lineitem"]).select(*L_COLS))
-query("band_staged", sample_sql("lineitem", rate_sql("lineitem", "0.1")))(lambda spark, sf: band_of(spark, sf, "lineitem", p="0.1", mode="staged"))
-query("band_plan", sample_sql("lineitem", rate_sql("lineitem", "0.1")))(lambda spark, sf: band_of(spark, sf, "lineitem", p="0.1", mode="plan"))
-query("band_rate_ceil", sample_sql("orders", "(SELECT ceil(count(*) * 0.0371::DECIMAL(10,6)) FROM orders)"))(lambda spark, sf: band_of(spark, sf, "orders", p="0.0371", rounding="ceil"))
+query(
+    "band_filtered",
+    sample_sql("lineitem", 500, where="l_shipdate >= TIMESTAMP '1995-01-01'"),
+)(
+    lambda spark, sf: band.sample(t(spark, sf, "lineitem").filter("l_shipdate >= TIMESTAMP_NTZ '1995-01-01'"), k=500, ids=IDS["lineitem"]).select(*L_COLS)
+)
+query(
+    "band_staged",
+    sample_sql("lineitem", rate_sql("lineitem", "0.1")),
+)(
+    lambda spark, sf: band_of(spark, sf, "lineitem", p="0.1", mode="staged")
+)
+query(
+    "band_plan",
+    sample_sql("lineitem", rate_sql("lineitem", "0.1")),
+)(
+    lambda spark, sf: band_of(spark, sf, "lineitem", p="0.1", mode="plan")
+)
+query(
+    "band_rate_ceil",
+    sample_sql("orders", "(SELECT ceil(count(*) * 0.0371::DECIMAL(10,6)) FROM orders)"),
+)(
+    lambda spark, sf: band_of(spark, sf, "orders", p="0.0371", rounding="ceil")
+)
 query("band_cap", f"SELECT {', '.join(COLUMNS['nation'])} FROM nation")(lambda spark, sf: band_of(spark, sf, "nation", k=1000, cap=True))
 
 
@@ -218,7 +305,10 @@ def _(spark, sf):
 def _(spark, sf):
     path = io.fresh_path(spark, "routed")
     band.routed(t(spark, sf, "lineitem"), path, 6, p="0.1", ids=IDS["lineitem"])
-    return spark.read.parquet(path).agg(F.count("*").alias("rows")).select(F.lit(len(io.list_files(spark, path))).cast("long").alias("files"), "rows")
+    return spark.read.parquet(path).agg(F.count("*").alias("rows")).select(
+        F.lit(len(io.list_files(spark, path))).cast("long").alias("files"),
+        "rows",
+    )
 
 
 # -- online variants ----------------------------------------------------------------
@@ -230,10 +320,30 @@ def in_files(spark, sf, name, files=8):
 
 
 for _counter in ("global", "local", "lagged"):
-    query(f"rate_online_{_counter}", sample_sql("lineitem", rate_sql("lineitem", "0.05")))(lambda spark, sf, c=_counter: online.by_rate(in_files(spark, sf, "lineitem"), "0.05", IDS["lineitem"], c, wave=2).sample.select(*L_COLS))
-    query(f"size_online_{_counter}", sample_sql("lineitem", 600))(lambda spark, sf, c=_counter: online.by_size(in_files(spark, sf, "lineitem"), 600, IDS["lineitem"], c, wave=2).sample.select(*L_COLS))
-query("rate_online_tightened", sample_sql("lineitem", rate_sql("lineitem", "0.05")))(lambda spark, sf: online.by_rate(t(spark, sf, "lineitem").repartition(8), "0.05", IDS["lineitem"], tighten=True).sample.select(*L_COLS))
-query("size_online_tightened", sample_sql("lineitem", 600))(lambda spark, sf: online.by_size(t(spark, sf, "lineitem"), 600, IDS["lineitem"], tighten=True).sample.select(*L_COLS))
+    query(
+        f"rate_online_{_counter}",
+        sample_sql("lineitem", rate_sql("lineitem", "0.05")),
+    )(
+        lambda spark, sf, c=_counter: online.by_rate(in_files(spark, sf, "lineitem"), "0.05", IDS["lineitem"], c, wave=2).sample.select(*L_COLS)
+    )
+    query(
+        f"size_online_{_counter}",
+        sample_sql("lineitem", 600),
+    )(
+        lambda spark, sf, c=_counter: online.by_size(in_files(spark, sf, "lineitem"), 600, IDS["lineitem"], c, wave=2).sample.select(*L_COLS)
+    )
+query(
+    "rate_online_tightened",
+    sample_sql("lineitem", rate_sql("lineitem", "0.05")),
+)(
+    lambda spark, sf: online.by_rate(t(spark, sf, "lineitem").repartition(8), "0.05", IDS["lineitem"], tighten=True).sample.select(*L_COLS)
+)
+query(
+    "size_online_tightened",
+    sample_sql("lineitem", 600),
+)(
+    lambda spark, sf: online.by_size(t(spark, sf, "lineitem"), 600, IDS["lineitem"], tighten=True).sample.select(*L_COLS)
+)
 
 
 @query("size_online_compacted", sample_sql("lineitem", 600))
@@ -256,19 +366,44 @@ def _strata(table, by, p="0.1", columns=None, extra=None, **how):
 
 
 query("strata_event_type", strata_sql("events", "event_type", rounded_share("0.1")))(_strata("events", ["event_type"]))
-query("strata_weekday", strata_sql("events", "dayofweek(ts)", rounded_share("0.1")))(_strata("events", ["weekday"], extra={"weekday": "dayofweek(ts)"}))
+query(
+    "strata_weekday",
+    strata_sql("events", "dayofweek(ts)", rounded_share("0.1")),
+)(
+    _strata("events", ["weekday"], extra={"weekday": "dayofweek(ts)"})
+)
 query("strata_priority", strata_sql("orders", "o_orderpriority", rounded_share("0.1")))(_strata("orders", ["o_orderpriority"]))
-query("strata_flagstatus", strata_sql("lineitem", "l_returnflag, l_linestatus", rounded_share("0.1")))(_strata("lineitem", ["l_returnflag", "l_linestatus"]))
+query(
+    "strata_flagstatus",
+    strata_sql("lineitem", "l_returnflag, l_linestatus", rounded_share("0.1")),
+)(
+    _strata("lineitem", ["l_returnflag", "l_linestatus"])
+)
 query("strata_lang", strata_sql("documents", "lang", rounded_share("0.1")))(_strata("documents", ["lang"]))
 query("strata_quality", strata_sql("labels", "quality", rounded_share("0.1")))(_strata("labels", ["quality"]))
 query("strata_brand", strata_sql("part", "p_brand", rounded_share("0.1")))(_strata("part", ["p_brand"]))
 query("strata_label", strata_sql("embeddings", "label", rounded_share("0.1")))(_strata("embeddings", ["label"]))
 query("strata_skew8", strata_sql("lineitem", SKEW, rounded_share("0.01")))(_strata("lineitem", ["skew"], p="0.01", extra={"skew": SKEW}))
-query("strata_rate_online", strata_sql("events", "event_type", rounded_share("0.1")))(lambda spark, sf: strata.by_rate(t(spark, sf, "events").repartition(6), ["event_type"], "0.1", IDS["events"]).sample.select(*E_COLS))
-query("strata_rate_online_tightened", strata_sql("events", "event_type", rounded_share("0.1")))(lambda spark, sf: strata.by_rate(t(spark, sf, "events").repartition(6), ["event_type"], "0.1", IDS["events"], tighten=True).sample.select(*E_COLS))
+query(
+    "strata_rate_online",
+    strata_sql("events", "event_type", rounded_share("0.1")),
+)(
+    lambda spark, sf: strata.by_rate(t(spark, sf, "events").repartition(6), ["event_type"], "0.1", IDS["events"]).sample.select(*E_COLS)
+)
+query(
+    "strata_rate_online_tightened",
+    strata_sql("events", "event_type", rounded_share("0.1")),
+)(
+    lambda spark, sf: strata.by_rate(t(spark, sf, "events").repartition(6), ["event_type"], "0.1", IDS["events"], tighten=True).sample.select(*E_COLS)
+)
 
 for _counter in ("global", "lagged"):
-    query(f"strata_rate_online_{_counter}", strata_sql("events", "event_type", rounded_share("0.1")))(lambda spark, sf, c=_counter: strata.by_rate(in_files(spark, sf, "events", 6), ["event_type"], "0.1", IDS["events"], counter=c, wave=2).sample.select(*E_COLS))
+    query(
+        f"strata_rate_online_{_counter}",
+        strata_sql("events", "event_type", rounded_share("0.1")),
+    )(
+        lambda spark, sf, c=_counter: strata.by_rate(in_files(spark, sf, "events", 6), ["event_type"], "0.1", IDS["events"], counter=c, wave=2).sample.select(*E_COLS)
+    )
 
 _REMAINDER = """
 WITH s AS (SELECT {by} AS g, count(*) AS n FROM {table} GROUP BY 1),
@@ -282,7 +417,9 @@ _GIVEN = strata_sql("events", "event_type", "CASE event_type WHEN 'click' THEN 5
 
 def _size_online(spark, sf, counter, given):
     how = {"k_by": spark.createDataFrame([("click", 50), ("view", 120)], "event_type string, k_i long")} if given else {"k": 700}
-    return strata.by_size(in_files(spark, sf, "events", 6), ["event_type"], ids=IDS["events"], counter=counter, wave=2, **how).sample.select(*E_COLS)
+    return strata.by_size(in_files(spark, sf, "events", 6), ["event_type"], ids=IDS["events"], counter=counter, wave=2, **how).sample.select(
+        *E_COLS,
+    )
 
 
 for _counter, _end_of in (("local", ""), ("global", "_global"), ("lagged", "_lagged")):
@@ -290,12 +427,31 @@ for _counter, _end_of in (("local", ""), ("global", "_global"), ("lagged", "_lag
     query(f"strata_size_given{_end_of}", _GIVEN)(lambda spark, sf, c=_counter: _size_online(spark, sf, c, True))
 
 
-query("strata_alloc_prop", _REMAINDER.format(by="p_brand", table="part", k=333) + " SELECT g AS p_brand, n, k_i::BIGINT AS k_i FROM k")(lambda spark, sf: sizes.allocate(sizes.strata(t(spark, sf, "part"), ["p_brand"]), ["p_brand"], k=333))
-query("strata_alloc_equal", "SELECT p_brand, count(*) AS n, least(count(*), 75) AS k_i FROM part GROUP BY 1")(lambda spark, sf: sizes.allocate(sizes.strata(t(spark, sf, "part"), ["p_brand"]), ["p_brand"], "equal", k=75))
-query("strata_alloc_capped", "SELECT event_type, count(*) AS n, least(count(*), 1000) AS k_i FROM events GROUP BY 1")(lambda spark, sf: sizes.allocate(sizes.strata(t(spark, sf, "events"), ["event_type"]), ["event_type"], "capped", cap=1000))
+query(
+    "strata_alloc_prop",
+    _REMAINDER.format(by="p_brand", table="part", k=333) + " SELECT g AS p_brand, n, k_i::BIGINT AS k_i FROM k",
+)(
+    lambda spark, sf: sizes.allocate(sizes.strata(t(spark, sf, "part"), ["p_brand"]), ["p_brand"], k=333)
+)
+query(
+    "strata_alloc_equal",
+    "SELECT p_brand, count(*) AS n, least(count(*), 75) AS k_i FROM part GROUP BY 1",
+)(
+    lambda spark, sf: sizes.allocate(sizes.strata(t(spark, sf, "part"), ["p_brand"]), ["p_brand"], "equal", k=75)
+)
+query(
+    "strata_alloc_capped",
+    "SELECT event_type, count(*) AS n, least(count(*), 1000) AS k_i FROM events GROUP BY 1",
+)(
+    lambda spark, sf: sizes.allocate(sizes.strata(t(spark, sf, "events"), ["event_type"]), ["event_type"], "capped", cap=1000)
+)
 
 
-@query("strata_alloc_custom", "SELECT event_type, count(*) AS n, CASE event_type WHEN 'click' THEN least(7, count(*)) ELSE 0 END::BIGINT AS k_i FROM events GROUP BY 1")
+@query(
+    "strata_alloc_custom",
+    "SELECT event_type, count(*) AS n, CASE event_type WHEN 'click' THEN least(7, count(*)) ELSE 0 END::BIGINT AS k_i"
+    " FROM events GROUP BY 1",
+)
 def _(spark, sf):
     wanted = spark.createDataFrame([("click", 7)], "event_type string, k_i long")
     return sizes.allocate(sizes.strata(t(spark, sf, "events"), ["event_type"]), ["event_type"], "custom", k_by=wanted)
@@ -325,7 +481,13 @@ def _drawn(k=6):
     return ", ".join(f"({x})" for x in baselines.virtual_draws(25, k))
 
 
-query("draw_by_draw_nation", f"SELECT n_nationkey, n_name FROM (SELECT *, row_number() OVER (ORDER BY n_nationkey) AS r FROM nation) WHERE r IN (SELECT x FROM (VALUES {_drawn()}) v(x))")(lambda spark, sf: baselines.draw_by_draw(t(spark, sf, "nation"), 6, ["n_nationkey"]).select("n_nationkey", "n_name"))
+query(
+    "draw_by_draw_nation",
+    f"SELECT n_nationkey, n_name FROM (SELECT *, row_number() OVER (ORDER BY n_nationkey) AS r"
+    f" FROM nation) WHERE r IN (SELECT x FROM (VALUES {_drawn()}) v(x))",
+)(
+    lambda spark, sf: baselines.draw_by_draw(t(spark, sf, "nation"), 6, ["n_nationkey"]).select("n_nationkey", "n_name")
+)
 
 
 @query("draw_and_remove_region", f"""
@@ -341,12 +503,20 @@ WITH RECURSIVE v AS (SELECT *, row_number() OVER (ORDER BY s_suppkey) AS j, u_ /
 w(j, taken, yes) AS (SELECT 0::BIGINT, 0::BIGINT, false UNION ALL
   SELECT w.j + 1, w.taken + (v.u * (m.n - w.j) < 10 - w.taken)::BIGINT, v.u * (m.n - w.j) < 10 - w.taken FROM w JOIN v ON v.j = w.j + 1, m)
 SELECT s_suppkey, s_name, s_nationkey FROM w JOIN v ON v.j = w.j WHERE w.yes"""
-query("seqselect_supplier", _WALK)(lambda spark, sf: baselines.sequential_select(t(spark, sf, "supplier"), 10, ["s_suppkey"], IDS["supplier"]).select(*COLUMNS["supplier"]))
+query(
+    "seqselect_supplier",
+    _WALK,
+)(
+    lambda spark, sf: baselines.sequential_select(t(spark, sf, "supplier"), 10, ["s_suppkey"], IDS["supplier"]).select(*COLUMNS["supplier"])
+)
 
 
 @query("seqselect_skip", "SELECT 500::BIGINT AS rows, 500::BIGINT AS distinct_rows")
 def _(spark, sf):
-    return baselines.sequential_skip(t(spark, sf, "orders"), 500, ["o_orderkey"]).agg(F.count("*").alias("rows"), F.countDistinct("o_orderkey").alias("distinct_rows"))
+    return baselines.sequential_skip(t(spark, sf, "orders"), 500, ["o_orderkey"]).agg(
+        F.count("*").alias("rows"),
+        F.countDistinct("o_orderkey").alias("distinct_rows"),
+    )
 
 
 _RESERVOIR = f"""
@@ -354,12 +524,37 @@ WITH v AS (SELECT *, row_number() OVER (ORDER BY o_orderkey) AS j, u_ / 45035996
 a AS (SELECT *, CASE WHEN j <= 300 THEN j ELSE floor(u * j)::BIGINT + 1 END AS slot FROM v),
 b AS (SELECT *, row_number() OVER (PARTITION BY slot ORDER BY j DESC) AS r FROM a WHERE slot <= 300)
 SELECT {", ".join(COLUMNS["orders"])} FROM b WHERE r = 1"""
-query("reservoir_orders", _RESERVOIR)(lambda spark, sf: baselines.reservoir(t(spark, sf, "orders"), 300, ["o_orderkey"], IDS["orders"]).select(*COLUMNS["orders"]))
-query("reservoir_one_task", _RESERVOIR)(lambda spark, sf: baselines.reservoir_one_task(t(spark, sf, "orders"), 300, ["o_orderkey"], IDS["orders"]).select(*COLUMNS["orders"]))
+query(
+    "reservoir_orders",
+    _RESERVOIR,
+)(
+    lambda spark, sf: baselines.reservoir(t(spark, sf, "orders"), 300, ["o_orderkey"], IDS["orders"]).select(*COLUMNS["orders"])
+)
+query(
+    "reservoir_one_task",
+    _RESERVOIR,
+)(
+    lambda spark, sf: baselines.reservoir_one_task(t(spark, sf, "orders"), 300, ["o_orderkey"], IDS["orders"]).select(*COLUMNS["orders"])
+)
 for _plan in ("topk", "naive", "select"):
-    query(f"fullsort_{_plan}", sample_sql("lineitem", rate_sql("lineitem", "0.1")))(lambda spark, sf, p=_plan: baselines.full_sort(t(spark, sf, "lineitem"), ids=IDS["lineitem"], p="0.1", plan=p).select(*L_COLS))
-query("fullsort_strata", strata_sql("lineitem", "l_returnflag, l_linestatus", "100"))(lambda spark, sf: baselines.full_sort_strata(t(spark, sf, "lineitem"), ["l_returnflag", "l_linestatus"], 100, IDS["lineitem"]).select(*L_COLS))
-query("bernoulli_keyed", f"SELECT {', '.join(L_COLS)} FROM {keyed_sql('lineitem')} WHERE u_ / 4503599627370496.0::DOUBLE < 0.1::DOUBLE")(lambda spark, sf: baselines.bernoulli_keyed(t(spark, sf, "lineitem"), 0.1, IDS["lineitem"]).select(*L_COLS))
+    query(
+        f"fullsort_{_plan}",
+        sample_sql("lineitem", rate_sql("lineitem", "0.1")),
+    )(
+        lambda spark, sf, p=_plan: baselines.full_sort(t(spark, sf, "lineitem"), ids=IDS["lineitem"], p="0.1", plan=p).select(*L_COLS)
+    )
+query(
+    "fullsort_strata",
+    strata_sql("lineitem", "l_returnflag, l_linestatus", "100"),
+)(
+    lambda spark, sf: baselines.full_sort_strata(t(spark, sf, "lineitem"), ["l_returnflag", "l_linestatus"], 100, IDS["lineitem"]).select(*L_COLS)
+)
+query(
+    "bernoulli_keyed",
+    f"SELECT {', '.join(L_COLS)} FROM {keyed_sql('lineitem')} WHERE u_ / 4503599627370496.0::DOUBLE < 0.1::DOUBLE",
+)(
+    lambda spark, sf: baselines.bernoulli_keyed(t(spark, sf, "lineitem"), 0.1, IDS["lineitem"]).select(*L_COLS)
+)
 
 
 @query("take_sample", "SELECT 40::BIGINT AS rows, 40::BIGINT AS distinct_rows, 0::BIGINT AS foreign_rows")
@@ -371,8 +566,16 @@ def _(spark, sf):
 
 
 query("bernoulli")(lambda spark, sf: baselines.bernoulli(t(spark, sf, "lineitem"), 0.1).select(*L_COLS))
-query("bernoulli_by")(lambda spark, sf: baselines.bernoulli_by(t(spark, sf, "events"), "event_type", {"click": 0.5, "view": 0.1}).select(*E_COLS))
-query("tablesample")(lambda spark, sf: (t(spark, sf, "orders").createOrReplaceTempView("orders_all"), spark.sql("SELECT * FROM orders_all TABLESAMPLE (10 PERCENT) REPEATABLE (42)").select(*COLUMNS["orders"]))[1])
+query(
+    "bernoulli_by",
+)(
+    lambda spark, sf: baselines.bernoulli_by(t(spark, sf, "events"), "event_type", {"click": 0.5, "view": 0.1}).select(*E_COLS)
+)
+query(
+    "tablesample",
+)(
+    lambda spark, sf: (t(spark, sf, "orders").createOrReplaceTempView("orders_all"), spark.sql("SELECT * FROM orders_all TABLESAMPLE (10 PERCENT) REPEATABLE (42)").select(*COLUMNS["orders"]))[1]
+)
 query("random_split")(lambda spark, sf: t(spark, sf, "orders").randomSplit([0.8, 0.2], 42)[1].select(*COLUMNS["orders"]))
 
 
@@ -390,7 +593,12 @@ def _(spark, sf):
     n, out = sizes.count(df), None
     for p in (0.01, 0.1):
         k = sizes.target(n, p=p)
-        row = audit.held_rows(df, k, n, IDS["lineitem"]).select(F.lit(p).alias("p"), "survivors", "accepted", F.round("per_root_k", 6).alias("per_root_k"))
+        row = audit.held_rows(df, k, n, IDS["lineitem"]).select(
+            F.lit(p).alias("p"),
+            "survivors",
+            "accepted",
+            F.round("per_root_k", 6).alias("per_root_k"),
+        )
         out = row if out is None else out.unionByName(row)
     return out
 
@@ -405,7 +613,10 @@ def _tasks_sql(name: str, key: str, ms: tuple, by: str = "") -> str:
     """Every row of a table with its key and its place in its task, for each number of tasks."""
     ids = ", ".join(IDS[name])
     here = f", row_number() OVER (PARTITION BY m, ({key}) % m, {by} ORDER BY {ids})::DOUBLE AS here" if by else ""
-    return f"SELECT *, u_ / 4503599627370496.0::DOUBLE AS u, row_number() OVER (PARTITION BY m, ({key}) % m ORDER BY {ids})::DOUBLE AS j{here} FROM {keyed_sql(name)}, (VALUES {', '.join(f'({m})' for m in ms)}) w(m)"
+    return (
+        f"SELECT *, u_ / 4503599627370496.0::DOUBLE AS u, row_number() OVER (PARTITION BY m, ({key}) % m"
+        f" ORDER BY {ids})::DOUBLE AS j{here} FROM {keyed_sql(name)}, (VALUES {', '.join(f'({m})' for m in ms)}) w(m)"
+    )
 
 
 _UP, _DOWN = "least(p + 0.5 / j, 1)", "greatest(p - 0.5 / j, 0)"
@@ -474,7 +685,11 @@ _N_LINES = "(SELECT count(*) FROM lineitem)::DOUBLE"
 _K_LINES = f"floor({_N_LINES} * 0.05 + 0.5)"
 
 
-@query("measure_density_lineitem", f"SELECT *, survivors < {_K_LINES} OR accepted > {_K_LINES} AS failed FROM ({_seeds_sql('lineitem', IDS['lineitem'], 12, _K_LINES, _N_LINES)})")
+@query(
+    "measure_density_lineitem",
+    f"SELECT *, survivors < {_K_LINES} OR accepted > {_K_LINES} AS failed"
+    f" FROM ({_seeds_sql('lineitem', IDS['lineitem'], 12, _K_LINES, _N_LINES)})",
+)
 def _(spark, sf):
     """Survivors and accepted rows over seeds at a rate of 0.05: densities on both sides of k."""
     df = t(spark, sf, "lineitem")
@@ -490,7 +705,11 @@ def _(spark, sf):
     n, k, risk, seeds = 60_000, 6_000, 0.3, 40
     runs = audit.survivors_by_seed(io.ids(spark, n), k, n, seeds, ["id"], risk)
     short, over = cuts.exact_failure(k, n, risk)
-    return runs.agg(F.avg(F.col("failed").cast("double")).alias("failed")).select("failed", F.lit(round(short + over, 7)).alias("exact"), F.lit(2 * risk).alias("bound"))
+    return runs.agg(F.avg(F.col("failed").cast("double")).alias("failed")).select(
+        "failed",
+        F.lit(round(short + over, 7)).alias("exact"),
+        F.lit(2 * risk).alias("bound"),
+    )
 
 
 #: Points of the chi-square distribution that 1 in 1000 uniform samplers exceed, by degrees of freedom.
@@ -548,7 +767,10 @@ def _(spark, sf):
 _SIZES = (10_000, 100_000, 400_000)
 
 
-@query("measure_scaling_held", " UNION ALL ".join(f"SELECT {n}::BIGINT AS n, count(*) FILTER (u < {_hi_sql('0.01::DOUBLE', f'{n}::DOUBLE')} AND u >= {_lo_sql('0.01::DOUBLE', f'{n}::DOUBLE')}) AS held FROM (SELECT {keys.sql_key(['id'])} / 4503599627370496.0::DOUBLE AS u FROM (SELECT unnest(range({n})) AS id))" for n in _SIZES))
+@query(
+    "measure_scaling_held",
+    " UNION ALL ".join(f"SELECT {n}::BIGINT AS n, count(*) FILTER (u < {_hi_sql('0.01::DOUBLE', f'{n}::DOUBLE')} AND u >= {_lo_sql('0.01::DOUBLE', f'{n}::DOUBLE')}) AS held FROM (SELECT {keys.sql_key(['id'])} / 4503599627370496.0::DOUBLE AS u FROM (SELECT unnest(range({n})) AS id))" for n in _SIZES),
+)
 def _(spark, sf):
     """Held rows of the band sampler as the population grows, at one rate: as its root."""
     rows = [(n, audit.held_rows(io.ids(spark, n), n // 100, n, ["id"]).first()["held"]) for n in _SIZES]
@@ -565,7 +787,9 @@ def _(spark, sf):
         n = sizes.count(df)
         for p in (0.01, 0.1):
             k = sizes.target(n, p=p)
-            rows.append((n, 2 * m, p, audit.timed(lambda df=df, n=n, k=k: band.sample(df, k=k, n=n, ids=[*IDS["lineitem"], "copy"], keyer="fast"))))
+            rows.append(
+                (n, 2 * m, p, audit.timed(lambda df=df, n=n, k=k: band.sample(df, k=k, n=n, ids=[*IDS["lineitem"], "copy"], keyer="fast"))),
+            )
     return spark.createDataFrame(rows, "n long, tasks int, p double, seconds double")
 
 
