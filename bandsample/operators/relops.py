@@ -85,7 +85,11 @@ def join_asof(left: DataFrame, right: DataFrame, on: str, ts: str, order: str, v
     shuffle, no pairs.
     """
     l = left.select("*", F.lit(None).cast("struct<v:long,t:timestamp_ntz>").alias("_v"), F.lit(1).alias("_side"))
-    r = right.select(*[F.col(c) if c in (on, ts, order) else F.lit(None).cast(dict(left.dtypes)[c]).alias(c) for c in left.columns], F.struct(F.col(value).cast("long").alias("v"), F.col(ts).cast("timestamp_ntz").alias("t")).alias("_v"), F.lit(0).alias("_side"))
+    r = right.select(
+        *[F.col(c) if c in (on, ts, order) else F.lit(None).cast(dict(left.dtypes)[c]).alias(c) for c in left.columns],
+        F.struct(F.col(value).cast("long").alias("v"), F.col(ts).cast("timestamp_ntz").alias("t")).alias("_v"),
+        F.lit(0).alias("_side"),
+    )
     w = Window.partitionBy(on).orderBy(F.col(ts), F.desc("_side"), order).rowsBetween(Window.unboundedPreceding, -1)
     both = l.unionByName(r).withColumn("asof", F.last("_v", ignorenulls=True).over(w))
     return both.filter("_side = 1").withColumn("asof", F.col("asof.v")).drop("_v", "_side")
@@ -109,7 +113,13 @@ def money(c: str) -> Column:
 
 def agg_basic(s: DataFrame, by: list[str], col: str) -> DataFrame:
     x = money(col)
-    return s.groupBy(*by).agg(F.count("*").alias("rows"), F.sum(x).cast("double").alias("total"), F.min(col).alias("low"), F.max(col).alias("high"), F.round(F.sum(x).cast("double") / F.count("*"), 4).alias("mean"))
+    return s.groupBy(*by).agg(
+        F.count("*").alias("rows"),
+        F.sum(x).cast("double").alias("total"),
+        F.min(col).alias("low"),
+        F.max(col).alias("high"),
+        F.round(F.sum(x).cast("double") / F.count("*"), 4).alias("mean"),
+    )
 
 
 def agg_spread(s: DataFrame, by: list[str], col: str) -> DataFrame:
@@ -189,7 +199,9 @@ def win_rank(s: DataFrame, by: list[str], order: list) -> DataFrame:
 def win_shift(s: DataFrame, by: list[str], order: list, col: str) -> DataFrame:
     w = Window.partitionBy(*by).orderBy(*order)
     whole = w.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-    return s.withColumns({"before": F.lag(col).over(w), "after": F.lead(col).over(w), "first": F.first(col).over(whole), "last": F.last(col).over(whole), "second": F.nth_value(col, 2).over(whole)})
+    return s.withColumns(
+        {"before": F.lag(col).over(w), "after": F.lead(col).over(w), "first": F.first(col).over(whole), "last": F.last(col).over(whole), "second": F.nth_value(col, 2).over(whole)},
+    )
 
 
 def win_rows(s: DataFrame, by: list[str], order: list, col: str, lo: int, hi: int) -> DataFrame:

@@ -69,7 +69,12 @@ def finish(survivors: DataFrame, keyed: DataFrame, goal: DataFrame, by: list[str
     """
     u = F.col("u")
     judged = attach(survivors.select(*by, "u", "accepted"), limits_of(goal, by, risk), by, m)
-    seen = judged.groupBy(*by).agg(F.count_if("accepted").alias("l"), F.count_if(~F.col("accepted")).alias("w"), F.count_if(u < F.col("lo")).alias("z"), F.count_if(u < F.col("hi")).alias("y"))
+    seen = judged.groupBy(*by).agg(
+        F.count_if("accepted").alias("l"),
+        F.count_if(~F.col("accepted")).alias("w"),
+        F.count_if(u < F.col("lo")).alias("z"),
+        F.count_if(u < F.col("hi")).alias("y"),
+    )
     zero = lambda c: F.coalesce(c, F.lit(0)).alias(c)
     info = attach(goal, seen, by, m).select(*by, "n", "k_i", *map(zero, ("l", "w", "z", "y")))
     info = io.write_once(info, "strata")
