@@ -12,7 +12,7 @@ import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from bandsample.llm import language_id, line_quality, matroska, mixing, near_join, piece_sampling, sharding, substring_dedup, toxicity, url_rules
+from bandsample.llm import graph, language_id, line_quality, matroska, mixing, near_join, piece_sampling, sharding, substring_dedup, toxicity, url_rules
 from bandsample.llm.common import Words, parquet
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
@@ -108,7 +108,24 @@ def grams(text):
     return {tuple(w[i : i + 5]) for i in range(len(w) - 4)} if len(w) >= 5 else ({tuple(w)} if w else set())
 
 
-def test_near_join_equals_all_pairs(spark, texts, empty):
+@pytest.mark.parametrize("few", [0, 10**6])
+def test_components(spark, monkeypatch, few):
+    monkeypatch.setattr(graph, "FEW_EDGES", few)
+    rng = np.random.default_rng(15)
+    edges = [(int(a), int(b)) for a, b in rng.integers(0, 400, (260, 2))] + [(i, i + 1) for i in range(500, 560)] + [(900, int(x)) for x in range(600, 700)]
+    root = {x: x for e in edges for x in e}
+    for _ in range(len(root)):
+        for a, b in edges:
+            root[a] = root[b] = min(root[a], root[b])
+    got = [(r.node, r.root) for r in graph.components(spark.createDataFrame(edges, "a long, b long")).collect()]
+    linked = {x for a, b in edges if a != b for x in (a, b)}
+    assert sorted(got) == sorted((x, root[x]) for x in linked)
+    assert graph.components(spark.createDataFrame([], "a long, b long")).count() == 0
+
+
+@pytest.mark.parametrize("few", [0, 10**6])
+def test_near_join_equals_all_pairs(spark, texts, empty, monkeypatch, few):
+    monkeypatch.setattr(graph, "FEW_EDGES", few)
     more = [" ".join(words(100, 50)) for _ in range(3)]
     for i in range(40):  # one group of near copies
         w = words(100, 51)
