@@ -76,7 +76,7 @@ class Staged:
 
 @contextlib.contextmanager
 def scope():
-    """Drops at its end every table staged inside but the list that it yields may keep."""
+    """Drops at its end every table staged inside but those put into the list that it yields."""
     keep: list[Staged] = []
     Staged.scopes.append([])
     try:
@@ -85,6 +85,14 @@ def scope():
         for table in Staged.scopes.pop():
             if table not in keep:
                 table.drop()
+        if Staged.scopes:  # what is kept is the outer scope's now
+            Staged.scopes[-1].extend(keep)
+
+
+def kept(keep: list[Staged], df: DataFrame, name: str) -> DataFrame:
+    """A staged table that outlives its scope."""
+    keep.append(Staged(df, name))
+    return keep[-1].df
 
 
 def clear_staged(spark: SparkSession) -> None:

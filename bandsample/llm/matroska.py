@@ -277,7 +277,19 @@ def _header() -> bytes:
 
 def _tracks() -> bytes:
     audio = element(AUDIO, element(SAMPLING_FREQUENCY, struct.pack(">f", RATE)), element(CHANNELS, 1), element(BIT_DEPTH, 8))
-    return element(TRACKS, element(TRACK_ENTRY, element(TRACK_NUMBER, 1), element(TRACK_UID, 1), element(TRACK_TYPE, 2), element(FLAG_LACING, 1), element(CODEC_ID, b"A_PCM/INT/LIT"), element(DEFAULT_DURATION, FRAME_MS * 1_000_000), audio))
+    return element(
+        TRACKS,
+        element(
+            TRACK_ENTRY,
+            element(TRACK_NUMBER, 1),
+            element(TRACK_UID, 1),
+            element(TRACK_TYPE, 2),
+            element(FLAG_LACING, 1),
+            element(CODEC_ID, b"A_PCM/INT/LIT"),
+            element(DEFAULT_DURATION, FRAME_MS * 1_000_000),
+            audio,
+        ),
+    )
 
 
 HEADER, TRACK_TABLE = _header(), _tracks()
@@ -326,7 +338,11 @@ def packet_table(df: DataFrame, key: str, media: str, track: int | None = None)
             columns = list(zip(*rows)) if rows else [()] * len(names)
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types)], names=names)
 
-    return by_batches(df.select(key, media), run, f"`{key}` {kind}, packet long, track long, timestamp_ns long, offset long, size long, keyframe boolean, lacing string, block_offset long, cluster_offset long")
+    return by_batches(
+        df.select(key, media),
+        run,
+        f"`{key}` {kind}, packet long, track long, timestamp_ns long, offset long, size long, keyframe boolean, lacing string, block_offset long, cluster_offset long",
+    )
 
 
 def cue_table(df: DataFrame, key: str, media: str) -> DataFrame:

@@ -191,7 +191,18 @@ def mix(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, cap: int = CAP) ->
         .unionByName(sizes.filter("size = 0").withColumn("picked", F.lit(False)).select(*columns))
     )
     copies = (F.col("whole") + F.col("picked").cast("long")).alias("copies")
-    return every.join(goal, "skey").select("doc_id", "source", "row_key", "size", "source_size", "target", F.when(F.col("size") > 0, copies).otherwise(F.lit(0)).cast("long").alias("copies")).withColumn("taken", F.col("copies") * F.col("size"))
+    return every.join(goal, "skey").select(
+        "doc_id",
+        "source",
+        "row_key",
+        "size",
+        "source_size",
+        "target",
+        F.when(F.col("size") > 0, copies).otherwise(F.lit(0)).cast("long").alias("copies"),
+    ).withColumn(
+        "taken",
+        F.col("copies") * F.col("size"),
+    )
 
 
 def mixed(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, cap: int = CAP) -> DataFrame:

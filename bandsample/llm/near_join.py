@@ -33,7 +33,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from bandsample.llm.common import by_batches, keyed_join, maybe_broadcast, mix, parquet, pieces, signed, Staged, tidy, windows, Words
+from bandsample.llm.common import by_batches, kept, keyed_join, maybe_broadcast, mix, parquet, pieces, scope, signed, Staged, tidy, windows, Words
 from bandsample.llm.graph import components
 
 N = 5
@@ -336,12 +336,27 @@ def _verified(docs: DataFrame, classes: DataFrame, part: DataFrame, depth: int,
     cand = Staged(in_blocks(sized), "candidates").df
     n_cand = cand.count()
     others = Staged(block_pairs(cand, classes, depth), "pairs").df
-    wanted = cand.join(maybe_broadcast(others, others.count(), 1 << 12), "block", "left").select("node", "rep", "d1", "d2", "docs", "block", F.concat(F.array("block"), F.coalesce("others", F.array().cast("array<long>"))).alias("others"))
+    wanted = cand.join(maybe_broadcast(others, others.count(), 1 << 12), "block", "left").select(
+        "node",
+        "rep",
+        "d1",
+        "d2",
+        "docs",
+        "block",
+        F.concat(F.array("block"), F.coalesce("others", F.array().cast("array<long>"))).alias("others"),
+    )
     ids = maybe_broadcast(cand.select(F.col("rep").alias("doc_id")).distinct(), n_cand, 32)
     texts = docs.join(ids, "doc_id", "left_semi").select("doc_id", "text")
     sets = by_batches(texts.dropDuplicates() if repeats else texts, _sets(n), "rep long, d1 long, d2 long, set array<long>")
     sets = sets.join(maybe_broadcast(wanted, n_cand, 256), ["rep", "d1", "d2"])
-    paired = sets.select("node", "docs", "block", "set", F.explode("others").alias("other")).select("node", "docs", "block", "set", F.least("block", "other").alias("x"), F.greatest("block", "other").alias("y"))
+    paired = sets.select("node", "docs", "block", "set", F.explode("others").alias("other")).select(
+        "node",
+        "docs",
+        "block",
+        "set",
+        F.least("block", "other").alias("x"),
+        F.greatest("block", "other").alias("y"),
+    )
     ordered = paired.repartition("x", "y").sortWithinPartitions("x", "y", "node")
     return by_batches(ordered, _compare(threshold), "node long, partners long, low long, classes long")
 
@@ -380,36 +395,44 @@ def forest_links(docs: DataFrame, classes: DataFrame, n: int, threshold: float,
 def near_join(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = N, threshold: float = THRESHOLD, target: float = RECALL, trees: int = TREES) -> DataFrame:
     """doc_id, class_id (smallest doc_id linked through any chain), copy_of (smallest of equal sets),
     n_links (other documents of similarity >= threshold) for every row of `docs`."""
-    own = docs.select(docs[key].cast("long").alias("doc_id"), F.coalesce(docs[text], F.lit("")).alias("text"))
-    signed_docs = Staged(by_batches(own, _signatures(n, trees), "doc_id long, d1 long, d2 long, grams long, labels array<long>"), "signatures").df
-    linkable = signed_docs.filter("doc_id is not null and grams > 0")
-    again = Staged(linkable.groupBy("doc_id").agg(F.count("*").alias("rows"), F.min(F.struct("d1", "d2")).alias("lo"), F.max(F.struct("d1", "d2")).alias("hi")).filter("rows > 1"), "again").df
-    repeats = again.count() > 0
-    plain = linkable.groupBy("d1", "d2").agg(F.min("doc_id").alias("rep"), F.count("*").alias("docs"), F.first("grams").alias("grams"), F.first("labels").alias("labels"))
-    plain = plain.withColumn("n_of_key", F.col("docs"))
-    if repeats:  # a document counts once in a class
-        ids = linkable.select("d1", "d2", "doc_id").distinct().groupBy("d1", "d2").agg(F.count("*").alias("docs"))
-        plain = plain.drop("docs").join(ids, ["d1", "d2"])
-    classes = Staged(plain.withColumn("node", F.monotonically_increasing_id()), "classes").df  # numbered once, as written
-    links = forest_links(own.filter("doc_id is not null"), classes, n, threshold, target, trees, repeats)
-    total = links.groupBy("node").agg(F.sum("partners").alias("partners"))
-    ties = links.select(F.col("node").alias("a"), F.col("low").alias("b"))
-    if repeats:
-        several = again.filter("lo <> hi").select("doc_id")
-        held = linkable.join(several, "doc_id", "left_semi").select("doc_id", "d1", "d2").distinct().join(classes.select("node", "d1", "d2"), ["d1", "d2"])
-        first = held.groupBy("doc_id").agg(F.min("node").alias("b"))
-        ties = ties.unionByName(held.join(first, "doc_id").select(F.col("node").alias("a"), "b"))
-    roots = Staged(components(ties), "roots").df
-    named = roots.join(classes.select("node", "rep"), "node")
-    lowest = Staged(named.groupBy("root").agg(F.min("rep").alias("class_id"), F.count("*").alias("n_of_key")), "lowest").df
-    named = keyed_join(roots, lowest, ["root"], lowest.count(), 48, roots.count()).select("node", "class_id")
-    info = classes.join(named, "node", "left").join(total, "node", "left")
-    info = info.select("d1", "d2", F.coalesce("class_id", "rep").alias("class_id"), F.col("rep").alias("copy_of"), (F.col("docs") - 1 + F.coalesce("partners", F.lit(0))).alias("n_links"), "n_of_key")
-    info = Staged(info, "info").df
-    rows = linkable.select("doc_id", "d1", "d2")
-    out = keyed_join(rows, info, ["d1", "d2"], info.count(), 140, rows.count()).select("doc_id", "class_id", "copy_of", "n_links")
-    alone = signed_docs.filter("doc_id is null or grams = 0")
-    return out.unionByName(alone.select("doc_id", F.col("doc_id").alias("class_id"), F.col("doc_id").alias("copy_of"), F.lit(0).cast("long").alias("n_links")))
+    with scope() as keep:
+        own = docs.select(docs[key].cast("long").alias("doc_id"), F.coalesce(docs[text], F.lit("")).alias("text"))
+        signed_docs = kept(keep, by_batches(own, _signatures(n, trees), "doc_id long, d1 long, d2 long, grams long, labels array<long>"), "signatures")
+        linkable = signed_docs.filter("doc_id is not null and grams > 0")
+        again = Staged(linkable.groupBy("doc_id").agg(F.count("*").alias("rows"), F.min(F.struct("d1", "d2")).alias("lo"), F.max(F.struct("d1", "d2")).alias("hi")).filter("rows > 1"), "again").df
+        repeats = again.count() > 0
+        plain = linkable.groupBy("d1", "d2").agg(F.min("doc_id").alias("rep"), F.count("*").alias("docs"), F.first("grams").alias("grams"), F.first("labels").alias("labels"))
+        plain = plain.withColumn("n_of_key", F.col("docs"))
+        if repeats:  # a document counts once in a class
+            ids = linkable.select("d1", "d2", "doc_id").distinct().groupBy("d1", "d2").agg(F.count("*").alias("docs"))
+            plain = plain.drop("docs").join(ids, ["d1", "d2"])
+        classes = Staged(plain.withColumn("node", F.monotonically_increasing_id()), "classes").df  # numbered once, as written
+        links = forest_links(own.filter("doc_id is not null"), classes, n, threshold, target, trees, repeats)
+        total = links.groupBy("node").agg(F.sum("partners").alias("partners"))
+        ties = links.select(F.col("node").alias("a"), F.col("low").alias("b"))
+        if repeats:
+            several = again.filter("lo <> hi").select("doc_id")
+            held = linkable.join(several, "doc_id", "left_semi").select("doc_id", "d1", "d2").distinct().join(classes.select("node", "d1", "d2"), ["d1", "d2"])
+            first = held.groupBy("doc_id").agg(F.min("node").alias("b"))
+            ties = ties.unionByName(held.join(first, "doc_id").select(F.col("node").alias("a"), "b"))
+        roots = Staged(components(ties), "roots").df
+        named = roots.join(classes.select("node", "rep"), "node")
+        lowest = Staged(named.groupBy("root").agg(F.min("rep").alias("class_id"), F.count("*").alias("n_of_key")), "lowest").df
+        named = keyed_join(roots, lowest, ["root"], lowest.count(), 48, roots.count()).select("node", "class_id")
+        info = classes.join(named, "node", "left").join(total, "node", "left")
+        info = info.select(
+            "d1",
+            "d2",
+            F.coalesce("class_id", "rep").alias("class_id"),
+            F.col("rep").alias("copy_of"),
+            (F.col("docs") - 1 + F.coalesce("partners", F.lit(0))).alias("n_links"),
+            "n_of_key",
+        )
+        info = kept(keep, info, "info")
+        rows = linkable.select("doc_id", "d1", "d2")
+        out = keyed_join(rows, info, ["d1", "d2"], info.count(), 140, rows.count()).select("doc_id", "class_id", "copy_of", "n_links")
+        alone = signed_docs.filter("doc_id is null or grams = 0")
+        return out.unionByName(alone.select("doc_id", F.col("doc_id").alias("class_id"), F.col("doc_id").alias("copy_of"), F.lit(0).cast("long").alias("n_links")))
 
 
 def distinct_documents(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = N, threshold: float = THRESHOLD) -> DataFrame:
@@ -418,27 +441,28 @@ def distinct_documents(docs: DataFrame, key: str = "doc_id", text: str = "text",
     Rows that repeat a doc_id are documents of their own here, in the order of a hash of the
     text. Rows without a doc_id or a word link to nothing and stay.
     """
-    own = docs.select(docs[key].cast("long").alias("doc_id"), docs[text].alias("text"), F.struct(*[docs[c] for c in docs.columns]).alias("row"))
-    again = own.filter("doc_id is not null").groupBy("doc_id").agg(F.count("*").alias("rows")).filter("rows > 1").select("doc_id", F.lit(True).alias("again"))
-    again = Staged(again, "again").df
-    n_again = again.count()
-    own = own.withColumn("key", F.col("doc_id"))
-    if n_again:
-        own = own.drop("key").join(maybe_broadcast(again, n_again, 24), "doc_id", "left")
-        own = own.withColumn("key", F.when(F.col("again"), F.xxhash64("doc_id", "text")).otherwise(F.col("doc_id")))
-    joined = Staged(near_join(own, "key", "text", n, threshold).filter("doc_id is not null").select(F.col("doc_id").alias("key"), "class_id"), "classes").df
-    gone = joined.filter("class_id <> key").select("key").distinct()
-    if n_again:
-        ranked = joined.join(own.select("key", "doc_id").distinct(), "key")
-        first = ranked.groupBy("class_id").agg(F.min(F.struct("doc_id", "key"))["key"].alias("first"))
-        gone = joined.join(first, "class_id").filter("key <> first").select("key").distinct()
-    gone = Staged(gone, "gone").df
-    out = own.join(maybe_broadcast(gone, gone.count(), 24), "key", "left_anti")
-    if n_again:
-        alike = F.col("again").isNotNull() & F.coalesce(F.trim(F.translate("text", "\t\n\x0b\x0c\r", "     ")) != "", F.lit(False))
-        one = out.filter(alike).groupBy("key").agg(F.min_by("row", F.xxhash64(F.to_json("row"))).alias("row"))
-        out = out.filter(~alike).select("row").unionByName(one.select("row"))
-    return out.select("row.*")
+    with scope() as keep:
+        own = docs.select(docs[key].cast("long").alias("doc_id"), docs[text].alias("text"), F.struct(*[docs[c] for c in docs.columns]).alias("row"))
+        again = own.filter("doc_id is not null").groupBy("doc_id").agg(F.count("*").alias("rows")).filter("rows > 1").select("doc_id", F.lit(True).alias("again"))
+        again = kept(keep, again, "again")
+        n_again = again.count()
+        own = own.withColumn("key", F.col("doc_id"))
+        if n_again:
+            own = own.drop("key").join(maybe_broadcast(again, n_again, 24), "doc_id", "left")
+            own = own.withColumn("key", F.when(F.col("again"), F.xxhash64("doc_id", "text")).otherwise(F.col("doc_id")))
+        joined = Staged(near_join(own, "key", "text", n, threshold).filter("doc_id is not null").select(F.col("doc_id").alias("key"), "class_id"), "classes").df
+        gone = joined.filter("class_id <> key").select("key").distinct()
+        if n_again:
+            ranked = joined.join(own.select("key", "doc_id").distinct(), "key")
+            first = ranked.groupBy("class_id").agg(F.min(F.struct("doc_id", "key"))["key"].alias("first"))
+            gone = joined.join(first, "class_id").filter("key <> first").select("key").distinct()
+        gone = kept(keep, gone, "gone")
+        out = own.join(maybe_broadcast(gone, gone.count(), 24), "key", "left_anti")
+        if n_again:
+            alike = F.col("again").isNotNull() & F.coalesce(F.trim(F.translate("text", "\t\n\x0b\x0c\r", "     ")) != "", F.lit(False))
+            one = out.filter(alike).groupBy("key").agg(F.min_by("row", F.xxhash64(F.to_json("row"))).alias("row"))
+            out = out.filter(~alike).select("row").unionByName(one.select("row"))
+        return out.select("row.*")
 
 
 def op2(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -33,7 +33,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from bandsample.llm.common import Staged, keyed_join, maybe_broadcast, parquet
+from bandsample.llm.common import Staged, kept, keyed_join, maybe_broadcast, parquet, scope
 
 SHARDS = 40
 RANK_BUCKETS = 8192
@@ -52,7 +52,11 @@ def dense_position(df: DataFrame, name: str, key: str, ties: list[str], within:
     starts = counts.select(*group, "_bucket", F.coalesce(before, F.lit(0)).alias("_start"))
     order = [F.shiftrightunsigned(key, 20), F.col(key), *ties]
     rank = F.row_number().over(Window.partitionBy(*group, "_bucket").orderBy(*order))
-    return df.withColumn("_rank", rank).join(maybe_broadcast(starts, kinds * buckets, 24), [*group, "_bucket"]).withColumn(name, F.col("_start") + F.col("_rank") - 1).drop("_bucket", "_rank", "_start")
+    return df.withColumn("_rank", rank).join(maybe_broadcast(starts, kinds * buckets, 24), [*group, "_bucket"]).withColumn(name, F.col("_start") + F.col("_rank") - 1).drop(
+        "_bucket",
+        "_rank",
+        "_start",
+    )
 
 
 def pick_by_bounds(position: Column, sizes: list[tuple[int, int]]) -> Column:
@@ -184,40 +188,41 @@ def shards(docs: DataFrame, n: int = SHARDS) -> DataFrame:
         F.xxhash64(raw).alias("g1"),
         F.xxhash64(F.lit("second"), raw).alias("g2"),
     ).withColumn("row_hash", F.xxhash64("doc_id", "g1", "g2"))
-    base = Staged(base, "base").df
-    total = base.count()
-    capacity = {s: total // n + (s < total % n) for s in range(n)}
-    dealt = dense_position(base, "position", "row_hash", ["doc_id"]).withColumn("shard", (F.col("position") % n).cast("int"))
-    linked = dealt.groupBy("g1", "g2").agg(F.count("*").alias("copies")).filter("copies > 1")
-    seen = dealt.groupBy("g1", "g2", "shard").agg(F.count("*").alias("n")).join(linked.select("g1", "g2"), ["g1", "g2"], "left_semi")
-    seen, quota, settled, split = Staged(seen, "votes").df, dict(capacity), [], []
-    while True:
-        groups = Staged(homes(seen), "groups").df
-        classes = {(r["copies"], r["home"]): r["n"] for r in groups.groupBy("copies", "home").agg(F.count("*").alias("n")).collect()}  # a row per size and shard
-        goal = plan(classes, quota)
-        labels = Staged(labelled(groups, goal.whole, n, len(split)), "labels").df
-        split += goal.split
-        for shard, places in (x for parts in goal.split for x in parts):
-            quota[shard] -= places
-        settled.append(labels.filter("label < 0"))
-        whole = labels.filter("label >= 0")
-        moved = seen.join(whole, ["g1", "g2"]).filter("shard <> label").agg(F.sum("n").alias("n")).first()["n"]
-        if not moved and not goal.split:
-            break
-        seen = Staged(whole.select("g1", "g2", F.col("label").alias("shard"), F.col("copies").alias("n")), "votes").df
-    labels = Staged(reduce(DataFrame.unionByName, settled, whole), "labels").df
-    placed = Staged(keyed_join(base, labels, ["g1", "g2"], labels.count(), 48, total, "copies", "left").drop("g1", "g2"), "placed").df
-    columns = ["doc_id", "size", "text_crc32", "row_hash"]
-    every = placed.filter("label >= 0").select(*columns, F.col("label").alias("shard"))
-    if split:
-        parts = F.lit(None).cast("int")
-        for i, places in enumerate(split):
-            parts = F.when(F.col("label") == -1 - i, pick_by_bounds(F.col("position"), places)).otherwise(parts)
-        apart = dense_position(placed.filter("label < 0"), "position", "row_hash", ["doc_id"], within="label", buckets=512, kinds=n)
-        every = every.unionByName(apart.select(*columns, parts.cast("int").alias("shard")))
-    single = dense_position(placed.filter("label is null"), "position", "row_hash", ["doc_id"])
-    fill = pick_by_bounds(F.col("position"), list(goal.room.items()))
-    every = Staged(every.unionByName(single.select(*columns, fill.cast("int").alias("shard"))), "shards").df
+    with scope() as keep:
+        base = Staged(base, "base").df
+        total = base.count()
+        capacity = {s: total // n + (s < total % n) for s in range(n)}
+        dealt = dense_position(base, "position", "row_hash", ["doc_id"]).withColumn("shard", (F.col("position") % n).cast("int"))
+        linked = dealt.groupBy("g1", "g2").agg(F.count("*").alias("copies")).filter("copies > 1")
+        seen = dealt.groupBy("g1", "g2", "shard").agg(F.count("*").alias("n")).join(linked.select("g1", "g2"), ["g1", "g2"], "left_semi")
+        seen, quota, settled, split = Staged(seen, "votes").df, dict(capacity), [], []
+        while True:
+            groups = Staged(homes(seen), "groups").df
+            classes = {(r["copies"], r["home"]): r["n"] for r in groups.groupBy("copies", "home").agg(F.count("*").alias("n")).collect()}  # a row per size and shard
+            goal = plan(classes, quota)
+            labels = Staged(labelled(groups, goal.whole, n, len(split)), "labels").df
+            split += goal.split
+            for shard, places in (x for parts in goal.split for x in parts):
+                quota[shard] -= places
+            settled.append(labels.filter("label < 0"))
+            whole = labels.filter("label >= 0")
+            moved = seen.join(whole, ["g1", "g2"]).filter("shard <> label").agg(F.sum("n").alias("n")).first()["n"]
+            if not moved and not goal.split:
+                break
+            seen = Staged(whole.select("g1", "g2", F.col("label").alias("shard"), F.col("copies").alias("n")), "votes").df
+        labels = Staged(reduce(DataFrame.unionByName, settled, whole), "labels").df
+        placed = Staged(keyed_join(base, labels, ["g1", "g2"], labels.count(), 48, total, "copies", "left").drop("g1", "g2"), "placed").df
+        columns = ["doc_id", "size", "text_crc32", "row_hash"]
+        every = placed.filter("label >= 0").select(*columns, F.col("label").alias("shard"))
+        if split:
+            parts = F.lit(None).cast("int")
+            for i, places in enumerate(split):
+                parts = F.when(F.col("label") == -1 - i, pick_by_bounds(F.col("position"), places)).otherwise(parts)
+            apart = dense_position(placed.filter("label < 0"), "position", "row_hash", ["doc_id"], within="label", buckets=512, kinds=n)
+            every = every.unionByName(apart.select(*columns, parts.cast("int").alias("shard")))
+        single = dense_position(placed.filter("label is null"), "position", "row_hash", ["doc_id"])
+        fill = pick_by_bounds(F.col("position"), list(goal.room.items()))
+        every = kept(keep, every.unionByName(single.select(*columns, fill.cast("int").alias("shard"))), "shards")
     return dense_position(every, "slot", "row_hash", ["doc_id"], within="shard", buckets=512, kinds=n).select("doc_id", "size", "text_crc32", "shard", "slot")
 
 

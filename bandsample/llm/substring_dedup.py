@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from bandsample.llm.common import by_batches, keyed_join, MAX_LONG, maybe_broadcast, parquet, pieces, signed, Staged, tidy, windows, Words
+from bandsample.llm.common import by_batches, kept, keyed_join, MAX_LONG, maybe_broadcast, parquet, pieces, scope, signed, Staged, tidy, windows, Words
 
 WINDOW = 50
 EMPTY = hashlib.sha256(b"").digest()
@@ -218,8 +218,10 @@ def doubled(survivors: DataFrame, k: int) -> DataFrame:
 def dedup(docs: DataFrame, key: str = "doc_id", text: str = "text", k: int = WINDOW) -> DataFrame:
     """doc_id, ord, row_key, n_words, n_removed, sha (of the kept words), kept (null: text unchanged)."""
     own = _identify(docs, key, text)
-    marked, survivors = repeated(own, k)
-    bad = Staged(survivors.filter("ord > low").groupBy("ord", "row_key").agg(F.collect_set("at").alias("at")), "bad").df
+    with scope() as keep:
+        marked, survivors = repeated(own, k)
+        bad = kept(keep, survivors.filter("ord > low").groupBy("ord", "row_key").agg(F.collect_set("at").alias("at")), "bad")
+        marked = kept(keep, marked, "marked")
     n_bad = bad.count()
     cut = by_batches(_with_places(own.select("ord", "row_key", "text"), bad, n_bad), _cut(k), "ord long, row_key long, n_removed long, sha binary, kept string")
     cut = cut.select("ord", "row_key", F.col("n_removed").alias("cut_words"), F.col("sha").alias("cut_sha"), "kept")
@@ -241,8 +243,9 @@ def deduped_text(docs: DataFrame, key: str = "doc_id", text: str = "text", k: in
 
     A column of `docs` that is called as `count` gives way to it.
     """
-    cut = dedup(docs, key, text, k).filter("n_removed > 0").select("ord", "row_key", "kept", "n_removed").dropDuplicates(["ord", "row_key"])
-    cut = Staged(cut, "cut").df
+    with scope() as keep:
+        cut = dedup(docs, key, text, k).filter("n_removed > 0").select("ord", "row_key", "kept", "n_removed")
+        cut = kept(keep, cut.dropDuplicates(["ord", "row_key"]), "cut")
     doc = docs[key].cast("long")
     rows = docs.select(F.coalesce(doc, F.lit(MAX_LONG)).alias("ord"), F.xxhash64(doc, docs[text]).alias("row_key"), F.struct(*[docs[c] for c in docs.columns]).alias("row"))
     joined = rows.join(cut, ["ord", "row_key"], "left")
