@@ -14,6 +14,7 @@ last wave is written.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable
 from decimal import Decimal
 from typing import NamedTuple
@@ -28,6 +29,10 @@ from bandsample.operators.select import k_smallest
 from bandsample.sources import io
 
 
+#: Waves that the lagged counter makes of a table's files, unless told how many files a wave has.
+WAVES = 16
+
+
 class Run(NamedTuple):
     sample: DataFrame
     n: int
@@ -43,8 +48,8 @@ def local_position(df: DataFrame, name: str = "seen", base: int = 0) -> DataFram
     return df.withColumn(name, own + F.lit(base + 1))
 
 
-def file_waves(df: DataFrame, files: int) -> list[DataFrame]:
-    """A table of files as frames of up to `files` files each, in the order of their paths.
+def file_waves(df: DataFrame, files: int | None = None) -> list[DataFrame]:
+    """A table of files as frames of up to `files` files each (WAVES frames if None), in the order of their paths.
 
     Each frame's scan lists its own files only. What does not come straight from files is one
     frame.
@@ -54,10 +59,11 @@ def file_waves(df: DataFrame, files: int) -> list[DataFrame]:
         found = sorted(r[0] for r in df.select(path).distinct().collect())  # a row per file
     except AnalysisException:
         return [df]
+    files = files or max(1, math.ceil(len(found) / WAVES))
     return [df.filter(path.isin(found[i : i + files])) for i in range(0, len(found), files)] or [df]
 
 
-def waves_of(df: DataFrame, counter: str, wave: int) -> list[DataFrame]:
+def waves_of(df: DataFrame, counter: str, wave: int | None) -> list[DataFrame]:
     """The frames that a kind of counter passes one after the other."""
     if counter not in ("global", "local", "lagged"):
         raise ValueError(counter)
@@ -66,7 +72,7 @@ def waves_of(df: DataFrame, counter: str, wave: int) -> list[DataFrame]:
     return [df.coalesce(1) if counter == "global" else df]
 
 
-def _pass(df: DataFrame, ids: list | None, seed: int, keyer: str, counter: str, wave: int, gate: Callable[[DataFrame], DataFrame], name: str) -> tuple[DataFrame, int]:
+def _pass(df: DataFrame, ids: list | None, seed: int, keyer: str, counter: str, wave: int | None, gate: Callable[[DataFrame], DataFrame], name: str) -> tuple[DataFrame, int]:
     """(rows that `gate` lets through, written once; number of rows that it was given).
 
     `gate` gets `seen`, a lower bound of the rows that have passed. The rows are counted in the
@@ -110,7 +116,7 @@ def _end(survivors: DataFrame, sealed: keys.Sealed, n: int, k: int, risk: float,
     return Run(whole.select(*sealed.back()), n, k, seen["l"], held, False)
 
 
-def by_rate(df: DataFrame, p: float | str | Decimal, ids: list | None = None, counter: str = "local", risk: float = cuts.RISK, seed: int = keys.SEED, keyer: str = "portable", rounding: str = "nearest", tighten: bool = False, wave: int = 8) -> Run:
+def by_rate(df: DataFrame, p: float | str | Decimal, ids: list | None = None, counter: str = "local", risk: float = cuts.RISK, seed: int = keys.SEED, keyer: str = "portable", rounding: str = "nearest", tighten: bool = False, wave: int | None = None) -> Run:
     """round(p * n) rows when n is not known before the scan."""
     rate_hi, rate_lo = cuts.rate_with_slack(F.lit(float(p)), F.col("seen"), rounding)
     u, high, low = F.col("u"), cuts.hi_rate(rate_hi, F.col("seen"), risk), cuts.lo_rate(rate_lo, F.col("seen"), risk)
@@ -119,7 +125,7 @@ def by_rate(df: DataFrame, p: float | str | Decimal, ids: list | None = None, co
     return _end(survivors, keys.seal(df, ids, seed, keyer), n, sizes.target(n, p=p, mode=rounding), risk, tighten)
 
 
-def by_size(df: DataFrame, k: int, ids: list | None = None, counter: str = "lagged", risk: float = cuts.RISK, seed: int = keys.SEED, keyer: str = "portable", tighten: bool = False, wave: int = 8) -> Run:
+def by_size(df: DataFrame, k: int, ids: list | None = None, counter: str = "lagged", risk: float = cuts.RISK, seed: int = keys.SEED, keyer: str = "portable", tighten: bool = False, wave: int | None = None) -> Run:
     """min(k, n) rows when only k is known before the scan."""
     high = cuts.hi_size(F.lit(float(max(k, 1))), F.col("seen"), risk)
     gate = lambda rows: rows.filter(F.col("u") < high).withColumn("accepted", F.lit(False))

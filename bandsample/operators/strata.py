@@ -180,28 +180,36 @@ def with_counts(df: DataFrame, by: list[str], start: dict | None = None, summary
     return df.mapInArrow(run, schema)
 
 
-def _pass(df: DataFrame, by: list[str], ids: list | None, seed: int, keyer: str, counter: str, wave: int, gate: Callable[[DataFrame, keys.Sealed], DataFrame], name: str) -> tuple[DataFrame, DataFrame, keys.Sealed]:
+def _pass(df: DataFrame, by: list[str], ids: list | None, seed: int, keyer: str, counter: str, wave: int | None, gate: Callable[[DataFrame, keys.Sealed], DataFrame], name: str) -> tuple[DataFrame, DataFrame, keys.Sealed]:
     """(rows that `gate` lets through, strata with n, the sealed table) from one scan.
 
     Each task writes its counts by stratum with its survivors. With the lagged counter, waves
     of files count on from all earlier waves; strata beyond MANY count by task only.
     """
     spark, path, start, out = df.sparkSession, io.fresh_path(df.sparkSession, name), {}, []
-    for i, part in enumerate(waves := waves_of(df, counter, wave)):
+    waves, few = waves_of(df, counter, wave), True
+    for i, part in enumerate(waves):
         sealed = keys.seal(part, ids, seed, keyer)
         inner = sealed.inner(by)
-        passed = gate(with_counts(sealed.df, inner, start, True), sealed).drop("seen", "seen_here")
+        passed = gate(with_counts(sealed.df, inner, start if few else {}, True), sealed).drop("seen", "seen_here")
         passed.write.parquet(f"{path}/{i}")
         out.append(f"{path}/{i}")
-        both = spark.read.schema(passed.schema).parquet(*out)
-        known = both.filter("task_rows is not null").groupBy(*inner).agg(F.sum("task_rows").alias("n"))
-        if i + 1 < len(waves):
-            counts = known.limit(MANY + 1).collect()
-            start = {tuple(r[b] for b in inner): r["n"] for r in counts} if len(counts) <= MANY else {}
-    return both.filter("task_rows is null").drop("task_rows"), io.write_once(known, "sizes"), keys.seal(df, ids, seed, keyer)
+        if few and i + 1 < len(waves):
+            counts = _task_sums(spark.read.schema(passed.schema).parquet(out[-1]), inner).limit(MANY + 1).collect()
+            for r in counts:
+                key = tuple(r[b] for b in inner)
+                start[key] = start.get(key, 0) + r["n"]
+            few = len(start) <= MANY
+    both = spark.read.schema(passed.schema).parquet(*out)
+    known = io.write_once(_task_sums(both, inner), "sizes")
+    return both.filter("task_rows is null").drop("task_rows"), known, keys.seal(df, ids, seed, keyer)
 
 
-def by_rate(df: DataFrame, by: list[str], p: float | str | Decimal, ids: list | None = None, risk: float = cuts.RISK, seed: int = keys.SEED, keyer: str = "portable", rounding: str = "nearest", tighten: bool = False, counter: str = "local", wave: int = 8) -> Run:
+def _task_sums(written: DataFrame, by: list[str]) -> DataFrame:
+    return written.filter("task_rows is not null").groupBy(*by).agg(F.sum("task_rows").alias("n"))
+
+
+def by_rate(df: DataFrame, by: list[str], p: float | str | Decimal, ids: list | None = None, risk: float = cuts.RISK, seed: int = keys.SEED, keyer: str = "portable", rounding: str = "nearest", tighten: bool = False, counter: str = "local", wave: int | None = None) -> Run:
     """round(p * n_i) rows of every stratum when no size is known before the scan."""
     rate_hi, rate_lo = cuts.rate_with_slack(F.lit(float(p)), F.col("seen_here"), rounding)
     u, here, note = F.col("u"), F.col("seen_here"), F.col("task_rows").isNotNull()
@@ -225,7 +233,7 @@ def _tighten(survivors: DataFrame, goal: DataFrame, by: list[str], m: int, risk:
     return attach(survivors, limits, by, m).withColumn("accepted", F.col("accepted") | (u < F.col("lo"))).filter(F.col("accepted") | (u < F.col("hi"))).drop("hi", "lo")
 
 
-def by_size(df: DataFrame, by: list[str], k: int | None = None, k_by: DataFrame | None = None, ids: list | None = None, risk: float = cuts.RISK, seed: int = keys.SEED, keyer: str = "portable", tighten: bool = True, counter: str = "local", wave: int = 8) -> Run:
+def by_size(df: DataFrame, by: list[str], k: int | None = None, k_by: DataFrame | None = None, ids: list | None = None, risk: float = cuts.RISK, seed: int = keys.SEED, keyer: str = "portable", tighten: bool = True, counter: str = "local", wave: int | None = None) -> Run:
     """k rows shared by the strata in proportion (or k_i given per stratum), sizes unknown before.
 
     Without k_i, all rows so far bound the rate and the stratum's own rows the slack; with k_i,

@@ -1079,11 +1079,12 @@ query(
 )
 query(
     "udf_x5_counts",
-    "SELECT event_type, count(*) AS rows, count(*) AS last FROM events GROUP BY 1",
+    "SELECT event_type, count(*) AS rows, count(*) AS last, (count(*) * (count(*) + 1) / 2)::BIGINT AS total FROM events GROUP BY 1",
 )(
     lambda spark, sf: strata.with_counts(t(spark, sf, "events").coalesce(1), ["event_type"]).groupBy("event_type").agg(
         F.count("*").alias("rows"),
         F.max("seen_here").alias("last"),
+        F.sum("seen_here").alias("total"),
     )
 )
 
