@@ -45,7 +45,9 @@ MOST_NODES = 1 << 23
 #: Parts of more characters are cut where no piece goes across; longer segments are filtered one by one.
 SPLIT, LONG = 32, 128
 #: Distinct parts whose lattices a task keeps between batches.
-MEMORY = 120_000
+MEMORY = 80_000
+#: Parts that are filtered at once.
+AT_ONCE = 10_000
 LETTER = r"[^\W\d_]"
 
 
@@ -331,7 +333,7 @@ class Sampler:
             old, more = getattr(self, name), getattr(made, name)
             room, n = self.room[name], len(old) + len(more)
             if n > len(room):
-                room = self.room[name] = np.empty(n + n // 2, room.dtype)
+                room = self.room[name] = np.empty(n + n // 4, room.dtype)
                 room[: len(old)] = old
             room[len(old) : n] = more
             setattr(self, name, room[:n])
@@ -349,9 +351,9 @@ class Sampler:
             self.forget()
         first = np.concatenate(([0], np.cumsum(np.array(size, np.int64))))
         part = np.fromiter(map(self.known.__getitem__, found), np.int64, len(found))
-        if self.known.new:
-            self.add(self.known.new)
-            self.known.new = []
+        new, self.known.new = self.known.new, []
+        for i in range(0, len(new), AT_ONCE):
+            self.add(new[i : i + AT_ONCE])
         uses = np.bincount(part, minlength=len(self.known))
         uses[: len(self.uses)] += self.uses
         self.uses = uses
