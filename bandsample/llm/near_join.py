@@ -430,7 +430,7 @@ def near_join(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int =
         )
         info = kept(keep, info, "info")
         rows = linkable.select("doc_id", "d1", "d2")
-        out = keyed_join(rows, info, ["d1", "d2"], info.count(), 140, rows.count()).select("doc_id", "class_id", "copy_of", "n_links")
+        out = keyed_join(rows, info, ["d1", "d2"], info.count(), 200, rows.count()).select("doc_id", "class_id", "copy_of", "n_links")
         alone = signed_docs.filter("doc_id is null or grams = 0")
         return out.unionByName(alone.select("doc_id", F.col("doc_id").alias("class_id"), F.col("doc_id").alias("copy_of"), F.lit(0).cast("long").alias("n_links")))
 
