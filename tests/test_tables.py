@@ -9,6 +9,7 @@ from bandsample.sources import io
 READS = {
     "cut_exact_failure": "orders",
     "cut_table_six_problems": "lineitem",
+    "cut_bounds": "lineitem",
 }
 
 
