@@ -10,6 +10,7 @@ READS = {
     "cut_exact_failure": "orders",
     "cut_table_six_problems": "lineitem",
     "cut_bounds": "lineitem",
+    "cut_expected_held": "lineitem",
 }
 
 
