@@ -11,6 +11,7 @@ READS = {
     "cut_table_six_problems": "lineitem",
     "cut_bounds": "lineitem",
     "cut_expected_held": "lineitem",
+    "cut_expected_online": "lineitem",
 }
 
 
