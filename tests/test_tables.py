@@ -12,6 +12,7 @@ READS = {
     "cut_bounds": "lineitem",
     "cut_expected_held": "lineitem",
     "cut_expected_online": "lineitem",
+    "cut_illustration": "lineitem",
 }
 
 
