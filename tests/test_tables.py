@@ -13,6 +13,7 @@ READS = {
     "cut_expected_held": "lineitem",
     "cut_expected_online": "lineitem",
     "cut_illustration": "lineitem",
+    "cut_risk_table": "lineitem",
 }
 
 
