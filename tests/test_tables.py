@@ -14,6 +14,7 @@ READS = {
     "cut_expected_online": "lineitem",
     "cut_illustration": "lineitem",
     "cut_risk_table": "lineitem",
+    "cut_running_rate": "customer",
 }
 
 
