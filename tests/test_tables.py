@@ -15,6 +15,7 @@ READS = {
     "cut_illustration": "lineitem",
     "cut_risk_table": "lineitem",
     "cut_running_rate": "customer",
+    "cut_rounding_slack": "customer",
 }
 
 
