@@ -16,6 +16,7 @@ READS = {
     "cut_risk_table": "lineitem",
     "cut_running_rate": "customer",
     "cut_rounding_slack": "customer",
+    "cut_running_size": "customer",
 }
 
 
