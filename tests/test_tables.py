@@ -17,6 +17,7 @@ READS = {
     "cut_running_rate": "customer",
     "cut_rounding_slack": "customer",
     "cut_running_size": "customer",
+    "cut_size_stratum": "customer",
 }
 
 
